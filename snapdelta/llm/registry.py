@@ -5,12 +5,16 @@ from __future__ import annotations
 from snapdelta import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from snapdelta.llm import chat_format, media_tiff, packing, url_filter, vector_search
+from snapdelta.llm import chat_format, media_tiff, minhash_forest, packing, substring_dedup, url_filter, vector_search
 from snapdelta.session import read_table
 
 WORD_VOCABULARY = _tokenizer_assets.path("word_bpe_49k.json")
 
 
+def op1_minhash_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash_forest.near_duplicates(read_table(spark, sf_dir, "documents"), 3, (85, 100))
+
+
 def op2_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(read_table(spark, sf_dir, "documents"), WORD_VOCABULARY)
 
@@ -19,6 +23,10 @@ def op3_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     return vector_search.top10_embeddings(read_table(spark, sf_dir, "embeddings"))
 
 
+def op4_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_dedup.substring_digests(read_table(spark, sf_dir, "documents"))
+
+
 def op5_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat_format.format_digests(read_table(spark, sf_dir, "conversations"))
 
@@ -31,7 +39,7 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filter.judge_pages(read_table(spark, sf_dir, "pages"))
 
 
-QUERIES = {f.__name__: f for f in (op2_best_fit_packing, op3_exact_top_k, op5_chat_format, op9_media_tiff, op10_url_filter)}
+QUERIES = {f.__name__: f for f in (op1_minhash_forest, op2_best_fit_packing, op3_exact_top_k, op4_substring_dedup, op5_chat_format, op9_media_tiff, op10_url_filter)}
 
 ORACLES = {
     "op3_exact_top_k": """

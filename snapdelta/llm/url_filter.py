@@ -198,8 +198,10 @@ def fit_models(urls: list[bytes], keep: float = 0.995) -> UrlModel:
 
 def sample_urls(df: DataFrame, url: str = "url", limit: int = TRAIN_URLS) -> list[bytes]:
     """At most ``limit`` urls with the smallest hash: the same ones however the table is laid out."""
-    found = df.select(F.col(url).alias("u")).where(F.col("u").isNotNull() & (F.length("u") <= 4096))
-    rows = found.orderBy(F.xxhash64("u"), "u").limit(limit).collect()
+    found = df.select(F.col(url).alias("u"), F.xxhash64(url).alias("h")).where(F.col("u").isNotNull() & (F.length("u") <= 4096))
+    # A hash slice somewhat larger than the limit first, so that tasks send few rows to the driver.
+    share = min(1 << 20, -(-(limit + limit // 4 + 200) * (1 << 20) // max(1, found.count())))
+    rows = found.where(F.shiftrightunsigned("h", 44) < share).orderBy(F.shiftrightunsigned("h", 44), "h", "u").limit(limit).collect()
     return [r.u.encode("utf-8", "replace") for r in rows]
 
 
