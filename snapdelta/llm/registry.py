@@ -5,9 +5,10 @@ from __future__ import annotations
 from snapdelta import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from snapdelta.llm import chat_format, media_tiff, minhash_forest, packing, substring_dedup, url_filter, vector_search
+from snapdelta.llm import byte_bpe, chat_format, media_tiff, minhash_forest, packing, substring_dedup, url_filter, vector_search
 from snapdelta.session import read_table
 
+RANKS = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
 WORD_VOCABULARY = _tokenizer_assets.path("word_bpe_49k.json")
 
 
@@ -31,6 +32,10 @@ def op5_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat_format.format_digests(read_table(spark, sf_dir, "conversations"))
 
 
+def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return byte_bpe.bpe_digests(read_table(spark, sf_dir, "documents"), RANKS)
+
+
 def op9_media_tiff(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media_tiff.media_digests(read_table(spark, sf_dir, "documents"))
 
@@ -39,7 +44,7 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filter.judge_pages(read_table(spark, sf_dir, "pages"))
 
 
-QUERIES = {f.__name__: f for f in (op1_minhash_forest, op2_best_fit_packing, op3_exact_top_k, op4_substring_dedup, op5_chat_format, op9_media_tiff, op10_url_filter)}
+QUERIES = {f.__name__: f for f in (op1_minhash_forest, op2_best_fit_packing, op3_exact_top_k, op4_substring_dedup, op5_chat_format, op8_byte_bpe, op9_media_tiff, op10_url_filter)}
 
 ORACLES = {
     "op3_exact_top_k": """
