@@ -1,7 +1,7 @@
 """Connected components of a link table, by star contraction in DataFrames.
 
-Links are first contracted inside each partition by union-find, which plays the part of a
-map-side combine, then large-star and small-star steps alternate until no link changes.
+Links are first contracted in portions of bounded size by union-find, which plays the part
+of a map-side combine, then large-star and small-star steps alternate until no link changes.
 Labels are never collected; hub nodes only meet aggregates with partial sums and joins
 whose large side adaptive execution can split.
 """
@@ -18,7 +18,8 @@ from pyspark.sql import functions as F
 from snapdelta.session import Workspace
 
 _LINK = pa.schema([("u", pa.int64()), ("v", pa.int64())])
-_FLUSH_LINKS = 1 << 20
+#: Links that one task contracts at once.
+PORTION = 1 << 20
 
 
 def _forest(us: np.ndarray, vs: np.ndarray) -> tuple[list[int], list[int]]:
@@ -49,7 +50,7 @@ def _contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         us.append(np.asarray(batch.column(0)))
         vs.append(np.asarray(batch.column(1)))
         held += batch.num_rows
-        if held >= _FLUSH_LINKS:
+        if held >= 2 * PORTION:
             yield flush()
             us, vs, held = [], [], 0
     if held:
@@ -68,22 +69,29 @@ def _small_star(links: DataFrame) -> DataFrame:
     return others.unionByName(low.select("u", F.col("m").alias("v"))).distinct()
 
 
-def components(links: DataFrame, work: Workspace, name: str = "components", rounds: int = 64) -> DataFrame:
-    """(u, v): the smallest node of its component for every linked node that is not it."""
+def components(links: DataFrame, work: Workspace, name: str = "components", rounds: int = 64, portion: int = PORTION) -> DataFrame:
+    """(u, v): the smallest node of its component for every linked node that is not it.
+
+    Portions of at most ``portion`` links are contracted to stars by union-find, each in one
+    task.  One portion is the whole answer; more are joined by star steps until nothing moves.
+    """
     plain = links.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).where(F.col("u") != F.col("v"))
+    now = work.put(plain.distinct(), f"{name}-0")
+    count = now.count()
+    tasks = max(1, -(-count // portion))
+    dealt = now.repartition(tasks) if tasks > 1 else now.coalesce(1)
+    now, last = work.put(dealt.mapInArrow(_contract, "u long, v long"), f"{name}-1"), f"{name}-1"
+    work.drop(f"{name}-0")
+    if tasks == 1:
+        return now
     mark = lambda df: df.agg(F.count("*").alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("s")).first()
-    now = work.put(plain.mapInArrow(_contract, "u long, v long").distinct(), f"{name}-0")
-    before, last = mark(now), f"{name}-0"
-    for k in range(1, rounds):
-        if not before.n:
-            break
+    before = mark(now)
+    for k in range(2, rounds):
         now = work.put(_small_star(_large_star(now)), f"{name}-{k}")
         work.drop(last)
         last = f"{name}-{k}"
         after = mark(now)
         if after == before:
-            break
+            return now
         before = after
-    else:
-        raise RuntimeError("components did not settle")
-    return now
+    raise RuntimeError("components did not settle")

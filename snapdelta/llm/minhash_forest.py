@@ -39,6 +39,10 @@ from snapdelta.session import Workspace
 VALUES = 80
 KEY_VALUES = 8
 WINDOW = 8
+#: Each pass over regions denser than the window looks this many times as far.
+WIDER = 4
+#: A pair this far below the threshold by the signature's estimate (5 standard errors) is not tested on full sets.
+SLACK = 0.2
 #: Packed bytes a shingle takes while sets are confirmed: 40 bits.
 SHINGLE_BYTES = 5
 #: Ids up to this count are broadcast (8 bytes each) to pick the texts to confirm; more are joined by shuffle.
@@ -91,13 +95,15 @@ def signed(docs: DataFrame, k: int) -> DataFrame:
     return _narrow(docs).mapInArrow(_signatures(k), SIGNED)
 
 
-_PAIRS = pa.schema([("kind", pa.int32()), ("a", pa.int64()), ("b", pa.int64()), ("lcp", pa.int32()), ("t", pa.int32()), ("key", pa.binary()), ("n", pa.int64()), ("comp", pa.int64()), ("place", pa.int64())])
-PAIRS = "kind int, a long, b long, lcp int, t int, key binary, n long, comp long, place long"
+_PAIRS = pa.schema([("kind", pa.int32()), ("a", pa.int64()), ("b", pa.int64()), ("lcp", pa.int32()), ("t", pa.int32()), ("key", pa.binary()), ("n", pa.int64()), ("comp", pa.int64()), ("place", pa.int64()), ("signature", pa.binary())])
+PAIRS = "kind int, a long, b long, lcp int, t int, key binary, n long, comp long, place long, signature binary"
 PAIR, EDGE, DENSE = 0, 1, 2
 
 
-def _neighbours(depth: int, window: int, share: tuple[int, int], edges: bool):
-    """Candidates among the sorted rows (t, key, id, n, comp) of a partition.
+def _neighbours(depth: int, window: int, share: tuple[int, int], edges: bool, least: float):
+    """Candidates among the sorted rows (t, key, id, n, comp, signature) of a partition.
+
+    With ``least`` above 0 the rows carry their signatures, and pairs estimated below it go.
 
     Pairs of rows from the same place (see EDGE) are skipped, as their own partition has
     given them.  EDGE rows are the first and last ``window`` rows of a partition; DENSE rows
@@ -105,7 +111,7 @@ def _neighbours(depth: int, window: int, share: tuple[int, int], edges: bool):
     """
     num, den = share
 
-    def pairs(t, key, ids, n, comp, place, fresh_from: int):
+    def pairs(t, key, ids, n, comp, place, whole, fresh_from: int):
         out = []
         total = len(ids)
         dense = np.zeros(0, dtype=np.int64)
@@ -122,15 +128,19 @@ def _neighbours(depth: int, window: int, share: tuple[int, int], edges: bool):
             same &= (comp[a] != comp[b]) & (ids[a] != ids[b])
             same &= np.minimum(n[a], n[b]) * den >= np.maximum(n[a], n[b]) * num
             a, b = a[same], b[same]
+            if least > 0 and len(a):
+                close = (whole[a] == whole[b]).mean(axis=1) >= least
+                a, b = a[close], b[close]
             if len(a):
                 lcp = np.cumprod(key[a] == key[b], axis=1).sum(axis=1)
                 out.append((np.minimum(ids[a], ids[b]), np.maximum(ids[a], ids[b]), lcp))
         return out, dense
 
-    def emit(kind, a, b, lcp, t, key, n, comp, place):
+    def emit(kind, a, b, lcp, t, key, n, comp, place, whole=None):
         size = len(a)
+        packed = [[row.tobytes() for row in m] if m is not None else [b""] * size for m in (key, whole)]
         return pa.RecordBatch.from_arrays(
-            [pa.array(np.full(size, kind, dtype=np.int32)), pa.array(a), pa.array(b), pa.array(lcp.astype(np.int32)), pa.array(t.astype(np.int32)), pa.array([k.astype(">u4").tobytes() for k in key] if key is not None else [b""] * size, type=pa.binary()), pa.array(n), pa.array(comp), pa.array(place)],
+            [pa.array(np.full(size, kind, dtype=np.int32)), pa.array(a), pa.array(b), pa.array(lcp.astype(np.int32)), pa.array(t.astype(np.int32)), pa.array(packed[0], type=pa.binary()), pa.array(n), pa.array(comp), pa.array(place), pa.array(packed[1], type=pa.binary())],
             schema=_PAIRS,
         )
 
@@ -148,14 +158,15 @@ def _neighbours(depth: int, window: int, share: tuple[int, int], edges: bool):
             key = np.frombuffer(b"".join(raw.to_pylist()), dtype=">u4").reshape(-1, KEY_VALUES)
             now = [np.asarray(batch.column("t")).astype(np.int64), key, np.asarray(batch.column("id")), np.asarray(batch.column("n")), np.asarray(batch.column("comp"))]
             now.append(np.asarray(batch.column("place")) if not edges else zero(now[0]))
+            now.append(np.frombuffer(b"".join(batch.column("signature").to_pylist()), dtype=">u4").reshape(len(key), -1) if least > 0 else np.zeros((len(key), 0), dtype=">u4"))
             if edges and head_left:
                 h = min(head_left, len(key))
                 head_left -= h
-                yield emit(EDGE, now[2][:h], now[2][:h], zero(now[2][:h]), now[0][:h], key[:h], now[3][:h], now[4][:h], np.full(h, own, dtype=np.int64))
+                yield emit(EDGE, now[2][:h], now[2][:h], zero(now[2][:h]), now[0][:h], key[:h], now[3][:h], now[4][:h], np.full(h, own, dtype=np.int64), now[6][:h])
             old = len(tail[0]) if tail is not None else 0
             full = [np.concatenate([x, y]) for x, y in zip(tail, now)] if old else now
-            t, key, ids, n, comp, place = full
-            found, dense = pairs(t, key, ids, n, comp, None if edges else place, old)
+            t, key, ids, n, comp, place, whole = full
+            found, dense = pairs(t, key, ids, n, comp, None if edges else place, whole, old)
             if found:
                 a, b, lcp = (np.concatenate(x) for x in zip(*found))
                 # One row for a pair and batch, with its longest prefix and the orders that gave it.
@@ -166,35 +177,35 @@ def _neighbours(depth: int, window: int, share: tuple[int, int], edges: bool):
             if len(dense) and edges:
                 regions = np.concatenate([t[dense][:, None].astype(np.int64), key[dense, :depth].astype(np.int64)], axis=1)
                 keep = np.unique(regions, axis=0)
-                yield emit(DENSE, zero(keep), zero(keep), zero(keep), keep[:, 0], keep[:, 1:].astype(np.uint32), zero(keep), zero(keep), zero(keep))
+                yield emit(DENSE, zero(keep), zero(keep), zero(keep), keep[:, 0], keep[:, 1:].astype(">u4"), zero(keep), zero(keep), zero(keep))
             tail = [x[-window:] for x in full]
         if edges and tail is not None:
-            t, key, ids, n, comp, _ = tail
-            yield emit(EDGE, ids, ids, zero(ids), t, key, n, comp, np.full(len(ids), own, dtype=np.int64))
+            t, key, ids, n, comp, _, whole = tail
+            yield emit(EDGE, ids, ids, zero(ids), t, key, n, comp, np.full(len(ids), own, dtype=np.int64), whole)
 
     return run
 
 
-def forest_candidates(rows: DataFrame, work: Workspace, name: str, depth: int, window: int, share: tuple[int, int]) -> tuple[DataFrame, DataFrame]:
+def forest_candidates(rows: DataFrame, work: Workspace, name: str, depth: int, window: int, share: tuple[int, int], least: float = 0.0) -> tuple[DataFrame, DataFrame]:
     """(pairs (a, b, lcp, orders), dense regions (t, region)) of the sorted orders in ``rows``."""
     parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     listed = rows.repartitionByRange(parts, "t", "key", "id").sortWithinPartitions("t", "key", "id")
-    found = work.put(listed.mapInArrow(_neighbours(depth, window, share, True), PAIRS), f"{name}-found")
+    found = work.put(listed.mapInArrow(_neighbours(depth, window, share, True, least), PAIRS), f"{name}-found")
     # 2 * window rows for each partition of the sorted lists: bounded by the partition count.
-    edge = found.where(F.col("kind") == EDGE).select("t", "key", F.col("a").alias("id"), "n", "comp", "place").dropDuplicates(["t", "id", "place"])
-    seam = edge.repartition(1).sortWithinPartitions("t", "key", "id", "place").mapInArrow(_neighbours(depth, window, share, False), PAIRS)
+    edge = found.where(F.col("kind") == EDGE).select("t", "key", F.col("a").alias("id"), "n", "comp", "place", "signature").dropDuplicates(["t", "id", "place"])
+    seam = edge.repartition(1).sortWithinPartitions("t", "key", "id", "place").mapInArrow(_neighbours(depth, window, share, False, least), PAIRS)
     both = found.where(F.col("kind") == PAIR).unionByName(seam.where(F.col("kind") == PAIR))
     pairs = both.groupBy("a", "b").agg(F.max("lcp").alias("lcp"), F.sum("n").alias("orders"))
     dense = found.where(F.col("kind") == DENSE).select("t", F.col("key").alias("region")).distinct()
     return pairs, dense
 
 
-def order_rows(classes: DataFrame, depth: int) -> DataFrame:
+def order_rows(classes: DataFrame, depth: int, whole: bool = False) -> DataFrame:
     """One row for each class and sort order; the order's key is a run of the doubled signature."""
     orders = VALUES // depth
     doubled = F.concat("signature", F.substring("signature", 1, 4 * KEY_VALUES))
-    wide = classes.select("id", F.col("n_shingles").alias("n"), "comp", doubled.alias("s"), F.explode(F.sequence(F.lit(0), F.lit(orders - 1))).alias("t"))
-    return wide.select("t", F.substring("s", F.col("t") * (4 * depth) + 1, F.lit(4 * KEY_VALUES)).alias("key"), "id", "n", "comp")
+    wide = classes.select("id", F.col("n_shingles").alias("n"), "comp", "signature", doubled.alias("s"), F.explode(F.sequence(F.lit(0), F.lit(orders - 1))).alias("t"))
+    return wide.select("t", F.substring("s", F.col("t") * (4 * depth) + 1, F.lit(4 * KEY_VALUES)).alias("key"), "id", "n", "comp", *(["signature"] if whole else []))
 
 
 def _set_batches(k: int):
@@ -301,24 +312,24 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (80, 1
     labels = components(links, work, "labels1")
     # Wave 2: whatever still stands between components.
     rest = _across(pairs, labels).join(first, ["a", "b"], "left_anti")
-    links, labels, _ = _wave(rest, classes, docs, k, share, least, links, labels, work, "wave2")
+    labels = _wave(rest, classes, docs, k, share, least, labels, work)
 
     # Denser regions than the window: wider windows between components, until nothing is new.
     step = 0
     while dense.limit(1).count():
         step += 1
-        wide = window * 8 * step
         named = classes.join(labels.select(F.col("u").alias("id"), F.col("v").alias("_c")), "id", "left").withColumn("comp", F.coalesce("_c", "id")).drop("_c")
-        rows = order_rows(named, depth)
-        inside = rows.withColumn("region", F.substring("key", 1, 4 * depth)).join(dense, ["t", "region"], "left_semi")
-        mixed = work.put(inside.groupBy("t", "region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("t", "region"), f"mixed{step}")
-        rows = inside.join(mixed, ["t", "region"], "left_semi").drop("region")
-        more, dense = forest_candidates(rows, work, f"dense{step}", depth, wide, share)
-        more = more.join(pairs.select("a", "b"), ["a", "b"], "left_anti")
-        links, labels, new = _wave(more, classes, docs, k, share, least, links, labels, work, f"dense-wave{step}")
+        rows = order_rows(named, depth, whole=True).withColumn("region", F.substring("key", 1, 4 * depth))
+        inside = work.put(rows.join(dense, ["t", "region"], "left_semi"), f"dense{step}-rows")
+        mixed = inside.groupBy("t", "region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("t", "region")
+        rows = work.put(inside.join(mixed, ["t", "region"], "left_semi").drop("region"), f"dense{step}-mixed")
+        more, dense = forest_candidates(rows, work, f"dense{step}", depth, window * WIDER**step, share, least - SLACK)
+        fresh = confirm(more.join(pairs.select("a", "b"), ["a", "b"], "left_anti"), docs, k, share, work, f"dense-wave{step}")
+        new = fresh.count()
+        work.drop(f"dense{step}-rows", f"dense{step}-mixed")
         if not new:
             break
-        dense = work.put(dense, f"dense{step}-regions")
+        labels = components(labels.unionByName(fresh), work, f"dense-labels{step}")
 
     members = table.join(classes.select("n_shingles", "f1", "f2", F.col("id").alias("rep")), ["n_shingles", "f1", "f2"], "left")
     final = members.join(labels.select(F.col("u").alias("rep"), F.col("v").alias("root")), "rep", "left")
@@ -326,16 +337,9 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (80, 1
     return final.select(F.col("id").alias("doc_id"), "n_shingles", component.alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
-def _wave(pairs, classes, docs, k, share, least, links, labels, work, name):
-    """Estimate, confirm and merge candidate pairs; returns links, labels and the number of new links."""
+def _wave(pairs: DataFrame, classes: DataFrame, docs: DataFrame, k: int, share: tuple[int, int], least: float, labels: DataFrame, work: Workspace) -> DataFrame:
+    """Estimate and confirm the candidates between components; the labels with what was linked."""
     own = classes.select("id", "signature")
     met = pairs.join(own.select(F.col("id").alias("a"), F.col("signature").alias("x")), "a").join(own.select(F.col("id").alias("b"), F.col("signature").alias("y")), "b")
-    likely = work.put(met.select("a", "b", "x", "y").mapInArrow(_likely(least - 0.2), "a long, b long"), f"{name}-likely")
-    if not likely.limit(1).count():
-        return links, labels, 0
-    fresh = confirm(likely, docs, k, share, work, name)
-    new = fresh.count()
-    if not new:
-        return links, labels, 0
-    stars = labels.unionByName(fresh)
-    return links.unionByName(fresh), components(stars, work, f"{name}-labels"), new
+    likely = met.select("a", "b", "x", "y").mapInArrow(_likely(least - SLACK), "a long, b long")
+    return components(labels.unionByName(confirm(likely, docs, k, share, work, "wave2")), work, "labels2")
