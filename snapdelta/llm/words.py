@@ -14,7 +14,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 
-BLOCK_BYTES = 2 << 20
+BLOCK_BYTES = 1 << 20
 _U = np.uint64
 _BASE = 0x9E3779B97F4A7C15
 _MASK = (1 << 64) - 1
@@ -39,7 +39,7 @@ _POWERS: list[np.ndarray] = [np.ones(1, dtype=np.uint64), np.ones(1, dtype=np.ui
 
 def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     if len(_POWERS[0]) < n:
-        size = max(n, 2 * BLOCK_BYTES)
+        size = max(n, BLOCK_BYTES + (BLOCK_BYTES >> 2))
         for i, base in enumerate((_BASE, _BASE_INVERSE)):
             steps = np.full(size, base, dtype=np.uint64)
             steps[0] = 1
@@ -106,6 +106,16 @@ def blocks(column: pa.Array | pa.ChunkedArray, lower: bool = False, size: int =
         row = end
 
 
+def hash_spans(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, lower: bool = False) -> np.ndarray:
+    """Hashes of byte spans of ``data``; a span has the hash that the same word has in a block."""
+    if not len(starts):
+        return np.zeros(0, dtype=np.uint64)
+    up, down = _powers(len(data) + 1)
+    sums = np.cumsum((_VALUE_LOWER if lower else _VALUE)[data] * up[: len(data)])
+    before = np.where(starts > 0, sums[np.maximum(starts, 1) - 1], _U(0))
+    return mix64((sums[ends - 1] - before) * down[starts] + (ends - starts).astype(np.uint64) * _U(0xD6E8FEB86659FD93))
+
+
 def _block(row: int, part: np.ndarray, at: np.ndarray, value: np.ndarray) -> Block:
     size = len(part)
     word = ~_SEPARATOR[part]
@@ -116,11 +126,7 @@ def _block(row: int, part: np.ndarray, at: np.ndarray, value: np.ndarray) -> Blo
     closes = word.copy()
     closes[:-1] &= ~word[1:] | edge[1:size]
     starts, ends = np.flatnonzero(begins), np.flatnonzero(closes) + 1
-    up, down = _powers(size + 1)
-    sums = np.cumsum(value[part] * up[:size])
-    before = np.where(starts > 0, sums[np.maximum(starts, 1) - 1], _U(0)) if len(starts) else np.zeros(0, dtype=np.uint64)
-    hashes = (sums[ends - 1] - before) * down[starts] if len(starts) else np.zeros(0, dtype=np.uint64)
-    hashes = mix64(hashes + (ends - starts).astype(np.uint64) * _U(0xD6E8FEB86659FD93))
+    hashes = hash_spans(part, starts, ends, value is _VALUE_LOWER)
     return Block(row, part, starts, ends, hashes, np.searchsorted(starts, at, side="left"))
 
 
