@@ -11,8 +11,9 @@
 3. The strongest candidate of each class is confirmed on the full shingle sets first; then
    only candidates between different components are, after a size test and an estimate from
    the whole signature that a true link fails with probability below 1e-6.
-4. Rows of regions denser than the window are revisited with wider windows over rows of
-   *other* components only, until a pass finds no new link.
+4. Regions denser than the window that still hold several components are sorted again in
+   some of the orders with their full sets, and long runs of the sorted rows are compared
+   between components inside the task, which gives links only.
 5. Components come from star contraction over the confirmed links.
 
 The chance that a pair at the threshold shares no region is (1 - t^depth)^orders: 4e-7 at
@@ -39,8 +40,9 @@ from snapdelta.session import Workspace
 VALUES = 80
 KEY_VALUES = 8
 WINDOW = 8
-#: Each pass over regions denser than the window looks this many times as far.
-WIDER = 4
+#: Sort orders in which regions denser than the window are compared on full sets, and the shingles of one comparison.
+DENSE_ORDERS = 6
+DENSE_SHINGLES = 1 << 16
 #: A pair this far below the threshold by the signature's estimate (5 standard errors) is not tested on full sets.
 SLACK = 0.2
 #: Packed bytes a shingle takes while sets are confirmed: 40 bits.
@@ -95,15 +97,13 @@ def signed(docs: DataFrame, k: int) -> DataFrame:
     return _narrow(docs).mapInArrow(_signatures(k), SIGNED)
 
 
-_PAIRS = pa.schema([("kind", pa.int32()), ("a", pa.int64()), ("b", pa.int64()), ("lcp", pa.int32()), ("t", pa.int32()), ("key", pa.binary()), ("n", pa.int64()), ("comp", pa.int64()), ("place", pa.int64()), ("signature", pa.binary())])
-PAIRS = "kind int, a long, b long, lcp int, t int, key binary, n long, comp long, place long, signature binary"
+_PAIRS = pa.schema([("kind", pa.int32()), ("a", pa.int64()), ("b", pa.int64()), ("lcp", pa.int32()), ("t", pa.int32()), ("key", pa.binary()), ("n", pa.int64()), ("comp", pa.int64()), ("place", pa.int64())])
+PAIRS = "kind int, a long, b long, lcp int, t int, key binary, n long, comp long, place long"
 PAIR, EDGE, DENSE = 0, 1, 2
 
 
-def _neighbours(depth: int, window: int, share: tuple[int, int], edges: bool, least: float):
-    """Candidates among the sorted rows (t, key, id, n, comp, signature) of a partition.
-
-    With ``least`` above 0 the rows carry their signatures, and pairs estimated below it go.
+def _neighbours(depth: int, window: int, share: tuple[int, int], edges: bool):
+    """Candidates among the sorted rows (t, key, id, n, comp) of a partition.
 
     Pairs of rows from the same place (see EDGE) are skipped, as their own partition has
     given them.  EDGE rows are the first and last ``window`` rows of a partition; DENSE rows
@@ -111,7 +111,7 @@ def _neighbours(depth: int, window: int, share: tuple[int, int], edges: bool, le
     """
     num, den = share
 
-    def pairs(t, key, ids, n, comp, place, whole, fresh_from: int):
+    def pairs(t, key, ids, n, comp, place, fresh_from: int):
         out = []
         total = len(ids)
         dense = np.zeros(0, dtype=np.int64)
@@ -128,19 +128,16 @@ def _neighbours(depth: int, window: int, share: tuple[int, int], edges: bool, le
             same &= (comp[a] != comp[b]) & (ids[a] != ids[b])
             same &= np.minimum(n[a], n[b]) * den >= np.maximum(n[a], n[b]) * num
             a, b = a[same], b[same]
-            if least > 0 and len(a):
-                close = (whole[a] == whole[b]).mean(axis=1) >= least
-                a, b = a[close], b[close]
             if len(a):
                 lcp = np.cumprod(key[a] == key[b], axis=1).sum(axis=1)
                 out.append((np.minimum(ids[a], ids[b]), np.maximum(ids[a], ids[b]), lcp))
         return out, dense
 
-    def emit(kind, a, b, lcp, t, key, n, comp, place, whole=None):
+    def emit(kind, a, b, lcp, t, key, n, comp, place):
         size = len(a)
-        packed = [[row.tobytes() for row in m] if m is not None else [b""] * size for m in (key, whole)]
+        packed = [row.tobytes() for row in key] if key is not None else [b""] * size
         return pa.RecordBatch.from_arrays(
-            [pa.array(np.full(size, kind, dtype=np.int32)), pa.array(a), pa.array(b), pa.array(lcp.astype(np.int32)), pa.array(t.astype(np.int32)), pa.array(packed[0], type=pa.binary()), pa.array(n), pa.array(comp), pa.array(place), pa.array(packed[1], type=pa.binary())],
+            [pa.array(np.full(size, kind, dtype=np.int32)), pa.array(a), pa.array(b), pa.array(lcp.astype(np.int32)), pa.array(t.astype(np.int32)), pa.array(packed, type=pa.binary()), pa.array(n), pa.array(comp), pa.array(place)],
             schema=_PAIRS,
         )
 
@@ -158,15 +155,14 @@ def _neighbours(depth: int, window: int, share: tuple[int, int], edges: bool, le
             key = np.frombuffer(b"".join(raw.to_pylist()), dtype=">u4").reshape(-1, KEY_VALUES)
             now = [np.asarray(batch.column("t")).astype(np.int64), key, np.asarray(batch.column("id")), np.asarray(batch.column("n")), np.asarray(batch.column("comp"))]
             now.append(np.asarray(batch.column("place")) if not edges else zero(now[0]))
-            now.append(np.frombuffer(b"".join(batch.column("signature").to_pylist()), dtype=">u4").reshape(len(key), -1) if least > 0 else np.zeros((len(key), 0), dtype=">u4"))
             if edges and head_left:
                 h = min(head_left, len(key))
                 head_left -= h
-                yield emit(EDGE, now[2][:h], now[2][:h], zero(now[2][:h]), now[0][:h], key[:h], now[3][:h], now[4][:h], np.full(h, own, dtype=np.int64), now[6][:h])
+                yield emit(EDGE, now[2][:h], now[2][:h], zero(now[2][:h]), now[0][:h], key[:h], now[3][:h], now[4][:h], np.full(h, own, dtype=np.int64))
             old = len(tail[0]) if tail is not None else 0
             full = [np.concatenate([x, y]) for x, y in zip(tail, now)] if old else now
-            t, key, ids, n, comp, place, whole = full
-            found, dense = pairs(t, key, ids, n, comp, None if edges else place, whole, old)
+            t, key, ids, n, comp, place = full
+            found, dense = pairs(t, key, ids, n, comp, None if edges else place, old)
             if found:
                 a, b, lcp = (np.concatenate(x) for x in zip(*found))
                 # One row for a pair and batch, with its longest prefix and the orders that gave it.
@@ -180,32 +176,32 @@ def _neighbours(depth: int, window: int, share: tuple[int, int], edges: bool, le
                 yield emit(DENSE, zero(keep), zero(keep), zero(keep), keep[:, 0], keep[:, 1:].astype(">u4"), zero(keep), zero(keep), zero(keep))
             tail = [x[-window:] for x in full]
         if edges and tail is not None:
-            t, key, ids, n, comp, _, whole = tail
-            yield emit(EDGE, ids, ids, zero(ids), t, key, n, comp, np.full(len(ids), own, dtype=np.int64), whole)
+            t, key, ids, n, comp, _ = tail
+            yield emit(EDGE, ids, ids, zero(ids), t, key, n, comp, np.full(len(ids), own, dtype=np.int64))
 
     return run
 
 
-def forest_candidates(rows: DataFrame, work: Workspace, name: str, depth: int, window: int, share: tuple[int, int], least: float = 0.0) -> tuple[DataFrame, DataFrame]:
+def forest_candidates(rows: DataFrame, work: Workspace, name: str, depth: int, window: int, share: tuple[int, int]) -> tuple[DataFrame, DataFrame]:
     """(pairs (a, b, lcp, orders), dense regions (t, region)) of the sorted orders in ``rows``."""
     parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     listed = rows.repartitionByRange(parts, "t", "key", "id").sortWithinPartitions("t", "key", "id")
-    found = work.put(listed.mapInArrow(_neighbours(depth, window, share, True, least), PAIRS), f"{name}-found")
+    found = work.put(listed.mapInArrow(_neighbours(depth, window, share, True), PAIRS), f"{name}-found")
     # 2 * window rows for each partition of the sorted lists: bounded by the partition count.
-    edge = found.where(F.col("kind") == EDGE).select("t", "key", F.col("a").alias("id"), "n", "comp", "place", "signature").dropDuplicates(["t", "id", "place"])
-    seam = edge.repartition(1).sortWithinPartitions("t", "key", "id", "place").mapInArrow(_neighbours(depth, window, share, False, least), PAIRS)
+    edge = found.where(F.col("kind") == EDGE).select("t", "key", F.col("a").alias("id"), "n", "comp", "place").dropDuplicates(["t", "id", "place"])
+    seam = edge.repartition(1).sortWithinPartitions("t", "key", "id", "place").mapInArrow(_neighbours(depth, window, share, False), PAIRS)
     both = found.where(F.col("kind") == PAIR).unionByName(seam.where(F.col("kind") == PAIR))
     pairs = both.groupBy("a", "b").agg(F.max("lcp").alias("lcp"), F.sum("n").alias("orders"))
     dense = found.where(F.col("kind") == DENSE).select("t", F.col("key").alias("region")).distinct()
     return pairs, dense
 
 
-def order_rows(classes: DataFrame, depth: int, whole: bool = False) -> DataFrame:
+def order_rows(classes: DataFrame, depth: int, orders: int | None = None) -> DataFrame:
     """One row for each class and sort order; the order's key is a run of the doubled signature."""
-    orders = VALUES // depth
+    orders = orders or VALUES // depth
     doubled = F.concat("signature", F.substring("signature", 1, 4 * KEY_VALUES))
-    wide = classes.select("id", F.col("n_shingles").alias("n"), "comp", "signature", doubled.alias("s"), F.explode(F.sequence(F.lit(0), F.lit(orders - 1))).alias("t"))
-    return wide.select("t", F.substring("s", F.col("t") * (4 * depth) + 1, F.lit(4 * KEY_VALUES)).alias("key"), "id", "n", "comp", *(["signature"] if whole else []))
+    wide = classes.select("id", F.col("n_shingles").alias("n"), "comp", doubled.alias("s"), F.explode(F.sequence(F.lit(0), F.lit(orders - 1))).alias("t"))
+    return wide.select("t", F.substring("s", F.col("t") * (4 * depth) + 1, F.lit(4 * KEY_VALUES)).alias("key"), "id", "n", "comp")
 
 
 def _set_batches(k: int):
@@ -249,17 +245,72 @@ def _confirm_batches(share: tuple[int, int]):
     return run
 
 
-def confirm(pairs: DataFrame, docs: DataFrame, k: int, share: tuple[int, int], work: Workspace, name: str) -> DataFrame:
-    """Links (u, v) among ``pairs`` (a, b), tested on the full shingle sets."""
-    pairs = work.put(pairs.select("a", "b"), f"{name}-pairs")
-    ids = work.put(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), f"{name}-ids")
+def shingle_table(ids: DataFrame, docs: DataFrame, k: int, work: Workspace, name: str) -> DataFrame:
+    """(id, s): packed shingle sets of the documents in ``ids``."""
+    ids = work.put(ids, f"{name}-ids")
     if ids.count() <= BROADCAST_IDS:
         ids = F.broadcast(ids)
     sets = _narrow(docs).join(ids, "id", "left_semi").mapInArrow(_set_batches(k), "id long, s binary")
-    sets = work.put(sets.dropDuplicates(["id"]), f"{name}-sets")
+    return work.put(sets.dropDuplicates(["id"]), f"{name}-sets")
+
+
+def _dense_batches(depth: int, share: tuple[int, int]):
+    """Links between components among the sorted rows (t, key, id, n, comp, s) of a partition.
+
+    Rows are taken in runs of about DENSE_SHINGLES shingles; a run is compared with itself and
+    the run before it.  Only shingles of two rows or more can be common, so one product of a
+    0/1 matrix over those gives all intersection sizes; nothing but links leaves the task.
+    """
+    num, den = share
+
+    def links(rows: list, old: int) -> list[tuple[int, int]]:
+        values = np.concatenate([r[5] for r in rows])
+        owner = np.repeat(np.arange(len(rows)), [len(r[5]) for r in rows])
+        _, column, count = np.unique(values, return_inverse=True, return_counts=True)
+        place = np.cumsum(count > 1) - 1
+        kept = count[column] > 1
+        matrix = np.zeros((len(rows), int((count > 1).sum())), dtype=np.float32)
+        matrix[owner[kept], place[column[kept]]] = 1
+        common = (matrix[old:] @ matrix.T).astype(np.int64)
+        n, comp = np.array([len(r[5]) for r in rows]), np.array([r[4] for r in rows])
+        region = np.unique([str(r[0]).encode() + b":" + r[1][: 4 * depth] for r in rows], return_inverse=True)[1]
+        close = den * common >= num * (n[old:, None] + n[None, :] - common)
+        close &= (common > 0) & (region[old:, None] == region[None, :]) & (comp[old:, None] != comp[None, :])
+        i, j = np.nonzero(close)
+        ids = np.array([r[2] for r in rows])
+        return list({(max(a, b), min(a, b)) for a, b in zip(ids[old:][i].tolist(), ids[j].tolist())})
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        schema = pa.schema([("u", pa.int64()), ("v", pa.int64())])
+        before: list = []
+        now: list = []
+        size = 0
+
+        def flush() -> Iterator[pa.RecordBatch]:
+            found = links(before + now, len(before))
+            if found:
+                yield pa.RecordBatch.from_arrays([pa.array(c, type=pa.int64()) for c in zip(*found)], schema=schema)
+
+        for batch in batches:
+            for t, key, i, n, comp, s in zip(*(batch.column(c).to_pylist() for c in ("t", "key", "id", "n", "comp", "s"))):
+                now.append((t, key, i, n, comp, _unpack(s)))
+                size += n
+                if size >= DENSE_SHINGLES and len(now) > 1:
+                    yield from flush()
+                    before, now, size = now, [], 0
+        if now:
+            yield from flush()
+
+    return run
+
+
+def confirm(pairs: DataFrame, docs: DataFrame, k: int, share: tuple[int, int], work: Workspace, name: str) -> DataFrame:
+    """Links (u, v) among ``pairs`` (a, b), tested on the full shingle sets."""
+    pairs = work.put(pairs.select("a", "b"), f"{name}-pairs")
+    sets = shingle_table(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), docs, k, work, name)
     met = pairs.join(sets.select(F.col("id").alias("a"), F.col("s").alias("x")), "a").join(sets.select(F.col("id").alias("b"), F.col("s").alias("y")), "b")
     links = work.put(met.select("a", "b", "x", "y").mapInArrow(_confirm_batches(share), "u long, v long"), f"{name}-links")
-    work.drop(f"{name}-sets", f"{name}-ids", f"{name}-pairs")
+    work.drop(f"{name}-sets", f"{name}-pairs")
     return links
 
 
@@ -315,21 +366,18 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (80, 1
     labels = _wave(rest, classes, docs, k, share, least, labels, work)
 
     # Denser regions than the window: wider windows between components, until nothing is new.
-    step = 0
-    while dense.limit(1).count():
-        step += 1
+    if dense.limit(1).count():
         named = classes.join(labels.select(F.col("u").alias("id"), F.col("v").alias("_c")), "id", "left").withColumn("comp", F.coalesce("_c", "id")).drop("_c")
-        rows = order_rows(named, depth, whole=True).withColumn("region", F.substring("key", 1, 4 * depth))
-        inside = work.put(rows.join(dense, ["t", "region"], "left_semi"), f"dense{step}-rows")
+        inside = order_rows(named, depth, DENSE_ORDERS).withColumn("region", F.substring("key", 1, 4 * depth)).join(dense, ["t", "region"], "left_semi")
+        inside = work.put(inside, "dense-rows")
         mixed = inside.groupBy("t", "region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("t", "region")
-        rows = work.put(inside.join(mixed, ["t", "region"], "left_semi").drop("region"), f"dense{step}-mixed")
-        more, dense = forest_candidates(rows, work, f"dense{step}", depth, window * WIDER**step, share, least - SLACK)
-        fresh = confirm(more.join(pairs.select("a", "b"), ["a", "b"], "left_anti"), docs, k, share, work, f"dense-wave{step}")
-        new = fresh.count()
-        work.drop(f"dense{step}-rows", f"dense{step}-mixed")
-        if not new:
-            break
-        labels = components(labels.unionByName(fresh), work, f"dense-labels{step}")
+        rows = work.put(inside.join(mixed, ["t", "region"], "left_semi").drop("region"), "dense-mixed")
+        sets = shingle_table(rows.select("id").distinct(), docs, k, work, "dense")
+        parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+        listed = rows.join(sets, "id").repartitionByRange(parts, "t", "key", "id").sortWithinPartitions("t", "key", "id")
+        fresh = work.put(listed.mapInArrow(_dense_batches(depth, share), "u long, v long").distinct(), "dense-links")
+        work.drop("dense-rows", "dense-mixed", "dense-sets")
+        labels = components(labels.unionByName(fresh), work, "labels3")
 
     members = table.join(classes.select("n_shingles", "f1", "f2", F.col("id").alias("rep")), ["n_shingles", "f1", "f2"], "left")
     final = members.join(labels.select(F.col("u").alias("rep"), F.col("v").alias("root")), "rep", "left")

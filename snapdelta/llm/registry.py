@@ -5,7 +5,7 @@ from __future__ import annotations
 from snapdelta import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from snapdelta.llm import byte_bpe, chat_format, media_tiff, minhash_forest, packing, substring_dedup, url_filter, vector_search
+from snapdelta.llm import byte_bpe, chat_format, html_extract, media_tiff, minhash_forest, packing, quality, substring_dedup, url_filter, vector_search
 from snapdelta.session import read_table
 
 RANKS = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
@@ -32,6 +32,15 @@ def op5_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat_format.format_digests(read_table(spark, sf_dir, "conversations"))
 
 
+def op6_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read_table(spark, sf_dir, "documents").select("doc_id", "text")
+    return quality.classify(docs, read_table(spark, sf_dir, "labels")).drop("text")
+
+
+def op7_html_extract(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_extract.extract_pages(read_table(spark, sf_dir, "pages"))
+
+
 def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return byte_bpe.bpe_digests(read_table(spark, sf_dir, "documents"), RANKS)
 
@@ -44,7 +53,13 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filter.judge_pages(read_table(spark, sf_dir, "pages"))
 
 
-QUERIES = {f.__name__: f for f in (op1_minhash_forest, op2_best_fit_packing, op3_exact_top_k, op4_substring_dedup, op5_chat_format, op8_byte_bpe, op9_media_tiff, op10_url_filter)}
+QUERIES = {
+    f.__name__: f
+    for f in (
+        op1_minhash_forest, op2_best_fit_packing, op3_exact_top_k, op4_substring_dedup, op5_chat_format,
+        op6_quality_classifier, op7_html_extract, op8_byte_bpe, op9_media_tiff, op10_url_filter,
+    )
+}
 
 ORACLES = {
     "op3_exact_top_k": """

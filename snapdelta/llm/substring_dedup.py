@@ -365,9 +365,20 @@ def removal_spans(docs: DataFrame, window: int = WINDOW, work: Workspace | None
 _KEPT = pa.schema([("n_words", pa.int64()), ("n_removed", pa.int64()), ("kept", pa.string())])
 
 
-def _apply_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        names = [c for c in batch.schema.names if c not in ("copy", "spans", "text")]
+def _apply_batches(original: bool):
+    """Remove the spans from each text; the text itself stays beside the result if asked for."""
+    dropped = ("copy", "spans") if original else ("copy", "spans", "text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield from _apply(batch, dropped)
+
+    return run
+
+
+def _apply(batch: pa.RecordBatch, dropped: tuple[str, ...]) -> Iterator[pa.RecordBatch]:
+    if batch.num_rows:
+        names = [c for c in batch.schema.names if c not in dropped]
         schema = pa.schema([*(batch.schema.field(c) for c in names), *_KEPT])
         copies, spans = batch.column("copy"), batch.column("spans")
         touched = np.asarray(spans.is_valid())
@@ -397,13 +408,13 @@ def _apply_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
             yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.array(count), pa.array(removed), pa.array(texts, type=pa.string())], schema=schema)
 
 
-def remove_repeats(docs: DataFrame, window: int = WINDOW, keep: tuple[str, ...] = ()) -> DataFrame:
-    """One row per document: id, h, the ``keep`` columns, n_words, n_removed and kept (words joined by one space)."""
+def remove_repeats(docs: DataFrame, window: int = WINDOW, keep: tuple[str, ...] = (), original: bool = False) -> DataFrame:
+    """One row per document: id, h, the ``keep`` columns, the ``original`` text if asked for, n_words, n_removed and kept (words joined by one space)."""
     spans = removal_spans(docs, window)
     source = _source(docs, *(F.col(c).alias(f"_k{i}") for i, c in enumerate(keep)))
     joined = source.join(spans, ["id", "h"], "left").select("id", "h", *(f"_k{i}" for i in range(len(keep))), "text", "copy", "spans")
-    kinds = ", ".join([*(f"{f.name} {f.dataType.simpleString()}" for f in joined.schema if f.name not in ("text", "copy", "spans")), "n_words long, n_removed long, kept string"])
-    out = joined.mapInArrow(_apply_batches, kinds)
+    kinds = ", ".join([*(f"{f.name} {f.dataType.simpleString()}" for f in joined.schema if f.name not in ("copy", "spans") and (original or f.name != "text")), "n_words long, n_removed long, kept string"])
+    out = joined.mapInArrow(_apply_batches(original), kinds)
     return out.withColumnsRenamed({f"_k{i}": c for i, c in enumerate(keep)})
 
 
