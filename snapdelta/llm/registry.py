@@ -5,7 +5,7 @@ from __future__ import annotations
 from snapdelta import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from snapdelta.llm import byte_bpe, chat_format, html_extract, media_tiff, minhash_forest, packing, quality, substring_dedup, url_filter, vector_search
+from snapdelta.llm import byte_bpe, chat_format, html_extract, media_tiff, minhash_forest, oracles, packing, quality, substring_dedup, url_filter, vector_search
 from snapdelta.session import read_table
 
 RANKS = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
@@ -62,6 +62,9 @@ QUERIES = {
 }
 
 ORACLES = {
+    "op1_minhash_forest": oracles.NEAR_DUPLICATES,
+    "op4_substring_dedup": oracles.SUBSTRING_DEDUP,
+    "op5_chat_format": oracles.CHAT_FORMAT,
     "op3_exact_top_k": """
         WITH v AS (
             SELECT vec_id, list_transform(embedding, lambda x: CAST(floor(1024 * CAST(x AS DOUBLE)) AS BIGINT)) AS v
