@@ -35,10 +35,10 @@ TRAIN_PAGES = 1200
 EPOCHS = 16
 
 # Element kinds.
-RAW = frozenset("script style noscript template iframe svg math object textarea select canvas audio video".split())
+RAW = frozenset("title script style noscript template iframe svg math object textarea select canvas audio video".split())
 HEAD = frozenset("head title meta link base".split())
 BLOCK = frozenset(
-    "address article aside blockquote body center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 "
+    "address article aside blockquote body center dd details dialog dir div dl dt fieldset figcaption figure footer form head h1 h2 h3 h4 h5 h6 "
     "header hgroup hr html legend li main menu nav ol option p pre search section summary table tbody td tfoot th thead tr ul caption button label".split()
 )
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())

@@ -22,6 +22,7 @@ import bisect
 import zlib
 from collections.abc import Iterator
 
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -196,9 +197,7 @@ PACKED = "doc_id long, piece int, start long, length long, ids_crc32 long, seque
 
 
 def _pack_group(max_tokens: int, max_docs: int, max_cost: int, rule: str, weights):
-    import pandas as pd
-
-    def run(key, rows: pd.DataFrame) -> pd.DataFrame:
+    def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values(["doc_id", "piece", "start"], kind="stable", na_position="first").reset_index(drop=True)
         placed = vector_best_fit(rows["length"].tolist(), max_tokens, max_docs, max_cost, rule, weights)
         rows["sequence"] = [p[0] for p in placed]
