@@ -39,7 +39,7 @@ from snapdelta.session import Workspace
 
 VALUES = 80
 KEY_VALUES = 8
-WINDOW = 8
+WINDOW = 4
 #: Sort orders in which regions denser than the window are compared on full sets, and the shingles of one comparison.
 DENSE_ORDERS = 6
 DENSE_SHINGLES = 1 << 16
