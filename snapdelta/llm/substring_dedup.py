@@ -258,8 +258,9 @@ class SuffixAutomaton:
         return owners
 
 
-_RUN = pa.schema([("key", pa.int64()), ("px", pa.int64()), ("off", pa.int32()), ("len", pa.int32()), ("owner", pa.int64())])
-RUN = "key long, px long, off int, len int, owner long"
+_SPAN = pa.struct([("off", pa.int32()), ("len", pa.int32()), ("owner", pa.int64())])
+_RUN = pa.schema([("key", pa.int64()), ("px", pa.int64()), ("runs", pa.list_(_SPAN))])
+RUN = "key long, px long, runs array<struct<off:int,len:int,owner:bigint>>"
 
 
 def _shard_batches(window: int):
@@ -269,7 +270,7 @@ def _shard_batches(window: int):
         if len(group) == 1:
             key, px, piece, low, high = group[0]
             if low < high:
-                rows.append((key, px, 0, piece.count(b" ") + 2 - window, low))
+                rows.append((key, px, [{"off": 0, "len": piece.count(b" ") + 2 - window, "owner": low}]))
             return
         shard = SuffixAutomaton()
         for _, _, piece, low, _ in group:
@@ -277,12 +278,14 @@ def _shard_batches(window: int):
         shard.close()
         for key, px, piece, _, high in group:
             owners = shard.window_owners(piece.split(b" "), window)
-            start = 0
+            start, runs = 0, []
             for i in range(1, len(owners) + 1):
                 if i == len(owners) or owners[i] != owners[start]:
                     if owners[start] is not None and owners[start] < high:
-                        rows.append((key, px, start, i - start, owners[start]))
+                        runs.append({"off": start, "len": i - start, "owner": owners[start]})
                     start = i
+            if runs:
+                rows.append((key, px, runs))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         group: list = []
@@ -351,12 +354,16 @@ def removal_spans(docs: DataFrame, window: int = WINDOW, work: Workspace | None
     cut = hot.mapInArrow(_window_batches(window), "key long, px long, off int, low long, w binary")
     owners = cut.groupBy("w").agg(F.min("low").alias("owner"))
     lone = cut.join(owners, "w").join(hot.select("key", "px", "high"), ["key", "px"]).where(F.col("owner") < F.col("high"))
-    runs = work.put(runs.unionByName(lone.select("key", "px", "off", F.lit(1).alias("len"), "owner")), "runs")
-
-    covered = pieces.select("id", "h", "start", "key", "px").join(runs, ["key", "px"]).where(F.col("owner") < F.col("id"))
-    low = F.col("start") + F.col("off")
-    spans = covered.select("id", "h", F.struct(low.alias("s"), (low + F.col("len") + F.lit(window - 1)).alias("e")).alias("span"))
-    spans = spans.groupBy("id", "h").agg(F.collect_set("span").alias("spans"))
+    lone = lone.groupBy("key", "px").agg(F.collect_list(F.struct("off", F.lit(1).alias("len"), "owner")).alias("runs"))
+    runs = work.put(runs.unionByName(lone), "runs")
+
+    # One row for each piece of a document; its runs stay an array until they are merged with the others.
+    met = pieces.select("id", "h", "start", "key", "px").join(runs, ["key", "px"])
+    own = F.filter("runs", lambda r: r["owner"] < F.col("id"))
+    low = lambda r: F.col("start") + r["off"]
+    ranges = F.transform(own, lambda r: F.struct(low(r).alias("s"), (low(r) + r["len"] + F.lit(window - 1)).alias("e")))
+    spans = met.select("id", "h", ranges.alias("r")).where(F.size("r") > 0)
+    spans = spans.groupBy("id", "h").agg(F.flatten(F.collect_list("r")).alias("spans"))
     spans = work.put(spans.select("id", "h", F.lit(False).alias("copy"), "spans").unionByName(copies.select("id", "h", F.lit(True).alias("copy"), F.lit(None).cast("array<struct<s:bigint,e:bigint>>").alias("spans"))), "spans")
     work.drop("pieces", "distinct", "runs", "shards", "copies", "copy_ids")
     return spans
