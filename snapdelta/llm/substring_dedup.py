@@ -45,6 +45,8 @@ GRAM = 8
 #: Independent hash orders; a passage goes on only if its anchor in each of them repeats.
 ORDERS = 2
 HOT_PIECES = 1024
+#: Document keys that may be broadcast to keep untouched texts out of an exchange.
+BROADCAST_KEYS = 2_000_000
 
 
 def _source(docs: DataFrame, *extra: str) -> DataFrame:
@@ -323,6 +325,18 @@ def _window_batches(window: int):
     return run
 
 
+def _among(source: DataFrame, wanted: DataFrame, how: str = "left_semi") -> DataFrame:
+    """Rows of ``source`` whose (id, h) are wanted (or are not, with left_anti), by broadcast while the keys are few.
+
+    Texts that have nothing to do in a join then stay out of its exchange.  With more keys
+    than BROADCAST_KEYS (16 bytes each) a semi filter is left out, as the join itself does it.
+    """
+    keys = wanted.select("id", "h")
+    if keys.count() <= BROADCAST_KEYS:
+        return source.join(F.broadcast(keys), ["id", "h"], how)
+    return source if how == "left_semi" else source.join(keys, ["id", "h"], how)
+
+
 def removal_spans(docs: DataFrame, window: int = WINDOW, work: Workspace | None = None) -> DataFrame:
     """(id, h, copy, spans): documents that lose words; spans are [start, end) word ranges.
 
@@ -341,9 +355,10 @@ def removal_spans(docs: DataFrame, window: int = WINDOW, work: Workspace | None
     plain = work.put(plain, "anchors")
     shared = plain.groupBy("key").agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high").select("key")
     found = plain.join(shared, "key").groupBy("id", "h").agg(F.collect_set("key").alias("keys"))
-    pieces = _source(docs).join(found, ["id", "h"]).mapInArrow(_piece_batches(window), PIECE)
+    found = work.put(found, "found")
+    pieces = _among(_source(docs), found).join(found.hint("merge"), ["id", "h"]).mapInArrow(_piece_batches(window), PIECE)
     pieces = work.put(pieces.withColumn("px", F.xxhash64("piece")), "pieces")
-    work.drop("marked", "anchors")
+    work.drop("marked", "anchors", "found")
 
     distinct = work.put(pieces.groupBy("key", "px", "piece").agg(F.min("id").alias("low"), F.max("id").alias("high")), "distinct")
     sizes = distinct.groupBy("key").agg(F.count("*").alias("n"), F.min("low").alias("kl"), F.max("high").alias("kh"))
@@ -419,7 +434,11 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, keep: tuple[str, ...]
     """One row per document: id, h, the ``keep`` columns, the ``original`` text if asked for, n_words, n_removed and kept (words joined by one space)."""
     spans = removal_spans(docs, window)
     source = _source(docs, *(F.col(c).alias(f"_k{i}") for i, c in enumerate(keep)))
-    joined = source.join(spans, ["id", "h"], "left").select("id", "h", *(f"_k{i}" for i in range(len(keep))), "text", "copy", "spans")
+    columns = ["id", "h", *(f"_k{i}" for i in range(len(keep))), "text"]
+    touched = _among(source, spans).join(spans.hint("merge"), ["id", "h"]).select(*columns, "copy", "spans")
+    others = _among(source.where(F.col("id").isNotNull()), spans, "left_anti").unionByName(source.where(F.col("id").isNull()))
+    nothing = F.lit(None).cast("array<struct<s:bigint,e:bigint>>").alias("spans")
+    joined = touched.unionByName(others.select(*columns, F.lit(None).cast("boolean").alias("copy"), nothing))
     kinds = ", ".join([*(f"{f.name} {f.dataType.simpleString()}" for f in joined.schema if f.name not in ("copy", "spans") and (original or f.name != "text")), "n_words long, n_removed long, kept string"])
     out = joined.mapInArrow(_apply_batches(original), kinds)
     return out.withColumnsRenamed({f"_k{i}": c for i, c in enumerate(keep)})
