@@ -50,8 +50,8 @@ class AgingBuffer:
 class WindowKernel:
     """Messages (kind, key, row) from two streams of blocks; a row is (digest, reference)."""
 
-    def __init__(self, aging_rows: int):
-        self.old, self.new = AgingBuffer(aging_rows), AgingBuffer(aging_rows)
+    def __init__(self, aging_rows: int, differs=lambda old, new: old[0] != new[0]):
+        self.old, self.new, self.differs = AgingBuffer(aging_rows), AgingBuffer(aging_rows), differs
 
     def step(self, old_block: list, new_block: list) -> Iterator[tuple]:
         fresh = dict(new_block)
@@ -62,14 +62,14 @@ class WindowKernel:
                 other = self.new.take(key)
             if other is None:
                 left.append((key, row))
-            elif other[0] != row[0]:
+            elif self.differs(row, other):
                 yield UPDATE, key, other
         kept = []
         for key, row in fresh.items():
             other = self.old.take(key)
             if other is None:
                 kept.append((key, row))
-            elif other[0] != row[0]:
+            elif self.differs(other, row):
                 yield UPDATE, key, row
         for rows, buffer, kind in ((left, self.old, DELETE), (kept, self.new, INSERT)):
             for key, row in rows:

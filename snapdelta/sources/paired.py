@@ -1,17 +1,25 @@
 """A Spark data source that reads two Parquet snapshots in step and runs the window kernel, without a shuffle.
 
 Each input partition is the same range of row positions of both snapshots; a task reads only
-the row groups that hold its range.  Paths must be readable by pyarrow's file systems on
-every executor; ``diff_window`` does the same through Spark's own readers.
+the row groups that hold its range.  The kernel sees keys and row numbers; values stay in
+Arrow columns, matched rows are compared column by column, and only reported rows are taken.
+Batches are let go once no waiting row refers to them.
+
+Paths must be readable by pyarrow's file systems on every executor; ``diff_window`` does the
+same through Spark's own readers.  Pairs across range seams come out as redundant delete and
+insert, for ``filter_redundant_pairs``.
 """
 
 from __future__ import annotations
 
+from collections import deque
 from collections.abc import Iterator
 
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
-from snapdelta.operators.window_diff import DELETE, run_kernel
+from snapdelta.operators.window_diff import DELETE, INSERT, UPDATE, WindowKernel
+
+BATCH_ROWS = 16_384
 
 
 class _Range(InputPartition):
@@ -19,22 +27,46 @@ class _Range(InputPartition):
         self.value, self.low, self.high = number, low, high
 
 
-def _rows(path: str, low: int, high: int, key: str, values: list[str]) -> Iterator[tuple]:
-    import pyarrow.parquet as pq
+class _Side:
+    """Rows of one snapshot in a position range: keys to the kernel, values by running row number."""
+
+    def __init__(self, path: str, low: int, high: int, key: str, values: list[str]):
+        self.batches, self.key, self.values = self._read(path, low, high, [key, *values]), key, values
+        self.kept: deque = deque()
+        self.seen = 0
+
+    @staticmethod
+    def _read(path: str, low: int, high: int, columns: list[str]) -> Iterator:
+        import pyarrow.parquet as pq
+
+        file, start = pq.ParquetFile(path), 0
+        for group in range(file.metadata.num_row_groups):
+            size = file.metadata.row_group(group).num_rows
+            if start < high and start + size > low:
+                at = start
+                for batch in file.iter_batches(row_groups=[group], columns=columns, batch_size=BATCH_ROWS):
+                    a, b = max(0, low - at), min(batch.num_rows, high - at)
+                    if b > a:
+                        yield batch.slice(a, b - a).select(columns)
+                    at += batch.num_rows
+            start += size
+
+    def rows(self) -> Iterator[tuple]:
+        for batch in self.batches:
+            self.kept.append((self.seen, batch))
+            first, self.seen = self.seen, self.seen + batch.num_rows
+            yield from zip(batch.column(0).to_pylist(), range(first, self.seen))
+
+    def take(self, numbers: list[int]):
+        import pyarrow as pa
+
+        base = self.kept[0][0]
+        table = pa.Table.from_batches([b for _, b in self.kept])
+        return table.take(pa.array([n - base for n in numbers], type=pa.int64())).combine_chunks()
 
-    file = pq.ParquetFile(path)
-    start = 0
-    for group in range(file.metadata.num_row_groups):
-        size = file.metadata.row_group(group).num_rows
-        if start < high and start + size > low:
-            at = start
-            for batch in file.iter_batches(row_groups=[group], columns=[key, *values], batch_size=8192):
-                columns = [batch.column(c).to_pylist() for c in (key, *values)]
-                for k, *row in zip(*columns):
-                    if low <= at < high:
-                        yield k, (tuple(row), tuple(row))
-                    at += 1
-        start += size
+    def release(self, oldest: int) -> None:
+        while len(self.kept) > 1 and self.kept[1][0] <= oldest:
+            self.kept.popleft()
 
 
 class PairedReader(DataSourceReader):
@@ -50,10 +82,59 @@ class PairedReader(DataSourceReader):
         size = max(1, -(-total // self.segments))
         return [_Range(i, low, low + size) for i, low in enumerate(range(0, max(total, 1), size))]
 
-    def read(self, partition: _Range) -> Iterator[tuple]:
-        old, new = (_rows(p, partition.low, partition.high, self.key, self.values) for p in (self.old, self.new))
-        for kind, key, row in run_kernel(old, new, self.block, self.aging):
-            yield (("delete", "update", "insert")[kind], kind, key, *(row[1] if kind != DELETE else [None] * len(self.values)))
+    def read(self, partition: _Range) -> Iterator:
+        old, new = (_Side(p, partition.low, partition.high, self.key, self.values) for p in (self.old, self.new))
+        met: list[tuple[int, int]] = []
+        kernel = WindowKernel(self.aging, lambda a, b: met.append((a, b)))
+        a, b = old.rows(), new.rows()
+        gone, come, steps = [], [], 0
+        every = max(1, BATCH_ROWS // self.block)
+        while True:
+            x, y = ([row for _, row in zip(range(self.block), rows)] for rows in (a, b))
+            for kind, key, number in kernel.step(x, y):
+                (gone if kind == DELETE else come).append((key, number))
+            steps += 1
+            last = not x and not y
+            if last:
+                for kind, key, number in kernel.finish():
+                    (gone if kind == DELETE else come).append((key, number))
+            if last or steps % every == 0:
+                yield from self._report(old, new, met, gone, come)
+                met.clear()
+                gone.clear()
+                come.clear()
+                for side, buffer in ((old, kernel.old), (new, kernel.new)):
+                    side.release(next(iter(buffer.rows.values()), side.seen))
+            if last:
+                break
+
+    def _report(self, old: _Side, new: _Side, met: list, gone: list, come: list) -> Iterator:
+        import pyarrow as pa
+        import pyarrow.compute as pc
+
+        def batch(kind: int, keys: pa.Array, columns: list) -> pa.RecordBatch:
+            n = len(keys)
+            head = [pa.array([("delete", "update", "insert")[kind]] * n, type=pa.string()), pa.array([kind] * n, type=pa.int32()), keys]
+            return pa.RecordBatch.from_arrays([*head, *columns], names=["op", "seq", self.key, *self.values])
+
+        flat = lambda table: [c.combine_chunks() if isinstance(c, pa.ChunkedArray) else c for c in table.columns]
+        if met:
+            before, after = old.take([m[0] for m in met]), new.take([m[1] for m in met])
+            changed = None
+            for c in self.values:
+                x, y = before[c], after[c]
+                # A null on one side only is a change; on both it is none.
+                test = pc.or_(pc.fill_null(pc.not_equal(x, y), False), pc.not_equal(pc.is_null(x), pc.is_null(y)))
+                changed = test if changed is None else pc.or_(changed, test)
+            hit = flat(after.filter(changed))
+            if len(hit[0]):
+                yield batch(UPDATE, hit[0], hit[1:])
+        if come:
+            rows = flat(new.take([n for _, n in come]))
+            yield batch(INSERT, rows[0], rows[1:])
+        if gone:
+            rows = flat(old.take([n for _, n in gone]))
+            yield batch(DELETE, rows[0], [pa.nulls(len(gone), type=c.type) for c in rows[1:]])
 
 
 class PairedSnapshots(DataSource):
