@@ -47,7 +47,9 @@ class Workspace:
     def path(self, name: str) -> str:
         return f"{self.root}/{name}"
 
-    def put(self, df: DataFrame, name: str) -> DataFrame:
+    def put(self, df: DataFrame, name: str, compact: bool = False) -> DataFrame:
+        """``compact`` writes at most two files for each core of the cluster, for tables much smaller than the input."""
+        df = df.coalesce(2 * self.spark.sparkContext.defaultParallelism) if compact else df
         df.write.mode("overwrite").parquet(self.path(name))
         return self.get(name, df)
 
