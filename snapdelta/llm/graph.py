@@ -76,18 +76,18 @@ def components(links: DataFrame, work: Workspace, name: str = "components", roun
     task.  One portion is the whole answer; more are joined by star steps until nothing moves.
     """
     plain = links.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).where(F.col("u") != F.col("v"))
-    now = work.put(plain.distinct(), f"{name}-0")
+    now = work.put(plain.distinct(), f"{name}-0", compact=True)
     count = now.count()
     tasks = max(1, -(-count // portion))
     dealt = now.repartition(tasks) if tasks > 1 else now.coalesce(1)
-    now, last = work.put(dealt.mapInArrow(_contract, "u long, v long"), f"{name}-1"), f"{name}-1"
+    now, last = work.put(dealt.mapInArrow(_contract, "u long, v long"), f"{name}-1", compact=True), f"{name}-1"
     work.drop(f"{name}-0")
     if tasks == 1:
         return now
     mark = lambda df: df.agg(F.count("*").alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("s")).first()
     before = mark(now)
     for k in range(2, rounds):
-        now = work.put(_small_star(_large_star(now)), f"{name}-{k}")
+        now = work.put(_small_star(_large_star(now)), f"{name}-{k}", compact=True)
         work.drop(last)
         last = f"{name}-{k}"
         after = mark(now)

@@ -142,9 +142,7 @@ def _neighbours(depth: int, window: int, share: tuple[int, int], edges: bool):
         )
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from pyspark import TaskContext
-
-        own = TaskContext.get().partitionId()
+        own = 0
         tail = None
         head_left = window
         zero = lambda x: np.zeros(len(x), dtype=np.int64)
@@ -155,6 +153,9 @@ def _neighbours(depth: int, window: int, share: tuple[int, int], edges: bool):
             key = np.frombuffer(b"".join(raw.to_pylist()), dtype=">u4").reshape(-1, KEY_VALUES)
             now = [np.asarray(batch.column("t")).astype(np.int64), key, np.asarray(batch.column("id")), np.asarray(batch.column("n")), np.asarray(batch.column("comp"))]
             now.append(np.asarray(batch.column("place")) if not edges else zero(now[0]))
+            if edges and tail is None:
+                # Each row stands in one partition of the sorted lists, so its first row names it.
+                own = int(words.mix64(np.array([now[2][0], now[0][0]]).astype(np.uint64), 37).sum().view(np.int64))
             if edges and head_left:
                 h = min(head_left, len(key))
                 head_left -= h
@@ -186,7 +187,7 @@ def forest_candidates(rows: DataFrame, work: Workspace, name: str, depth: int, w
     """(pairs (a, b, lcp, orders), dense regions (t, region)) of the sorted orders in ``rows``."""
     parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     listed = rows.repartitionByRange(parts, "t", "key", "id").sortWithinPartitions("t", "key", "id")
-    found = work.put(listed.mapInArrow(_neighbours(depth, window, share, True), PAIRS), f"{name}-found")
+    found = work.put(listed.mapInArrow(_neighbours(depth, window, share, True), PAIRS), f"{name}-found", compact=True)
     # 2 * window rows for each partition of the sorted lists: bounded by the partition count.
     edge = found.where(F.col("kind") == EDGE).select("t", "key", F.col("a").alias("id"), "n", "comp", "place").dropDuplicates(["t", "id", "place"])
     seam = edge.repartition(1).sortWithinPartitions("t", "key", "id", "place").mapInArrow(_neighbours(depth, window, share, False), PAIRS)
@@ -247,11 +248,11 @@ def _confirm_batches(share: tuple[int, int]):
 
 def shingle_table(ids: DataFrame, docs: DataFrame, k: int, work: Workspace, name: str) -> DataFrame:
     """(id, s): packed shingle sets of the documents in ``ids``."""
-    ids = work.put(ids, f"{name}-ids")
+    ids = work.put(ids, f"{name}-ids", compact=True)
     if ids.count() <= BROADCAST_IDS:
         ids = F.broadcast(ids)
     sets = _narrow(docs).join(ids, "id", "left_semi").mapInArrow(_set_batches(k), "id long, s binary")
-    return work.put(sets.dropDuplicates(["id"]), f"{name}-sets")
+    return work.put(sets.dropDuplicates(["id"]), f"{name}-sets", compact=True)
 
 
 def _dense_batches(depth: int, share: tuple[int, int]):
@@ -306,10 +307,10 @@ def _dense_batches(depth: int, share: tuple[int, int]):
 
 def confirm(pairs: DataFrame, docs: DataFrame, k: int, share: tuple[int, int], work: Workspace, name: str) -> DataFrame:
     """Links (u, v) among ``pairs`` (a, b), tested on the full shingle sets."""
-    pairs = work.put(pairs.select("a", "b"), f"{name}-pairs")
+    pairs = work.put(pairs.select("a", "b"), f"{name}-pairs", compact=True)
     sets = shingle_table(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), docs, k, work, name)
     met = pairs.join(sets.select(F.col("id").alias("a"), F.col("s").alias("x")), "a").join(sets.select(F.col("id").alias("b"), F.col("s").alias("y")), "b")
-    links = work.put(met.select("a", "b", "x", "y").mapInArrow(_confirm_batches(share), "u long, v long"), f"{name}-links")
+    links = work.put(met.select("a", "b", "x", "y").mapInArrow(_confirm_batches(share), "u long, v long"), f"{name}-links", compact=True)
     work.drop(f"{name}-sets", f"{name}-pairs")
     return links
 
@@ -347,13 +348,13 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (80, 1
     work = Workspace(spark, "nearDup")
     table = work.put(signed(docs, k), "signed")
     usable = table.where(F.col("id").isNotNull() & (F.col("n_shingles") > 0))
-    classes = work.put(usable.groupBy("n_shingles", "f1", "f2").agg(F.min("id").alias("id"), F.first("signature").alias("signature")), "classes")
-    table = work.put(table.drop("signature"), "members")
+    classes = work.put(usable.groupBy("n_shingles", "f1", "f2").agg(F.min("id").alias("id"), F.first("signature").alias("signature")), "classes", compact=True)
+    table = work.put(table.drop("signature"), "members", compact=True)
     work.drop("signed")
     alone = classes.withColumn("comp", F.col("id"))
     pairs, dense = forest_candidates(order_rows(alone, depth), work, "first", depth, window, share)
-    pairs = work.put(pairs, "pairs")
-    dense = work.put(dense, "dense")
+    pairs = work.put(pairs, "pairs", compact=True)
+    dense = work.put(dense, "dense", compact=True)
 
     # Wave 1: the strongest candidate of each class; in most groups this already joins all members.
     strong = F.struct("orders", "lcp", F.col("a"), F.col("b"))
@@ -369,13 +370,13 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (80, 1
     if dense.limit(1).count():
         named = classes.join(labels.select(F.col("u").alias("id"), F.col("v").alias("_c")), "id", "left").withColumn("comp", F.coalesce("_c", "id")).drop("_c")
         inside = order_rows(named, depth, DENSE_ORDERS).withColumn("region", F.substring("key", 1, 4 * depth)).join(dense, ["t", "region"], "left_semi")
-        inside = work.put(inside, "dense-rows")
+        inside = work.put(inside, "dense-rows", compact=True)
         mixed = inside.groupBy("t", "region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("t", "region")
-        rows = work.put(inside.join(mixed, ["t", "region"], "left_semi").drop("region"), "dense-mixed")
+        rows = work.put(inside.join(mixed, ["t", "region"], "left_semi").drop("region"), "dense-mixed", compact=True)
         sets = shingle_table(rows.select("id").distinct(), docs, k, work, "dense")
         parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
         listed = rows.join(sets, "id").repartitionByRange(parts, "t", "key", "id").sortWithinPartitions("t", "key", "id")
-        fresh = work.put(listed.mapInArrow(_dense_batches(depth, share), "u long, v long").distinct(), "dense-links")
+        fresh = work.put(listed.mapInArrow(_dense_batches(depth, share), "u long, v long").distinct(), "dense-links", compact=True)
         work.drop("dense-rows", "dense-mixed", "dense-sets")
         labels = components(labels.unionByName(fresh), work, "labels3")
 

@@ -242,7 +242,7 @@ def pack_pieces(
         last = groups == 1 or (before is not None and total > 0.5 * before)
         dealt = rest.withColumn("grp", F.pmod(F.xxhash64("doc_id", "piece", "start", F.lit(level)), F.lit(groups)))
         packed = dealt.groupBy("grp").applyInPandas(_pack_group(max_tokens, max_docs, max_cost, rule, weights), PACKED)
-        packed = work.put(packed, f"level{level}")
+        packed = work.put(packed, f"level{level}", compact=True)
         keep = F.lit(True) if last else F.col("filled") >= int(WELL_FILLED * max_tokens)
         done.append(packed.where(keep).select(*names, F.col("sequence").alias("_s"), "offset", F.lit(level).alias("_level"), F.col("grp").alias("_g")))
         if last:

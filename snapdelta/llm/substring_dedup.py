@@ -347,22 +347,22 @@ def removal_spans(docs: DataFrame, window: int = WINDOW, work: Workspace | None
     marked = _source(docs).mapInArrow(_mark_batches(window), MARKED)
     marked = work.put(marked.where(F.col("id").isNotNull() & (F.col("n_words") >= window)), "marked")
     groups = marked.groupBy("n_words", "f1", "f2").agg(F.min("id").alias("low"), F.max("id").alias("high"))
-    again = work.put(groups.where("low < high"), "copies")
+    again = work.put(groups.where("low < high"), "copies", compact=True)
     named = marked.join(again, ["n_words", "f1", "f2"], "left")
-    copies = work.put(named.where(F.col("id") > F.col("low")).select("id", "h").distinct(), "copy_ids")
+    copies = work.put(named.where(F.col("id") > F.col("low")).select("id", "h").distinct(), "copy_ids", compact=True)
 
     plain = named.where(F.col("low").isNull() | (F.col("id") <= F.col("low"))).select("id", "h", F.explode("keys").alias("key"))
-    plain = work.put(plain, "anchors")
+    plain = work.put(plain, "anchors", compact=True)
     shared = plain.groupBy("key").agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high").select("key")
     found = plain.join(shared, "key").groupBy("id", "h").agg(F.collect_set("key").alias("keys"))
-    found = work.put(found, "found")
+    found = work.put(found, "found", compact=True)
     pieces = _among(_source(docs), found).join(found.hint("merge"), ["id", "h"]).mapInArrow(_piece_batches(window), PIECE)
     pieces = work.put(pieces.withColumn("px", F.xxhash64("piece")), "pieces")
     work.drop("marked", "anchors", "found")
 
-    distinct = work.put(pieces.groupBy("key", "px", "piece").agg(F.min("id").alias("low"), F.max("id").alias("high")), "distinct")
+    distinct = work.put(pieces.groupBy("key", "px", "piece").agg(F.min("id").alias("low"), F.max("id").alias("high")), "distinct", compact=True)
     sizes = distinct.groupBy("key").agg(F.count("*").alias("n"), F.min("low").alias("kl"), F.max("high").alias("kh"))
-    sizes = work.put(sizes.where("kl < kh").select("key", "n"), "shards")
+    sizes = work.put(sizes.where("kl < kh").select("key", "n"), "shards", compact=True)
     usual = distinct.join(sizes.where(F.col("n") <= HOT_PIECES).select("key"), "key", "left_semi")
     runs = usual.repartition("key").sortWithinPartitions("key", "low", "px").mapInArrow(_shard_batches(window), RUN)
     hot = distinct.join(sizes.where(F.col("n") > HOT_PIECES).select("key"), "key", "left_semi").select("key", "px", "piece", "low", "high")
@@ -370,7 +370,7 @@ def removal_spans(docs: DataFrame, window: int = WINDOW, work: Workspace | None
     owners = cut.groupBy("w").agg(F.min("low").alias("owner"))
     lone = cut.join(owners, "w").join(hot.select("key", "px", "high"), ["key", "px"]).where(F.col("owner") < F.col("high"))
     lone = lone.groupBy("key", "px").agg(F.collect_list(F.struct("off", F.lit(1).alias("len"), "owner")).alias("runs"))
-    runs = work.put(runs.unionByName(lone), "runs")
+    runs = work.put(runs.unionByName(lone), "runs", compact=True)
 
     # One row for each piece of a document; its runs stay an array until they are merged with the others.
     met = pieces.select("id", "h", "start", "key", "px").join(runs, ["key", "px"])
@@ -379,7 +379,7 @@ def removal_spans(docs: DataFrame, window: int = WINDOW, work: Workspace | None
     ranges = F.transform(own, lambda r: F.struct(low(r).alias("s"), (low(r) + r["len"] + F.lit(window - 1)).alias("e")))
     spans = met.select("id", "h", ranges.alias("r")).where(F.size("r") > 0)
     spans = spans.groupBy("id", "h").agg(F.flatten(F.collect_list("r")).alias("spans"))
-    spans = work.put(spans.select("id", "h", F.lit(False).alias("copy"), "spans").unionByName(copies.select("id", "h", F.lit(True).alias("copy"), F.lit(None).cast("array<struct<s:bigint,e:bigint>>").alias("spans"))), "spans")
+    spans = work.put(spans.select("id", "h", F.lit(False).alias("copy"), "spans").unionByName(copies.select("id", "h", F.lit(True).alias("copy"), F.lit(None).cast("array<struct<s:bigint,e:bigint>>").alias("spans"))), "spans", compact=True)
     work.drop("pieces", "distinct", "runs", "shards", "copies", "copy_ids")
     return spans
 
