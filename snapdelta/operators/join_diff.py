@@ -141,6 +141,14 @@ def diff_multiset(prev: DataFrame, cur: DataFrame, columns: list[str] | None = N
     return net.select(op.alias("op"), *columns, F.abs("_m").cast("long").alias("multiplicity"))
 
 
+def block_digest(df: DataFrame, spec: SnapshotSpec, pos: str = "pos", rows_per_block: int = 110, bits: int = 64, algo: str = "xxhash") -> DataFrame:
+    """(block, n, x): one order-free image of each run of positions, from the images of whole rows."""
+    values = [v for v in spec.values(df) if v != pos]
+    image = digest(types_of(df, [*spec.key, *values]), bits, algo)
+    block = F.floor(F.col(pos) / F.lit(rows_per_block)).cast("long").alias("block")
+    return df.groupBy(block).agg(F.count("*").alias("n"), F.bit_xor(image).alias("x"))
+
+
 def prune_equal_blocks(prev: DataFrame, cur: DataFrame, spec: SnapshotSpec, blocks: int = 64) -> tuple[DataFrame, DataFrame]:
     """Drop the rows of key buckets whose fingerprints agree on both sides; the digest covers key and values."""
     bucket = F.pmod(F.xxhash64(*[F.col(k).cast("string") for k in spec.key]), F.lit(blocks))

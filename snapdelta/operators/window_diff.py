@@ -47,10 +47,14 @@ class AgingBuffer:
         return None
 
 
+def _digests_differ(old: tuple, new: tuple) -> bool:
+    return old[0] != new[0]
+
+
 class WindowKernel:
     """Messages (kind, key, row) from two streams of blocks; a row is (digest, reference)."""
 
-    def __init__(self, aging_rows: int, differs=lambda old, new: old[0] != new[0]):
+    def __init__(self, aging_rows: int, differs=_digests_differ):
         self.old, self.new, self.differs = AgingBuffer(aging_rows), AgingBuffer(aging_rows), differs
 
     def step(self, old_block: list, new_block: list) -> Iterator[tuple]:

@@ -116,6 +116,8 @@ QUERIES = {
     "error_model": w.error_model,
     "missed_updates_8bit": w.missed_orders,
     "digest_md5_orders": w.digest_orders,
+    "block_digest_orders": w.block_digest_orders,
+    "compression_factors": w.compression_factors,
     "change_rollup": w.change_rollup,
     "change_cube": w.change_cube,
     "change_topk": w.change_topk,
@@ -189,6 +191,20 @@ ORACLES = {
     "digest_md5_orders": """
         SELECT o_orderkey, ('0x' || substr(md5(length(a) || ':' || a || length(b) || ':' || b || length(c) || ':' || c), 1, 15))::BIGINT AS digest
         FROM (SELECT o_orderkey, o_custkey::VARCHAR AS a, o_orderstatus AS b, round(o_totalprice * 100)::BIGINT::VARCHAR AS c FROM orders)""",
+    "block_digest_orders": """
+        WITH r AS (
+            SELECT o_orderkey, o_orderkey::VARCHAR AS k, o_custkey::VARCHAR AS a, round(o_totalprice * 100)::BIGINT::VARCHAR AS b,
+                round((o_totalprice + CASE WHEN o_orderkey % 1000 = 5 THEN 1 ELSE 0 END) * 100)::BIGINT::VARCHAR AS e FROM orders
+        ), d AS (
+            SELECT o_orderkey // 110 AS block,
+                ('0x' || substr(md5(length(k) || ':' || k || length(a) || ':' || a || length(b) || ':' || b), 1, 15))::BIGINT AS x,
+                ('0x' || substr(md5(length(k) || ':' || k || length(a) || ':' || a || length(e) || ':' || e), 1, 15))::BIGINT AS y FROM r
+        )
+        SELECT block, count(*) AS n, bit_xor(x) AS digest, bit_xor(x) <> bit_xor(y) AS changed FROM d GROUP BY block""",
+    "compression_factors": """
+        SELECT 'orders' AS name, round(avg((28 + length(o_orderstatus) + length(o_orderpriority))::DOUBLE) / 16, 6) AS factor FROM orders
+        UNION ALL SELECT 'documents', round(avg((16 + length(text) + length(lang) + length(source))::DOUBLE) / 16, 6) FROM documents
+        UNION ALL SELECT 'pages', round(avg((8 + length(url) + length(html))::DOUBLE) / 16, 6) FROM pages""",
     "change_rollup": f"WITH {_sides(w.ORDERS)}, l AS ({_log(w.ORDERS)}) SELECT op, o_orderpriority, count(*) AS n, grouping(op, o_orderpriority)::BIGINT AS level FROM l WHERE op <> 'delete' GROUP BY ROLLUP (op, o_orderpriority)",
     "change_cube": f"WITH {_sides(w.ORDERS)}, l AS ({_log(w.ORDERS)}) SELECT op, o_orderstatus, count(*) AS n, grouping(op, o_orderstatus)::BIGINT AS level FROM l WHERE op <> 'delete' GROUP BY CUBE (op, o_orderstatus)",
     "change_topk": f"WITH {_sides(w.ORDERS)}, l AS ({_log(w.ORDERS)}) SELECT o_custkey, count(*) AS n FROM l WHERE op <> 'delete' GROUP BY 1 ORDER BY n DESC, o_custkey LIMIT 10",

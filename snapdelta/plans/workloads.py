@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from snapdelta.functions.digest import digest, types_of
 from snapdelta.operators import changes as ch
 from snapdelta.operators import join_diff as jd
+from snapdelta.operators.chain import differential
 from snapdelta.operators.classify import digest_snapshot
 from snapdelta.operators.window_diff import diff_band, diff_window
 from snapdelta.plans import cost, quality
@@ -211,9 +212,8 @@ def state_chain_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Three snapshots, each run reading the state that the run before has saved; the two logs composed."""
     v0, v1 = ORDERS.frames(spark, sf_dir)
     v2 = make_pair(v1, F.col("o_orderkey"), {"o_totalprice": F.expr("o_totalprice + 1")}, turn=1)[1]
-    s0, s1 = (SnapshotState.save(v, ORDERS.spec) for v in (v0, v1))
-    first = jd.diff_merge_digest(s0.read(spark), v1, ORDERS.spec)
-    second = jd.diff_merge_digest(s1.read(spark), v2, ORDERS.spec)
+    first, state = differential(SnapshotState.save(v0, ORDERS.spec), v1, ORDERS.spec)
+    second, _ = differential(state, v2, ORDERS.spec, keep="full")
     return ch.compose(first, second, ORDERS.spec)
 
 
@@ -239,6 +239,26 @@ def digest_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
     return df.select("o_orderkey", digest(types_of(df, ["o_custkey", "o_orderstatus", "o_totalprice"]), 60, "md5").alias("digest"))
 
 
+def block_digest_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Block images of both sides of a pair; blocks with other images hold a change."""
+    spec = SnapshotSpec(("o_orderkey",), ("o_custkey", "o_totalprice"))
+    df = read_table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_totalprice")
+    edited = df.withColumn("o_totalprice", F.when(F.col("o_orderkey") % 1000 == 5, F.col("o_totalprice") + 1).otherwise(F.col("o_totalprice")))
+    old, new = (jd.block_digest(d.withColumn("pos", F.col("o_orderkey")), spec, bits=60, algo="md5") for d in (df, edited))
+    met = old.join(new.withColumnRenamed("x", "y"), ["block", "n"])
+    return met.select("block", "n", F.col("x").alias("digest"), (F.col("x") != F.col("y")).alias("changed"))
+
+
+def compression_factors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Average bytes of a record over those of key and 64-bit digest, for narrow to wide tables."""
+    sizes = {"orders": "28 + length(o_orderstatus) + length(o_orderpriority)", "documents": "16 + length(text) + length(lang) + length(source)", "pages": "8 + length(url) + length(html)"}
+    out = None
+    for table, size in sizes.items():
+        one = read_table(spark, sf_dir, table).agg(F.round(F.avg(F.expr(f"cast({size} as double)")) / 16, 6).alias("factor")).select(F.lit(table).alias("name"), "factor")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def _order_log(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jd.diff_merge(*ORDERS.frames(spark, sf_dir), ORDERS.spec)
 

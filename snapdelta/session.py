@@ -7,8 +7,10 @@ only a session without that setting (tests, notebooks) gets a folder of its own.
 
 from __future__ import annotations
 
+import atexit
 import io
 import os
+import shutil
 import tempfile
 import uuid
 import zipfile
@@ -30,6 +32,7 @@ def shared_dir(spark: SparkSession) -> str:
     app = spark.sparkContext.applicationId
     if app not in _LOCAL_FALLBACK:
         _LOCAL_FALLBACK[app] = tempfile.mkdtemp(prefix="snapdelta-")
+        atexit.register(shutil.rmtree, _LOCAL_FALLBACK[app], ignore_errors=True)
     return _LOCAL_FALLBACK[app]
 
 

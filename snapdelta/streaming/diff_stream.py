@@ -7,11 +7,16 @@ tail.  Sentinels carry a null key and are filtered out.
 
 from __future__ import annotations
 
+import pickle
+from collections.abc import Iterator
+
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from snapdelta.functions.digest import digest, types_of
 from snapdelta.operators import classify as c
+from snapdelta.operators.window_diff import WindowKernel
 from snapdelta.spec import SnapshotSpec
 
 
@@ -68,3 +73,41 @@ def apply_stream(changes: DataFrame, sink, checkpoint: str):
         sink(batch.withColumn("seq", c.seq_column()).sortWithinPartitions("seq"), number)
 
     return changes.where(F.col("op") != "match").writeStream.foreachBatch(deliver).option("checkpointLocation", checkpoint)
+
+
+def _fifo_step(block_rows: int, aging_rows: int):
+    """One micro-batch of a segment: feed its rows to the kernel kept in the state, block by block."""
+
+    def run(key: tuple, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
+        kernel, held = pickle.loads(state.get[0]) if state.exists else (WindowKernel(aging_rows), ([], []))
+        rows = pd.concat(list(frames)).sort_values(["pos", "side"], kind="stable")
+        found, ended = [], False
+        for side, k, d, v in zip(rows["side"], rows["k"], rows["d"], rows["v"]):
+            if side == 0:
+                ended = True
+                continue
+            held[side - 1].append((int(k), (int(d), v)))
+            if min(len(held[0]), len(held[1])) >= block_rows:
+                found += kernel.step(held[0][:block_rows], held[1][:block_rows])
+                held = (held[0][block_rows:], held[1][block_rows:])
+        if ended:
+            found += kernel.step(*held)
+            found += kernel.finish()
+            state.update((pickle.dumps((WindowKernel(aging_rows), ([], []))),))
+        else:
+            state.update((pickle.dumps((kernel, held)),))
+        if found:
+            yield pd.DataFrame({"segment": key[0], "op": [(c.DELETE, c.UPDATE, c.INSERT)[f[0]] for f in found], "k": [f[1] for f in found], "v": [f[2][1] if f[0] else None for f in found]})
+
+    return run
+
+
+def diff_fifo_stream(tagged: DataFrame, block_rows: int = 110, aging_rows: int = 55_000) -> DataFrame:
+    """The window algorithm itself as a stateful stream: exact queues, displacement by age.
+
+    ``tagged`` streams (segment, side 1 or 2, pos, k long, d long, v string) in position order; a row
+    of side 0 ends its segment and reports what still waits.  State: two queues of a segment.
+    """
+    step = _fifo_step(block_rows, aging_rows)
+    grouped = tagged.select("segment", "side", "pos", "k", "d", "v").groupBy("segment")
+    return grouped.applyInPandasWithState(step, "segment long, op string, k long, v string", "kernel binary", "append", "NoTimeout")

@@ -276,3 +276,35 @@ def test_empty_and_tiny_sf_queries(spark):
     assert __spark_entry__.entry(spark).count() > 0
     missing = set(__spark_entry__.oracle_sql()) - set(__spark_entry__.queries())
     assert not missing
+
+
+def test_exact_queues_in_a_stream(spark, tmp_path):
+    from snapdelta.streaming.diff_stream import diff_fifo_stream
+
+    order = random_swap(200, 8, seed=4)
+    rows = [(0, 1, i, i, 0, "v") for i in range(200)] + [(0, 2, p, k, int(k % 10 == 0), "n") for p, k in enumerate(order) if k % 25]
+    kind = "segment long, side int, pos long, k long, d long, v string"
+    for n, part in enumerate((rows[:150] + rows[200:350], rows[150:200] + rows[350:], [(0, 0, 999, None, None, None)])):
+        spark.createDataFrame(part, kind).coalesce(1).write.mode("append").parquet(str(tmp_path / f"in/chunk={n}"))
+    stream = spark.readStream.schema(kind).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in/*"))
+    run = diff_fifo_stream(stream, 5, 500).writeStream.format("parquet").option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
+    run.awaitTermination()
+    got = sorted((r.op, r.k) for r in spark.read.parquet(str(tmp_path / "out")).collect())
+    expected = [("delete", k) for k in range(0, 200, 25)] + [("update", k) for k in range(0, 200, 10) if k % 25]
+    assert got == sorted(expected)
+
+
+def test_chain_of_differentials_needs_no_exchange(spark, stored):
+    from snapdelta.operators.chain import differential
+
+    v1 = stored.withColumn("b", F.when(F.col("k") == 5, F.lit(-1)).otherwise(F.col("b")))
+    log, state = differential(stored.where("k <> 3"), v1, SPEC)
+    assert log_of(log) == [("insert", 3, "v3", 6), ("update", 5, "v5", -1)]
+    for keep in ("digest", "full", "locator"):
+        if keep == "locator":
+            state = SnapshotState.save(v1, SPEC, "locator")
+        log, state = differential(state, v1.where("k <> 9"), SPEC, keep="digest", layout="runs")
+        assert log_of(log) == [("delete", 9, None, None)]
+        assert "Exchange hashpartitioning" not in log._jdf.queryExecution().executedPlan().toString()
+        log, state = differential(state, v1, SPEC, keep=keep if keep != "locator" else "digest")
+        assert log_of(log) == [("insert", 9, "v9", 18)]
