@@ -11,7 +11,7 @@ sending every document past every shard, which would be quadratic:
    whose words all equal those of a smaller id is decided at once (hot groups of exact
    copies end here).  Anchors found in one document only are dropped by one aggregate.
 2. A second pass cuts out the windows whose anchors repeat (in two hash orders), one piece
-   per run of windows with the same anchor (at most 92 words).  Equal pieces are combined map-side.
+   per run of windows with the same anchor (92 words at most, unless a text repeats itself).  Equal pieces are combined map-side.
 3. All distinct pieces with one anchor make a reference shard.  A suffix automaton over the
    shard, whose states carry the smallest document id of their occurrences, is built where
    the shard is, and the pieces stream through it: the state at matching length WINDOW
@@ -54,23 +54,18 @@ def _source(docs: DataFrame, *extra: str) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("id"), F.xxhash64(text).alias("h"), text.alias("text"), *extra)
 
 
-def _sliding_argmin(values: np.ndarray, span: int) -> np.ndarray:
-    """Leftmost position of the smallest value in every run of ``span`` values, by doubling."""
-    at = np.arange(len(values))
+def _sliding_min(values: np.ndarray, span: int) -> np.ndarray:
+    """Smallest value in every run of ``span`` values, by doubling."""
     width = 1
     while width * 2 <= span:
-        a, b = at[: len(at) - width], at[width:]
-        at = np.where(values[b] < values[a], b, a)
+        values = np.minimum(values[: len(values) - width], values[width:])
         width *= 2
-    if width < span:
-        shift = span - width
-        a, b = at[: len(at) - shift], at[shift:]
-        at = np.where(values[b] < values[a], b, a)
-    return at
+    shift = span - width
+    return np.minimum(values[: len(values) - shift], values[shift:]) if shift else values
 
 
-def anchors(block: words.Block, window: int) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
-    """First word and anchor place of every window, and the anchor's key in each hash order.
+def anchors(block: words.Block, window: int) -> tuple[np.ndarray, list[np.ndarray]]:
+    """First word of every window, and its anchor's key in each hash order.
 
     Only a window's own smallest gram is sure to be an anchor wherever the window stands;
     grams chosen by its neighbours are not.  Two independent orders give each window two keys.
@@ -78,15 +73,13 @@ def anchors(block: words.Block, window: int) -> tuple[np.ndarray, np.ndarray, li
     n = len(block.hashes)
     first, _ = block.windows(window)
     if not len(first):
-        return first, first, [first.astype(np.uint64)] * ORDERS
+        return first, [first.astype(np.uint64)] * ORDERS
     grams = words.window_hashes(block.hashes, np.arange(n - GRAM + 1), GRAM)
-    keys, place = [], None
+    keys = []
     for order in range(ORDERS):
         values = words.mix64(grams, 40 + order)
-        best = _sliding_argmin(values, window - GRAM + 1)[first]
-        place = best if place is None else place
-        keys.append(values[best])
-    return first, place, keys
+        keys.append(_sliding_min(values, window - GRAM + 1)[first])
+    return first, keys
 
 
 _MARKED = pa.schema([("id", pa.int64()), ("h", pa.int64()), ("n_words", pa.int64()), ("f1", pa.int64()), ("f2", pa.int64()), ("keys", pa.list_(pa.int64()))])
@@ -105,7 +98,7 @@ def _mark_batches(window: int):
                     each = words.mix64(block.hashes ^ words.mix64(order, seed), seed)
                     sums = np.concatenate([np.zeros(1, dtype=np.uint64), np.cumsum(each)])
                     f.append((sums[block.word_at[1:]] - sums[block.word_at[:-1]]).view(np.int64))
-                first, _, keys = anchors(block, window)
+                first, keys = anchors(block, window)
                 row = np.searchsorted(block.word_at, first, side="right") - 1
                 # Neighbouring windows mostly share their anchor; those go before the sort.
                 news = [np.flatnonzero(np.concatenate([[True], (k[1:] != k[:-1]) | (row[1:] != row[:-1])])) if len(k) else row for k in keys]
@@ -146,7 +139,7 @@ def _piece_batches(window: int):
             flat = np.asarray(lists.flatten())
             list_at = np.concatenate([[0], np.cumsum(sizes)])
             for block in words.blocks(batch.column("text")):
-                first, at, keys = anchors(block, window)
+                first, keys = anchors(block, window)
                 if not len(first):
                     continue
                 n = len(block.word_at) - 1
@@ -165,7 +158,8 @@ def _piece_batches(window: int):
                 keep = np.flatnonzero(suspect)
                 if not len(keep):
                     continue
-                f, a = first[keep], at[keep]
+                # A run goes on while the anchor's content stays, so a repeating text is one piece.
+                f, a = first[keep], keys[0][keep]
                 cut = np.flatnonzero(np.concatenate([[True], (a[1:] != a[:-1]) | (f[1:] != f[:-1] + 1)]))
                 last = np.concatenate([cut[1:], [len(f)]]) - 1
                 begin, end = f[cut], f[last] + window
@@ -177,7 +171,7 @@ def _piece_batches(window: int):
                 data = text[np.arange(off[-1]) + np.repeat(low - off[:-1], lengths)]
                 pieces = pa.Array.from_buffers(pa.large_binary(), len(low), [None, pa.py_buffer(off.astype(np.int64).tobytes()), pa.py_buffer(data.tobytes())]).cast(pa.binary())
                 rows = pa.array(doc + block.first_row)
-                yield pa.RecordBatch.from_arrays([batch.column("id").take(rows), batch.column("h").take(rows), pa.array(begin - block.word_at[doc]), pa.array(keys[0][keep][cut].view(np.int64)), pieces], schema=_PIECE)
+                yield pa.RecordBatch.from_arrays([batch.column("id").take(rows), batch.column("h").take(rows), pa.array(begin - block.word_at[doc]), pa.array(a[cut].view(np.int64)), pieces], schema=_PIECE)
 
     return run
 
