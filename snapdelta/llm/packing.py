@@ -18,7 +18,9 @@ table gives an empty result; extra input columns are not read.
 
 from __future__ import annotations
 
+import array
 import bisect
+import re
 import zlib
 from collections.abc import Iterator
 
@@ -36,10 +38,12 @@ GROUP_TOKENS = 1 << 22
 #: Bins filled less than this share are packed again on the next level.
 WELL_FILLED = 0.985
 
-# How the vocabulary's own splitter cuts a lower-cased text.
-WORD_PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"""
-#: Texts with other characters take the library's own path, whose Unicode tables decide.
+# The letters and numbers of plain texts; texts with other characters take the
+# library's own path, whose Unicode tables decide.
+_LETTERS, _NUMBERS = "a-zA-ZªµºÀ-ÖØ-öø-ɏ", "0-9²³¹¼-¾"
 _PLAIN = r"[^\t\n\r -~\xa0-ɏ]"
+#: How the vocabulary's own splitter cuts a lower-cased plain text.
+WORD_PATTERN = rf"[{_LETTERS}]+|[{_NUMBERS}]|'(?:s|t|re|ve|m|ll|d)|[^\s{_LETTERS}{_NUMBERS}]+"
 _CACHE_WORDS = 400_000
 
 
@@ -51,8 +55,6 @@ class _Words(dict):
         self.tokenizer = tokenizer
 
     def __missing__(self, word: str) -> bytes:
-        import array
-
         ids = array.array("I", self.tokenizer.encode(word, add_special_tokens=False).ids).tobytes()
         if len(self) < _CACHE_WORDS:
             self[word] = ids
@@ -63,19 +65,16 @@ class Tokenizer:
     """Ids of the word-level vocabulary, word by word with a bounded cache; special strings are ordinary text."""
 
     def __init__(self, path: str):
-        import regex
         from tokenizers import Tokenizer as Library
 
         self.library = Library.from_file(path)
         self.library.encode_special_tokens = True
         self.words = _Words(self.library)
-        self.find = regex.compile(WORD_PATTERN).findall
-        self.odd = regex.compile(_PLAIN).search
+        self.find = re.compile(WORD_PATTERN).findall
+        self.odd = re.compile(_PLAIN).search
 
     def encode(self, text: str) -> bytes:
         if self.odd(text):
-            import array
-
             return array.array("I", self.library.encode(text, add_special_tokens=False).ids).tobytes()
         return b"".join(map(self.words.__getitem__, self.find(text.lower())))
 
