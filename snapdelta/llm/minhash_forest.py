@@ -12,7 +12,7 @@
    only candidates between different components are, after a size test and an estimate from
    the whole signature that a true link fails with probability below 1e-6.
 4. Regions denser than the window that still hold several components are sorted again in
-   some of the orders with their full sets, and long runs of the sorted rows are compared
+   all of the orders with their full sets, and long runs of the sorted rows are compared
    between components inside the task, which gives links only.
 5. Components come from star contraction over the confirmed links.
 
@@ -40,8 +40,7 @@ from snapdelta.session import Workspace
 VALUES = 80
 KEY_VALUES = 8
 WINDOW = 4
-#: Sort orders in which regions denser than the window are compared on full sets, and the shingles of one comparison.
-DENSE_ORDERS = 6
+#: Shingles of one comparison on full sets in regions denser than the window.
 DENSE_SHINGLES = 1 << 16
 #: A pair this far below the threshold by the signature's estimate (5 standard errors) is not tested on full sets.
 SLACK = 0.2
@@ -171,7 +170,7 @@ def _neighbours(depth: int, window: int, share: tuple[int, int], edges: bool):
                 a, b, lcp = a[order], b[order], lcp[order]
                 new = np.flatnonzero(np.concatenate([[True], (a[1:] != a[:-1]) | (b[1:] != b[:-1])]))
                 yield emit(PAIR, a[new], b[new], lcp[new], zero(new), None, np.diff(np.concatenate([new, [len(a)]])), zero(new), zero(new))
-            if len(dense) and edges:
+            if len(dense):
                 regions = np.concatenate([t[dense][:, None].astype(np.int64), key[dense, :depth].astype(np.int64)], axis=1)
                 keep = np.unique(regions, axis=0)
                 yield emit(DENSE, zero(keep), zero(keep), zero(keep), keep[:, 0], keep[:, 1:].astype(">u4"), zero(keep), zero(keep), zero(keep))
@@ -191,15 +190,17 @@ def forest_candidates(rows: DataFrame, work: Workspace, name: str, depth: int, w
     # 2 * window rows for each partition of the sorted lists: bounded by the partition count.
     edge = found.where(F.col("kind") == EDGE).select("t", "key", F.col("a").alias("id"), "n", "comp", "place").dropDuplicates(["t", "id", "place"])
     seam = edge.repartition(1).sortWithinPartitions("t", "key", "id", "place").mapInArrow(_neighbours(depth, window, share, False), PAIRS)
+    seam = work.put(seam, f"{name}-seam", compact=True)
     both = found.where(F.col("kind") == PAIR).unionByName(seam.where(F.col("kind") == PAIR))
     pairs = both.groupBy("a", "b").agg(F.max("lcp").alias("lcp"), F.sum("n").alias("orders"))
-    dense = found.where(F.col("kind") == DENSE).select("t", F.col("key").alias("region")).distinct()
+    # A region may be denser than the window only over the border of two partitions.
+    dense = found.unionByName(seam).where(F.col("kind") == DENSE).select("t", F.col("key").alias("region")).distinct()
     return pairs, dense
 
 
-def order_rows(classes: DataFrame, depth: int, orders: int | None = None) -> DataFrame:
+def order_rows(classes: DataFrame, depth: int) -> DataFrame:
     """One row for each class and sort order; the order's key is a run of the doubled signature."""
-    orders = orders or VALUES // depth
+    orders = VALUES // depth
     doubled = F.concat("signature", F.substring("signature", 1, 4 * KEY_VALUES))
     wide = classes.select("id", F.col("n_shingles").alias("n"), "comp", doubled.alias("s"), F.explode(F.sequence(F.lit(0), F.lit(orders - 1))).alias("t"))
     return wide.select("t", F.substring("s", F.col("t") * (4 * depth) + 1, F.lit(4 * KEY_VALUES)).alias("key"), "id", "n", "comp")
@@ -366,10 +367,10 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (80, 1
     rest = _across(pairs, labels).join(first, ["a", "b"], "left_anti")
     labels = _wave(rest, classes, docs, k, share, least, labels, work)
 
-    # Denser regions than the window: wider windows between components, until nothing is new.
+    # Denser regions than the window, in every order.
     if dense.limit(1).count():
         named = classes.join(labels.select(F.col("u").alias("id"), F.col("v").alias("_c")), "id", "left").withColumn("comp", F.coalesce("_c", "id")).drop("_c")
-        inside = order_rows(named, depth, DENSE_ORDERS).withColumn("region", F.substring("key", 1, 4 * depth)).join(dense, ["t", "region"], "left_semi")
+        inside = order_rows(named, depth).withColumn("region", F.substring("key", 1, 4 * depth)).join(dense, ["t", "region"], "left_semi")
         inside = work.put(inside, "dense-rows", compact=True)
         mixed = inside.groupBy("t", "region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("t", "region")
         rows = work.put(inside.join(mixed, ["t", "region"], "left_semi").drop("region"), "dense-mixed", compact=True)

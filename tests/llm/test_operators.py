@@ -90,6 +90,32 @@ def test_near_duplicates_in_dense_regions(spark):
     assert [got[i] for i in range(60)] == brute_components(texts, 3, 85, 100)[1]
 
 
+def crowd(random_, n, words_=400, changed=7, pairs=0):
+    """Copies of one text that differ too much to be linked at 0.85, and ``pairs`` of them that do not."""
+    base = [f"w{i}" for i in range(words_)]
+    spot = lambda: random_.sample(range(2, words_ - 2, 3), changed)
+    plans = [{at: f"x{i}_{at}" for at in spot()} for i in range(n)]
+    for k in range(pairs):
+        same = list(plans[k].items())[:2]
+        twin = plans[n - 1 - k]
+        plans[n - 1 - k] = dict(same + [x for x in twin.items() if x[0] not in dict(same)][: changed - 2])
+    return [" ".join(plan.get(i, w) for i, w in enumerate(base)) for plan in plans]
+
+
+def test_near_duplicates_that_meet_only_in_late_orders(spark):
+    texts = crowd(random.Random(11), 4000, pairs=1900)
+    batch = pa.RecordBatch.from_arrays([pa.array(range(len(texts))), pa.array(texts)], names=["id", "text"])
+    raw = b"".join(b"".join(out.column(4).to_pylist()) for out in minhash_forest._signatures(3)([batch]))
+    keys = np.frombuffer(raw, dtype=">u4").reshape(len(texts), 20, 4)
+    meet = [np.flatnonzero((keys[k] == keys[3999 - k]).all(axis=1)) for k in range(1900)]
+    late = [k for k in range(1900) if len(meet[k]) and meet[k][0] >= 6]
+    assert late
+    kept = sorted({*late, *(3999 - k for k in late), *range(1900, 2050)})
+    some = [texts[i] for i in kept]
+    got = {r.doc_id: r.component_id for r in minhash_forest.near_duplicates(docs_of(spark, some), 3, (85, 100), window=1).collect()}
+    assert [got[i] for i in range(len(some))] == brute_components(some, 3, 85, 100)[1]
+
+
 def test_near_duplicates_edge_rows(spark):
     empty = docs_of(spark, []).limit(0)
     assert minhash_forest.near_duplicates(empty).collect() == []
