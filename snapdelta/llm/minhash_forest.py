@@ -11,9 +11,9 @@
 3. The strongest candidate of each class is confirmed on the full shingle sets first; then
    only candidates between different components are, after a size test and an estimate from
    the whole signature that a true link fails with probability below 1e-6.
-4. Regions denser than the window that still hold several components are sorted again in
-   all of the orders with their full sets, and long runs of the sorted rows are compared
-   between components inside the task, which gives links only.
+4. Regions denser than the window that still hold several components, in any order, are cut
+   into blocks; every pair of blocks is compared on full sets between components inside a
+   task, which gives links only.
 5. Components come from star contraction over the confirmed links.
 
 The chance that a pair at the threshold shares no region is (1 - t^depth)^orders: 4e-7 at
@@ -40,8 +40,9 @@ from snapdelta.session import Workspace
 VALUES = 80
 KEY_VALUES = 8
 WINDOW = 4
-#: Shingles of one comparison on full sets in regions denser than the window.
+#: Shingles of one comparison on full sets in regions denser than the window, and of a region's block in a task.
 DENSE_SHINGLES = 1 << 16
+DENSE_BLOCK = 1 << 22
 #: A pair this far below the threshold by the signature's estimate (5 standard errors) is not tested on full sets.
 SLACK = 0.2
 #: Packed bytes a shingle takes while sets are confirmed: 40 bits.
@@ -256,56 +257,102 @@ def shingle_table(ids: DataFrame, docs: DataFrame, k: int, work: Workspace, name
     return work.put(sets.dropDuplicates(["id"]), f"{name}-sets", compact=True)
 
 
-def _dense_batches(depth: int, share: tuple[int, int]):
-    """Links between components among the sorted rows (t, key, id, n, comp, s) of a partition.
+def _dense_batches(share: tuple[int, int], run_shingles: int):
+    """Links between components in the groups (g, i, j, own, id, comp, s) of a partition, which come sorted by g, i, j, comp.
 
-    Rows are taken in runs of about DENSE_SHINGLES shingles; a run is compared with itself and
-    the run before it.  Only shingles of two rows or more can be common, so one product of a
-    0/1 matrix over those gives all intersection sizes; nothing but links leaves the task.
+    A group holds one block of a region (i = j) or two.  Its rows are cut into runs of about
+    ``run_shingles`` shingles, and all runs are compared with each other; of two blocks, only
+    rows of different blocks.  Components that a link joins count as one from there on, and
+    runs of one component are passed over.
     """
     num, den = share
 
-    def links(rows: list, old: int) -> list[tuple[int, int]]:
-        values = np.concatenate([r[5] for r in rows])
-        owner = np.repeat(np.arange(len(rows)), [len(r[5]) for r in rows])
-        _, column, count = np.unique(values, return_inverse=True, return_counts=True)
+    def close(x: tuple, y: tuple, cross: bool) -> tuple[np.ndarray, np.ndarray]:
+        sets = x[1] + y[1]
+        n = np.array([len(v) for v in sets])
+        owner = np.repeat(np.arange(len(sets)), n)
+        # Only shingles of two rows or more can be common: one product of 0/1 matrices over those gives all intersections.
+        _, column, count = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
         place = np.cumsum(count > 1) - 1
         kept = count[column] > 1
-        matrix = np.zeros((len(rows), int((count > 1).sum())), dtype=np.float32)
+        matrix = np.zeros((len(sets), int((count > 1).sum())), dtype=np.float32)
         matrix[owner[kept], place[column[kept]]] = 1
-        common = (matrix[old:] @ matrix.T).astype(np.int64)
-        n, comp = np.array([len(r[5]) for r in rows]), np.array([r[4] for r in rows])
-        region = np.unique([str(r[0]).encode() + b":" + r[1][: 4 * depth] for r in rows], return_inverse=True)[1]
-        close = den * common >= num * (n[old:, None] + n[None, :] - common)
-        close &= (common > 0) & (region[old:, None] == region[None, :]) & (comp[old:, None] != comp[None, :])
-        i, j = np.nonzero(close)
-        ids = np.array([r[2] for r in rows])
-        return list({(max(a, b), min(a, b)) for a, b in zip(ids[old:][i].tolist(), ids[j].tolist())})
+        m = len(x[1])
+        common = (matrix[:m] @ matrix[m:].T).astype(np.int64)
+        near = (den * common >= num * (n[:m, None] + n[None, m:] - common)) & (common > 0)
+        if cross:
+            near &= x[2][:, None] != y[2][None, :]
+        return np.nonzero(near)
+
+    def links(rows: list, cross: bool) -> list[tuple[int, int]]:
+        comp = np.array([r[2] for r in rows])
+        ids, own = np.array([r[1] for r in rows]), np.array([r[0] for r in rows])
+        runs, begin, size = [], 0, 0
+        for k, r in enumerate(rows):
+            size += len(r[3])
+            if size >= run_shingles or k + 1 == len(rows):
+                runs.append((slice(begin, k + 1), [q[3] for q in rows[begin : k + 1]], own[begin : k + 1]))
+                begin, size = k + 1, 0
+        found = []
+        for p, x in enumerate(runs):
+            for y in runs[p:]:
+                a, b = comp[x[0]], comp[y[0]]
+                if a.min() == a.max() == b.min() == b.max() or (cross and x[2].min() == x[2].max() == y[2].min() == y[2].max()):
+                    continue
+                for u, v in zip(*(c.tolist() for c in close(x, y, cross))):
+                    u, v = x[0].start + u, y[0].start + v
+                    if comp[u] != comp[v]:
+                        comp[comp == comp[v]] = comp[u]
+                        found.append((max(ids[u], ids[v]), min(ids[u], ids[v])))
+        return found
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         schema = pa.schema([("u", pa.int64()), ("v", pa.int64())])
-        before: list = []
-        now: list = []
-        size = 0
+        group, rows = None, []
 
         def flush() -> Iterator[pa.RecordBatch]:
-            found = links(before + now, len(before))
+            found = links(rows, group[1] != group[2]) if len(rows) > 1 else []
             if found:
-                yield pa.RecordBatch.from_arrays([pa.array(c, type=pa.int64()) for c in zip(*found)], schema=schema)
+                yield pa.RecordBatch.from_arrays([pa.array([int(x) for x in c], type=pa.int64()) for c in zip(*found)], schema=schema)
 
         for batch in batches:
-            for t, key, i, n, comp, s in zip(*(batch.column(c).to_pylist() for c in ("t", "key", "id", "n", "comp", "s"))):
-                now.append((t, key, i, n, comp, _unpack(s)))
-                size += n
-                if size >= DENSE_SHINGLES and len(now) > 1:
-                    yield from flush()
-                    before, now, size = now, [], 0
-        if now:
+            for g, i, j, own, doc, comp, s in zip(*(batch.column(c).to_pylist() for c in ("g", "i", "j", "own", "id", "comp", "s"))):
+                if (g, i, j) != group:
+                    yield from flush() if group else ()
+                    group, rows = (g, i, j), []
+                rows.append((own, doc, comp, _unpack(s)))
+        if group:
             yield from flush()
 
     return run
 
 
+def dense_links(named: DataFrame, dense: DataFrame, docs: DataFrame, k: int, depth: int, share: tuple[int, int], work: Workspace) -> DataFrame:
+    """Links (u, v) between the components of ``named`` among all members of the ``dense`` regions, in every order.
+
+    A region is cut into blocks of about DENSE_BLOCK shingles and every pair of blocks is one
+    group, so groups of any region spread over the tasks and no member is left out.  Regions
+    of several orders with the same members are compared once.
+    """
+    inside = order_rows(named, depth).withColumn("region", F.substring("key", 1, 4 * depth)).drop("key").join(dense, ["t", "region"], "left_semi")
+    inside = work.put(inside, "dense-rows", compact=True)
+    members = [F.sum(F.xxhash64("id", F.lit(seed)).cast("decimal(38,0)")).alias(f"h{seed}") for seed in (1, 2)]
+    mixed = inside.groupBy("t", "region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.sum("n").alias("size"), F.count("*").alias("rows"), *members).where("lo < hi")
+    once = mixed.groupBy("rows", "h1", "h2").agg(F.min(F.struct("t", "region", "size")).alias("m")).select("m.*")
+    once = once.select("t", "region", F.ceil(F.col("size") / DENSE_BLOCK).cast("int").alias("blocks"))
+    rows = work.put(inside.join(once, ["t", "region"]), "dense-mixed", compact=True)
+    sets = shingle_table(rows.select("id").distinct(), docs, k, work, "dense")
+    own = F.pmod(F.xxhash64("id", F.lit(3)), F.col("blocks")).cast("int")
+    dealt = rows.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    group = F.concat(F.col("t").cast("string"), F.lit(":"), F.hex("region"))
+    dealt = dealt.select(group.alias("g"), F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "id", "comp")
+    parts = int(named.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    listed = dealt.join(sets, "id").repartition(parts, "g", "i", "j").sortWithinPartitions("g", "i", "j", "comp", "id")
+    links = work.put(listed.mapInArrow(_dense_batches(share, DENSE_SHINGLES), "u long, v long").distinct(), "dense-links", compact=True)
+    work.drop("dense-rows", "dense-mixed", "dense-sets")
+    return links
+
+
 def confirm(pairs: DataFrame, docs: DataFrame, k: int, share: tuple[int, int], work: Workspace, name: str) -> DataFrame:
     """Links (u, v) among ``pairs`` (a, b), tested on the full shingle sets."""
     pairs = work.put(pairs.select("a", "b"), f"{name}-pairs", compact=True)
@@ -367,18 +414,10 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (80, 1
     rest = _across(pairs, labels).join(first, ["a", "b"], "left_anti")
     labels = _wave(rest, classes, docs, k, share, least, labels, work)
 
-    # Denser regions than the window, in every order.
+    # Denser regions than the window: all members of different components, in every order.
     if dense.limit(1).count():
         named = classes.join(labels.select(F.col("u").alias("id"), F.col("v").alias("_c")), "id", "left").withColumn("comp", F.coalesce("_c", "id")).drop("_c")
-        inside = order_rows(named, depth).withColumn("region", F.substring("key", 1, 4 * depth)).join(dense, ["t", "region"], "left_semi")
-        inside = work.put(inside, "dense-rows", compact=True)
-        mixed = inside.groupBy("t", "region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("t", "region")
-        rows = work.put(inside.join(mixed, ["t", "region"], "left_semi").drop("region"), "dense-mixed", compact=True)
-        sets = shingle_table(rows.select("id").distinct(), docs, k, work, "dense")
-        parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-        listed = rows.join(sets, "id").repartitionByRange(parts, "t", "key", "id").sortWithinPartitions("t", "key", "id")
-        fresh = work.put(listed.mapInArrow(_dense_batches(depth, share), "u long, v long").distinct(), "dense-links", compact=True)
-        work.drop("dense-rows", "dense-mixed", "dense-sets")
+        fresh = dense_links(named, dense, docs, k, depth, share, work)
         labels = components(labels.unionByName(fresh), work, "labels3")
 
     members = table.join(classes.select("n_shingles", "f1", "f2", F.col("id").alias("rep")), ["n_shingles", "f1", "f2"], "left")

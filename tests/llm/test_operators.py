@@ -116,6 +116,15 @@ def test_near_duplicates_that_meet_only_in_late_orders(spark):
     assert [got[i] for i in range(len(some))] == brute_components(some, 3, 85, 100)[1]
 
 
+def test_near_duplicates_in_large_dense_regions(spark, monkeypatch):
+    # Runs of two or three rows, blocks of about ten: as with very long texts.
+    monkeypatch.setattr(minhash_forest, "DENSE_SHINGLES", 1000)
+    monkeypatch.setattr(minhash_forest, "DENSE_BLOCK", 4000, raising=False)
+    texts = crowd(random.Random(12), 160, pairs=60)
+    got = {r.doc_id: r.component_id for r in minhash_forest.near_duplicates(docs_of(spark, texts), 3, (85, 100), window=1).collect()}
+    assert [got[i] for i in range(160)] == brute_components(texts, 3, 85, 100)[1]
+
+
 def test_near_duplicates_edge_rows(spark):
     empty = docs_of(spark, []).limit(0)
     assert minhash_forest.near_duplicates(empty).collect() == []
