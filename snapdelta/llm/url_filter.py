@@ -3,7 +3,8 @@
 Rules decide first.  A url that no rule fits is judged by two smoothed
 variable-order Markov models over its characters, one for accepted and one for
 rejected urls: the length-normalised difference of their log-likelihoods is
-compared with a threshold calibrated on held-out urls.
+compared with a threshold calibrated on held-out urls.  Every distinct url of the table is
+counted into the models, and the threshold comes from a histogram over all of them.
 
 Defined cases: a null url, or one without ``://``, has an empty host and path and is
 judged by the models on its text (a null one as the empty text, which scores 0 and is
@@ -13,14 +14,18 @@ extra columns of the input stay untouched unless they carry an output name.
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from snapdelta.session import Workspace
+
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 # Words that stand in hosts of unwanted sites.
@@ -34,8 +39,12 @@ SPAM_WORDS = (
 ORDER = 4
 BUCKETS = 1 << 16
 PRIOR = 1.5
-#: Bound on the urls that are read to fit the models; a fit sample, never a row filter.
-TRAIN_URLS = 20_000
+PAIRS = 1 << 20
+#: Cells of one model's counts: for each order, pairs of context and character, then contexts.
+CELLS = (ORDER + 1) * (PAIRS + BUCKETS)
+#: Width of a bin of the score histogram, and urls that are counted at once.
+BIN = 1e-4
+BATCH_URLS = 4096
 
 
 @dataclass(frozen=True)
@@ -116,22 +125,40 @@ def _contexts(urls: list[bytes]) -> tuple[np.ndarray, np.ndarray, list[np.ndarra
     return text.astype(np.int64), owner, contexts, lengths
 
 
+def count_cells(urls: list[bytes]) -> np.ndarray:
+    """Places, with repeats, of the cells that the characters of ``urls`` add to."""
+    text, _, contexts, _ = _contexts(urls)
+    places = [k * (PAIRS + BUCKETS) + at for k, c in enumerate(contexts) for at in ((c * 256 + text) % PAIRS, PAIRS + c)]
+    return np.concatenate(places)
+
+
 class MarkovModel:
     """Interpolated character model: an order is used where its context was seen often enough."""
 
-    def __init__(self, urls: list[bytes]):
-        text, _, contexts, _ = _contexts(urls)
-        self.pair = [np.bincount((c * 256 + text) % (1 << 20), minlength=1 << 20).astype(np.float32) for c in contexts]
-        self.total = [np.bincount(c, minlength=BUCKETS).astype(np.float32) for c in contexts]
+    def __init__(self, counts: np.ndarray):
+        table = counts.astype(np.float32).reshape(ORDER + 1, PAIRS + BUCKETS)
+        self.pair, self.total = table[:, :PAIRS], table[:, PAIRS:]
+
+    def __reduce__(self):
+        """Only cells that were counted travel."""
+        table = np.concatenate([self.pair, self.total], axis=1).ravel()
+        at = np.flatnonzero(table).astype(np.int32)
+        return _unpacked, (at, table[at])
 
     def log_prob(self, text: np.ndarray, contexts: list[np.ndarray]) -> np.ndarray:
         p = np.full(len(text), 1.0 / 256)
         for k, c in enumerate(contexts):
-            seen, total = self.pair[k][(c * 256 + text) % (1 << 20)], self.total[k][c]
+            seen, total = self.pair[k][(c * 256 + text) % PAIRS], self.total[k][c]
             p = np.where(total >= 2, np.minimum(1.0, (seen + PRIOR * p) / (total + PRIOR)), p)
         return np.log(p)
 
 
+def _unpacked(at: np.ndarray, values: np.ndarray) -> MarkovModel:
+    counts = np.zeros(CELLS, dtype=np.float32)
+    counts[at] = values
+    return MarkovModel(counts)
+
+
 @dataclass
 class UrlModel:
     """``score(url) > threshold`` means accepted."""
@@ -161,11 +188,11 @@ def training_urls(urls: list[bytes]) -> tuple[list[bytes], list[bytes]]:
 
     A url whose host holds an unwanted word is a rejected example; for each other url a
     rejected twin with the same path and a host of unwanted words is made, so the two
-    sets differ only in what the host says.
+    sets differ only in what the host says.  The words follow from the url's checksum.
     """
     words = [w.encode() for w in SPAM_WORDS]
     clean, bad = [], []
-    for i, url in enumerate(sorted(set(urls))):
+    for url in urls:
         host = host_bytes(url)
         if any(p in words for p in host.replace(b".", b"-").split(b"-")):
             bad.append(url)
@@ -173,47 +200,97 @@ def training_urls(urls: list[bytes]) -> tuple[list[bytes], list[bytes]]:
         clean.append(url)
         parts = host.split(b".")
         sites = [k for k, part in enumerate(parts[:-1] or parts) if part not in (b"www", b"m", b"blog", b"example")]
-        a, b = words[(7 * i) % len(words)], words[(11 * i + 3) % len(words)]
+        i = zlib.crc32(url) >> 1
+        a, b = words[(7 * i) % len(words)], words[(11 * i // len(words) + 3) % len(words)]
         parts[sites[0] if sites else 0] = a + (b"-", b"")[i % 2] + b
         at = url.find(b"://") + 3
         bad.append(url[:at] + b".".join(parts) + url[at + len(host) :])
     return clean, bad
 
 
-def fit_models(urls: list[bytes], keep: float = 0.995) -> UrlModel:
-    """Fit on the even examples; calibrate on the odd ones so that ``keep`` of the accepted pass.
+def _examples(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[bytes]]]:
+    """(kind, examples): accepted 0 and rejected 1, plus 2 where the url is held out for the threshold."""
+    for batch in batches:
+        for k in range(0, batch.num_rows, BATCH_URLS):
+            urls = [u.encode("utf-8", "replace") for u in batch.column(0).slice(k, BATCH_URLS).to_pylist()]
+            for half in (0, 1):
+                for kind, some in enumerate(training_urls([u for u in urls if zlib.crc32(u) & 1 == half])):
+                    if some:
+                        yield 2 * half + kind, some
+
+
+def _sums(name: str, found: Iterator[tuple[int, np.ndarray]], size: int) -> Iterator[pa.RecordBatch]:
+    """Counts of (kind, place) of a partition, kept in tables of fixed size."""
+    tables: dict[int, np.ndarray] = {}
+    for kind, places in found:
+        if kind not in tables:
+            tables[kind] = np.zeros(size, dtype=np.int64)
+        at, n = np.unique(places, return_counts=True)
+        tables[kind][at] += n
+    for kind, table in tables.items():
+        at = np.flatnonzero(table)
+        for k in range(0, len(at), 1 << 16):
+            part = at[k : k + (1 << 16)]
+            yield pa.RecordBatch.from_arrays([pa.array(part + kind * size), pa.array(table[part])], names=[name, "n"])
+
+
+def _summed(urls: DataFrame, run, size: int) -> np.ndarray:
+    """[4, size]: the counts of all partitions."""
+    found = urls.mapInArrow(run, "place long, n long").groupBy("place").agg(F.sum("n").alias("n")).toArrow()
+    out = np.zeros(4 * size, dtype=np.int64)
+    out[np.asarray(found.column("place"))] = np.asarray(found.column("n"))
+    return out.reshape(4, size)
+
+
+def _quantile(bins: np.ndarray, share: float, low: float) -> float:
+    """The value of the histogram below which ``share`` of its mass lies."""
+    at = int(np.searchsorted(np.cumsum(bins), share * bins.sum(), side="right"))
+    return low + BIN * min(at, len(bins) - 1)
+
+
+def fit_models(df: DataFrame, url: str = "url", keep: float = 0.995) -> UrlModel:
+    """Count every distinct url into the models; calibrate so that ``keep`` of the accepted pass.
 
-    If the two held-out sets are separable the threshold is put in the middle of the gap.
+    Scores of the held-out half under models of the other half make the histogram.  If the
+    two held-out sets are separable the threshold is put in the middle of the gap.
     """
-    base = urls or [b"https://www.example.org/en/1"]
-    clean, bad = training_urls(base)
-    clean = clean or [b"https://www.example.org/en/1"]
-    model = UrlModel(MarkovModel(clean[::2]), MarkovModel(bad[::2]), 0.0)
-    good, poor = model.scores(clean[1::2] or clean), model.scores(bad[1::2] or bad)
-    floor = float(np.quantile(good, 1 - keep))
-    ceiling = float(np.quantile(poor, keep))
-    model = UrlModel(MarkovModel(clean), MarkovModel(bad), min(floor, (floor + ceiling) / 2) if ceiling < floor else floor)
-    return model
-
-
-def sample_urls(df: DataFrame, url: str = "url", limit: int = TRAIN_URLS) -> list[bytes]:
-    """At most ``limit`` urls with the smallest hash: the same ones however the table is laid out."""
-    found = df.select(F.col(url).alias("u"), F.xxhash64(url).alias("h")).where(F.col("u").isNotNull() & (F.length("u") <= 4096))
-    # A hash slice somewhat larger than the limit first, so that tasks send few rows to the driver.
-    share = min(1 << 20, -(-(limit + limit // 4 + 200) * (1 << 20) // max(1, found.count())))
-    rows = found.where(F.shiftrightunsigned("h", 44) < share).orderBy(F.shiftrightunsigned("h", 44), "h", "u").limit(limit).collect()
-    return [r.u.encode("utf-8", "replace") for r in rows]
+    urls = df.select(F.col(url).cast("string").alias("u")).where(F.col("u").isNotNull()).distinct()
+    work = Workspace(df.sparkSession, "urlModels")
+    urls = work.put(urls, "urls", compact=True)
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from _sums("place", ((kind, count_cells(some)) for kind, some in _examples(batches)), CELLS)
+
+    counts = _summed(urls, count, CELLS)
+    if not counts[[0, 2]].any():
+        counts[0] += np.bincount(count_cells([b"https://www.example.org/en/1"]), minlength=CELLS)
+    fitted = UrlModel(MarkovModel(counts[0] if counts[0].any() else counts[2]), MarkovModel(counts[1] if counts[1].any() else counts[3]), 0.0)
+    shared = df.sparkSession.sparkContext.broadcast(fitted)
+    low, size = -8.0, int(16 / BIN)
+
+    def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        place = lambda some: np.clip((shared.value.scores(some) - low) / BIN, 0, size - 1).astype(np.int64)
+        yield from _sums("place", ((kind, place(some)) for kind, some in _examples(batches)), size)
+
+    bins = _summed(urls, score, size)
+    good, poor = (bins[2 + kind] if bins[2 + kind].any() else bins[kind] for kind in (0, 1))
+    floor = _quantile(good, 1 - keep, low) if good.any() else 0.0
+    ceiling = _quantile(poor, keep, low) + BIN if poor.any() else floor
+    work.drop("urls")
+    shared.destroy()
+    threshold = min(floor, (floor + ceiling) / 2) if ceiling < floor else floor
+    return UrlModel(MarkovModel(counts[0] + counts[2]), MarkovModel(counts[1] + counts[3]), threshold)
 
 
 def filter_urls(df: DataFrame, rules: list[Rule], model: UrlModel | None = None, url: str = "url") -> DataFrame:
     """Add host, path, rule, verdict and lm_score to every row; no row goes.
 
-    The models (1.5 MB a table, of fixed size) travel with the task; the scan itself
+    The models (at most 45 MB each, whatever the input) travel with the task; the scan itself
     needs no shuffle.
     """
     clash = {"host", "path", "rule", "verdict", "lm_score", "rule_verdict"} & ({c.lower() for c in df.columns} - {url.lower()})
     df = df.drop(*[c for c in df.columns if c.lower() in clash])
-    model = model or fit_models(sample_urls(df, url))
+    model = model or fit_models(df, url)
     shared = df.sparkSession.sparkContext.broadcast(model)
     host, path = host_and_path(F.col(url))
     judged = with_rule(df.withColumns({"host": host, "path": path}), rules)

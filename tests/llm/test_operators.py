@@ -331,6 +331,14 @@ def test_url_rules_and_models(spark):
     assert url_filter.judge_pages(df.limit(0)).collect() == []
 
 
+def test_url_models_count_every_url(spark):
+    df = spark.range(25_000).select(F.format_string("https://site%d.example.org/en/%d", "id", "id").alias("url"))
+    df = df.unionAll(df.limit(100)).unionAll(spark.createDataFrame([("https://long.example.org/" + "q" * 5000,), (None,)], "url string"))
+    model = url_filter.fit_models(df)
+    urls = {r.url for r in df.collect() if r.url is not None}
+    assert int(model.accepted.total[0].sum()) == sum(len(u) + 1 for u in urls)
+
+
 def test_quality_on_held_out_labels(spark):
     sf = "/root/testdata/sf0.01"
     docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
