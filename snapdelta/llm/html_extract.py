@@ -11,8 +11,12 @@ forms and reader comments.  Training is deterministic, bounded (TRAIN_PAGES) and
 seconds; the weights (about 150 kB) are broadcast.
 
 Defined cases: a null or empty page has an empty text; unclosed and misnested tags are
-closed as browsers do for blocks; scripts, styles, comments and the head give no block;
-repeated rows are treated alike; an empty table gives an empty result.
+closed as browsers do for blocks; scripts, styles, comments and the head give no block, and
+the head ends where something stands that may not stand in it; a quote in a tag opens a
+value only after ``=``; an element without end tag hides the rest of the page only if it
+holds raw text (script, style, title, textarea and the like); repeated rows are treated
+alike; an empty table gives an empty result; extra columns are kept, but for those with an
+output name, which are replaced.
 """
 
 from __future__ import annotations
@@ -20,6 +24,7 @@ from __future__ import annotations
 import html
 import re
 import zlib
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -28,15 +33,18 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from snapdelta.llm import words as word_blocks
+
 PATH_DIMS, WORD_DIMS, COUNTS = 320, 24, 8
 INPUT = PATH_DIMS + WORD_DIMS + COUNTS
 HIDDEN = 16
 TRAIN_PAGES = 1200
 EPOCHS = 16
 
-# Element kinds.
-RAW = frozenset("title script style noscript template iframe svg math object textarea select canvas audio video".split())
-HEAD = frozenset("head title meta link base".split())
+# Element kinds.  RAW elements hold no tags, UNSEEN ones hold no text of the page.
+RAW = frozenset("title script style textarea iframe noembed noframes xmp".split())
+UNSEEN = RAW | frozenset("noscript template svg math object select canvas audio video".split())
+HEAD = frozenset("head title meta link base script style noscript template".split())
 BLOCK = frozenset(
     "address article aside blockquote body center dd details dialog dir div dl dt fieldset figcaption figure footer form head h1 h2 h3 h4 h5 h6 "
     "header hgroup hr html legend li main menu nav ol option p pre search section summary table tbody td tfoot th thead tr ul caption button label".split()
@@ -48,17 +56,59 @@ ENDS = {
     "tbody": {"tr", "td", "th", "tbody", "thead"}, "thead": {"tr", "td", "th"}, "tfoot": {"tr", "td", "th", "tbody"},
 }
 _SCOPE = frozenset("ul ol dl table tbody thead tfoot select div article section main aside nav td th body".split())
-_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[(.*?)(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)", re.S)
+_TOKEN = re.compile(
+    r"<!--.*?(?:-->|\Z)|<!\[CDATA\[(.*?)(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)"
+    r"|<(/?)([a-zA-Z][^\s/>]*)((?:[^>=]+|=\s*(?:\"[^\"]*\"|'[^']*')?)*)(?:>|\Z)", re.S
+)
 _MARKS = re.compile(r"""(?:^|[\s"'/])(class|id|role)\s*=\s*("[^"]*"|'[^']*'|[^\s>]+)""", re.I)
 _SPLIT = re.compile(r"[^a-z0-9]+")
 
 
+class Scope:
+    """An open element; its path is a chain, so that deep pages share what they have in common."""
+
+    __slots__ = ("tag", "names", "up", "size", "_sums")
+
+    def __init__(self, tag: str, names: tuple[str, ...], up: "Scope | None"):
+        self.tag, self.names, self.up, self._sums = tag, names, up, None
+        self.size = len(names) + (up.size if up else 0)
+
+    def sums(self) -> np.ndarray:
+        """Hashed words of the path, summed from the outermost element."""
+        chain, scope = [], self
+        while scope is not None and scope._sums is None:
+            chain.append(scope)
+            scope = scope.up
+        total = scope._sums if scope is not None else np.zeros(PATH_DIMS, dtype=np.float32)
+        for each in reversed(chain):
+            total = total.copy()
+            for word in each.names:
+                if word not in ("html", "body"):
+                    a, sa, b, sb = _path_slots(word)
+                    total[a] += sa
+                    total[b] += sb
+            each._sums = total
+        return total
+
+    def words(self) -> tuple[str, ...]:
+        found, scope = [], self
+        while scope is not None:
+            found.append(scope.names)
+            scope = scope.up
+        return tuple(w for names in reversed(found) for w in names)
+
+
 @dataclass
 class Leaf:
     text: str
-    path: tuple[str, ...]  # words of the path, outermost first
+    scope: Scope | None  # innermost open element
     linked: int  # characters inside links
 
+    @property
+    def path(self) -> tuple[str, ...]:
+        """Words of the path, outermost first."""
+        return self.scope.words() if self.scope else ()
+
 
 def _names(tag: str, attributes: str) -> tuple[str, ...]:
     found = [tag]
@@ -68,36 +118,73 @@ def _names(tag: str, attributes: str) -> tuple[str, ...]:
     return tuple(found)
 
 
+_ENDINGS: dict[str, re.Pattern] = {}
+
+
+def _after(page: str, tag: str, at: int) -> int | None:
+    """Place behind the end tag of a hidden element that opened before ``at``; None if there is none.
+
+    Hidden elements that may hold others of their kind end with the last of them.
+    """
+    if tag not in _ENDINGS:
+        _ENDINGS[tag] = re.compile(rf"<(/?){tag}(?=[\s/>]|\Z)[^>]*(?:>|\Z)", re.I | re.A)
+    depth, first = 1, None
+    for found in _ENDINGS[tag].finditer(page, at):
+        if found[1]:
+            first = found.end() if first is None else first
+            depth -= 1
+            if not depth:
+                return found.end()
+        elif tag not in RAW and not found[0].endswith("/>"):
+            depth += 1
+    return first
+
+
 def leaves(page: str) -> list[Leaf]:
     """Leaf blocks in page order, references decoded and white space turned into single spaces."""
     out: list[Leaf] = []
-    stack: list[tuple[str, tuple[str, ...]]] = []
+    stack: list[Scope] = []
+    count: Counter = Counter()
+    endless: set[str] = set()  # hidden elements that no end tag follows
     text: list[str] = []
     linked = 0
-    at, lower = 0, None
+    at = 0
 
     def flush() -> None:
         nonlocal linked
         if text:
             joined = " ".join("".join(text).split())
-            if joined and not any(t in HEAD for t, _ in stack):
-                out.append(Leaf(joined, tuple(w for _, names in stack for w in names), linked))
+            if joined:
+                out.append(Leaf(joined, stack[-1] if stack else None, linked))
             text.clear()
         linked = 0
 
+    def cut(depth: int) -> None:
+        for scope in stack[depth:]:
+            count[scope.tag] -= 1
+        del stack[depth:]
+
+    def leave_head() -> None:
+        if count["head"]:
+            text.clear()
+            cut(next(i for i, scope in enumerate(stack) if scope.tag == "head"))
+
     def add(raw: str) -> None:
         nonlocal linked
+        if count["head"] and raw.strip():
+            leave_head()
         piece = html.unescape(raw) if "&" in raw else raw
         text.append(piece)
-        if any(t == "a" for t, _ in stack):
+        if count["a"]:
             linked += len(piece)
 
     def close(tags: set[str] | frozenset[str], scope: frozenset[str] = frozenset()) -> None:
+        if not any(count[t] for t in tags):
+            return
         for i in range(len(stack) - 1, -1, -1):
-            if stack[i][0] in tags:
-                del stack[i:]
-                return
-            if stack[i][0] in scope:
+            if stack[i].tag in tags:
+                return cut(i)
+            if stack[i].tag in scope:
                 return
 
     while True:
@@ -119,33 +206,34 @@ def leaves(page: str) -> list[Leaf]:
                 flush()
             if tag == "br":
                 text.append(" ")
-            if any(t == tag for t, _ in stack):
-                close({tag})
+            close({tag})
             continue
+        if count["head"] and tag not in HEAD and tag != "html":
+            leave_head()
         if tag == "br":
             text.append(" ")
             continue
-        if tag in RAW:
-            if not token[4].rstrip().endswith("/"):
-                lower = lower if lower is not None else page.lower()
-                end = lower.find("</" + tag, at)
-                if end < 0:
+        if tag in UNSEEN:
+            if tag in RAW or not token[4].rstrip().endswith("/"):
+                end = _after(page, tag, at) if tag not in endless else None
+                if end is not None:
+                    at = end
+                elif tag in RAW:
                     break
-                stop = page.find(">", end)
-                at = len(page) if stop < 0 else stop + 1
+                else:
+                    endless.add(tag)
             text.append(" ")
             continue
         if tag in BLOCK:
             flush()
-            if tag == "body":
-                close({"head"})
             close({"p"}, frozenset({"button", "td", "th", "table"}))
             if tag in ENDS:
                 close(ENDS[tag], _SCOPE - ENDS[tag] - {tag})
-            if tag in ("h1", "h2", "h3", "h4", "h5", "h6") and stack and stack[-1][0] in ("h1", "h2", "h3", "h4", "h5", "h6"):
-                stack.pop()
+            if tag in ("h1", "h2", "h3", "h4", "h5", "h6") and stack and stack[-1].tag in ("h1", "h2", "h3", "h4", "h5", "h6"):
+                cut(len(stack) - 1)
         if tag not in VOID and not token[4].rstrip().endswith("/"):
-            stack.append((tag, _names(tag, token[4])))
+            stack.append(Scope(tag, _names(tag, token[4]), stack[-1] if stack else None))
+            count[tag] += 1
     flush()
     return out
 
@@ -169,24 +257,29 @@ def _path_slots(word: str) -> tuple[int, float, int, float]:
 
 
 def page_vectors(blocks: list[Leaf]) -> np.ndarray:
-    """[blocks, INPUT]: hashed path words, hashed words of the text, and a few counts."""
+    """[blocks, INPUT]: hashed path words, hashed words of the whole text, and a few counts."""
     x = np.zeros((len(blocks), INPUT), dtype=np.float32)
     n = len(blocks)
+    if not n:
+        return x
+    at = 0
+    counts = np.zeros(n, dtype=np.int64)
+    for part in word_blocks.blocks(pa.array([leaf.text for leaf in blocks], type=pa.large_string()), lower=True):
+        size = np.diff(part.word_at)
+        row = np.repeat(np.arange(at, at + len(size)), size)
+        slot, sign = (part.hashes % np.uint64(WORD_DIMS)).astype(np.int64), np.where(part.hashes >> np.uint64(63), 1.0, -1.0)
+        sums = np.bincount(row * WORD_DIMS + slot, weights=sign, minlength=n * WORD_DIMS).reshape(n, WORD_DIMS)
+        x[:, PATH_DIMS : PATH_DIMS + WORD_DIMS] += sums
+        counts[at : at + len(size)] = size
+        at += len(size)
+    x[:, PATH_DIMS : PATH_DIMS + WORD_DIMS] /= np.maximum(32, counts)[:, None]
     for i, leaf in enumerate(blocks):
-        row = x[i]
-        for word in leaf.path:
-            if word not in ("html", "body"):
-                a, sa, b, sb = _path_slots(word)
-                row[a] += sa
-                row[b] += sb
-        words = leaf.text.split()
-        for word in words[:32]:
-            slot, sign = _slot(word.lower(), WORD_DIMS)
-            row[PATH_DIMS + slot] += sign / 32
-        size = len(leaf.text)
-        row[PATH_DIMS + WORD_DIMS :] = (
-            min(1.0, np.log1p(len(words)) / 4), leaf.linked / max(1, size), leaf.text[-1] in ".!?:;", len(words) == 1,
-            i / max(1, n), i == 0, len(leaf.path) / 10, "\u00a9" in leaf.text,
+        if leaf.scope is not None:
+            x[i, :PATH_DIMS] = leaf.scope.sums()
+        size, some = len(leaf.text), int(counts[i])
+        x[i, PATH_DIMS + WORD_DIMS :] = (
+            min(1.0, np.log1p(some) / 4), leaf.linked / max(1, size), leaf.text[-1:] in (".", "!", "?", ":", ";"), some == 1,
+            i / n, i == 0, (leaf.scope.size if leaf.scope else 0) / 10, "\u00a9" in leaf.text,
         )
     return x
 
