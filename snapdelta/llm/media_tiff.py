@@ -5,9 +5,10 @@ image directories in either byte order, gathers strips or tiles, undoes PackBits
 deflate, undoes horizontal differencing, and gives the plain samples row by row.
 
 Defined cases: a null or damaged file gives one row with page -1 and the reason in
-``error``; a damaged page gives a row with its number and the reason; a directory chain
-that loops ends where it meets itself; repeated files give repeated rows; an empty table
-gives an empty result.
+``error``; a damaged page (bytes that end early, codes out of range, sizes that the stored
+bytes cannot fill, layouts that are not read) gives a row with its number and the reason; a
+directory chain that loops ends where it meets itself; repeated files give repeated rows;
+an empty table gives an empty result; samples of separate planes are put side by side.
 """
 
 from __future__ import annotations
@@ -26,17 +27,19 @@ NONE, LZW, DEFLATE, DEFLATE_OLD, PACKBITS = 1, 5, 8, 32946, 32773
 # Sizes of the field types, and the tags that are read.
 TYPE_SIZE = {1: 1, 2: 1, 3: 2, 4: 4, 5: 8, 6: 1, 7: 1, 8: 2, 9: 4, 10: 8, 11: 4, 12: 8}
 WIDTH, HEIGHT, BITS, COMPRESSION, PHOTOMETRIC = 256, 257, 258, 259, 262
-STRIP_OFFSETS, SAMPLES, STRIP_ROWS, STRIP_BYTES = 273, 277, 278, 279
+FILL_ORDER, STRIP_OFFSETS, SAMPLES, STRIP_ROWS, STRIP_BYTES, PLANAR = 266, 273, 277, 278, 279, 284
 PREDICTOR, TILE_WIDTH, TILE_HEIGHT, TILE_OFFSETS, TILE_BYTES = 317, 322, 323, 324, 325
+#: Bytes that one stored byte can stand for at most in any of the codings (LZW: a code of 12 bits for 4,096 bytes).
+EXPANSION = 4096
 
 
 class TiffError(ValueError):
     pass
 
 
-def unpack_bits(data: bytes) -> bytes:
-    out, i, n = [], 0, len(data)
-    while i < n:
+def unpack_bits(data: bytes, need: int) -> bytes:
+    out, i, n, size = [], 0, len(data), 0
+    while i < n and size < need:
         head = data[i]
         if head < 128:
             out.append(data[i + 1 : i + 2 + head])
@@ -46,6 +49,8 @@ def unpack_bits(data: bytes) -> bytes:
             i += 2
         else:
             i += 1
+            continue
+        size += len(out[-1])
     return b"".join(out)
 
 
@@ -63,88 +68,122 @@ def pack_bits(rows: np.ndarray) -> bytes:
     return b"".join(out)
 
 
-def lzw_decode(data: bytes) -> bytes:
-    """Codes are packed from the high bit; the width grows one code early."""
-    start = [bytes([i]) for i in range(256)] + [b"", b""]
-    table, out, last = list(start), [], None
-    bits, held, width = 0, 0, 9
-    for byte in data:
-        held = (held << 8) | byte
-        bits += 8
-        if bits < width:
-            continue
-        bits -= width
-        code = held >> bits
-        held &= (1 << bits) - 1
-        if code == 256:
-            table, width, last = list(start), 9, None
-            continue
-        if code == 257:
+CLEAR, END, FIRST = 256, 257, 258
+#: Entries of the string table; a writer clears it one entry before it is full.
+TABLE = 4095
+#: Codes that are read ahead of the table's growth.
+AHEAD = 4096
+
+
+def code_widths(start: int, count: int) -> np.ndarray:
+    """Bits of the codes ``start``.. after a clear: the width grows one code early."""
+    place = np.arange(start, start + count)
+    return 9 + (place >= 511 - END) + (place >= 1023 - END) + (place >= 2047 - END)
+
+
+def read_codes(data: np.ndarray, at: int, start: int) -> tuple[np.ndarray, np.ndarray]:
+    """The next codes from bit ``at`` (high bits first), as if the table went on growing, and the bits where they end."""
+    widths = code_widths(start, AHEAD)
+    ends = at + np.cumsum(widths)
+    whole = int(np.searchsorted(ends, 8 * (len(data) - 3), side="right"))
+    widths, ends = widths[:whole], ends[:whole]
+    first = ends - widths
+    byte = first >> 3
+    held = (data[byte].astype(np.int64) << 16) | (data[byte + 1].astype(np.int64) << 8) | data[byte + 2]
+    return (held >> (24 - (first & 7) - widths)) & ((1 << widths) - 1), ends
+
+
+def lzw_decode(data: bytes, need: int) -> bytes:
+    """Codes are cut out for a stretch of the table at once; their strings are then put together one by one."""
+    raw = np.frombuffer(data + b"\x00\x00\x00", dtype=np.uint8)
+    single = [bytes([i]) for i in range(256)] + [b"", b""]
+    out, size, at, start = [], 0, 0, 0
+    table, last = list(single), None
+    while size < need:
+        codes, ends = read_codes(raw, at, start)
+        if not len(codes):
             break
-        if last is None:
-            entry = table[code]
-        else:
+        stop = np.flatnonzero((codes == CLEAR) | (codes == END))
+        take = int(stop[0]) if len(stop) else len(codes)
+        for code in codes[:take].tolist():
             if code < len(table):
                 entry = table[code]
-            elif code == len(table):
+            elif code == len(table) and last is not None:
                 entry = last + last[:1]
             else:
                 raise TiffError("LZW code out of range")
-            table.append(last + entry[:1])
-            size = len(table)
-            if size >= 511:
-                width = 10 if size < 1023 else 11 if size < 2047 else 12
-        out.append(entry)
-        last = entry
+            if last is not None:
+                table.append(last + entry[:1])
+            out.append(entry)
+            size += len(entry)
+            last = entry
+        if take == len(codes):
+            at, start = int(ends[-1]), start + take
+            continue
+        if codes[take] == END:
+            break
+        at, start, table, last = int(ends[take]), 0, list(single), None
     return b"".join(out)
 
 
 def lzw_encode(data: bytes) -> bytes:
-    start = {bytes([i]): i for i in range(256)}
-    codes, widths = [256], [9]
-    table, next_code, width, prefix = dict(start), 258, 9, b""
-    for i in range(len(data)):
-        longer = prefix + data[i : i + 1]
-        if longer in table:
-            prefix = longer
+    codes, widths = [np.array([CLEAR])], [np.array([9])]
+    own: list[int] = []
+    table: dict[int, int] = {}
+    code, prefix = FIRST, -1
+
+    def close(mark: int) -> None:
+        own.append(mark)
+        codes.append(np.array(own))
+        widths.append(code_widths(0, len(own)))
+        own.clear()
+
+    for byte in data:
+        if prefix < 0:
+            prefix = byte
             continue
-        codes.append(table[prefix])
-        widths.append(width)
-        table[longer] = next_code
-        next_code += 1
-        prefix = longer[-1:]
-        if next_code == 4095:
-            codes.append(256)
-            widths.append(width)
-            table, next_code, width = dict(start), 258, 9
-        elif next_code in (512, 1024, 2048):
-            width += 1
-    if prefix:
-        codes.append(table[prefix])
-        widths.append(width)
-        next_code += 1
-        width += next_code in (512, 1024, 2048)
-    codes.append(257)
-    widths.append(width)
-    value, total = 0, 0
-    out = bytearray()
-    for code, w in zip(codes, widths):
-        value = (value << w) | code
-        total += w
-        while total >= 8:
-            total -= 8
-            out.append((value >> total) & 0xFF)
-        value &= (1 << total) - 1
-    if total:
-        out.append((value << (8 - total)) & 0xFF)
-    return bytes(out)
+        key = prefix << 8 | byte
+        known = table.get(key)
+        if known is not None:
+            prefix = known
+            continue
+        own.append(prefix)
+        table[key] = code
+        code += 1
+        prefix = byte
+        if code == TABLE:
+            close(CLEAR)
+            table, code = {}, FIRST
+    if prefix >= 0:
+        own.append(prefix)
+    close(END)
+    return _packed(np.concatenate(codes), np.concatenate(widths))
+
+
+def _packed(codes: np.ndarray, widths: np.ndarray) -> bytes:
+    """Codes one after another, high bits first."""
+    out, rest = [], np.zeros(0, dtype=np.uint8)
+    for k in range(0, len(codes), 1 << 16):
+        code, width = codes[k : k + (1 << 16), None], widths[k : k + (1 << 16), None]
+        place = np.arange(12)
+        bits = ((code >> np.maximum(width - 1 - place, 0)) & 1).astype(np.uint8)[place < width]
+        bits = np.concatenate([rest, bits])
+        whole = len(bits) // 8 * 8
+        out.append(np.packbits(bits[:whole]).tobytes())
+        rest = bits[whole:]
+    return b"".join(out) + np.packbits(rest).tobytes()
+
 
+def _inflate(data: bytes, need: int) -> bytes:
+    return zlib.decompressobj().decompress(data, need)
 
-def _inflate(data: bytes) -> bytes:
-    return zlib.decompress(data)
 
+def _plain(data: bytes, need: int) -> bytes:
+    return data[:need]
 
-DECODERS = {NONE: bytes, LZW: lzw_decode, DEFLATE: _inflate, DEFLATE_OLD: _inflate, PACKBITS: unpack_bits}
+
+#: Each takes the stored bytes and the number of bytes that are wanted; none makes much more than that.
+DECODERS = {NONE: _plain, LZW: lzw_decode, DEFLATE: _inflate, DEFLATE_OLD: _inflate, PACKBITS: unpack_bits}
 
 
 def directories(data: bytes) -> Iterator[dict[int, tuple[int, ...]]]:
@@ -193,32 +232,48 @@ def page_samples(data: bytes, tags: dict) -> np.ndarray:
     decode = DECODERS.get(one(COMPRESSION, NONE))
     if decode is None:
         raise TiffError(f"compression {one(COMPRESSION)}")
+    if one(FILL_ORDER, 1) != 1:
+        raise TiffError(f"fill order {one(FILL_ORDER)}")
+    if one(PREDICTOR, 1) not in (1, 2):
+        raise TiffError(f"predictor {one(PREDICTOR)}")
+    if one(PLANAR, 1) not in (1, 2):
+        raise TiffError(f"planar configuration {one(PLANAR)}")
     tiled = TILE_OFFSETS in tags
     if tiled:
         across, down = one(TILE_WIDTH), one(TILE_HEIGHT)
-        offsets, sizes = tags[TILE_OFFSETS], tags[TILE_BYTES]
+        offsets, sizes = tags[TILE_OFFSETS], tags.get(TILE_BYTES, ())
     else:
         across, down = width, min(one(STRIP_ROWS, height), height)
         offsets, sizes = tags.get(STRIP_OFFSETS, ()), tags.get(STRIP_BYTES, ())
-    if not across or not down or not offsets or len(offsets) != len(sizes):
+    if not across or not down or not samples or not offsets or len(offsets) != len(sizes):
         raise TiffError("no strips or tiles")
-    out = np.zeros((height, width, samples), dtype=kind)
-    columns = -(-width // across)
-    if len(offsets) < columns * -(-height // down):
+    # With separate planes, every sample has strips or tiles of its own, one plane after another.
+    planes, depth = (samples, 1) if one(PLANAR, 1) == 2 else (1, samples)
+    columns, blocks_down = -(-width // across), -(-height // down)
+    if len(offsets) < planes * columns * blocks_down:
         raise TiffError("strips or tiles missing")
-    for k in range(columns * -(-height // down)):
-        top, left = (k // columns) * down, (k % columns) * across
+    blocks = []
+    for k in range(planes * columns * blocks_down):
+        top = (k % (columns * blocks_down) // columns) * down
         rows = down if tiled else min(down, height - top)
-        raw = decode(data[offsets[k] : offsets[k] + sizes[k]])
-        need = rows * across * samples * kind.itemsize
+        need = rows * across * depth * kind.itemsize
+        if offsets[k] + sizes[k] > len(data):
+            raise TiffError("strip or tile outside the file")
+        if need > EXPANSION * max(1, sizes[k]):
+            raise TiffError("strip or tile too short")
+        raw = decode(data[offsets[k] : offsets[k] + sizes[k]], need)
         if len(raw) < need:
             raise TiffError("strip or tile too short")
-        block = np.frombuffer(raw, dtype=kind, count=rows * across * samples).reshape(rows, across, samples)
+        block = np.frombuffer(raw, dtype=kind, count=rows * across * depth).reshape(rows, across, depth)
         if one(PREDICTOR, 1) == 2:
-            block = np.cumsum(block.astype(np.int64), axis=1).astype(kind.newbyteorder("="))
-        elif one(PREDICTOR, 1) != 1:
-            raise TiffError(f"predictor {one(PREDICTOR)}")
-        out[top : top + rows, left : left + across] = block[: height - top, : width - left]
+            block = np.cumsum(block, axis=1, dtype=kind.newbyteorder("="))
+        blocks.append(block)
+    # The page is set up once all of it is known to be there: sizes in a damaged directory may be anything.
+    out = np.zeros((height, width, samples), dtype=kind)
+    for k, block in enumerate(blocks):
+        plane, place = divmod(k, columns * blocks_down)
+        top, left = (place // columns) * down, (place % columns) * across
+        out[top : top + down, left : left + across, plane * depth : (plane + 1) * depth] = block[: height - top, : width - left]
     return out
 
 
@@ -229,7 +284,7 @@ def read_pages(data: bytes) -> Iterator[tuple[int, dict, np.ndarray | None, str
         for tags in directories(data):
             try:
                 yield page, tags, page_samples(data, tags), None
-            except (TiffError, zlib.error, struct.error, KeyError) as e:
+            except (TiffError, zlib.error, struct.error, KeyError, ValueError, OverflowError) as e:
                 yield page, tags, None, f"{type(e).__name__}: {e}"
             page += 1
     except (TiffError, struct.error) as e:
@@ -340,8 +395,6 @@ def decode_tiff(df: DataFrame, column: str = "media") -> DataFrame:
 
 UNIT = 576
 PAGE_WIDTH, PAGE_ROWS = 24, 1536
-#: LZW works symbol by symbol, so it codes payloads up to this size; longer ones use deflate.
-LZW_BYTES = 4608
 
 
 def payload_of(text: str | None) -> bytes:
@@ -354,8 +407,6 @@ def store_payload(payload: bytes) -> bytes:
     check = zlib.crc32(payload)
     rows = np.frombuffer(payload, dtype=np.uint8).reshape(-1, PAGE_WIDTH)
     coding = (PACKBITS, DEFLATE, LZW)[check % 3]
-    if coding == LZW and len(payload) > LZW_BYTES:
-        coding = DEFLATE
     predictor = 2 if coding != PACKBITS and (check // 3) % 2 else 1
     tile = (32, 64) if (check // 6) % 2 else None
     order = "<" if (check // 12) % 2 else ">"
