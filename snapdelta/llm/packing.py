@@ -44,7 +44,10 @@ _LETTERS, _NUMBERS = "a-zA-ZªµºÀ-ÖØ-öø-ɏ", "0-9²³¹¼-¾"
 _PLAIN = r"[^\t\n\r -~\xa0-ɏ]"
 #: How the vocabulary's own splitter cuts a lower-cased plain text.
 WORD_PATTERN = rf"[{_LETTERS}]+|[{_NUMBERS}]|'(?:s|t|re|ve|m|ll|d)|[^\s{_LETTERS}{_NUMBERS}]+"
-_CACHE_WORDS = 400_000
+#: Characters of an unusual text that the library encodes at once, cut at white space, and bytes of cached words and ids in a process.
+PORTION = 1 << 16
+CACHE_BYTES = 24 << 20
+_ENTRY_BYTES = 220  # of one cached word beside its characters and ids
 
 
 class _Words(dict):
@@ -52,12 +55,14 @@ class _Words(dict):
 
     def __init__(self, tokenizer):
         super().__init__()
-        self.tokenizer = tokenizer
+        self.tokenizer, self.room = tokenizer, CACHE_BYTES
 
     def __missing__(self, word: str) -> bytes:
         ids = array.array("I", self.tokenizer.encode(word, add_special_tokens=False).ids).tobytes()
-        if len(self) < _CACHE_WORDS:
+        size = _ENTRY_BYTES + len(word) + len(ids)
+        if size <= self.room:
             self[word] = ids
+            self.room -= size
         return ids
 
 
@@ -72,11 +77,25 @@ class Tokenizer:
         self.words = _Words(self.library)
         self.find = re.compile(WORD_PATTERN).findall
         self.odd = re.compile(_PLAIN).search
+        self.gap = re.compile(r"[\t\n\r ]").search
 
     def encode(self, text: str) -> bytes:
-        if self.odd(text):
-            return array.array("I", self.library.encode(text, add_special_tokens=False).ids).tobytes()
-        return b"".join(map(self.words.__getitem__, self.find(text.lower())))
+        low = text.lower()
+        # Some letters of the range have small forms outside it, so the lower-cased text decides.
+        if self.odd(low):
+            return b"".join(array.array("I", self.library.encode(part, add_special_tokens=False).ids).tobytes() for part in self.portions(text))
+        return b"".join(map(self.words.__getitem__, self.find(low)))
+
+    def portions(self, text: str) -> Iterator[str]:
+        """Cuts at white space, where no word and no composed character goes on."""
+        at = 0
+        while len(text) - at > PORTION:
+            gap = self.gap(text, at + PORTION)
+            if gap is None:
+                break
+            yield text[at : gap.end()]
+            at = gap.end()
+        yield text[at:]
 
 
 _LOADED: dict[str, Tokenizer] = {}
