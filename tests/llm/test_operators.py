@@ -294,7 +294,7 @@ def test_tiff_codecs_and_walker(spark):
                     back = [s[:, :, 0] for _, _, s, e in media_tiff.read_pages(data) if e is None]
                     assert all((a == b).all() for a, b in zip(pages, back)) and len(back) == 3
     long = bytes(rng.integers(0, 4, 60_000).astype(np.uint8))
-    assert media_tiff.lzw_decode(media_tiff.lzw_encode(long)) == long and media_tiff.lzw_decode(media_tiff.lzw_encode(b"")) == b""
+    assert media_tiff.lzw_decode(media_tiff.lzw_encode(long), len(long)) == long and media_tiff.lzw_decode(media_tiff.lzw_encode(b""), 0) == b""
     good = media_tiff.write_tiff(pages)
     rows = [(1, good), (2, None), (3, b"junk"), (4, good[:60]), (5, good[:-30])]
     got = media_tiff.decode_tiff(spark.createDataFrame(rows, "page long, media binary").withColumnRenamed("page", "k")).collect()
