@@ -19,6 +19,8 @@ from pathlib import Path
 from pyspark.sql import DataFrame, SparkSession
 
 _LOCAL_FALLBACK: dict[str, str] = {}
+#: Input or output of one task that writes an intermediate table.
+FILE_BYTES = 128 << 20
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -51,8 +53,17 @@ class Workspace:
         return f"{self.root}/{name}"
 
     def put(self, df: DataFrame, name: str, compact: bool = False) -> DataFrame:
-        """``compact`` writes at most two files for each core of the cluster, for tables much smaller than the input."""
-        df = df.coalesce(2 * self.spark.sparkContext.defaultParallelism) if compact else df
+        """``compact`` writes at most two files for each core of the cluster, for tables much smaller than the input.
+
+        Other tables get a file for each FILE_BYTES that the plan is estimated to read or make, and
+        at least two for each core, however many small splits the input has.
+        """
+        files = 2 * self.spark.sparkContext.defaultParallelism
+        if not compact:
+            estimate = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+            files = max(files, estimate // FILE_BYTES + 1)
+        # Joins are estimated by products of sizes; those numbers say nothing and no partition count is held to them.
+        df = df.coalesce(files) if files < 1 << 24 else df
         df.write.mode("overwrite").parquet(self.path(name))
         return self.get(name, df)
 
@@ -75,7 +86,10 @@ def ship_package(spark: SparkSession) -> None:
     with zipfile.ZipFile(buffer, "w", zipfile.ZIP_DEFLATED) as archive:
         for source in sorted(root.rglob("*.py")):
             archive.write(source, str(source.relative_to(root.parent)))
-    target = os.path.join(tempfile.mkdtemp(prefix="snapdelta-zip-"), "snapdelta_code.zip")
+    # A driver-side folder: addPyFile hands its content to the executors.
+    folder = tempfile.mkdtemp(prefix="snapdelta-zip-")
+    atexit.register(shutil.rmtree, folder, ignore_errors=True)
+    target = os.path.join(folder, "snapdelta_code.zip")
     Path(target).write_bytes(buffer.getvalue())
     context.addPyFile(target)
     context._snapdelta_shipped = True
