@@ -33,6 +33,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from snapdelta.llm.words import releasing
+
 PAIR_BUCKETS = 1 << 15
 #: Ids must stay below this.
 ID_LIMIT = 1 << 20
@@ -331,7 +333,7 @@ def encode(docs: DataFrame, path: str, text: str = "text", pattern: str = public
     """Replace the text column by ``ids`` (array<int>), in Arrow batches; no shuffle."""
     docs = docs.drop(*[c for c in docs.columns if c.lower() == "ids" and c != text]).withColumn(text, F.col(text).cast("string"))
     kinds = [f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema if f.name != text]
-    return docs.mapInArrow(_encode_batches(path, pattern, text), ", ".join([*kinds, "ids array<int>"]))
+    return docs.mapInArrow(releasing(_encode_batches(path, pattern, text)), ", ".join([*kinds, "ids array<int>"]))
 
 
 def _lists(column: pa.Array) -> Iterator[np.ndarray]:
@@ -355,7 +357,7 @@ def decode(encoded: DataFrame, path: str, ids: str = "ids", pattern: str = publi
     """Add ``decoded``, the bytes of the ids; a null list decodes to no bytes."""
     encoded = encoded.drop(*[c for c in encoded.columns if c.lower() == "decoded"])
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in encoded.schema)
-    return encoded.mapInArrow(_decode_batches(path, pattern, ids), f"{kinds}, decoded binary")
+    return encoded.mapInArrow(releasing(_decode_batches(path, pattern, ids)), f"{kinds}, decoded binary")
 
 
 _DIGEST = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids_sha256", pa.string()), ("decoded_sha256", pa.string())])
@@ -375,4 +377,4 @@ def _digest_batches(path: str, pattern: str):
 def bpe_digests(docs: DataFrame, path: str) -> DataFrame:
     """Encode whole texts, decode the ids again, and digest both."""
     encoded = encode(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), path)
-    return encoded.mapInArrow(_digest_batches(path, _tokenizer_assets.PATTERN), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return encoded.mapInArrow(releasing(_digest_batches(path, _tokenizer_assets.PATTERN)), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")

@@ -28,6 +28,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from snapdelta.llm.words import releasing
+
 OPEN, LINE, CLOSE = b"<|im_start|>", b"\n", b"<|im_end|>\n"
 PART_BYTES = 16 << 20
 SCHEMA = "conv_id long, part int, n_turns int, formatted binary, loss_start array<long>, loss_end array<long>"
@@ -159,7 +161,7 @@ def format_conversations(turns: DataFrame, part_bytes: int = PART_BYTES) -> Data
     """
     narrow = turns.select(F.col("conv_id").cast("long").alias("conv_id"), "turn", F.col("role").cast("string").alias("role"), F.col("text").cast("string").alias("text"))
     dealt = narrow.repartition("conv_id").sortWithinPartitions("conv_id", "turn", "role", "text")
-    return dealt.mapInArrow(_format_batches(part_bytes), SCHEMA)
+    return dealt.mapInArrow(releasing(_format_batches(part_bytes)), SCHEMA)
 
 
 def unescape(data: bytes, role: bool = False) -> bytes:
@@ -213,7 +215,7 @@ def _digest_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatc
 
 def digest_formatted(formatted: DataFrame) -> DataFrame:
     """Digests per conversation, read back from the formatted parts in their stored order."""
-    return formatted.mapInArrow(_digest_batches, DIGEST_SCHEMA)
+    return formatted.mapInArrow(releasing(_digest_batches), DIGEST_SCHEMA)
 
 
 def format_digests(conversations: DataFrame) -> DataFrame:

@@ -15,6 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from snapdelta.llm.words import releasing
 from snapdelta.session import Workspace
 
 _LINK = pa.schema([("u", pa.int64()), ("v", pa.int64())])
@@ -80,7 +81,7 @@ def components(links: DataFrame, work: Workspace, name: str = "components", roun
     count = now.count()
     tasks = max(1, -(-count // portion))
     dealt = now.repartition(tasks) if tasks > 1 else now.coalesce(1)
-    now, last = work.put(dealt.mapInArrow(_contract, "u long, v long"), f"{name}-1", compact=True), f"{name}-1"
+    now, last = work.put(dealt.mapInArrow(releasing(_contract), "u long, v long"), f"{name}-1", compact=True), f"{name}-1"
     work.drop(f"{name}-0")
     if tasks == 1:
         return now

@@ -558,7 +558,7 @@ def extract_text(pages: DataFrame, column: str = "html", labeller: Labeller | No
     pages = pages.drop(*[c for c in pages.columns if c.lower() in names and c != column]).withColumn(column, F.col(column).cast("string"))
     shared = pages.sparkSession.sparkContext.broadcast(labeller or trained())
     kinds = [f"`{f.name}` {f.dataType.simpleString()}" for f in pages.schema if f.name != column]
-    return pages.mapInArrow(_extract_batches(shared, column), ", ".join([*kinds, "text string", "n_blocks int", "n_main int"]))
+    return pages.mapInArrow(word_blocks.releasing(_extract_batches(shared, column)), ", ".join([*kinds, "text string", "n_blocks int", "n_main int"]))
 
 
 def extract_pages(pages: DataFrame) -> DataFrame:

@@ -23,6 +23,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from snapdelta.llm.words import releasing
+
 NONE, LZW, DEFLATE, DEFLATE_OLD, PACKBITS = 1, 5, 8, 32946, 32773
 # Sizes of the field types, and the tags that are read.
 TYPE_SIZE = {1: 1, 2: 1, 3: 2, 4: 4, 5: 8, 6: 1, 7: 1, 8: 2, 9: 4, 10: 8, 11: 4, 12: 8}
@@ -390,7 +392,7 @@ def decode_tiff(df: DataFrame, column: str = "media") -> DataFrame:
     names = {f[0] for f in _PAGES}
     df = df.drop(*[c for c in df.columns if c.lower() in names and c != column])
     kept = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema if f.name != column)
-    return df.mapInArrow(_decode_batches(column), f"{kept}, {PAGES}" if kept else PAGES)
+    return df.mapInArrow(releasing(_decode_batches(column)), f"{kept}, {PAGES}" if kept else PAGES)
 
 
 UNIT = 576
@@ -432,7 +434,7 @@ def _store_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
 
 def store_texts(docs: DataFrame) -> DataFrame:
     """(doc_id, n_bytes, media): every text as a TIFF file."""
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(_store_batches, "doc_id long, n_bytes long, media binary")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(releasing(_store_batches), "doc_id long, n_bytes long, media binary")
 
 
 DIGEST = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
@@ -473,4 +475,4 @@ def _digest_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatc
 def media_digests(docs: DataFrame) -> DataFrame:
     """Store every text as TIFF, decode the stored bytes page by page, and digest what came back."""
     stored = store_texts(docs).withColumns({"media_bytes": F.length("media").cast("long"), "media_sha256": F.sha2("media", 256)})
-    return decode_tiff(stored).mapInArrow(_digest_batches, DIGEST)
+    return decode_tiff(stored).mapInArrow(releasing(_digest_batches), DIGEST)

@@ -94,7 +94,7 @@ def _narrow(docs: DataFrame) -> DataFrame:
 
 def signed(docs: DataFrame, k: int) -> DataFrame:
     """Set size, fingerprint and signature of every row."""
-    return _narrow(docs).mapInArrow(_signatures(k), SIGNED)
+    return _narrow(docs).mapInArrow(words.releasing(_signatures(k)), SIGNED)
 
 
 _PAIRS = pa.schema([("kind", pa.int32()), ("a", pa.int64()), ("b", pa.int64()), ("lcp", pa.int32()), ("t", pa.int32()), ("key", pa.binary()), ("n", pa.int64()), ("comp", pa.int64()), ("place", pa.int64())])
@@ -187,10 +187,10 @@ def forest_candidates(rows: DataFrame, work: Workspace, name: str, depth: int, w
     """(pairs (a, b, lcp, orders), dense regions (t, region)) of the sorted orders in ``rows``."""
     parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     listed = rows.repartitionByRange(parts, "t", "key", "id").sortWithinPartitions("t", "key", "id")
-    found = work.put(listed.mapInArrow(_neighbours(depth, window, share, True), PAIRS), f"{name}-found", compact=True)
+    found = work.put(listed.mapInArrow(words.releasing(_neighbours(depth, window, share, True)), PAIRS), f"{name}-found", compact=True)
     # 2 * window rows for each partition of the sorted lists: bounded by the partition count.
     edge = found.where(F.col("kind") == EDGE).select("t", "key", F.col("a").alias("id"), "n", "comp", "place").dropDuplicates(["t", "id", "place"])
-    seam = edge.repartition(1).sortWithinPartitions("t", "key", "id", "place").mapInArrow(_neighbours(depth, window, share, False), PAIRS)
+    seam = edge.repartition(1).sortWithinPartitions("t", "key", "id", "place").mapInArrow(words.releasing(_neighbours(depth, window, share, False)), PAIRS)
     seam = work.put(seam, f"{name}-seam", compact=True)
     both = found.where(F.col("kind") == PAIR).unionByName(seam.where(F.col("kind") == PAIR))
     pairs = both.groupBy("a", "b").agg(F.max("lcp").alias("lcp"), F.sum("n").alias("orders"))
@@ -253,7 +253,7 @@ def shingle_table(ids: DataFrame, docs: DataFrame, k: int, work: Workspace, name
     ids = work.put(ids, f"{name}-ids", compact=True)
     if ids.count() <= BROADCAST_IDS:
         ids = F.broadcast(ids)
-    sets = _narrow(docs).join(ids, "id", "left_semi").mapInArrow(_set_batches(k), "id long, s binary")
+    sets = _narrow(docs).join(ids, "id", "left_semi").mapInArrow(words.releasing(_set_batches(k)), "id long, s binary")
     return work.put(sets.dropDuplicates(["id"]), f"{name}-sets", compact=True)
 
 
@@ -348,7 +348,7 @@ def dense_links(named: DataFrame, dense: DataFrame, docs: DataFrame, k: int, dep
     dealt = dealt.select(group.alias("g"), F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "id", "comp")
     parts = int(named.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     listed = dealt.join(sets, "id").repartition(parts, "g", "i", "j").sortWithinPartitions("g", "i", "j", "comp", "id")
-    links = work.put(listed.mapInArrow(_dense_batches(share, DENSE_SHINGLES), "u long, v long").distinct(), "dense-links", compact=True)
+    links = work.put(listed.mapInArrow(words.releasing(_dense_batches(share, DENSE_SHINGLES)), "u long, v long").distinct(), "dense-links", compact=True)
     work.drop("dense-rows", "dense-mixed", "dense-sets")
     return links
 
@@ -358,7 +358,7 @@ def confirm(pairs: DataFrame, docs: DataFrame, k: int, share: tuple[int, int], w
     pairs = work.put(pairs.select("a", "b"), f"{name}-pairs", compact=True)
     sets = shingle_table(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), docs, k, work, name)
     met = pairs.join(sets.select(F.col("id").alias("a"), F.col("s").alias("x")), "a").join(sets.select(F.col("id").alias("b"), F.col("s").alias("y")), "b")
-    links = work.put(met.select("a", "b", "x", "y").mapInArrow(_confirm_batches(share), "u long, v long"), f"{name}-links", compact=True)
+    links = work.put(met.select("a", "b", "x", "y").mapInArrow(words.releasing(_confirm_batches(share)), "u long, v long"), f"{name}-links", compact=True)
     work.drop(f"{name}-sets", f"{name}-pairs")
     return links
 
@@ -430,5 +430,5 @@ def _wave(pairs: DataFrame, classes: DataFrame, docs: DataFrame, k: int, share:
     """Estimate and confirm the candidates between components; the labels with what was linked."""
     own = classes.select("id", "signature")
     met = pairs.join(own.select(F.col("id").alias("a"), F.col("signature").alias("x")), "a").join(own.select(F.col("id").alias("b"), F.col("signature").alias("y")), "b")
-    likely = met.select("a", "b", "x", "y").mapInArrow(_likely(least - SLACK), "a long, b long")
+    likely = met.select("a", "b", "x", "y").mapInArrow(words.releasing(_likely(least - SLACK)), "a long, b long")
     return components(labels.unionByName(confirm(likely, docs, k, share, work, "wave2")), work, "labels2")

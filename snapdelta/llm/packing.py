@@ -29,6 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from snapdelta.llm.words import releasing
 from snapdelta.session import Workspace
 
 MAX_TOKENS = 4096
@@ -137,7 +138,7 @@ def _pieces(path: str, max_tokens: int, end_id: int, with_ids: bool):
 def token_pieces(docs: DataFrame, vocabulary: str, max_tokens: int = MAX_TOKENS, end_id: int = END_ID, with_ids: bool = False) -> DataFrame:
     """Pieces of at most ``max_tokens`` ids of every document, its end id included."""
     source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return source.mapInArrow(_pieces(vocabulary, max_tokens, end_id, with_ids), PIECES + (", ids binary" if with_ids else ""))
+    return source.mapInArrow(releasing(_pieces(vocabulary, max_tokens, end_id, with_ids)), PIECES + (", ids binary" if with_ids else ""))
 
 
 class _Bin:

@@ -307,7 +307,7 @@ def _vote_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
 
 def count_votes(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     """Vote codes and their counts over all documents: at most 3^labellers rows."""
-    coded = docs.select(F.col("text").cast("string").alias("text")).mapInArrow(_vote_batches, "code long")
+    coded = docs.select(F.col("text").cast("string").alias("text")).mapInArrow(words.releasing(_vote_batches), "code long")
     rows = coded.groupBy("code").agg(F.count("*").alias("n")).orderBy("code").collect()
     return np.array([r.code for r in rows], dtype=np.int64), np.array([r.n for r in rows], dtype=np.float64)
 
@@ -374,4 +374,4 @@ def classify(docs: DataFrame, labels: DataFrame | None = None, models: tuple[Sco
     names = {f.name for f in _SCORED}
     docs = docs.drop(*[c for c in docs.columns if c.lower() in names])
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
-    return docs.mapInArrow(_score_batches(shared), f"{kinds}, {SCORED}")
+    return docs.mapInArrow(words.releasing(_score_batches(shared)), f"{kinds}, {SCORED}")

@@ -338,7 +338,7 @@ def removal_spans(docs: DataFrame, window: int = WINDOW, work: Workspace | None
     document all of whose words go because a smaller document has the same words.
     """
     work = work or Workspace(docs.sparkSession, "substring")
-    marked = _source(docs).mapInArrow(_mark_batches(window), MARKED)
+    marked = _source(docs).mapInArrow(words.releasing(_mark_batches(window)), MARKED)
     marked = work.put(marked.where(F.col("id").isNotNull() & (F.col("n_words") >= window)), "marked")
     groups = marked.groupBy("n_words", "f1", "f2").agg(F.min("id").alias("low"), F.max("id").alias("high"))
     again = work.put(groups.where("low < high"), "copies", compact=True)
@@ -350,7 +350,7 @@ def removal_spans(docs: DataFrame, window: int = WINDOW, work: Workspace | None
     shared = plain.groupBy("key").agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high").select("key")
     found = plain.join(shared, "key").groupBy("id", "h").agg(F.collect_set("key").alias("keys"))
     found = work.put(found, "found", compact=True)
-    pieces = _among(_source(docs), found).join(found.hint("merge"), ["id", "h"]).mapInArrow(_piece_batches(window), PIECE)
+    pieces = _among(_source(docs), found).join(found.hint("merge"), ["id", "h"]).mapInArrow(words.releasing(_piece_batches(window)), PIECE)
     pieces = work.put(pieces.withColumn("px", F.xxhash64("piece")), "pieces")
     work.drop("marked", "anchors", "found")
 
@@ -358,9 +358,9 @@ def removal_spans(docs: DataFrame, window: int = WINDOW, work: Workspace | None
     sizes = distinct.groupBy("key").agg(F.count("*").alias("n"), F.min("low").alias("kl"), F.max("high").alias("kh"))
     sizes = work.put(sizes.where("kl < kh").select("key", "n"), "shards", compact=True)
     usual = distinct.join(sizes.where(F.col("n") <= HOT_PIECES).select("key"), "key", "left_semi")
-    runs = usual.repartition("key").sortWithinPartitions("key", "low", "px").mapInArrow(_shard_batches(window), RUN)
+    runs = usual.repartition("key").sortWithinPartitions("key", "low", "px").mapInArrow(words.releasing(_shard_batches(window)), RUN)
     hot = distinct.join(sizes.where(F.col("n") > HOT_PIECES).select("key"), "key", "left_semi").select("key", "px", "piece", "low", "high")
-    cut = hot.mapInArrow(_window_batches(window), "key long, px long, off int, low long, w binary")
+    cut = hot.mapInArrow(words.releasing(_window_batches(window)), "key long, px long, off int, low long, w binary")
     owners = cut.groupBy("w").agg(F.min("low").alias("owner"))
     lone = cut.join(owners, "w").join(hot.select("key", "px", "high"), ["key", "px"]).where(F.col("owner") < F.col("high"))
     lone = lone.groupBy("key", "px").agg(F.collect_list(F.struct("off", F.lit(1).alias("len"), "owner")).alias("runs"))
@@ -434,7 +434,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, keep: tuple[str, ...]
     nothing = F.lit(None).cast("array<struct<s:bigint,e:bigint>>").alias("spans")
     joined = touched.unionByName(others.select(*columns, F.lit(None).cast("boolean").alias("copy"), nothing))
     kinds = ", ".join([*(f"{f.name} {f.dataType.simpleString()}" for f in joined.schema if f.name not in ("copy", "spans") and (original or f.name != "text")), "n_words long, n_removed long, kept string"])
-    out = joined.mapInArrow(_apply_batches(original), kinds)
+    out = joined.mapInArrow(words.releasing(_apply_batches(original)), kinds)
     return out.withColumnsRenamed({f"_k{i}": c for i, c in enumerate(keep)})
 
 

@@ -24,6 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from snapdelta.llm.words import releasing
 from snapdelta.session import Workspace
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -236,7 +237,7 @@ def _sums(name: str, found: Iterator[tuple[int, np.ndarray]], size: int) -> Iter
 
 def _summed(urls: DataFrame, run, size: int) -> np.ndarray:
     """[4, size]: the counts of all partitions."""
-    found = urls.mapInArrow(run, "place long, n long").groupBy("place").agg(F.sum("n").alias("n")).toArrow()
+    found = urls.mapInArrow(releasing(run), "place long, n long").groupBy("place").agg(F.sum("n").alias("n")).toArrow()
     out = np.zeros(4 * size, dtype=np.int64)
     out[np.asarray(found.column("place"))] = np.asarray(found.column("n"))
     return out.reshape(4, size)

@@ -28,6 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
+from snapdelta.llm.words import releasing
 from snapdelta.session import Workspace
 
 SCALE = 1024
@@ -105,7 +106,7 @@ def _block_batches(size: int):
 
 def to_blocks(vectors: DataFrame, size: int = BLOCK) -> DataFrame:
     """The approximation file: one row per block of up to ``size`` vectors."""
-    return vectors.mapInArrow(_block_batches(size), BLOCKS)
+    return vectors.mapInArrow(releasing(_block_batches(size)), BLOCKS)
 
 
 def _load(row: dict) -> tuple[np.ndarray, ...]:
@@ -214,7 +215,7 @@ def exact_top_k(vectors: DataFrame, queries: DataFrame, k: int = 10, block: int
     near = None
     for r in range(rounds):
         own = asked.where(F.pmod("_row", F.lit(rounds)) == r).drop("_row")
-        part = stored.join(F.broadcast(own), "dims").mapInArrow(_search_batches(k), TOP)
+        part = stored.join(F.broadcast(own), "dims").mapInArrow(releasing(_search_batches(k)), TOP)
         part = work.put(part, f"round{r}", compact=True) if rounds > 1 else part
         near = part if near is None else near.unionByName(part)
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
