@@ -60,7 +60,7 @@ class Workspace:
         """
         files = 2 * self.spark.sparkContext.defaultParallelism
         if not compact:
-            estimate = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+            estimate = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
             files = max(files, estimate // FILE_BYTES + 1)
         # Joins are estimated by products of sizes; those numbers say nothing and no partition count is held to them.
         df = df.coalesce(files) if files < 1 << 24 else df
