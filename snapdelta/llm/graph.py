@@ -73,16 +73,14 @@ def _small_star(links: DataFrame) -> DataFrame:
 def components(links: DataFrame, work: Workspace, name: str = "components", rounds: int = 64, portion: int = PORTION) -> DataFrame:
     """(u, v): the smallest node of its component for every linked node that is not it.
 
-    Portions of at most ``portion`` links are contracted to stars by union-find, each in one
+    ``links`` should be stored.  Portions of at most ``portion`` links are contracted to stars by union-find, each in one
     task.  One portion is the whole answer; more are joined by star steps until nothing moves.
     """
     plain = links.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).where(F.col("u") != F.col("v"))
-    now = work.put(plain.distinct(), f"{name}-0", compact=True)
-    count = now.count()
-    tasks = max(1, -(-count // portion))
-    dealt = now.repartition(tasks) if tasks > 1 else now.coalesce(1)
+    # Links are read from stored tables, so counting them (repeated ones too) is a scan.
+    tasks = max(1, -(-plain.count() // portion))
+    dealt = plain.distinct().repartition(tasks) if tasks > 1 else plain.coalesce(1)
     now, last = work.put(dealt.mapInArrow(releasing(_contract), "u long, v long"), f"{name}-1", compact=True), f"{name}-1"
-    work.drop(f"{name}-0")
     if tasks == 1:
         return now
     mark = lambda df: df.agg(F.count("*").alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("s")).first()

@@ -248,11 +248,9 @@ def _confirm_batches(share: tuple[int, int]):
     return run
 
 
-def shingle_table(ids: DataFrame, docs: DataFrame, k: int, work: Workspace, name: str) -> DataFrame:
-    """(id, s): packed shingle sets of the documents in ``ids``."""
-    ids = work.put(ids, f"{name}-ids", compact=True)
-    if ids.count() <= BROADCAST_IDS:
-        ids = F.broadcast(ids)
+def shingle_table(ids: DataFrame, most: int, docs: DataFrame, k: int, work: Workspace, name: str) -> DataFrame:
+    """(id, s): packed shingle sets of the documents in ``ids``, of which there are ``most`` at most."""
+    ids = F.broadcast(ids) if most <= BROADCAST_IDS else ids
     sets = _narrow(docs).join(ids, "id", "left_semi").mapInArrow(words.releasing(_set_batches(k)), "id long, s binary")
     return work.put(sets.dropDuplicates(["id"]), f"{name}-sets", compact=True)
 
@@ -341,7 +339,7 @@ def dense_links(named: DataFrame, dense: DataFrame, docs: DataFrame, k: int, dep
     once = mixed.groupBy("rows", "h1", "h2").agg(F.min(F.struct("t", "region", "size")).alias("m")).select("m.*")
     once = once.select("t", "region", F.ceil(F.col("size") / DENSE_BLOCK).cast("int").alias("blocks"))
     rows = work.put(inside.join(once, ["t", "region"]), "dense-mixed", compact=True)
-    sets = shingle_table(rows.select("id").distinct(), docs, k, work, "dense")
+    sets = shingle_table(rows.select("id").distinct(), rows.count(), docs, k, work, "dense")
     own = F.pmod(F.xxhash64("id", F.lit(3)), F.col("blocks")).cast("int")
     dealt = rows.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     group = F.concat(F.col("t").cast("string"), F.lit(":"), F.hex("region"))
@@ -356,7 +354,7 @@ def dense_links(named: DataFrame, dense: DataFrame, docs: DataFrame, k: int, dep
 def confirm(pairs: DataFrame, docs: DataFrame, k: int, share: tuple[int, int], work: Workspace, name: str) -> DataFrame:
     """Links (u, v) among ``pairs`` (a, b), tested on the full shingle sets."""
     pairs = work.put(pairs.select("a", "b"), f"{name}-pairs", compact=True)
-    sets = shingle_table(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), docs, k, work, name)
+    sets = shingle_table(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), 2 * pairs.count(), docs, k, work, name)
     met = pairs.join(sets.select(F.col("id").alias("a"), F.col("s").alias("x")), "a").join(sets.select(F.col("id").alias("b"), F.col("s").alias("y")), "b")
     links = work.put(met.select("a", "b", "x", "y").mapInArrow(words.releasing(_confirm_batches(share)), "u long, v long"), f"{name}-links", compact=True)
     work.drop(f"{name}-sets", f"{name}-pairs")
@@ -402,7 +400,6 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (80, 1
     alone = classes.withColumn("comp", F.col("id"))
     pairs, dense = forest_candidates(order_rows(alone, depth), work, "first", depth, window, share)
     pairs = work.put(pairs, "pairs", compact=True)
-    dense = work.put(dense, "dense", compact=True)
 
     # Wave 1: the strongest candidate of each class; in most groups this already joins all members.
     strong = F.struct("orders", "lcp", F.col("a"), F.col("b"))
