@@ -30,7 +30,6 @@ def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
     groups = work.put(minhash_forest.near_duplicates(docs, 5, (80, 100)), "groups", compact=True)
     left = docs.join(_small(groups.where(~F.col("kept")).select("doc_id")), "doc_id", "left_anti")
     again = groups.where(F.col("kept")).groupBy("doc_id").count().where("count > 1").select("doc_id")
-    again = work.put(again, "again", compact=True)
     if again.limit(1).count():
         once, more = left.join(_small(again), "doc_id", "left_anti"), left.join(_small(again), "doc_id", "left_semi")
         left = once.unionByName(more.dropDuplicates(["doc_id", "text"]))
