@@ -53,18 +53,20 @@ class Workspace:
         return f"{self.root}/{name}"
 
     def put(self, df: DataFrame, name: str, compact: bool = False) -> DataFrame:
-        """``compact`` writes at most two files for each core of the cluster, for tables much smaller than the input.
+        """Write a table and read it back.
 
-        Other tables get a file for each FILE_BYTES that the plan is estimated to read or make, and
-        at least two for each core, however many small splits the input has.
+        ``compact`` writes at most one file for each core of the cluster, for tables much smaller
+        than the input.  Other tables get a file for each FILE_BYTES that the plan is estimated to
+        read or make, and one for each core at least, however many small splits the input has:
+        on some file systems every file costs its writer a helper process.
         """
-        files = 2 * self.spark.sparkContext.defaultParallelism
+        files = self.spark.sparkContext.defaultParallelism
         if not compact:
             estimate = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
             files = max(files, estimate // FILE_BYTES + 1)
         # Joins are estimated by products of sizes; those numbers say nothing and no partition count is held to them.
         df = df.coalesce(files) if files < 1 << 24 else df
-        df.write.mode("overwrite").parquet(self.path(name))
+        df.write.mode("overwrite").option("mapreduce.fileoutputcommitter.marksuccessfuljobs", "false").parquet(self.path(name))
         return self.get(name, df)
 
     def get(self, name: str, like: DataFrame) -> DataFrame:
