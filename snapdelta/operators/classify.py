@@ -46,9 +46,9 @@ def key_names(spec: SnapshotSpec) -> list[Column]:
     return [F.col(f"_k{i}").alias(k) for i, k in enumerate(spec.key)]
 
 
-def digest_snapshot(df: DataFrame, spec: SnapshotSpec, bits: int = 64, algo: str = "xxhash") -> DataFrame:
+def digest_snapshot(df: DataFrame, spec: SnapshotSpec, bits: int = 64, algo: str = "xxhash", cents: bool = False) -> DataFrame:
     """Compressed snapshot: key and digest, the values reduced below any exchange."""
-    return df.select(*spec.key, digest(types_of(df, spec.values(df)), bits, algo).alias("digest"))
+    return df.select(*spec.key, digest(types_of(df, spec.values(df)), bits, algo, cents=cents).alias("digest"))
 
 
 def locator_snapshot(df: DataFrame, spec: SnapshotSpec, bits: int = 64, algo: str = "xxhash") -> DataFrame:
