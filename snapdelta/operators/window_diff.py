@@ -2,11 +2,12 @@
 
 The kernel reads both snapshots in step.  Rows of the two input blocks are matched with each
 other, then with the other side's aging buffer; what is left is parked in its own aging
-buffer, whose oldest rows, once displaced, are reported as deletes or inserts.  Only keys
-and digests wait, so a buffer's memory is its capacity times a short row.
+buffer, whose oldest rows, once displaced, are reported as deletes or inserts.
 
-``diff_window`` runs one kernel for each segment of the position axis; one segment is the
-sequential algorithm.  Seams between segments, like too small buffers, can give redundant
+``WindowKernel`` is the row-by-row form, for streams and as the reference of the tests;
+``window_arrays`` has the same on columns.  ``diff_window`` runs it for each segment of the
+position axis; one segment is the sequential algorithm.  A halo lets rows near a border meet
+their partners.  Too small buffers, or rows that moved farther than the halo, give redundant
 delete and insert pairs, which ``filter_redundant_pairs`` removes.
 """
 
@@ -15,14 +16,17 @@ from __future__ import annotations
 from collections import OrderedDict
 from collections.abc import Iterable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from snapdelta.functions.digest import digest, types_of
+from snapdelta.functions.digest import types_of
 from snapdelta.operators import classify as c
-from snapdelta.spec import SnapshotError, SnapshotSpec
+from snapdelta.operators.window_arrays import HOME, ArrayWindow, same
+from snapdelta.sources.paired import to_log
+from snapdelta.spec import SnapshotError, SnapshotSpec, same_schema
 
 DELETE, UPDATE, INSERT = 0, 1, 2
 
@@ -40,6 +44,8 @@ class AgingBuffer:
         """Park a row; the displaced (key, row), if any, is returned."""
         if self.capacity <= 0:
             return key, row
+        if key in self.rows:
+            raise SnapshotError(f"key {key} is repeated in one snapshot")
         self.rows[key] = row
         if len(self.rows) > self.capacity:
             return self.rows.popitem(last=False)
@@ -59,6 +65,8 @@ class WindowKernel:
 
     def step(self, old_block: list, new_block: list) -> Iterator[tuple]:
         fresh = dict(new_block)
+        if len(fresh) < len(new_block) or len(dict(old_block)) < len(old_block):
+            raise SnapshotError("repeated keys in one snapshot: use diff_multiset, or last_by first")
         left = []
         for key, row in old_block:
             other = fresh.pop(key, None)
@@ -100,39 +108,67 @@ def run_kernel(old: Iterable[tuple], new: Iterable[tuple], block_rows: int, agin
     yield from kernel.finish()
 
 
-def _segment_batches(block_rows: int, aging_rows: int, keys: int, schema: pa.Schema):
-    """Rows (_seg, _side, _pos, _d, key.., new row) come sorted by segment and position; sides alternate freely."""
+#: Rows of one segment when the number of segments is not given.
+SEGMENT_ROWS = 4_000_000
+
+
+def _segment_batches(aging_rows: int, keys: list[str], values: list[str], schema: pa.Schema):
+    """Rows (_seg, _side, _home, key.., values..) come sorted by segment and position; what a batch holds of a segment is one block."""
+
+    def blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, pa.Table]]:
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            segment = np.asarray(batch.column("_seg"))
+            edges = [0, *(np.flatnonzero(segment[1:] != segment[:-1]) + 1).tolist(), len(segment)]
+            for a, b in zip(edges, edges[1:]):
+                yield int(segment[a]), pa.Table.from_batches([batch.slice(a, b - a)])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        window, current = None, None
+        for segment, table in blocks(batches):
+            if segment != current:
+                if window is not None:
+                    yield from to_log(window.finish(), keys, values, schema)
+                window, current = ArrayWindow(aging_rows, keys, values), segment
+            side = np.asarray(table.column("_side"))
+            table = table.rename_columns([HOME if c == "_home" else c for c in table.schema.names])
+            yield from to_log(window.step(table.filter(pa.array(side == 1)), table.filter(pa.array(side == 2))), keys, values, schema)
+        if window is not None:
+            yield from to_log(window.finish(), keys, values, schema)
+
+    return run
+
+
+def _row_batches(block_rows: int, aging_rows: int, keys: list[str], values: list[str], schema: pa.Schema):
+    """As above with input blocks of a given size, row by row: rows (_seg, _side, _pos, _home, key.., values..)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        # Blocks are cut by position, so that both sides advance in step without being held whole.
         kernel, segment, edge = None, None, None
         old, new, out = [], [], []
 
         def emit() -> pa.RecordBatch:
-            columns = list(zip(*out)) or [[] for _ in schema]
-            batch = pa.RecordBatch.from_arrays([pa.array(col, type=f.type) for col, f in zip(columns, schema)], schema=schema)
+            batch = pa.RecordBatch.from_arrays([pa.array(col, type=f.type) for col, f in zip(zip(*out), schema)], schema=schema)
             out.clear()
             return batch
 
         def collect(found: Iterator[tuple]) -> None:
-            for kind, key, row in found:
-                out.append((kind, segment, *key, row[1] if kind != DELETE else None))
+            for kind, key, (home, row) in found:
+                if home:
+                    out.append((("delete", "update", "insert")[kind], kind, *key, *(row if kind != DELETE else [None] * len(values))))
 
         for batch in batches:
-            names = batch.schema.names
-            for values in zip(*(batch.column(n).to_pylist() for n in names)):
-                seg, side, pos, d, *rest = values
+            for seg, side, pos, home, *rest in zip(*(batch.column(n).to_pylist() for n in ("_seg", "_side", "_pos", "_home", *keys, *values))):
                 if seg != segment:
                     if kernel is not None:
                         collect(kernel.step(old, new))
                         collect(kernel.finish())
                         old, new = [], []
-                    kernel, segment, edge = WindowKernel(aging_rows), seg, pos - pos % block_rows + block_rows
+                    kernel, segment, edge = WindowKernel(aging_rows, lambda a, b: not same(a[1], b[1])), seg, pos - pos % block_rows + block_rows
                 if pos >= edge:
                     collect(kernel.step(old, new))
                     old, new, edge = [], [], pos - pos % block_rows + block_rows
-                key = tuple(rest[:keys])
-                (old if side == 1 else new).append((key, (d, rest[keys])))
+                (old if side == 1 else new).append((tuple(rest[: len(keys)]), (home, rest[len(keys) :])))
             if len(out) > 20_000:
                 yield emit()
         if kernel is not None:
@@ -144,61 +180,71 @@ def _segment_batches(block_rows: int, aging_rows: int, keys: int, schema: pa.Sch
     return run
 
 
-def diff_window(prev: DataFrame, cur: DataFrame, spec: SnapshotSpec, pos: str = "pos", block_rows: int = 110, aging_rows: int = 55_000, segments: int = 1, bits: int = 64) -> DataFrame:
-    """Window differential of two frames with dense positions in ``pos``.
+def diff_window(prev: DataFrame, cur: DataFrame, spec: SnapshotSpec, pos: str = "pos", aging_rows: int = 55_000, segments: int | None = None, halo_rows: int | None = None, block_rows: int | None = None) -> DataFrame:
+    """Window differential of two frames with dense positions in ``pos``, behind any of Spark's readers.
 
-    A segment holds ``ceil(max position / segments)`` places of both sides; its rows are sorted
-    by position inside the task that runs its kernel, and memory is two blocks and two aging
-    buffers.  The new row travels with its digest, so nothing is fetched.
+    A segment is a range of positions of both sides; its rows are sorted by position inside the
+    task that runs its window, and memory is two blocks and two aging buffers.  Rows within
+    ``halo_rows`` (the aging capacity, if not given) of a border go to both segments and are
+    reported by their own.  Values of both sides travel and are compared whole, so no change is
+    missed; ``read_paired`` does the same without the exchange.  Input blocks are what an Arrow
+    batch holds, or ``block_rows`` places, which runs the row-by-row kernel (for experiments).
     """
     if pos not in prev.columns or pos not in cur.columns:
         raise SnapshotError(f"window methods need the position column {pos}")
+    spec = same_schema(prev, cur, SnapshotSpec(spec.key, spec.value, (*spec.ignore, pos)))
     values = [v for v in spec.values(cur) if v != pos]
-    d = digest(types_of(cur, values), bits)
     top = prev.agg(F.max(pos).alias("a")).first().a, cur.agg(F.max(pos).alias("a")).first().a
-    size = max(1, -(-(max([t for t in top if t is not None], default=0) + 1) // segments))
-    segment = (F.col(pos) / F.lit(size)).cast("long").alias("_seg")
-    keys = [F.col(f"`{k}`").alias(f"_k{i}") for i, k in enumerate(spec.key)]
+    rows = max([t for t in top if t is not None], default=0) + 1
+    segments = segments or max(prev.sparkSession.sparkContext.defaultParallelism, -(-rows // SEGMENT_ROWS))
+    size = max(1, -(-rows // segments))
+    halo = (aging_rows if halo_rows is None else halo_rows) if segments > 1 else 0
+    at = lambda shift: F.floor((F.col(pos) + F.lit(shift)) / F.lit(size)).cast("long")
     kinds = {f.name: f.dataType for f in cur.schema}
-    packed = F.struct(*[F.col(f"`{v}`").alias(v) for v in values]) if values else F.struct(F.lit(1).alias("_"))
-    a = prev.select(segment, F.lit(1).alias("_side"), F.col(pos).alias("_pos"), d.alias("_d"), *keys, F.lit(None).cast(_struct(values, kinds)).alias("_row"))
-    b = cur.select(segment, F.lit(2).alias("_side"), F.col(pos).alias("_pos"), d.alias("_d"), *keys, packed.cast(_struct(values, kinds)).alias("_row"))
-    dealt = a.unionByName(b).repartition(max(1, segments), "_seg").sortWithinPartitions("_seg", "_pos", "_side")
-    key_kinds = [(f"_k{i}", kinds[k]) for i, k in enumerate(spec.key)]
-    out = T.StructType([T.StructField("_kind", T.IntegerType()), T.StructField("_seg", T.LongType()), *[T.StructField(n, t) for n, t in key_kinds], T.StructField("_row", _struct(values, kinds))])
-    from pyspark.sql.pandas.types import to_arrow_schema
+    columns = [*spec.key, *values]
 
-    found = dealt.mapInArrow(_segment_batches(block_rows, aging_rows, len(spec.key), to_arrow_schema(out)), out)
-    op = F.when(F.col("_kind") == DELETE, F.lit(c.DELETE)).when(F.col("_kind") == UPDATE, F.lit(c.UPDATE)).otherwise(F.lit(c.INSERT))
-    return found.select(op.alias("op"), F.col("_kind").alias("seq"), *c.key_names(spec), *[F.col(f"_row.`{v}`").alias(v) for v in values])
+    def side(df: DataFrame, number: int) -> DataFrame:
+        named = df.select(F.col(pos).cast("long").alias(pos), *[F.col(f"`{c}`").cast(kinds[c]).alias(f"_c{i}") for i, c in enumerate(columns)])
+        # A row has one copy for every segment that its halo touches.
+        copies = F.explode(F.sequence(F.greatest(at(-halo), F.lit(0)), F.least(at(halo), F.lit(segments - 1)))) if halo else at(0)
+        spread = named.withColumn("_seg", copies)
+        return spread.select("_seg", F.lit(number).alias("_side"), F.col(pos).alias("_pos"), (F.col("_seg") == at(0)).alias("_home"), *[f"_c{i}" for i in range(len(columns))])
 
+    dealt = side(prev, 1).unionByName(side(cur, 2)).repartition(max(1, segments), "_seg").sortWithinPartitions("_seg", "_pos", "_side")
+    out = T.StructType([T.StructField("op", T.StringType()), T.StructField("seq", T.IntegerType()), *[T.StructField(f"_c{i}", kinds[c]) for i, c in enumerate(columns)]])
+    from pyspark.sql.pandas.types import to_arrow_schema
 
-def _struct(values: list[str], kinds: dict) -> T.StructType:
-    return T.StructType([T.StructField(v, kinds[v]) for v in values] or [T.StructField("_", T.IntegerType())])
+    names = [f"_c{i}" for i in range(len(columns))]
+    shape = names[: len(spec.key)], names[len(spec.key) :], to_arrow_schema(out)
+    found = dealt.mapInArrow(_row_batches(block_rows, aging_rows, *shape) if block_rows else _segment_batches(aging_rows, *shape), out)
+    return found.select("op", "seq", *[F.col(f"_c{i}").alias(c) for i, c in enumerate(columns)])
 
 
 def diff_band(prev: DataFrame, cur: DataFrame, spec: SnapshotSpec, pos: str = "pos", block_rows: int = 110, horizon_blocks: int = 10) -> DataFrame:
     """Declarative window: rows match if they share a key and stand at most ``horizon_blocks`` blocks apart.
 
-    Position segments of twice the horizon are joined by (segment, key) with the old side
-    copied to the neighbouring segments, so a row is shipped three times at most.
+    Position segments of twice the horizon are joined by (segment, key), once: the old side is
+    copied to the neighbouring segments, so a row is shipped three times at most, and a small
+    aggregate over the copies of an old row tells whether any of them met its partner.
     """
     values = [v for v in spec.values(cur) if v != pos]
     kinds = types_of(cur, values)
     width = max(1, 2 * horizon_blocks)
-    block = lambda side: (F.col(side) / F.lit(block_rows)).cast("long")
-    a = c.side(prev.withColumn("_b", block(pos)), spec, "_o_", [*values, "_b"])
-    b = c.side(cur.withColumn("_b", block(pos)), spec, "_n_", [*values, "_b"]).withColumn("_seg", (F.col("_n__b") / F.lit(width)).cast("long"))
-    home = (F.col("_o__b") / F.lit(width)).cast("long")
-    low = ((F.col("_o__b") - F.lit(horizon_blocks)) / F.lit(width)).cast("long")
-    high = ((F.col("_o__b") + F.lit(horizon_blocks)) / F.lit(width)).cast("long")
-    spread = a.withColumn("_seg", F.explode(F.array_distinct(F.array(home, F.greatest(low, F.lit(0)), high))))
+    block = F.floor(F.col(pos) / F.lit(block_rows)).cast("long")
+    segment = lambda b: F.floor(b / F.lit(width)).cast("long")
+    a = c.side(prev.withColumn("_b", block), spec, "_o_", [*values, "_b"])
+    b = c.side(cur.withColumn("_b", block), spec, "_n_", [*values, "_b"]).withColumn("_seg", segment(F.col("_n__b")))
+    low, home, high = (segment(F.col("_o__b") + F.lit(k)) for k in (-horizon_blocks, 0, horizon_blocks))
+    spread = a.withColumn("_home", home).withColumn("_seg", F.explode(F.array_distinct(F.array(home, low, high))))
     keys = [f"_k{i}" for i in range(len(spec.key))]
-    near = spread.join(b, ["_seg", *keys]).where(F.abs(F.col("_o__b") - F.col("_n__b")) <= horizon_blocks)
-    matched = near.select(*keys, c.differs(values, kinds).alias("_differs"), *[F.col(f"`_n_{v}`") for v in values])
-    updates = matched.where("_differs").select(F.lit(c.UPDATE).alias("op"), *keys, *[F.col(f"`_n_{v}`").alias(v) for v in values])
-    seen = matched.select(*keys)
-    gone = a.select(*keys).join(seen, keys, "left_anti").withColumn("op", F.lit(c.DELETE))
-    come = b.join(seen, keys, "left_anti").select(F.lit(c.INSERT).alias("op"), *keys, *[F.col(f"`_n_{v}`").alias(v) for v in values])
-    out = updates.unionByName(come).unionByName(gone, allowMissingColumns=True)
+    near = F.coalesce(F.abs(F.col("_o__b") - F.col("_n__b")) <= horizon_blocks, F.lit(False))
+    met = spread.join(b, ["_seg", *keys], "full_outer").withColumn("_near", near)
+    new = [F.col(f"`_n_{v}`").alias(v) for v in values]
+    # New rows stand in one segment, so each is decided where it is; a partner out of reach leaves an insert here and a delete below.
+    come = F.col("_n_here").isNotNull()
+    op = F.when(come & ~F.col("_near"), F.lit(c.INSERT)).when(come & c.differs(values, kinds), F.lit(c.UPDATE))
+    # Of an old row's copies one at most meets its partner in reach; where none does, the key is a delete.
+    gone = met.where(F.col("_o_here").isNotNull()).groupBy(*keys).agg(F.max("_near").alias("_met")).where(~F.col("_met")).select(F.lit(c.DELETE).alias("op"), *keys)
+    found = met.withColumn("op", op).where(F.col("op").isNotNull()).select("op", *keys, *new)
+    out = found.unionByName(gone, allowMissingColumns=True)
     return out.select("op", c.seq_column().alias("seq"), *c.key_names(spec), *values)

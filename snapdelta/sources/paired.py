@@ -1,148 +1,240 @@
-"""A Spark data source that reads two Parquet snapshots in step and runs the window kernel, without a shuffle.
-
-Each input partition is the same range of row positions of both snapshots; a task reads only
-the row groups that hold its range.  The kernel sees keys and row numbers; values stay in
-Arrow columns, matched rows are compared column by column, and only reported rows are taken.
-Batches are let go once no waiting row refers to them.
-
-Paths must be readable by pyarrow's file systems on every executor; ``diff_window`` does the
-same through Spark's own readers.  Pairs across range seams come out as redundant delete and
-insert, for ``filter_redundant_pairs``.
+"""Two Parquet snapshots read in step: the window method without a shuffle.
+
+The rows of a snapshot are numbered through its files in order.  A range of numbers is one
+task: it reads that range of both snapshots, opening only the files and row groups that
+hold it, and runs the window on their blocks.  Rows within ``halo_rows`` beyond the range
+are read as well, so that a row near a border meets its partner; each message is reported by
+the task whose range holds its row, so a halo as wide as the largest displacement leaves no
+redundant pair at the borders.
+
+``read_paired`` plans the ranges on the driver and gives a DataFrame; the data source
+``paired_snapshots`` offers the same through ``spark.read.format``.  Paths are opened with
+pyarrow's file systems (local, hdfs, viewfs, s3, gs); for stores that only Spark can open,
+``diff_window`` does the same behind Spark's own readers, at the price of a shuffle.
 """
 
 from __future__ import annotations
 
-from collections import deque
+import json
 from collections.abc import Iterator
+from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
-from snapdelta.operators.window_diff import DELETE, INSERT, UPDATE, WindowKernel
+from snapdelta.operators.window_arrays import DELETE, HOME, run_window
+from snapdelta.spec import SnapshotError, SnapshotSpec
 
 BATCH_ROWS = 16_384
+#: Rows of one range when the number of ranges is not given.
+RANGE_ROWS = 4_000_000
+#: Footers that the driver reads itself; with more files Spark counts the rows.
+FOOTERS = 64
+OPS = ("delete", "update", "insert")
+
+
+@dataclass(frozen=True)
+class StoredSnapshot:
+    """Files of a snapshot in their order, and the number of the first row of each; the last entry is the total."""
+
+    files: tuple[str, ...]
+    starts: tuple[int, ...]
+
+    @property
+    def rows(self) -> int:
+        return self.starts[-1]
+
+    def batches(self, low: int, high: int, columns: list[str]) -> Iterator[tuple[int, pa.Table]]:
+        """(number of the first row, rows) of [low, high), block by block; reading stops at ``high``."""
+        for file, start, stop in zip(self.files, self.starts, self.starts[1:]):
+            if start < high and stop > low:
+                yield from _file_batches(file, start, low, high, columns)
+
+
+def _open(file: str):
+    import pyarrow.parquet as pq
+    from pyarrow import fs
+
+    if "://" in file or file.startswith("file:"):
+        system, path = fs.FileSystem.from_uri(file)
+        return pq.ParquetFile(path, filesystem=system)
+    return pq.ParquetFile(file)
+
+
+def _file_batches(file: str, start: int, low: int, high: int, columns: list[str]) -> Iterator[tuple[int, pa.Table]]:
+    parquet = _open(file)
+    groups, first = [], None
+    for g in range(parquet.metadata.num_row_groups):
+        size = parquet.metadata.row_group(g).num_rows
+        if start < high and start + size > low:
+            groups.append(g)
+            first = start if first is None else first
+        start += size
+    if not groups:
+        return
+    at = first
+    for batch in parquet.iter_batches(row_groups=groups, columns=columns, batch_size=BATCH_ROWS):
+        a, b = max(0, low - at), min(batch.num_rows, high - at)
+        if b > a:
+            yield at + a, pa.Table.from_batches([batch.slice(a, b - a)]).select(columns)
+        at += batch.num_rows
+        if at >= high:
+            return
+
+
+def stored_snapshot(spark: SparkSession | None, files: list[str]) -> StoredSnapshot:
+    """Row numbers from the footers: read here while the files are few, counted by Spark beyond."""
+    if spark is None or len(files) <= FOOTERS:
+        sizes = [_open(f).metadata.num_rows for f in files]
+    else:
+        counted = spark.read.parquet(*files).groupBy(F.col("_metadata.file_path").alias("f")).count()
+        found = {r[0]: r[1] for r in counted.collect()}
+        sizes = [found.get(f, 0) for f in files]
+    return StoredSnapshot(tuple(files), tuple(np.concatenate([[0], np.cumsum(sizes)]).astype(int).tolist()))
+
+
+@dataclass(frozen=True)
+class PairedPlan:
+    """What every task needs to know."""
+
+    old: StoredSnapshot
+    new: StoredSnapshot
+    keys: tuple[str, ...]
+    values: tuple[str, ...]
+    aging_rows: int
+    halo_rows: int
+    segments: int
+
+    def ranges(self) -> list[tuple[int, int]]:
+        total = max(self.old.rows, self.new.rows)
+        size = max(1, -(-total // self.segments))
+        return [(low, low + size) for low in range(0, max(total, 1), size)]
 
+    def messages(self, low: int, high: int) -> Iterator[tuple[int, pa.Table]]:
+        """(kind, rows) of the range [low, high)."""
+        columns = [*self.keys, *self.values]
+        halo = self.halo_rows if self.segments > 1 else 0
+        sides = [s.batches(max(0, low - halo), high + halo, columns) for s in (self.old, self.new)]
+
+        def tagged(side: Iterator) -> Iterator[pa.Table]:
+            for first, table in side:
+                place = np.arange(first, first + len(table))
+                yield table.append_column(HOME, pa.array((place >= low) & (place < high)))
+
+        yield from run_window(_in_step(*(_even(tagged(side)) for side in sides)), self.aging_rows, list(self.keys), list(self.values))
+
+
+def _even(side: Iterator[pa.Table], rows: int = BATCH_ROWS) -> Iterator[pa.Table]:
+    """Blocks of equal size whatever the row groups are, so that both sides advance by the same positions."""
+    held, size = [], 0
+    for table in side:
+        held.append(table)
+        size += len(table)
+        while size >= rows:
+            whole = pa.concat_tables(held)
+            yield whole.slice(0, rows)
+            held, size = [whole.slice(rows)], size - rows
+    if size:
+        yield pa.concat_tables(held)
+
+
+def _in_step(old: Iterator[pa.Table], new: Iterator[pa.Table]) -> Iterator[tuple[pa.Table, pa.Table]]:
+    """Blocks of both sides in pairs; the longer side goes on alone."""
+    a, b = next(old, None), next(new, None)
+    while a is not None or b is not None:
+        yield (a if a is not None else b.slice(0, 0)), (b if b is not None else a.slice(0, 0))
+        a, b = next(old, None), next(new, None)
 
-class _Range(InputPartition):
-    def __init__(self, number: int, low: int, high: int):
-        self.value, self.low, self.high = number, low, high
 
+def to_log(found: Iterator[tuple[int, pa.Table]], keys: list[str], values: list[str], schema: pa.Schema) -> Iterator[pa.RecordBatch]:
+    """Change-log rows (op, seq, key, values) in the declared types."""
+    for kind, rows in found:
+        n = len(rows)
+        head = [pa.array([OPS[kind]] * n, type=pa.string()), pa.array(np.full(n, kind, dtype=np.int32))]
+        body = [rows.column(c).combine_chunks() if c in keys or kind != DELETE else pa.nulls(n) for c in (*keys, *values)]
+        arrays = [_flat(x).cast(f.type) for x, f in zip([*head, *body], schema)]
+        yield pa.RecordBatch.from_arrays(arrays, schema=schema)
 
-class _Side:
-    """Rows of one snapshot in a position range: keys to the kernel, values by running row number."""
 
-    def __init__(self, path: str, low: int, high: int, key: str, values: list[str]):
-        self.batches, self.key, self.values = self._read(path, low, high, [key, *values]), key, values
-        self.kept: deque = deque()
-        self.seen = 0
+def _flat(column) -> pa.Array:
+    return pa.concat_arrays(column.chunks) if isinstance(column, pa.ChunkedArray) else column
 
-    @staticmethod
-    def _read(path: str, low: int, high: int, columns: list[str]) -> Iterator:
-        import pyarrow.parquet as pq
 
-        file, start = pq.ParquetFile(path), 0
-        for group in range(file.metadata.num_row_groups):
-            size = file.metadata.row_group(group).num_rows
-            if start < high and start + size > low:
-                at = start
-                for batch in file.iter_batches(row_groups=[group], columns=columns, batch_size=BATCH_ROWS):
-                    a, b = max(0, low - at), min(batch.num_rows, high - at)
-                    if b > a:
-                        yield batch.slice(a, b - a).select(columns)
-                    at += batch.num_rows
-            start += size
+def _files_of(spark: SparkSession, path: str | list[str], spec: SnapshotSpec) -> list[str]:
+    """Files in the declared order, or in the order of their paths."""
+    files = sorted(spark.read.parquet(*([path] if isinstance(path, str) else path)).inputFiles())
+    order = spec.position.files if spec.position else ()
+    if order and sorted(order) != files:
+        raise SnapshotError("the position order does not name every file")
+    return list(order) or files
 
-    def rows(self) -> Iterator[tuple]:
-        for batch in self.batches:
-            self.kept.append((self.seen, batch))
-            first, self.seen = self.seen, self.seen + batch.num_rows
-            yield from zip(batch.column(0).to_pylist(), range(first, self.seen))
 
-    def take(self, numbers: list[int]):
-        import pyarrow as pa
+def log_schema(frame: DataFrame, spec: SnapshotSpec) -> T.StructType:
+    kinds = {f.name: f.dataType for f in frame.schema}
+    return T.StructType([T.StructField("op", T.StringType()), T.StructField("seq", T.IntegerType()), *[T.StructField(c, kinds[c]) for c in (*spec.key, *spec.values(frame))]])
 
-        base = self.kept[0][0]
-        table = pa.Table.from_batches([b for _, b in self.kept])
-        return table.take(pa.array([n - base for n in numbers], type=pa.int64())).combine_chunks()
 
-    def release(self, oldest: int) -> None:
-        while len(self.kept) > 1 and self.kept[1][0] <= oldest:
-            self.kept.popleft()
+def read_paired(spark: SparkSession, old: str | list[str], new: str | list[str], spec: SnapshotSpec, aging_rows: int = 55_000, halo_rows: int | None = None, segments: int | None = None) -> DataFrame:
+    """Change log of two stored snapshots (paths or file lists), read in step without a shuffle.
+
+    ``halo_rows`` defaults to the aging capacity; ``segments`` to ranges of RANGE_ROWS rows, at
+    least one for each core.  Any key columns; repeated or null keys fail.
+    """
+    from pyspark.sql.pandas.types import to_arrow_schema
+
+    frame = spark.read.parquet(*([new] if isinstance(new, str) else new))
+    schema = log_schema(frame, spec)
+    sides = [stored_snapshot(spark, _files_of(spark, p, spec)) for p in (old, new)]
+    total = max(s.rows for s in sides)
+    segments = segments or max(spark.sparkContext.defaultParallelism, -(-total // RANGE_ROWS))
+    plan = PairedPlan(*sides, tuple(spec.key), tuple(spec.values(frame)), aging_rows, aging_rows if halo_rows is None else halo_rows, segments)
+    ranges, arrow = plan.ranges(), to_arrow_schema(schema)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for k in batch.column(0).to_pylist():
+                yield from to_log(plan.messages(*ranges[k]), list(plan.keys), list(plan.values), arrow)
+
+    return spark.range(0, len(ranges), 1, len(ranges)).mapInArrow(run, schema)
+
+
+class _Range(InputPartition):
+    def __init__(self, number: int, low: int, high: int):
+        self.value, self.low, self.high = number, low, high
 
 
 class PairedReader(DataSourceReader):
-    def __init__(self, options: dict):
-        self.old, self.new, self.key = options["old"], options["new"], options["key"]
-        self.values = options["values"].split(",")
-        self.block, self.aging, self.segments = (int(options.get(k, d)) for k, d in (("block_rows", 110), ("aging_rows", 55_000), ("segments", 1)))
+    def __init__(self, schema: T.StructType, options: dict):
+        listed = lambda name: json.loads(options[name]) if options[name].startswith("[") else [options[name]]
+        sides = [stored_snapshot(None, listed(name)) for name in ("old", "new")]
+        keys, values = (tuple(x for x in options.get(name, "").split(",") if x) for name in ("key", "values"))
+        aging = int(options.get("aging_rows", 55_000))
+        self.schema = schema
+        self.plan = PairedPlan(*sides, keys, values, aging, int(options.get("halo_rows", aging)), int(options.get("segments", 1)))
 
     def partitions(self) -> list[InputPartition]:
-        import pyarrow.parquet as pq
+        return [_Range(i, low, high) for i, (low, high) in enumerate(self.plan.ranges())]
 
-        total = max(pq.ParquetFile(p).metadata.num_rows for p in (self.old, self.new))
-        size = max(1, -(-total // self.segments))
-        return [_Range(i, low, low + size) for i, low in enumerate(range(0, max(total, 1), size))]
-
-    def read(self, partition: _Range) -> Iterator:
-        old, new = (_Side(p, partition.low, partition.high, self.key, self.values) for p in (self.old, self.new))
-        met: list[tuple[int, int]] = []
-        kernel = WindowKernel(self.aging, lambda a, b: met.append((a, b)))
-        a, b = old.rows(), new.rows()
-        gone, come, steps = [], [], 0
-        every = max(1, BATCH_ROWS // self.block)
-        while True:
-            x, y = ([row for _, row in zip(range(self.block), rows)] for rows in (a, b))
-            for kind, key, number in kernel.step(x, y):
-                (gone if kind == DELETE else come).append((key, number))
-            steps += 1
-            last = not x and not y
-            if last:
-                for kind, key, number in kernel.finish():
-                    (gone if kind == DELETE else come).append((key, number))
-            if last or steps % every == 0:
-                yield from self._report(old, new, met, gone, come)
-                met.clear()
-                gone.clear()
-                come.clear()
-                for side, buffer in ((old, kernel.old), (new, kernel.new)):
-                    side.release(next(iter(buffer.rows.values()), side.seen))
-            if last:
-                break
-
-    def _report(self, old: _Side, new: _Side, met: list, gone: list, come: list) -> Iterator:
-        import pyarrow as pa
-        import pyarrow.compute as pc
-
-        def batch(kind: int, keys: pa.Array, columns: list) -> pa.RecordBatch:
-            n = len(keys)
-            head = [pa.array([("delete", "update", "insert")[kind]] * n, type=pa.string()), pa.array([kind] * n, type=pa.int32()), keys]
-            return pa.RecordBatch.from_arrays([*head, *columns], names=["op", "seq", self.key, *self.values])
-
-        flat = lambda table: [c.combine_chunks() if isinstance(c, pa.ChunkedArray) else c for c in table.columns]
-        if met:
-            before, after = old.take([m[0] for m in met]), new.take([m[1] for m in met])
-            changed = None
-            for c in self.values:
-                x, y = before[c], after[c]
-                # A null on one side only is a change; on both it is none.
-                test = pc.or_(pc.fill_null(pc.not_equal(x, y), False), pc.not_equal(pc.is_null(x), pc.is_null(y)))
-                changed = test if changed is None else pc.or_(changed, test)
-            hit = flat(after.filter(changed))
-            if len(hit[0]):
-                yield batch(UPDATE, hit[0], hit[1:])
-        if come:
-            rows = flat(new.take([n for _, n in come]))
-            yield batch(INSERT, rows[0], rows[1:])
-        if gone:
-            rows = flat(old.take([n for _, n in gone]))
-            yield batch(DELETE, rows[0], [pa.nulls(len(gone), type=c.type) for c in rows[1:]])
+    def read(self, partition: _Range) -> Iterator[pa.RecordBatch]:
+        from pyspark.sql.pandas.types import to_arrow_schema
+
+        found = self.plan.messages(partition.low, partition.high)
+        yield from to_log(found, list(self.plan.keys), list(self.plan.values), to_arrow_schema(self.schema))
 
 
 class PairedSnapshots(DataSource):
-    """``spark.read.format("paired_snapshots").schema(...).options(old=, new=, key=, values=)``."""
+    """``spark.read.format("paired_snapshots").schema(...).options(old=, new=, key=, values=)``.
+
+    ``old`` and ``new`` name a file or a JSON list of files; ``key`` and ``values`` are comma-separated columns.
+    """
 
     @classmethod
     def name(cls) -> str:
         return "paired_snapshots"
 
     def reader(self, schema) -> PairedReader:
-        return PairedReader(dict(self.options))
+        return PairedReader(schema, dict(self.options))
