@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from snapdelta.functions.digest import digest, types_of
 from snapdelta.operators import classify as c
+from snapdelta.session import Workspace
 from snapdelta.spec import SnapshotSpec
 
 
@@ -20,19 +21,28 @@ def write_log(changes: DataFrame, path: str, snapshot_id: str) -> None:
     changes.withColumn("snapshot_id", F.lit(snapshot_id)).write.mode("append").partitionBy("snapshot_id", "seq").parquet(path)
 
 
-def filter_redundant_pairs(changes: DataFrame, spec: SnapshotSpec, prev_digest: DataFrame, bits: int = 64) -> DataFrame:
+#: Keys of redundant pairs that may be broadcast to pick old digests; more are joined by exchange.
+PAIR_KEYS = 1_000_000
+
+
+def filter_redundant_pairs(changes: DataFrame, spec: SnapshotSpec, prev_digest: DataFrame, bits: int = 64, algo: str = "xxhash") -> DataFrame:
     """Delete and insert of one key become nothing (same values) or one update; needs the old digests.
 
-    Only messages are shuffled; old digests are read for the keys of such pairs alone.
+    Messages are exchanged by key once and the inserts of pairs are stored; while those are few
+    their keys are broadcast to the scan of the old digests, so only digests of such keys move.
     """
     values = spec.values(changes.drop("op", "seq"))
-    mine = changes.withColumn("_d", digest(types_of(changes, values), bits))
+    mine = changes.withColumn("_d", digest(types_of(changes, values), bits, algo))
     pair = Window.partitionBy(*spec.key)
     flagged = mine.withColumn("_both", (F.max((F.col("op") == c.DELETE).cast("int")).over(pair) + F.max((F.col("op") == c.INSERT).cast("int")).over(pair)) == 2)
-    alone = flagged.where(~F.col("_both"))
-    inserts = flagged.where(F.col("_both") & (F.col("op") == c.INSERT))
+    # Stored with its flag, as the window would else run for each of its two readers.
+    stored = Workspace(changes.sparkSession, "pairs").put(flagged.select("op", *spec.key, *values, "_d", "_both"), "flagged")
+    alone = stored.where(~F.col("_both"))
+    inserts = stored.where(F.col("_both") & (F.col("op") == c.INSERT))
     old = prev_digest.select(*spec.key, F.col("digest").alias("_old"))
-    updates = inserts.join(old, list(spec.key)).where(F.col("_old") != F.col("_d")).withColumn("op", F.lit(c.UPDATE))
+    if inserts.limit(PAIR_KEYS + 1).count() <= PAIR_KEYS:
+        old = old.join(F.broadcast(inserts.select(*spec.key)), list(spec.key), "left_semi")
+    updates = inserts.join(old, list(spec.key)).where(~F.col("_old").eqNullSafe(F.col("_d"))).withColumn("op", F.lit(c.UPDATE))
     out = alone.select("op", *spec.key, *values).unionByName(updates.select("op", *spec.key, *values))
     return out.select("op", c.seq_column().alias("seq"), *spec.key, *values)
 
@@ -80,3 +90,15 @@ def as_of(log: DataFrame, spec: SnapshotSpec, version: int, column: str = "versi
     values = [v for v in spec.values(log.drop("op", "seq")) if v != column]
     last = log.where(F.col(column) <= version).groupBy(*spec.key).agg(F.max_by(F.struct("op", *values), F.struct(column, "seq")).alias("_m"))
     return last.where(F.col("_m.op") != c.DELETE).select(*spec.key, *[F.col(f"_m.{v}").alias(v) for v in values])
+
+
+def versions(log: DataFrame, spec: SnapshotSpec, column: str = "version") -> DataFrame:
+    """Version chain of each key: every message with the version before it, the one after it, and the key's first and last."""
+    chain = Window.partitionBy(*spec.key).orderBy(column, "seq")
+    whole = chain.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return log.withColumns(
+        {
+            "before": F.lag(column).over(chain), "after": F.lead(column).over(chain),
+            "first": F.first(column).over(whole), "last": F.last(column).over(whole),
+        }
+    )
