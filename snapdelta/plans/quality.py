@@ -35,6 +35,12 @@ def snapshot_distance(prev: DataFrame, cur: DataFrame, spec: SnapshotSpec, pos:
     )
 
 
+def max_displacement(prev: DataFrame, cur: DataFrame, spec: SnapshotSpec, pos: str = "pos") -> int:
+    """Largest distance of a row's two places.  Rows that are parked while a row waits are no more than that, inserts and
+    deletes included, so an aging capacity (and a halo) of this size never gives redundant pairs."""
+    return int(_positions(prev, cur, spec, pos, "inner").agg(F.coalesce(F.max(F.abs(F.col("p1") - F.col("p2"))), F.lit(0))).first()[0])
+
+
 def required_aging_rows(prev: DataFrame, cur: DataFrame, spec: SnapshotSpec, pos: str = "pos", chunk: int = 100_000) -> DataFrame:
     """Smallest aging capacity without redundant pairs: the peak number of rows that wait at once.
 
@@ -49,9 +55,10 @@ def required_aging_rows(prev: DataFrame, cur: DataFrame, spec: SnapshotSpec, pos
     events = wait("p1", "p2", "old").unionByName(wait("p2", "p1", "new")).groupBy("side", F.col("e.at").alias("at")).agg(F.sum("e.d").alias("d"))
     parts = events.withColumn("part", (F.col("at") / F.lit(chunk)).cast("long"))
     totals = parts.groupBy("side", "part").agg(F.sum("d").alias("s"))
+    # Carried sums are a row for each chunk and side: small next to the rows, but not bounded, so Spark decides how to join them.
     carried = totals.select("side", "part", F.coalesce(F.sum("s").over(Window.partitionBy("side").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
     inside = parts.withColumn("run", F.sum("d").over(Window.partitionBy("side", "part").orderBy("at")))
-    peaks = inside.join(F.broadcast(carried), ["side", "part"]).groupBy("side").agg(F.max(F.col("run") + F.col("before")).alias("peak"))
+    peaks = inside.join(carried, ["side", "part"]).groupBy("side").agg(F.max(F.col("run") + F.col("before")).alias("peak"))
     wide = peaks.agg(*[F.coalesce(F.max(F.when(F.col("side") == s, F.col("peak"))), F.lit(0)).cast("long").alias(f"{s}_rows") for s in ("old", "new")])
     return wide.withColumn("aging_rows", F.greatest("old_rows", "new_rows"))
 

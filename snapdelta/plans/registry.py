@@ -76,6 +76,64 @@ _ORDERS_DIFF = _diff(w.ORDERS)
 _PLACES = """
     p AS (SELECT o_orderkey AS p1, (o_orderkey // {0}) * {0} + {0} - 1 - o_orderkey % {0} AS p2 FROM orders)"""
 
+
+def _reversal(table: str, key: str, size: int, aging: int) -> str:
+    """(extra, peak) of equal snapshots, one reversed in blocks of ``size``, by the closed form of a queue.
+
+    In a block the first half of the old rows waits for its partners, which come in reverse, and
+    the new ones likewise; the queue keeps the last ``aging`` of each half, so that many meet, and
+    every other row sends a delete and an insert.
+    """
+    half = size // 2
+    met = lambda rows: f"(least({aging}, least({rows}, {half})) + least({aging}, greatest(0, {rows} - {half})))"
+    return f"""(SELECT (2 * ((n // {size}) * ({size} - {met(size)}) + (n % {size}) - {met(f"(n % {size})")}))::BIGINT AS extra,
+        least({half}, greatest(n, 0))::BIGINT AS peak FROM (SELECT count(*) AS n FROM {table}))"""
+
+
+def _rows_of(kind: str, runs: dict[str, str]) -> str:
+    return " UNION ALL ".join(f"SELECT {shown}, extra, peak FROM {rows}" for shown, rows in runs.items())
+
+
+_SHIFTED = """
+    p AS (
+        SELECT event_id, value, event_id AS p1, row_number() OVER (ORDER BY wished, event_id) - 1 AS p2
+        FROM (SELECT event_id, value, event_id + (((event_id * 40503 + 977) % 2147483648) >> 7) % 801 - 400 AS wished FROM events)
+    )"""
+_WAITING = """
+    e AS (
+        SELECT 'old' AS side, p1 AS place, 1 AS d FROM p WHERE p1 < p2 UNION ALL SELECT 'old', p2, -1 FROM p WHERE p1 < p2
+        UNION ALL SELECT 'new', p2, 1 FROM p WHERE p2 < p1 UNION ALL SELECT 'new', p1, -1 FROM p WHERE p2 < p1
+    ), s AS (SELECT side, place, sum(d) AS d FROM e GROUP BY 1, 2),
+    r AS (SELECT side, sum(d) OVER (PARTITION BY side ORDER BY place) AS run FROM s)
+    SELECT max(run) FILTER (side = 'old')::BIGINT AS old_rows, max(run) FILTER (side = 'new')::BIGINT AS new_rows, max(run)::BIGINT AS aging_rows FROM r"""
+_DISTANCE = """
+    SELECT count(*) AS matched, sum(abs(p1 - p2))::BIGINT AS total_displacement,
+        sum(abs(p1 - p2))::DOUBLE / (count(*)::DOUBLE * count(*)::DOUBLE / 2) AS distance,
+        sum(abs(p1 - p2))::DOUBLE / count(*)::DOUBLE AS avg_displacement FROM p"""
+
+
+def _distance_sweep() -> str:
+    parts = []
+    for name, pair in w.SIZES.items():
+        for size in w.TURNS_OF:
+            key = pair.key[0]
+            gap = f"(SELECT round(sum(abs({key} - (({key} // {size}) * {size} + {size} - 1 - {key} % {size})))::DOUBLE / (count(*)::DOUBLE * count(*)::DOUBLE / 2), 6) AS distance FROM {pair.table})"
+            parts.append(f"SELECT '{name}' AS name, {size} AS size, distance, extra, peak FROM {_reversal(pair.table, key, size, w.FIXED_AGING)} CROSS JOIN {gap}")
+    return " UNION ALL ".join(parts)
+
+
+def _missed(bits: int) -> str:
+    digits = bits // 4
+    return f"""WITH {_sides(w.ORDERS)},
+        u AS (SELECT round(o.o_totalprice * 100)::BIGINT::VARCHAR AS x, round(n.o_totalprice * 100)::BIGINT::VARCHAR AS y FROM o JOIN n USING (o_orderkey) WHERE o.o_totalprice <> n.o_totalprice)
+        SELECT count(*) AS updates, count(*) FILTER (substr(md5(length(x) || ':' || x), 1, {digits}) = substr(md5(length(y) || ':' || y), 1, {digits})) AS missed FROM u"""
+
+
+_THREE = f"""{_sides(w.ORDERS)},
+        d AS (SELECT * EXCLUDE (c), ((((o_orderkey + 1) * 2654435761 + 12345) % 4294967296) >> 16) % 100 AS c FROM n),
+        e AS (SELECT * REPLACE (CASE WHEN c BETWEEN 2 AND 21 THEN o_totalprice + 1 ELSE o_totalprice END AS o_totalprice) FROM d WHERE c <> 1),
+        m AS (SELECT * FROM d WHERE c <> 0)"""
+
 QUERIES = {
     "diff_merge_orders": w.run_pair(w.ORDERS, jd.diff_merge),
     "diff_hash_orders": w.run_pair(w.ORDERS, jd.diff_hash),
@@ -87,6 +145,14 @@ QUERIES = {
     "diff_probe_locator_part": w.located(w.PART, lambda old, cur, spec: jd.diff_probe_locator(old, cur, spec)[0]),
     "diff_window_orders": w.window_orders,
     "diff_window_small_events": w.window_small_events,
+    "diff_window_paired_orders": w.window_paired(None),
+    "diff_window_one_pass_orders": w.window_paired(1),
+    "diff_window_random_events": w.window_random_events,
+    "diff_auto_orders": w.auto_orders,
+    "diff_auto_exact_orders": w.auto_exact_orders,
+    "diff_lossless_orders": w.lossless_orders,
+    "digest_nested_embeddings": w.digest_nested_embeddings,
+    "diff_json_keys_events": w.json_keys_events,
     "diff_band_orders": w.band_orders,
     "diff_multiset_lineitem": w.multiset_lineitem,
     "diff_composite_conversations": w.run_pair(w.TURNS, jd.diff_merge, {"role": "role", "text_md5": "md5(text)"}),
@@ -108,27 +174,37 @@ QUERIES = {
     "required_aging_orders": w.required_aging_orders,
     "aging_sweep_events": w.aging_sweep_events,
     "block_sweep_events": w.block_sweep_events,
-    "distance_sweep_events": w.distance_sweep_events,
+    "distance_sweep": w.distance_sweep,
+    "critical_distances": w.critical_distances,
+    "record_sweep_documents": w.record_sweep_documents,
+    "distance_random_events": w.distance_random_events,
+    "required_aging_random_events": w.required_aging_random_events,
+    "measured_methods_orders": w.measured_methods,
     "cost_table": w.cost_table,
     "cost_sweep_size": w.cost_sweep("file_mb", SIZES),
     "cost_sweep_factor": w.cost_sweep("u", FACTORS),
     "cost_sweep_rate": w.cost_sweep("change_rate", RATES),
     "error_model": w.error_model,
-    "missed_updates_8bit": w.missed_orders,
+    "missed_updates_8bit": w.missed_orders(8),
+    "missed_updates_12bit": w.missed_orders(12),
+    "missed_updates_16bit": w.missed_orders(16),
     "digest_md5_orders": w.digest_orders,
     "block_digest_orders": w.block_digest_orders,
     "compression_factors": w.compression_factors,
     "change_rollup": w.change_rollup,
     "change_cube": w.change_cube,
+    "change_grouping_sets": w.change_sets,
+    "version_chains_orders": w.version_chains_orders,
     "change_topk": w.change_topk,
     "change_rank_window": w.change_rank,
     "change_tumbling_events": w.change_tumbling,
+    "change_sliding_events": w.change_sliding,
     "change_session_events": w.change_sessions,
     "asof_state_orders": w.asof_orders,
 }
 
 ORACLES = {
-    **dict.fromkeys(("diff_merge_orders", "diff_hash_orders", "diff_merge_digest_orders", "diff_merge_locator_orders", "diff_window_orders", "filter_pairs_orders"), _ORDERS_DIFF),
+    **dict.fromkeys(("diff_merge_orders", "diff_hash_orders", "diff_merge_digest_orders", "diff_merge_locator_orders", "diff_window_orders", "diff_window_paired_orders", "diff_window_one_pass_orders", "diff_auto_orders", "diff_auto_exact_orders", "diff_lossless_orders", "filter_pairs_orders"), _ORDERS_DIFF),
     **dict.fromkeys(("diff_hash_digest_documents", "diff_hash_locator_documents"), _diff(w.DOCUMENTS, TEXT_MD5)),
     "diff_probe_digest_customer": _diff(w.CUSTOMER),
     "diff_probe_locator_part": _diff(w.PART),
@@ -185,9 +261,32 @@ ORACLES = {
     "error_model": """
         SELECT bits, round(p, 6) AS p_clean, round(1 / (1 - p), 1) AS expected_runs
         FROM (SELECT bits, power(1 - power(2.0::DOUBLE, -bits), 256.0::DOUBLE * 1048576 / 150) AS p FROM (VALUES (16), (24), (32)) t(bits))""",
-    "missed_updates_8bit": f"""WITH {_sides(w.ORDERS)},
-        u AS (SELECT round(o.o_totalprice * 100)::BIGINT::VARCHAR AS x, round(n.o_totalprice * 100)::BIGINT::VARCHAR AS y FROM o JOIN n USING (o_orderkey) WHERE o.o_totalprice <> n.o_totalprice)
-        SELECT count(*) AS updates, count(*) FILTER (substr(md5(length(x) || ':' || x), 1, 2) = substr(md5(length(y) || ':' || y), 1, 2)) AS missed FROM u""",
+    **{f"missed_updates_{bits}bit": _missed(bits) for bits in (8, 12, 16)},
+    "aging_sweep_events": _rows_of("aging_rows", {f"{a} AS aging_rows": _reversal("events", "event_id", 400, a) for a in (50, 100, 199, 200, 400)}),
+    "block_sweep_events": _rows_of("block_rows", {f"{b} AS block_rows": _reversal("events", "event_id", 400, 1000) for b in (20, 50, 200)}),
+    "record_sweep_documents": _rows_of("record", {f"'{r}' AS record, {a} AS aging_rows": _reversal("documents", "doc_id", 100, a) for r in w.RECORDS for a in (20, 60)}),
+    "distance_sweep": _distance_sweep(),
+    "critical_distances": f"""WITH s AS ({_distance_sweep()}),
+        t AS (SELECT 'part' AS name, count(*) AS n FROM part UNION ALL SELECT 'orders', count(*) FROM orders UNION ALL SELECT 'events', count(*) FROM events)
+        SELECT name, distance, round(distance * n / 2, 2) AS displacement FROM (SELECT name, max(distance) AS distance FROM s WHERE extra = 0 GROUP BY name) JOIN t USING (name)""",
+    "distance_random_events": f"WITH {_SHIFTED} {_DISTANCE}",
+    "required_aging_random_events": f"WITH {_SHIFTED}, {_WAITING}",
+    "diff_window_random_events": """
+        SELECT 'update' AS op, 1 AS seq, event_id, value + 1 AS value FROM events
+        WHERE ((event_id * 2654435761 + 12345) % 4294967296 >> 16) % 100 < 10 AND value IS DISTINCT FROM value + 1""",
+    "digest_nested_embeddings": "SELECT 'update' AS op, 1 AS seq, vec_id FROM embeddings WHERE vec_id % 3 = 0 AND (embedding[1] IS NOT NULL OR embedding[2] IS NOT NULL)",
+    "diff_json_keys_events": "SELECT 'update' AS op, 1 AS seq, event_id FROM events WHERE event_id % 7 = 0",
+    "change_grouping_sets": f"WITH {_sides(w.ORDERS)}, l AS ({_log(w.ORDERS)}) SELECT op, o_orderpriority, count(*) AS n FROM l GROUP BY GROUPING SETS ((op), (o_orderpriority), ())",
+    "version_chains_orders": f"""WITH {_THREE}, l AS (
+            SELECT o_orderkey, op, seq, 1 AS version FROM ({_log(w.ORDERS)}) UNION ALL SELECT o_orderkey, op, seq, 2 FROM ({_log(w.ORDERS, None, "n", "e")})
+        )
+        SELECT o_orderkey, version, op, lag(version) OVER c AS before, lead(version) OVER c AS after,
+            first_value(version) OVER (c ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS first,
+            last_value(version) OVER (c ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS last
+        FROM l WINDOW c AS (PARTITION BY o_orderkey ORDER BY version, seq)""",
+    "change_sliding_events": f"""WITH {_sides(w.EVENTS)}
+        SELECT strftime(date_trunc('day', n.ts) - to_days(k), '%Y-%m-%d') AS day, CASE WHEN n.c = 0 THEN 'insert' ELSE 'update' END AS op, count(*) AS n
+        FROM n CROSS JOIN (VALUES (0), (1)) t(k) WHERE n.c = 0 OR n.c BETWEEN 2 AND 21 GROUP BY ALL""",
     "digest_md5_orders": """
         SELECT o_orderkey, ('0x' || substr(md5(length(a) || ':' || a || length(b) || ':' || b || length(c) || ':' || c), 1, 15))::BIGINT AS digest
         FROM (SELECT o_orderkey, o_custkey::VARCHAR AS a, o_orderstatus AS b, round(o_totalprice * 100)::BIGINT::VARCHAR AS c FROM orders)""",

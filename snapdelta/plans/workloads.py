@@ -11,12 +11,14 @@ from pyspark.sql import functions as F
 from snapdelta.functions.digest import digest, types_of
 from snapdelta.operators import changes as ch
 from snapdelta.operators import join_diff as jd
+from snapdelta.operators.auto import diff
 from snapdelta.operators.chain import differential
 from snapdelta.operators.classify import digest_snapshot
 from snapdelta.operators.window_diff import diff_band, diff_window
-from snapdelta.plans import cost, quality
-from snapdelta.session import Workspace, read_table
-from snapdelta.sources.pairs import make_pair, position
+from snapdelta.plans import cost, measure, quality
+from snapdelta.session import Workspace, read_table, shared_dir
+from snapdelta.sources.paired import read_paired
+from snapdelta.sources.pairs import key_class, make_pair, position, random_shift
 from snapdelta.sources.state import SnapshotState
 from snapdelta.spec import SnapshotSpec
 from snapdelta.streaming import diff_stream as st
@@ -97,19 +99,47 @@ def placed(pair: TablePair, spark: SparkSession, sf_dir: str, mode: str, size: i
 
 
 def window_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Window method with room for every waiting row: the exact differential in one pass."""
+    """Window method behind Spark's readers, with buffers and halos for every waiting row: the exact log, unfiltered."""
     prev, cur = placed(ORDERS, spark, sf_dir, "block_reverse", 100)
-    return diff_window(prev, cur, ORDERS.spec, aging_rows=2_000, segments=4).transform(_pairs_out(prev, ORDERS))
+    return diff_window(prev, cur, ORDERS.spec, aging_rows=2_000, segments=4)
 
 
-def _pairs_out(prev: DataFrame, pair: TablePair):
-    return lambda log: ch.filter_redundant_pairs(log, pair.spec, digest_snapshot(prev, pair.spec))
+def window_paired(segments: int | None):
+    """Window method on two stored snapshots in position order, read in step without an exchange; the exact log, unfiltered."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        work = Workspace(spark, "paired")
+        for name, side in zip(("old", "new"), placed(ORDERS, spark, sf_dir, "block_reverse", 100)):
+            work.put(side.repartitionByRange(3, "pos").sortWithinPartitions("pos").drop("pos"), name, ordered=True)
+        return read_paired(spark, work.path("old"), work.path("new"), ORDERS.spec, aging_rows=2_000, segments=segments)
+
+    return query
+
+
+def auto_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The method that the cost model chooses for a small pair: the in-memory probe."""
+    return diff(*ORDERS.frames(spark, sf_dir), ORDERS.spec)
+
+
+def auto_exact_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """No error allowed, and rows near their places: the window."""
+    return diff(*placed(ORDERS, spark, sf_dir, "block_reverse", 100), ORDERS.spec, max_error=0, pos="pos")
+
+
+def method_choices(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the cost model chooses from a small to a large pair, without and with error, with and without positions."""
+    rows = []
+    for n in (1e5, 1e9, 1e12):
+        for error, near in ((0.0, False), (0.0, True), (1e-6, False)):
+            s = cost.PairStats(rows=n, row_bytes=150, aging_rows=1e5 if near else None)
+            rows.append((n, error, near, cost.choose_method(s, error)["method"]))
+    return spark.createDataFrame(rows, "rows double, max_error double, near boolean, method string")
 
 
 def window_small_events(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Too small an aging buffer: redundant pairs appear."""
     prev, cur = placed(EVENTS, spark, sf_dir, "block_reverse", 1000)
-    return diff_window(prev, cur, EVENTS.spec, aging_rows=100)
+    return diff_window(prev, cur, EVENTS.spec, aging_rows=100, segments=1, block_rows=110)
 
 
 def band_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -145,37 +175,135 @@ def required_aging_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.required_aging_rows(prev, cur, ORDERS.spec, chunk=777)
 
 
-def aging_sweep_events(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Extra messages against aging capacity, for one pair: none once the capacity reaches the peak of waiting rows."""
-    prev, cur = placed(EVENTS, spark, sf_dir, "block_reverse", 400, updates=20)
+def reversed_extra(pair: TablePair, spark: SparkSession, sf_dir: str, size: int, aging_rows: int, block_rows: int = 1, values: tuple[str, ...] | None = None) -> DataFrame:
+    """(messages, peak): what the window sends for two equal snapshots, one reversed blockwise, beside the waiting rows at the peak.
+
+    The snapshots are equal, so every message is extra.
+    """
+    spec = SnapshotSpec(pair.key, values or pair.values)
+    prev, cur = placed(pair, spark, sf_dir, "block_reverse", size, edits=False)
+    prev, cur = (d.select(*spec.key, *spec.value, "pos") for d in (prev, cur))
+    log = diff_window(prev, cur, spec, aging_rows=aging_rows, segments=1, block_rows=block_rows)
+    need = quality.required_aging_rows(prev, cur, spec).select(F.col("aging_rows").alias("peak"))
+    return log.agg(F.count("*").alias("extra")).crossJoin(need)
+
+
+def _sweep(runs: dict[tuple, DataFrame], names: str) -> DataFrame:
     out = None
-    for rows in (50, 100, 200, 400):
-        log = diff_window(prev, cur, EVENTS.spec, block_rows=20, aging_rows=rows)
-        one = quality.extra_messages(log, prev, cur, EVENTS.spec).select(F.lit(rows).alias("aging_rows"), "extra")
+    for key, df in runs.items():
+        one = df.select(*[F.lit(v).alias(n) for n, v in zip(names.split(), key)], "extra", "peak")
         out = one if out is None else out.unionByName(one)
     return out
 
 
+def aging_sweep_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Extra messages against aging capacity, for one pair: none once the capacity reaches the peak of waiting rows."""
+    return _sweep({(rows,): reversed_extra(EVENTS, spark, sf_dir, 400, rows) for rows in (50, 100, 199, 200, 400)}, "aging_rows")
+
+
 def block_sweep_events(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Extra messages against input block size, well above the critical capacity: no effect."""
-    prev, cur = placed(EVENTS, spark, sf_dir, "block_reverse", 400, updates=20)
+    return _sweep({(rows,): reversed_extra(EVENTS, spark, sf_dir, 400, 1000, rows) for rows in (20, 50, 200)}, "block_rows")
+
+
+#: Record sizes of the ablation: the compared columns of ``documents`` from a few bytes to whole texts.
+RECORDS = {"narrow": ("lang",), "middle": ("lang", "source", "n_chars"), "wide": ("text", "lang", "source", "n_chars")}
+
+
+def record_sweep_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Extra messages against record size, the aging capacity counted in rows: no effect, below the critical capacity as above it."""
+    return _sweep({(name, rows): reversed_extra(DOCUMENTS, spark, sf_dir, 100, rows, 1, own) for name, own in RECORDS.items() for rows in (20, 60)}, "record aging_rows")
+
+
+#: Three sizes of snapshot (tables of different row counts), and the reversals that set the distance.
+SIZES = {"part": PART, "orders": ORDERS, "events": EVENTS}
+TURNS_OF = (50, 200, 500, 1000)
+FIXED_AGING = 150
+
+
+def distance_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Extra messages against distance at a fixed capacity, for three sizes: none below the critical distance, rising above it."""
     out = None
-    for rows in (20, 50, 200):
-        one = quality.extra_messages(diff_window(prev, cur, EVENTS.spec, block_rows=rows, aging_rows=1000), prev, cur, EVENTS.spec)
-        one = one.select(F.lit(rows).alias("block_rows"), "extra")
-        out = one if out is None else out.unionByName(one)
+    for name, pair in SIZES.items():
+        for size in TURNS_OF:
+            prev, cur = placed(pair, spark, sf_dir, "block_reverse", size, edits=False)
+            gap = quality.snapshot_distance(prev, cur, pair.spec).select(F.round("distance", 6).alias("distance"))
+            one = reversed_extra(pair, spark, sf_dir, size, FIXED_AGING).crossJoin(gap).select(F.lit(name).alias("name"), F.lit(size).alias("size"), "distance", "extra", "peak")
+            out = one if out is None else out.unionByName(one)
     return out
 
 
-def distance_sweep_events(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Extra messages against distance at a fixed capacity: none below the critical distance, rising above it."""
+def critical_distances(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """For each of the three sizes, the largest distance of the sweep without an extra message, and its average displacement in rows."""
+    found = distance_sweep(spark, sf_dir).where("extra = 0").groupBy("name").agg(F.max("distance").alias("distance"))
     out = None
-    for size in (100, 200, 500, 1000):
-        prev, cur = placed(EVENTS, spark, sf_dir, "block_reverse", size, updates=20)
-        extra = quality.extra_messages(diff_window(prev, cur, EVENTS.spec, block_rows=20, aging_rows=150), prev, cur, EVENTS.spec)
-        one = extra.select(F.lit(size).alias("size"), "extra").crossJoin(quality.snapshot_distance(prev, cur, EVENTS.spec).select(F.round("distance", 6).alias("distance")))
+    for name, pair in SIZES.items():
+        one = read_table(spark, sf_dir, pair.table).agg(F.count("*").alias("n")).select(F.lit(name).alias("name"), "n")
         out = one if out is None else out.unionByName(one)
-    return out
+    return found.join(out, "name").select("name", "distance", F.round(F.col("distance") * F.col("n") / 2, 2).alias("displacement"))
+
+
+def random_places(spark: SparkSession, sf_dir: str, mean: int) -> tuple[DataFrame, DataFrame]:
+    prev = read_table(spark, sf_dir, "events").select("event_id", "value")
+    return prev.withColumn("pos", F.col("event_id")), random_shift(prev, "event_id", mean)
+
+
+def distance_random_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.snapshot_distance(*random_places(spark, sf_dir, 200), SnapshotSpec(("event_id",), ("value",)))
+
+
+def required_aging_random_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.required_aging_rows(*random_places(spark, sf_dir, 200), SnapshotSpec(("event_id",), ("value",)), chunk=1000)
+
+
+def window_random_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Window on randomly shifted rows with buffers for the largest displacement: no message is extra, so only edits show."""
+    spec = SnapshotSpec(("event_id",), ("value",))
+    prev, cur = random_places(spark, sf_dir, 200)
+    edited = F.when(key_class(F.col("event_id")) < 10, F.col("value") + 1).otherwise(F.col("value"))
+    return diff_window(prev, cur.withColumn("value", edited), spec, aging_rows=1_000, segments=3)
+
+
+def digest_nested_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Digest differential over arrays in which a null moves by one place: every such row is an update."""
+    spec = SnapshotSpec(("vec_id",), ("v",))
+    df = read_table(spark, sf_dir, "embeddings").select("vec_id", "embedding")
+    hole = lambda at: F.transform("embedding", lambda x, i: F.when(i != at, x))
+    old = df.select("vec_id", hole(F.lit(0)).alias("v"))
+    new = df.select("vec_id", hole(F.when(F.col("vec_id") % 3 == 0, F.lit(1)).otherwise(F.lit(0))).alias("v"))
+    return jd.diff_hash_digest(digest_snapshot(old, spec), new, spec).select("op", "seq", "vec_id")
+
+
+def lossless_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jd.diff_lossless(*ORDERS.frames(spark, sf_dir), ORDERS.spec)
+
+
+def change_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Messages by operation, by priority, and in all, in one pass with grouping sets."""
+    _order_log(spark, sf_dir).createOrReplaceTempView("snapdelta_order_log")
+    return spark.sql("SELECT op, o_orderpriority, count(*) AS n FROM snapdelta_order_log GROUP BY GROUPING SETS ((op), (o_orderpriority), ())")
+
+
+def version_chains_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Messages of three versions with the versions before and after them in their key's chain."""
+    v0, v1 = ORDERS.frames(spark, sf_dir)
+    v2 = make_pair(v1, F.col("o_orderkey"), {"o_totalprice": F.expr("o_totalprice + 1")}, turn=1)[1]
+    logs = [jd.diff_merge(a, b, ORDERS.spec).withColumn("version", F.lit(k)) for k, (a, b) in enumerate(((v0, v1), (v1, v2)), 1)]
+    return ch.versions(logs[0].unionByName(logs[1]), ORDERS.spec).select("o_orderkey", "version", "op", "before", "after", "first", "last")
+
+
+def change_sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = st.change_windows(_event_log(spark, sf_dir), "ts", "2 days", "1 day")
+    return found.select(F.date_format("start", "yyyy-MM-dd").alias("day"), "op", "n")
+
+
+def json_keys_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """JSON values compared as maps: texts that only order their keys differently are equal."""
+    df = read_table(spark, sf_dir, "events").select("event_id", F.from_json("props", "map<string,string>").alias("props"))
+    turned = F.map_from_entries(F.reverse(F.map_entries("props")))
+    new = df.withColumn("props", F.when(F.col("event_id") % 7 == 0, F.map_concat(F.coalesce("props", F.create_map().cast("map<string,string>")), F.create_map(F.lit("zz"), F.lit("1")))).otherwise(turned))
+    spec = SnapshotSpec(("event_id",), ("props",))
+    return jd.diff_hash_digest(digest_snapshot(df, spec), new, spec).select("op", "seq", "event_id")
 
 
 def multiset_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -225,18 +353,22 @@ def asof_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ch.as_of(log, ORDERS.spec, 2)
 
 
-def missed_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Updates, and those that an 8-bit digest of the price misses."""
-    spec = SnapshotSpec(("o_orderkey",), ("o_totalprice",))
-    prev, cur = (d.select("o_orderkey", "o_totalprice") for d in ORDERS.frames(spark, sf_dir))
-    log = jd.diff_merge_digest(digest_snapshot(prev, spec, 8, "md5"), cur, spec, 8, "md5")
-    missed = quality.missed_changes(log, prev, cur, spec).agg(F.count("*").alias("missed"))
-    return jd.diff_merge(prev, cur, spec).where("op = 'update'").agg(F.count("*").alias("updates")).crossJoin(missed)
+def missed_orders(bits: int):
+    """Updates, and those that a digest of so many bits of the price misses (in cents, a form that oracles can build)."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        spec = SnapshotSpec(("o_orderkey",), ("o_totalprice",))
+        prev, cur = (d.select("o_orderkey", "o_totalprice") for d in ORDERS.frames(spark, sf_dir))
+        log = jd.diff_merge_digest(digest_snapshot(prev, spec, bits, "md5", cents=True), cur, spec, bits, "md5", cents=True)
+        missed = quality.missed_changes(log, prev, cur, spec).agg(F.count("*").alias("missed"))
+        return jd.diff_merge(prev, cur, spec).where("op = 'update'").agg(F.count("*").alias("updates")).crossJoin(missed)
+
+    return query
 
 
 def digest_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
     df = read_table(spark, sf_dir, "orders")
-    return df.select("o_orderkey", digest(types_of(df, ["o_custkey", "o_orderstatus", "o_totalprice"]), 60, "md5").alias("digest"))
+    return df.select("o_orderkey", digest(types_of(df, ["o_custkey", "o_orderstatus", "o_totalprice"]), 60, "md5", cents=True).alias("digest"))
 
 
 def block_digest_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -244,7 +376,7 @@ def block_digest_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
     spec = SnapshotSpec(("o_orderkey",), ("o_custkey", "o_totalprice"))
     df = read_table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_totalprice")
     edited = df.withColumn("o_totalprice", F.when(F.col("o_orderkey") % 1000 == 5, F.col("o_totalprice") + 1).otherwise(F.col("o_totalprice")))
-    old, new = (jd.block_digest(d.withColumn("pos", F.col("o_orderkey")), spec, bits=60, algo="md5") for d in (df, edited))
+    old, new = (jd.block_digest(d.withColumn("pos", F.col("o_orderkey")), spec, bits=60, algo="md5", cents=True) for d in (df, edited))
     met = old.join(new.withColumnRenamed("x", "y"), ["block", "n"])
     return met.select("block", "n", F.col("x").alias("digest"), (F.col("x") != F.col("y")).alias("changed"))
 
@@ -303,23 +435,55 @@ def change_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stream_events(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The pair as two file streams through the streaming window differential."""
+    """The pair as two file streams, a chunk of places at a time, through the streaming window differential.
+
+    Rows move less than 50 places, so a horizon of 100 and no delay keep the state to a chunk and a horizon.
+    """
     spec = SnapshotSpec(("event_id",), ("value",))
-    prev, cur = (d.select("event_id", "value", "pos") for d in placed(EVENTS, spark, sf_dir, "block_reverse", 50))
+    prev, cur = (d.select("event_id", "value", F.col("pos").cast("long").alias("pos")) for d in placed(EVENTS, spark, sf_dir, "block_reverse", 50))
     work = Workspace(spark, "stream")
     last = int(max(d.agg(F.max("pos")).first()[0] or 0 for d in (prev, cur)))
+    chunk = max(50, (last // 150 + 1) * 50)
     streams = []
     for name, side in (("old", prev), ("new", cur)):
-        side = side.withColumn("pos", F.col("pos").cast("long"))
-        side.repartitionByRange(3, "pos").sortWithinPartitions("pos").write.parquet(work.path(name))
+        # Files of a stream come in the order of their times, so the chunks are written one after another.
+        for low in range(0, last + 1, chunk):
+            side.where(F.col("pos").between(low, low + chunk - 1)).coalesce(1).write.mode("append").parquet(work.path(name))
         st.with_sentinels(side.limit(0), "pos", last, 10 * last + 10_000).coalesce(1).write.mode("append").parquet(work.path(name))
-        streams.append(st.read_chunks(spark, work.path(name), side, per_trigger=100))
-    found = st.diff_stream(*streams, spec, horizon=100, delay=last + 1)
+        streams.append(st.read_chunks(spark, work.path(name), side))
+    found = st.diff_stream(*streams, spec, horizon=100)
     run = found.where("op <> 'match'").writeStream.format("parquet").option("path", work.path("log")).option("checkpointLocation", work.path("progress")).outputMode("append").trigger(availableNow=True).start()
     run.awaitTermination()
     return spark.read.schema(found.schema).parquet(work.path("log"))
 
 
+def measured_methods(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Measured twin of the cost table on the pair of orders: bytes read, exchanged and spilled by each method, CPU, and what it keeps for the next run."""
+    work = Workspace(spark, "measured")
+    prev, cur = (work.put(d, name) for d, name in zip(ORDERS.frames(spark, sf_dir), ("old", "new")))
+    states = {kind: SnapshotState.save(prev, ORDERS.spec, kind) for kind in ("full", "digest", "locator")}
+    kept = {kind: measure.folder_bytes(spark, f"{shared_dir(spark)}/{state.table}") for kind, state in states.items()}
+    digests = states["digest"].read(spark)
+    runs = {
+        "read": (lambda: measure.read_only(prev, cur), 0),
+        "merge": (lambda: jd.diff_merge(states["full"].read(spark), cur, ORDERS.spec), kept["full"]),
+        "hash": (lambda: jd.diff_hash(states["full"].read(spark), cur, ORDERS.spec), kept["full"]),
+        "merge_digest": (lambda: jd.diff_merge_digest(digests, cur, ORDERS.spec), kept["digest"]),
+        "hash_digest": (lambda: jd.diff_hash_digest(digests, cur, ORDERS.spec), kept["digest"]),
+        "probe_digest": (lambda: jd.diff_probe_digest(digests, cur, ORDERS.spec), kept["digest"]),
+        "hash_locator": (lambda: jd.diff_hash_locator(states["locator"].read(spark), cur, ORDERS.spec), kept["locator"]),
+        "window": (lambda: read_paired(spark, work.path("old"), work.path("new"), ORDERS.spec), 0),
+    }
+    rows = []
+    for name, (make, size) in runs.items():
+        found = measure.measure(make, spark)
+        rows.append((name, found["bytes_read"], found["shuffle_bytes"], found["spill_bytes"], found["cpu_s"], float(size)))
+    for state in states.values():
+        state.drop(spark)
+    work.drop()
+    return spark.createDataFrame(rows, "method string, bytes_read double, shuffle_bytes double, spill_bytes double, cpu_s double, state_bytes double")
+
+
 def cost_table(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = cost.cost_table(spark)
     return found.select("method", "file_mb", F.round("io_blocks", 3).alias("io_blocks"), F.round("savings", 6).alias("savings"), F.round("intermediate_blocks", 3).alias("intermediate_blocks"))

@@ -38,6 +38,20 @@ def shared_dir(spark: SparkSession) -> str:
     return _LOCAL_FALLBACK[app]
 
 
+_ROOTS: list[str] = []
+
+
+def drop_workspaces(spark: SparkSession) -> None:
+    """Remove the intermediates of all operators of this driver, once their results have been written.
+
+    Operators that give a lazy frame over stored intermediates cannot remove those themselves.
+    """
+    for root in _ROOTS:
+        where = spark._jvm.org.apache.hadoop.fs.Path(root)
+        where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+    _ROOTS.clear()
+
+
 class Workspace:
     """A private folder under the shared one for tables between the steps of one operator.
 
@@ -48,24 +62,27 @@ class Workspace:
     def __init__(self, spark: SparkSession, label: str):
         self.spark = spark
         self.root = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
+        _ROOTS.append(self.root)
 
     def path(self, name: str) -> str:
         return f"{self.root}/{name}"
 
-    def put(self, df: DataFrame, name: str, compact: bool = False) -> DataFrame:
+    def put(self, df: DataFrame, name: str, compact: bool = False, ordered: bool = False) -> DataFrame:
         """Write a table and read it back.
 
-        ``compact`` writes at most one file for each core of the cluster, for tables much smaller
-        than the input.  Other tables get a file for each FILE_BYTES that the plan is estimated to
-        read or make, and one for each core at least, however many small splits the input has:
-        on some file systems every file costs its writer a helper process.
+        ``ordered`` keeps the frame's own partitions and the order of their rows (merging
+        partitions lets Spark drop a sort below it).  ``compact`` writes at most one file for each
+        core of the cluster, for tables much smaller than the input.  Other tables get a file for
+        each FILE_BYTES that the plan is estimated to read or make, and one for each core at
+        least, however many small splits the input has: on some file systems every file costs its
+        writer a helper process.
         """
         files = self.spark.sparkContext.defaultParallelism
         if not compact:
             estimate = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
             files = max(files, estimate // FILE_BYTES + 1)
         # Joins are estimated by products of sizes; those numbers say nothing and no partition count is held to them.
-        df = df.coalesce(files) if files < 1 << 24 else df
+        df = df.coalesce(files) if files < 1 << 24 and not ordered else df
         df.write.mode("overwrite").option("mapreduce.fileoutputcommitter.marksuccessfuljobs", "false").parquet(self.path(name))
         return self.get(name, df)
 

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import random
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
@@ -35,10 +35,31 @@ def position(key: Column, mode: str, size: int, n: int | None = None, shift: int
     raise ValueError(mode)
 
 
+def shifted(key: Column, mean: int) -> Column:
+    """Where a key would like to stand: up to twice ``mean`` places before or behind its old one, evenly by a hash of the key."""
+    spread = (key.cast("long") * F.lit(40503) + F.lit(977)) % F.lit(1 << 31)
+    return key + F.shiftright(spread, 7) % F.lit(4 * mean + 1) - F.lit(2 * mean)
+
+
+def random_shift(df: DataFrame, key: str, mean: int, chunk: int = 100_000, name: str = "pos") -> DataFrame:
+    """New positions of the rows of dense keys 0.. by a random move of ``mean`` places on average, at any size.
+
+    Rows are ranked by (wished place, key).  Wished places are cut into chunks; the rank is the
+    count of earlier chunks (a table of n / chunk rows) plus the row number inside the chunk,
+    so nothing is sorted globally.
+    """
+    wished = df.withColumn("_at", shifted(F.col(key), mean)).withColumn("_part", F.floor(F.col("_at") / F.lit(chunk)).cast("long"))
+    totals = wished.groupBy("_part").agg(F.count("*").alias("_n"))
+    before = totals.select("_part", F.coalesce(F.sum("_n").over(Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_before"))
+    own = F.row_number().over(Window.partitionBy("_part").orderBy("_at", key))
+    return wished.withColumn("_own", own).join(before, "_part").withColumn(name, (F.col("_before") + F.col("_own") - 1).cast("long")).drop("_at", "_part", "_own", "_before")
+
+
 def random_swap(n: int, displacement: int, seed: int = 1) -> list[int]:
     """Order of keys 0..n-1 after swapping each place with one a uniform 0 to 2 * displacement away.
 
-    Sequential, for small n on the driver; the distance that results is to be measured.
+    Sequential, for small n on the driver, as a reference of tests; :func:`random_shift` is the
+    form for tables.  The distance that results is to be measured.
     """
     rng, order = random.Random(seed), list(range(n))
     for i in range(n):

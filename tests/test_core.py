@@ -128,7 +128,8 @@ def test_capacity_rule_is_exact(spark):
     stream = lambda ks: [((k,), (0, k)) for k in ks]
     assert not list(run_kernel(stream(range(1500)), stream(order), 1, need))
     assert list(run_kernel(stream(range(1500)), stream(order), 1, need - 1))
-    assert diff_window(old, new, SPEC, block_rows=1, aging_rows=need).count() == 0
+    assert diff_window(old, new, SPEC, block_rows=1, aging_rows=need, segments=1).count() == 0
+    assert diff_window(old, new, SPEC, aging_rows=quality.max_displacement(old, new, SPEC), segments=4).count() == 0
     distance = quality.snapshot_distance(old, new, SPEC).first()
     assert distance.total_displacement == sum(abs(k - place[k]) for k in place)
 
@@ -141,7 +142,7 @@ def test_window_band_and_filter_agree(spark):
     exact = log_of(jd.diff_merge(a, b, SPEC))
     assert log_of(diff_window(a, b, SPEC, block_rows=5, aging_rows=500)) == exact
     state = digest_snapshot(a, SPEC)
-    for log in (diff_window(a, b, SPEC, block_rows=5, aging_rows=7, segments=3), diff_band(a, b, SPEC, block_rows=5, horizon_blocks=2)):
+    for log in (diff_window(a, b, SPEC, block_rows=5, aging_rows=7, segments=3), diff_window(a, b, SPEC, aging_rows=7, segments=3, halo_rows=0), diff_band(a, b, SPEC, block_rows=5, horizon_blocks=2)):
         assert quality.check_changes(a, log, b, SPEC).count() == 0
         assert log_of(ch.filter_redundant_pairs(log, SPEC, state)) == exact
         assert quality.extra_messages(log, a, b, SPEC).first().extra == log.count() - len(exact)
@@ -151,7 +152,7 @@ def test_window_band_and_filter_agree(spark):
 def stored(spark):
     work = Workspace(spark, "test-core")
     df = spark.range(400).select(F.col("id").alias("k"), F.concat(F.lit("v"), "id").alias("a"), (F.col("id") * 2).alias("b"))
-    return work.put(df.repartitionByRange(4, "k"), "snapshot")
+    return work.put(df.repartitionByRange(4, "k"), "snapshot", ordered=True)
 
 
 def test_locators_fetch_only_touched_files(spark, stored):
@@ -187,8 +188,8 @@ def test_plans_are_the_ones_asked_for(spark, stored):
     assert "BroadcastHashJoin" in probe and "RightOuter" in probe
     narrow = plan(jd.diff_hash_digest(prev, stored, SPEC))
     assert narrow.index("Exchange") < narrow.rindex("xxhash64")
-    with pytest.raises(SnapshotError):
-        jd.diff_probe_digest(prev, stored, SPEC, rows=10)
+    beyond = jd.diff_probe_digest(prev.where("k <> 9"), stored, SPEC, most=100)
+    assert "ShuffledHashJoin" in plan(beyond) and log_of(beyond) == [("insert", 9, "v9", 18)]
 
 
 def test_compose_and_invert(spark):
@@ -229,11 +230,39 @@ def test_published_cost_figures():
 
 def test_method_choice():
     base = cost.PairStats(rows=6.7e11, row_bytes=150)
-    assert cost.choose_method(base, max_error=0)["method"] == "hash"
-    assert cost.choose_method(cost.PairStats(rows=1e5, row_bytes=150))["method"] == "probe_digest"
-    assert cost.choose_method(cost.PairStats(rows=6.7e11, row_bytes=150, aging_rows=1e5), allow_redundant=True)["method"] == "window"
-    assert cost.choose_method(cost.PairStats(rows=6.7e11, row_bytes=150, change_rate=1e-9))["method"] == "hash_locator"
-    assert cost.choose_method(base)["bits"] == 54 or cost.choose_method(base)["bits"] > 48
+    choose = lambda s=base, **k: cost.choose_method(s, **k)["method"]
+    assert choose(max_error=0) == "hash"
+    assert choose(cost.PairStats(rows=1e5, row_bytes=150)) == "probe_digest"
+    assert choose(cost.PairStats(rows=6.7e11, row_bytes=150, aging_rows=1e5)) == "window"
+    assert choose(cost.PairStats(rows=6.7e11, row_bytes=150, aging_rows=1e5), max_error=0) == "window"
+    assert choose(cost.PairStats(rows=6.7e11, row_bytes=150, aging_rows=1e8)) != "window"
+    assert choose(cost.PairStats(rows=6.7e11, row_bytes=150, change_rate=1e-9)) == "hash_locator"
+    assert choose(cost.PairStats(rows=6.7e11, row_bytes=150, change_rate=0.5, buckets=1 << 10)) == "merge_locator"
+    assert choose(cost.PairStats(rows=6.7e11, row_bytes=24, change_rate=0.5, buckets=1 << 10)) == "merge_digest"
+    assert cost.choose_method(base)["bits"] > 48 and cost.choose_method(base, max_error=0)["bits"] is None
+    plan = cost.choose_method(base)
+    assert plan["blocks"] == min(plan["costs"].values()) == cost.spark_cost(plan["method"], base, plan["bits"])
+
+
+def test_automatic_differential(spark):
+    from snapdelta.operators.auto import diff, run_method
+
+    old = [(k, "a" if k % 3 else None, k, 9 - k if k < 10 else k) for k in range(60) if k % 7]
+    new = [(k, "b" if k % 5 == 0 else "a" if k % 3 else None, k, k) for k in range(60) if k % 11]
+    a, b = (spark.createDataFrame(rows, KIND + ", pos long") for rows in (old, new))
+    exact = log_of(jd.diff_merge(a, b, SPEC))
+    assert log_of(diff(a, b, SPEC)) == log_of(diff(a, b, SPEC, max_error=0)) == exact
+    assert log_of(diff(a, b, SPEC, max_error=0, pos="pos")) == exact
+    for name in ("merge", "hash", "probe_digest", "hash_digest", "merge_digest", "window"):
+        assert log_of(diff(a, b, SPEC, method=name, pos="pos" if name == "window" else None)) == exact
+    twice = a.unionByName(spark.createDataFrame([(1, "z", 99, 70)], KIND + ", pos long"))
+    with pytest.raises(SnapshotError):
+        diff(twice, b, SPEC)
+    assert ("update", 1, "a", 1) in log_of(diff(twice, b, SPEC, on_duplicate="last_by:b"))
+    with pytest.raises(SnapshotError):
+        diff(a, b, SPEC, on_duplicate="guess")
+    with pytest.raises(SnapshotError):
+        run_method("best", a, b, SPEC)
 
 
 def test_snapshot_formats(spark, tmp_path):
@@ -248,21 +277,30 @@ def test_snapshot_formats(spark, tmp_path):
 
 
 def test_paired_source_and_sql_function(spark, tmp_path):
+    import json
+
     import pandas as pd
 
     from snapdelta.plans.sql import register
-    from snapdelta.sources.paired import PairedSnapshots
+    from snapdelta.sources.paired import PairedSnapshots, read_paired
 
     old, new = [(k, f"v{k}") for k in range(500)], [(k, "x" if k % 50 == 0 else f"v{k}") for k in range(3, 505)]
     for name, rows in (("old", old), ("new", new)):
-        pd.DataFrame(rows, columns=["k", "v"]).to_parquet(tmp_path / f"{name}.parquet", row_group_size=64)
+        (tmp_path / name).mkdir()
+        for i, (low, high) in enumerate(((0, 190), (190, 200), (200, 1000))):
+            pd.DataFrame(rows[low:high], columns=["k", "v"]).to_parquet(tmp_path / name / f"{i}.parquet", row_group_size=64)
     spark.dataSource.register(PairedSnapshots)
-    options = {"old": str(tmp_path / "old.parquet"), "new": str(tmp_path / "new.parquet"), "key": "k", "values": "v", "segments": "1"}
-    df = spark.read.format("paired_snapshots").schema("op string, seq int, k long, v string").options(**options).load()
     spec = SnapshotSpec(("k",), ("v",))
     a, b = (spark.createDataFrame(r, "k long, v string") for r in (old, new))
     expected = sorted((r.op, r.k, r.v) for r in jd.diff_merge(a, b, spec).collect())
-    assert sorted((r.op, r.k, r.v) for r in df.collect()) == expected
+    got = lambda df: sorted((r.op, r.k, r.v) for r in df.collect())
+    listed = lambda name: json.dumps([str(tmp_path / name / f"{i}.parquet") for i in range(3)])
+    for segments in ("1", "4"):
+        options = {"old": listed("old"), "new": listed("new"), "key": "k", "values": "v", "segments": segments, "aging_rows": "20"}
+        assert got(spark.read.format("paired_snapshots").schema("op string, seq int, k long, v string").options(**options).load()) == expected
+    for segments in (1, 3, 7, None):
+        assert got(read_paired(spark, str(tmp_path / "old"), str(tmp_path / "new"), spec, aging_rows=20, segments=segments)) == expected
+    assert len(got(read_paired(spark, str(tmp_path / "old"), str(tmp_path / "new"), spec, aging_rows=20, halo_rows=0, segments=7))) > len(expected)
     register(spark)
     a.withColumn("side", F.lit(1)).unionByName(b.withColumn("side", F.lit(2))).createOrReplaceTempView("both_sides")
     out = spark.sql("SELECT * FROM snapshot_diff(TABLE(SELECT side, k, v FROM both_sides) PARTITION BY k % 5 ORDER BY k)")
@@ -270,6 +308,135 @@ def test_paired_source_and_sql_function(spark, tmp_path):
     assert spark.sql("SELECT digest64(null) <> digest64('')").first()[0]
 
 
+def test_paired_source_with_odd_keys_and_values(spark, tmp_path):
+    from snapdelta.sources.paired import read_paired
+
+    rows = [(f"k{i // 3}", i % 3, [float(i), None], {"a": i, "b": None}, float("nan") if i % 2 else 0.0, None if i % 5 else "t") for i in range(300)]
+    kind = "k string, n int, x array<double>, m map<string,int>, d double, s string"
+    old = spark.createDataFrame(rows, kind)
+    new = [(k, n, x if i % 7 else [None, float(i)], dict(reversed(m.items())) if i % 11 else {"a": i}, -0.0 if d == 0.0 else d, s) for i, (k, n, x, m, d, s) in enumerate(rows) if i != 8]
+    new = spark.createDataFrame(new, kind)
+    for name, side in (("old", old), ("new", new)):
+        side.coalesce(1).write.parquet(str(tmp_path / name))
+    spec = SnapshotSpec(("k", "n"))
+    keyed = lambda df: sorted((r.op, r.k, r.n) for r in df.collect())
+    expected = keyed(jd.diff_merge(old, new, spec))
+    assert len(expected) > 60
+    assert keyed(read_paired(spark, str(tmp_path / "old"), str(tmp_path / "new"), spec, segments=2)) == expected
+    assert keyed(jd.diff_merge_digest(digest_snapshot(old, spec), new, spec)) == expected
+    assert keyed(jd.diff_lossless(old, new, spec)) == expected
+    with pytest.raises(Exception, match="repeated keys"):
+        read_paired(spark, str(tmp_path / "old"), str(tmp_path / "old"), SnapshotSpec(("k",), ("n",)), segments=1).collect()
+
+
+@settings(max_examples=80, deadline=None, suppress_health_check=[HealthCheck.function_scoped_fixture])
+@given(st.lists(st.integers(0, 40), unique=True), st.lists(st.integers(0, 40), unique=True), st.integers(1, 6), st.integers(0, 12), st.sets(st.integers(0, 40)), st.booleans())
+def test_window_on_columns_equals_the_row_kernel(old, new, block, aging, edited, texts):
+    import pyarrow as pa
+
+    from snapdelta.operators.window_arrays import run_window
+
+    key = (lambda k: f"key{k}") if texts else (lambda k: k)
+    table = lambda rows: pa.table({"k": pa.array([key(k) for k, _ in rows], type=pa.string() if texts else pa.int64()), "v": pa.array([v for _, v in rows], type=pa.int64())})
+    before, after = [(k, 0) for k in old], [(k, int(k in edited)) for k in new]
+    blocks = max(-(-len(old) // block), -(-len(new) // block))
+    pairs = ((table(before[i * block : (i + 1) * block]), table(after[i * block : (i + 1) * block])) for i in range(blocks))
+    got = sorted((kind, k) for kind, rows in run_window(pairs, aging, ["k"], ["v"]) for k in rows.column("k").to_pylist())
+    stream = lambda rows: [((key(k),), (v, v)) for k, v in rows]
+    assert got == sorted((m[0], m[1][0]) for m in run_kernel(stream(before), stream(after), block, aging))
+
+
+def test_repeated_keys_are_refused_by_windows(spark):
+    a, b = (spark.createDataFrame(r, KIND + ", pos long") for r in ([(1, "a", 1, 0), (1, "b", 1, 1)], [(1, "a", 1, 0), (1, "c", 1, 1)]))
+    for options in ({}, {"block_rows": 5}):
+        with pytest.raises(Exception, match="repeated"):
+            diff_window(a, b, SPEC, segments=1, **options).collect()
+
+
+NESTED = st.one_of(st.none(), st.lists(st.one_of(st.none(), st.integers(0, 2)), max_size=3))
+
+
+@settings(max_examples=12, deadline=None, suppress_health_check=[HealthCheck.function_scoped_fixture])
+@given(st.lists(st.tuples(NESTED, NESTED, st.lists(NESTED, max_size=2), st.one_of(st.none(), st.dictionaries(st.sampled_from("ab"), st.one_of(st.none(), st.sampled_from([0.0, -0.0, 1.001, 1.002, float("nan")])), max_size=2))), min_size=2, max_size=8))
+def test_methods_agree_on_nested_values(spark, values):
+    kind = "k long, x array<int>, y struct<z:array<int>,m:map<string,double>>, w array<array<int>>"
+    row = lambda k, v: (k, v[0], (v[1], v[3]), v[2])
+    spec = SnapshotSpec(("k",))
+    old = spark.createDataFrame([row(i, v) for i, v in enumerate(values)], kind)
+    new = spark.createDataFrame([row(i, v) for i, v in enumerate(values[1:] + values[:1])], kind)
+    keyed = lambda df: sorted((r.op, r.k) for r in df.collect())
+    exact = keyed(jd.diff_merge(old, new, spec))
+    for algo in ("xxhash", "md5", "lossless"):
+        assert keyed(jd.diff_merge_digest(digest_snapshot(old, spec, 64, algo), new, spec, 64, algo)) == exact
+
+
+def test_digests_see_nulls_fractions_and_maps_at_any_depth(spark):
+    def images(values, kind, **options):
+        df = spark.createDataFrame([(v,) for v in values], f"v {kind}")
+        return [r[0] for r in df.select(digest(types_of(df, ["v"]), **options)).collect()]
+
+    for algo in ("xxhash", "murmur", "md5", "sha2", "crc"):
+        assert len(set(images([[None, 1], [1, None], [None], [], None, [0]], "array<int>", algo=algo))) == 6
+        assert len(set(images([[[1, None]], [[None, 1]], [[1], [None]], [[1], []], [[], [1]], [None, [1]]], "array<array<int>>", algo=algo))) == 6
+        assert len(set(images([1.001, 1.002, float("nan"), 1e18, 1e300, 0.0], "double", algo=algo))) == 6
+        assert len(set(images([0.0, -0.0], "double", algo=algo))) == 1
+        maps = images([({"a": 1, "b": None}, 2), ({"b": None, "a": 1}, 2), ({"a": None, "b": 1}, 2), (None, 2), ({}, None)], "struct<m:map<string,int>,x:int>", algo=algo)
+        assert len(set(maps)) == 4 and maps[0] == maps[1]
+    cents = images([float("nan"), 1e18, 1.001, 1.002], "double", algo="md5", cents=True)
+    assert len(set(cents)) == 3 and cents[2] == cents[3]
+
+
+def test_fingerprints_of_large_buckets_do_not_overflow(spark):
+    many = spark.range(1 << 21).select(F.col("id").alias("k"), F.lit("x").alias("a"), F.lit(1).cast("long").alias("b"))
+    a, b = jd.prune_equal_blocks(many, many, SPEC, blocks=1)
+    assert a.count() == b.count() == 0
+
+
+def test_nested_loop_agrees_on_small_pairs(spark):
+    """The textbook baseline: every old row against every new one."""
+    rng = random.Random(9)
+    old = [(k, rng.choice("ab"), rng.randint(0, 3)) for k in rng.sample(range(60), 40)]
+    new = [(k, rng.choice("ab"), rng.randint(0, 3)) for k in rng.sample(range(60), 40)]
+    a, b = frames(spark, old, new)
+    pairs = a.alias("o").crossJoin(b.alias("n"))
+    met = pairs.where("o.k = n.k")
+    updates = met.where("NOT (o.a <=> n.a AND o.b <=> n.b)").selectExpr("'update' AS op", "n.k", "n.a", "n.b")
+    gone = a.join(met.select("o.k"), "k", "left_anti").selectExpr("'delete' AS op", "k", "cast(null AS string) AS a", "cast(null AS long) AS b")
+    come = b.join(met.select("n.k"), "k", "left_anti").selectExpr("'insert' AS op", "k", "a", "b")
+    assert log_of(updates.unionByName(gone).unionByName(come)) == log_of(jd.diff_merge(a, b, SPEC))
+
+
+def test_measures_count_bytes_and_cpu(spark, stored):
+    from snapdelta.plans.measure import folder_bytes, measure
+
+    found = measure(lambda: stored.groupBy((F.col("k") % 7).alias("m")).count(), spark)
+    assert found["bytes_read"] > 0 and found["shuffle_bytes"] > 0 and found["jvm_cpu_s"] > 0
+    python = measure(lambda: stored.mapInArrow(lambda batches: batches, stored.schema), spark)
+    assert python["python_cpu_s"] >= 0
+    assert folder_bytes(spark, stored.inputFiles()[0]) > 0
+
+
+def test_random_shift_equals_a_global_ranking(spark):
+    from snapdelta.sources.pairs import random_shift, shifted
+
+    df = spark.range(3000).select(F.col("id").alias("k"))
+    got = {r.k: r.pos for r in random_shift(df, "k", 40, chunk=100).collect()}
+    wish = {r.k: r.w for r in df.select("k", shifted(F.col("k"), 40).alias("w")).collect()}
+    order = sorted(range(3000), key=lambda k: (wish[k], k))
+    assert [got[k] for k in order] == list(range(3000))
+    assert 20 < sum(abs(k - got[k]) for k in got) / 3000 < 60
+
+
+def test_redundant_pairs_on_both_sides_of_the_broadcast_limit(spark, monkeypatch):
+    a, b = (spark.createDataFrame(r, KIND + ", pos long") for r in ([(k, "a", 1, k) for k in range(50)], [(k, "a" if k % 3 else "b", 1, 49 - k) for k in range(50)]))
+    log = diff_window(a, b, SPEC, aging_rows=1, block_rows=2, segments=1)
+    exact = log_of(jd.diff_merge(a, b, SPEC))
+    assert log.count() > len(exact)
+    for limit in (1_000, 1):
+        monkeypatch.setattr(ch, "PAIR_KEYS", limit)
+        assert log_of(ch.filter_redundant_pairs(log, SPEC, digest_snapshot(a, SPEC))) == exact
+
+
 def test_empty_and_tiny_sf_queries(spark):
     import __spark_entry__
 
