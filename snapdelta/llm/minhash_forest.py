@@ -3,17 +3,19 @@
 1. One pass over the texts gives each document its shingle-set size, a 128-bit fingerprint
    of the set and a MinHash signature.  Documents with equal sets are one class, kept by
    its smallest id, so exact copies never meet in pairs.
-2. Each of ORDERS sort orders lists all classes by its own part of the signature.  A range
-   exchange plus a sort inside partitions makes every order one globally sorted list,
-   whatever the group sizes.  Candidates are the next WINDOW rows that share at least the
-   base depth; region by region the depth adapts, since rows with longer common prefixes
-   stand closer.  Edge rows of the partitions are joined in one small extra pass.
+2. Each of ORDERS sort orders lists all classes by its own part of the signature, then by
+   set size.  A range exchange plus a sort inside partitions makes every order one globally
+   sorted list, whatever the group sizes.  Candidates are the next WINDOW rows that share at
+   least the base depth; region by region the depth adapts, since rows with longer common
+   prefixes stand closer.  Edge rows of the partitions are joined in one small extra pass.
 3. The strongest candidate of each class is confirmed on the full shingle sets first; then
    only candidates between different components are, after a size test and an estimate from
-   the whole signature that a true link fails with probability below 1e-6.
-4. Regions denser than the window that still hold several components, in any order, are cut
-   into blocks; every pair of blocks is compared on full sets between components inside a
-   task, which gives links only.
+   the whole signature that a true link fails with probability below 1e-5.
+4. In regions denser than the window that still hold several components, in any order, the
+   forest can go no deeper without losing links, so their members are joined exactly: two
+   sets at the threshold share one of their rarest shingles (each set's first n - t n + 1 by
+   frequency).  Postings of such shingles give the pairs between components; a posting of
+   more than HOT_ROWS rows is cut into blocks, and pairs of blocks are compared on full sets.
 5. Components come from star contraction over the confirmed links.
 
 The chance that a pair at the threshold shares no region is (1 - t^depth)^orders: 4e-7 at
@@ -40,13 +42,16 @@ from snapdelta.session import Workspace
 VALUES = 80
 KEY_VALUES = 8
 WINDOW = 4
-#: Shingles of one comparison on full sets in regions denser than the window, and of a region's block in a task.
-DENSE_SHINGLES = 1 << 16
-DENSE_BLOCK = 1 << 22
-#: A pair this far below the threshold by the signature's estimate (5 standard errors) is not tested on full sets.
+#: Rows of a posting whose pairs are listed; in larger ones, shingles and rows of one comparison on full sets, and shingles of a block.
+HOT_ROWS = 512
+DENSE_SHINGLES, DENSE_ROWS = 1 << 14, 512
+DENSE_BLOCK = 1 << 20
+#: Cells in which the frequencies of shingles are counted: an order by rarity is all that is taken from them.
+CELLS = 1 << 18
+#: Signature values of which two bits each travel with a posting's rows.
+SKETCH = 64
+#: A pair this far below the threshold by the signature's estimate (4.5 to 5 standard errors) is not tested on full sets.
 SLACK = 0.2
-#: Packed bytes a shingle takes while sets are confirmed: 40 bits.
-SHINGLE_BYTES = 5
 #: Ids up to this count are broadcast (8 bytes each) to pick the texts to confirm; more are joined by shuffle.
 BROADCAST_IDS = 2_000_000
 
@@ -186,11 +191,11 @@ def _neighbours(depth: int, window: int, share: tuple[int, int], edges: bool):
 def forest_candidates(rows: DataFrame, work: Workspace, name: str, depth: int, window: int, share: tuple[int, int]) -> tuple[DataFrame, DataFrame]:
     """(pairs (a, b, lcp, orders), dense regions (t, region)) of the sorted orders in ``rows``."""
     parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    listed = rows.repartitionByRange(parts, "t", "key", "id").sortWithinPartitions("t", "key", "id")
+    listed = rows.repartitionByRange(parts, "t", "key", "n", "id").sortWithinPartitions("t", "key", "n", "id")
     found = work.put(listed.mapInArrow(words.releasing(_neighbours(depth, window, share, True)), PAIRS), f"{name}-found", compact=True)
     # 2 * window rows for each partition of the sorted lists: bounded by the partition count.
     edge = found.where(F.col("kind") == EDGE).select("t", "key", F.col("a").alias("id"), "n", "comp", "place").dropDuplicates(["t", "id", "place"])
-    seam = edge.repartition(1).sortWithinPartitions("t", "key", "id", "place").mapInArrow(words.releasing(_neighbours(depth, window, share, False)), PAIRS)
+    seam = edge.repartition(1).sortWithinPartitions("t", "key", "n", "id", "place").mapInArrow(words.releasing(_neighbours(depth, window, share, False)), PAIRS)
     seam = work.put(seam, f"{name}-seam", compact=True)
     both = found.where(F.col("kind") == PAIR).unionByName(seam.where(F.col("kind") == PAIR))
     pairs = both.groupBy("a", "b").agg(F.max("lcp").alias("lcp"), F.sum("n").alias("orders"))
@@ -213,19 +218,15 @@ def _set_batches(k: int):
         for batch in batches:
             for block in words.blocks(batch.column(1), lower=True):
                 values, at = words.shingle_sets(block, k)
-                values = (values >> np.uint64(64 - 8 * SHINGLE_BYTES)).astype("<u8")
-                packed = np.ascontiguousarray(values.view(np.uint8).reshape(-1, 8)[:, :SHINGLE_BYTES]).tobytes()
-                rows = [packed[SHINGLE_BYTES * a : SHINGLE_BYTES * b] for a, b in zip(at[:-1].tolist(), at[1:].tolist())]
+                packed = values.astype("<u8").tobytes()
+                rows = [packed[8 * a : 8 * b] for a, b in zip(at[:-1].tolist(), at[1:].tolist())]
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(block.first_row, len(rows)), pa.array(rows, type=pa.binary())], schema=schema)
 
     return run
 
 
 def _unpack(data: bytes) -> np.ndarray:
-    n = len(data) // SHINGLE_BYTES
-    out = np.zeros((n, 8), dtype=np.uint8)
-    out[:, :SHINGLE_BYTES] = np.frombuffer(data, dtype=np.uint8).reshape(n, SHINGLE_BYTES)
-    return out.view("<u8").ravel()
+    return np.frombuffer(data, dtype="<u8")
 
 
 def _confirm_batches(share: tuple[int, int]):
@@ -255,13 +256,108 @@ def shingle_table(ids: DataFrame, most: int, docs: DataFrame, k: int, work: Work
     return work.put(sets.dropDuplicates(["id"]), f"{name}-sets", compact=True)
 
 
+def _cell_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Shingles by cell of a table of fixed size."""
+    table = np.zeros(CELLS, dtype=np.int64)
+    for batch in batches:
+        for s in batch.column("s"):
+            np.add.at(table, (_unpack(s.as_py()) % np.uint64(CELLS)).astype(np.int64), 1)
+    at = np.flatnonzero(table)
+    yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(table[at])], names=["cell", "n"])
+
+
+def shingle_levels(sets: DataFrame) -> np.ndarray:
+    """Rarity of the shingles of each cell: quarter steps of the logarithm of the count, 0 for the rarest."""
+    found = sets.select("s").mapInArrow(words.releasing(_cell_counts), "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).toArrow()
+    counts = np.zeros(CELLS)
+    counts[np.asarray(found.column("cell"))] = np.asarray(found.column("n"))
+    return np.minimum(255, np.round(4 * np.log2(1 + counts))).astype(np.uint8)
+
+
+_POSTED = pa.schema([("w", pa.int64()), ("id", pa.int64()), ("comp", pa.int64()), ("n", pa.int64()), ("x", pa.int64()), ("y", pa.int64())])
+POSTED = "w long, id long, comp long, n long, x long, y long"
+
+
+def _prefix_batches(share: tuple[int, int], shared):
+    """The rarest shingles of each set (id, comp, s, signature): as many as two sets at the threshold must share one of."""
+    num, den = share
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        levels = shared.value
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            bits = (np.frombuffer(b"".join(batch.column("signature").to_pylist()), dtype=">u4").reshape(-1, VALUES)[:, :SKETCH] & 3).astype(np.uint64)
+            x, y = ((bits[:, k : k + SKETCH // 2] << np.arange(0, SKETCH, 2, dtype=np.uint64)).sum(axis=1, dtype=np.uint64).view(np.int64) for k in (0, SKETCH // 2))
+            found, sizes, held = [], [], 0
+            low = 0
+            for i, s in enumerate(batch.column("s")):
+                values = _unpack(s.as_py())
+                n = len(values)
+                take = n - -(-num * n // den) + 1
+                cell = levels[(values % np.uint64(CELLS)).astype(np.int64)]
+                found.append(values[np.lexsort((values, cell))[:take]])
+                sizes.append(n)
+                held += take
+                if held >= 1 << 17 or i + 1 == batch.num_rows:
+                    own = np.repeat(np.arange(low, i + 1), [len(f) for f in found])
+                    columns = [np.concatenate(found).view(np.int64), np.asarray(batch.column("id"))[own], np.asarray(batch.column("comp"))[own], np.array(sizes)[own - low], x[own], y[own]]
+                    yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], schema=_POSTED)
+                    found, sizes, held, low = [], [], 0, i + 1
+
+    return run
+
+
+def _posting_pairs(share: tuple[int, int]):
+    """Pairs (a, b) between components among the rows of each posting, which come sorted by (w, n): sizes and sketches must allow a link."""
+    num, den = share
+    q = num / den + (1 - num / den) / 4
+    most = SKETCH - int(SKETCH * q - 5 * np.sqrt(SKETCH * q * (1 - q)))
+    odd = np.uint64(0x5555555555555555)
+
+    def unlike(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        z = (a ^ b).view(np.uint64)
+        return np.bitwise_count((z | (z >> np.uint64(1))) & odd).astype(np.int64)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tail = None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            now = [np.asarray(batch.column(c)) for c in _POSTED.names]
+            old = len(tail[0]) if tail else 0
+            w, ids, comp, n, x, y = full = [np.concatenate([a, b]) for a, b in zip(tail, now)] if old else now
+            # How many rows of its own posting stand before each row.
+            first = np.concatenate([[True], w[1:] != w[:-1]])
+            start = np.flatnonzero(first)
+            place = np.arange(len(w)) - np.repeat(start, np.diff(np.concatenate([start, [len(w)]])))
+            b = np.arange(old, len(w))
+            us, vs = [], []
+            for s in range(1, int(place.max()) + 1):
+                b = b[place[b] >= s]
+                if not len(b):
+                    break
+                a = b - s
+                near = (comp[a] != comp[b]) & (n[a] * den >= n[b] * num)
+                i, j = a[near], b[near]
+                near = unlike(x[i], x[j]) + unlike(y[i], y[j]) <= most
+                us.append(np.minimum(ids[i], ids[j])[near])
+                vs.append(np.maximum(ids[i], ids[j])[near])
+            if us and sum(map(len, us)):
+                found = np.unique(np.stack([np.concatenate(us), np.concatenate(vs)], axis=1), axis=0)
+                yield pa.RecordBatch.from_arrays([pa.array(found[:, 0]), pa.array(found[:, 1])], names=["a", "b"])
+            tail = [c[start[-1] :] for c in full]
+
+    return run
+
+
 def _dense_batches(share: tuple[int, int], run_shingles: int):
     """Links between components in the groups (g, i, j, own, id, comp, s) of a partition, which come sorted by g, i, j, comp.
 
-    A group holds one block of a region (i = j) or two.  Its rows are cut into runs of about
-    ``run_shingles`` shingles, and all runs are compared with each other; of two blocks, only
-    rows of different blocks.  Components that a link joins count as one from there on, and
-    runs of one component are passed over.
+    A group holds one block of a posting (i = j) or two.  Its rows are cut into runs of about
+    ``run_shingles`` shingles and at most DENSE_ROWS rows, and all runs are compared with each
+    other; of two blocks, only rows of different blocks.  Components that a link joins count as
+    one from there on, and runs of one component, or of sizes too far apart, are passed over.
     """
     num, den = share
 
@@ -288,13 +384,15 @@ def _dense_batches(share: tuple[int, int], run_shingles: int):
         runs, begin, size = [], 0, 0
         for k, r in enumerate(rows):
             size += len(r[3])
-            if size >= run_shingles or k + 1 == len(rows):
+            if size >= run_shingles or k + 1 - begin >= DENSE_ROWS or k + 1 == len(rows):
                 runs.append((slice(begin, k + 1), [q[3] for q in rows[begin : k + 1]], own[begin : k + 1]))
                 begin, size = k + 1, 0
         found = []
         for p, x in enumerate(runs):
             for y in runs[p:]:
                 a, b = comp[x[0]], comp[y[0]]
+                if max(map(len, x[1])) * den < num * min(map(len, y[1])) or max(map(len, y[1])) * den < num * min(map(len, x[1])):
+                    continue
                 if a.min() == a.max() == b.min() == b.max() or (cross and x[2].min() == x[2].max() == y[2].min() == y[2].max()):
                     continue
                 for u, v in zip(*(c.tolist() for c in close(x, y, cross))):
@@ -325,30 +423,56 @@ def _dense_batches(share: tuple[int, int], run_shingles: int):
     return run
 
 
-def dense_links(named: DataFrame, dense: DataFrame, docs: DataFrame, k: int, depth: int, share: tuple[int, int], work: Workspace) -> DataFrame:
-    """Links (u, v) between the components of ``named`` among all members of the ``dense`` regions, in every order.
+def dense_members(named: DataFrame, dense: DataFrame, depth: int) -> DataFrame:
+    """(id, comp, signature): classes in ``dense`` regions, of any order, that hold more than one component."""
+    inside = order_rows(named, depth).withColumn("region", F.substring("key", 1, 4 * depth)).drop("key")
+    inside = inside.join(dense, ["t", "region"], "left_semi")
+    mixed = inside.groupBy("t", "region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi")
+    members = inside.join(mixed, ["t", "region"], "left_semi").select("id").distinct()
+    return named.select("id", "comp", "signature").join(members, "id", "left_semi")
+
 
-    A region is cut into blocks of about DENSE_BLOCK shingles and every pair of blocks is one
-    group, so groups of any region spread over the tasks and no member is left out.  Regions
-    of several orders with the same members are compared once.
+def dense_candidates(named: DataFrame, dense: DataFrame, docs: DataFrame, k: int, depth: int, share: tuple[int, int], work: Workspace) -> tuple[DataFrame, DataFrame]:
+    """(pairs (a, b) to be tested, links (u, v)) between the components of ``named`` in ``dense`` regions: no link is left out.
+
+    Small postings give pairs.  Large ones are cut into blocks of about DENSE_BLOCK shingles and
+    every pair of blocks is one group, so a posting of any size spreads over the tasks; postings
+    with the same members are compared once.
     """
-    inside = order_rows(named, depth).withColumn("region", F.substring("key", 1, 4 * depth)).drop("key").join(dense, ["t", "region"], "left_semi")
-    inside = work.put(inside, "dense-rows", compact=True)
-    members = [F.sum(F.xxhash64("id", F.lit(seed)).cast("decimal(38,0)")).alias(f"h{seed}") for seed in (1, 2)]
-    mixed = inside.groupBy("t", "region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.sum("n").alias("size"), F.count("*").alias("rows"), *members).where("lo < hi")
-    once = mixed.groupBy("rows", "h1", "h2").agg(F.min(F.struct("t", "region", "size")).alias("m")).select("m.*")
-    once = once.select("t", "region", F.ceil(F.col("size") / DENSE_BLOCK).cast("int").alias("blocks"))
-    rows = work.put(inside.join(once, ["t", "region"]), "dense-mixed", compact=True)
-    sets = shingle_table(rows.select("id").distinct(), rows.count(), docs, k, work, "dense")
-    own = F.pmod(F.xxhash64("id", F.lit(3)), F.col("blocks")).cast("int")
-    dealt = rows.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    group = F.concat(F.col("t").cast("string"), F.lit(":"), F.hex("region"))
-    dealt = dealt.select(group.alias("g"), F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "id", "comp")
+    members = work.put(dense_members(named, dense, depth), "dense-members", compact=True)
+    sets = shingle_table(members.select("id"), members.count(), docs, k, work, "dense")
+    shared = named.sparkSession.sparkContext.broadcast(shingle_levels(sets))
+    own = sets.join(members, "id").select("id", "comp", "s", "signature")
+    posted = own.mapInArrow(words.releasing(_prefix_batches(share, shared)), POSTED)
+    posted = work.put(posted, "dense-posted", compact=True)
+    several = posted.groupBy("w").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("w")
+    met = work.put(posted.join(several, "w", "left_semi"), "dense-met", compact=True)
+    shared.destroy()
+    work.drop("dense-posted")
+    sizes = met.groupBy("w").agg(F.count("*").alias("rows"), F.sum("n").alias("size"))
+    hot = work.put(sizes.where(F.col("rows") > HOT_ROWS), "dense-hot", compact=True)
     parts = int(named.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    any_hot = hot.limit(1).count()
+    usual = met.join(hot, "w", "left_anti") if any_hot else met
+    pairs = usual.repartition(parts, "w").sortWithinPartitions("w", "n", "id").mapInArrow(words.releasing(_posting_pairs(share)), "a long, b long").distinct()
+    pairs = work.put(pairs, "dense-pairs", compact=True)
+    links = hot_links(met, hot, sets, share, work) if any_hot else pairs.limit(0).select(F.col("a").alias("u"), F.col("b").alias("v"))
+    work.drop("dense-met", "dense-sets")
+    return pairs, links
+
+
+def hot_links(met: DataFrame, hot: DataFrame, sets: DataFrame, share: tuple[int, int], work: Workspace) -> DataFrame:
+    """Links (u, v) between components among the rows of the ``hot`` postings, on full sets."""
+    inside = met.join(hot.select("w"), "w", "left_semi").select("w", "id", "comp", "n")
+    whole = [F.sum(F.xxhash64("id", F.lit(seed)).cast("decimal(38,0)")).alias(f"h{seed}") for seed in (1, 2)]
+    named = inside.groupBy("w").agg(F.count("*").alias("rows"), F.sum("n").alias("size"), *whole)
+    once = named.groupBy("rows", "h1", "h2").agg(F.min(F.struct("w", "size")).alias("m")).select("m.w", F.ceil(F.col("m.size") / DENSE_BLOCK).cast("int").alias("blocks"))
+    own = F.pmod(F.xxhash64("id", F.lit(3)), F.col("blocks")).cast("int")
+    dealt = inside.join(once, "w").withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    dealt = dealt.select(F.col("w").alias("g"), F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "id", "comp")
+    parts = int(met.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     listed = dealt.join(sets, "id").repartition(parts, "g", "i", "j").sortWithinPartitions("g", "i", "j", "comp", "id")
-    links = work.put(listed.mapInArrow(words.releasing(_dense_batches(share, DENSE_SHINGLES)), "u long, v long").distinct(), "dense-links", compact=True)
-    work.drop("dense-rows", "dense-mixed", "dense-sets")
-    return links
+    return work.put(listed.mapInArrow(words.releasing(_dense_batches(share, DENSE_SHINGLES)), "u long, v long").distinct(), "dense-links", compact=True)
 
 
 def confirm(pairs: DataFrame, docs: DataFrame, k: int, share: tuple[int, int], work: Workspace, name: str) -> DataFrame:
@@ -409,13 +533,13 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (80, 1
     labels = components(links, work, "labels1")
     # Wave 2: whatever still stands between components.
     rest = _across(pairs, labels).join(first, ["a", "b"], "left_anti")
-    labels = _wave(rest, classes, docs, k, share, least, labels, work)
+    labels = _wave(rest, classes, docs, k, share, least, labels, work, "wave2")
 
-    # Denser regions than the window: all members of different components, in every order.
+    # Denser regions than the window: exact among all members of different components.
     if dense.limit(1).count():
         named = classes.join(labels.select(F.col("u").alias("id"), F.col("v").alias("_c")), "id", "left").withColumn("comp", F.coalesce("_c", "id")).drop("_c")
-        fresh = dense_links(named, dense, docs, k, depth, share, work)
-        labels = components(labels.unionByName(fresh), work, "labels3")
+        more, fresh = dense_candidates(named, dense, docs, k, depth, share, work)
+        labels = _wave(more, classes, docs, k, share, least, labels.unionByName(fresh), work, "wave3")
 
     members = table.join(classes.select("n_shingles", "f1", "f2", F.col("id").alias("rep")), ["n_shingles", "f1", "f2"], "left")
     final = members.join(labels.select(F.col("u").alias("rep"), F.col("v").alias("root")), "rep", "left")
@@ -423,9 +547,9 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (80, 1
     return final.select(F.col("id").alias("doc_id"), "n_shingles", component.alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
-def _wave(pairs: DataFrame, classes: DataFrame, docs: DataFrame, k: int, share: tuple[int, int], least: float, labels: DataFrame, work: Workspace) -> DataFrame:
+def _wave(pairs: DataFrame, classes: DataFrame, docs: DataFrame, k: int, share: tuple[int, int], least: float, labels: DataFrame, work: Workspace, name: str) -> DataFrame:
     """Estimate and confirm the candidates between components; the labels with what was linked."""
     own = classes.select("id", "signature")
     met = pairs.join(own.select(F.col("id").alias("a"), F.col("signature").alias("x")), "a").join(own.select(F.col("id").alias("b"), F.col("signature").alias("y")), "b")
     likely = met.select("a", "b", "x", "y").mapInArrow(words.releasing(_likely(least - SLACK)), "a long, b long")
-    return components(labels.unionByName(confirm(likely, docs, k, share, work, "wave2")), work, "labels2")
+    return components(labels.unionByName(confirm(likely, docs, k, share, work, name)), work, f"labels-{name}")

@@ -116,15 +116,37 @@ def test_near_duplicates_that_meet_only_in_late_orders(spark):
     assert [got[i] for i in range(len(some))] == brute_components(some, 3, 85, 100)[1]
 
 
-def test_near_duplicates_in_large_dense_regions(spark, monkeypatch):
-    # Runs of two or three rows, blocks of about ten: as with very long texts.
+@pytest.mark.parametrize("hot", [512, 3])
+def test_near_duplicates_in_large_dense_regions(spark, monkeypatch, hot):
+    # Postings on both sides of the bound; there, runs of two or three rows and blocks of about ten, as with very long texts.
+    monkeypatch.setattr(minhash_forest, "HOT_ROWS", hot)
     monkeypatch.setattr(minhash_forest, "DENSE_SHINGLES", 1000)
-    monkeypatch.setattr(minhash_forest, "DENSE_BLOCK", 4000, raising=False)
+    monkeypatch.setattr(minhash_forest, "DENSE_BLOCK", 4000)
     texts = crowd(random.Random(12), 160, pairs=60)
     got = {r.doc_id: r.component_id for r in minhash_forest.near_duplicates(docs_of(spark, texts), 3, (85, 100), window=1).collect()}
     assert [got[i] for i in range(160)] == brute_components(texts, 3, 85, 100)[1]
 
 
+def test_near_duplicates_amid_a_crowd(spark):
+    """Two short variants of one text with a thousand long ones between them, which agree with both in all but their length."""
+    rng = random.Random(5)
+    own = lambda n: [f"x{rng.getrandbits(40)}" for _ in range(n)]
+    texts = []
+    for b in range(2):
+        base = [f"b{b}_{i}" for i in range(120)]
+        texts += [" ".join(base + own(n)) for n in (8, *([40] * 1000), 8)]
+    got = {r.doc_id: r.component_id for r in minhash_forest.near_duplicates(docs_of(spark, texts), 3, (85, 100)).collect()}
+    assert got == {i: {1001: 0, 2003: 1002}.get(i, i) for i in range(2004)}
+
+
+@pytest.mark.parametrize("limit", [0, 2_000_000])
+def test_near_duplicates_with_and_without_broadcast_ids(spark, monkeypatch, limit):
+    monkeypatch.setattr(minhash_forest, "BROADCAST_IDS", limit)
+    texts = mixed_texts(3)[:40]
+    got = {r.doc_id: r.component_id for r in minhash_forest.near_duplicates(docs_of(spark, texts), 3, (85, 100)).collect()}
+    assert [got[i] for i in range(len(texts))] == brute_components(texts, 3, 85, 100)[1]
+
+
 def test_near_duplicates_edge_rows(spark):
     empty = docs_of(spark, []).limit(0)
     assert minhash_forest.near_duplicates(empty).collect() == []
