@@ -24,6 +24,7 @@ import re
 import zlib
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -47,24 +48,46 @@ _PLAIN = r"[^\t\n\r -~\xa0-ɏ]"
 WORD_PATTERN = rf"[{_LETTERS}]+|[{_NUMBERS}]|'(?:s|t|re|ve|m|ll|d)|[^\s{_LETTERS}{_NUMBERS}]+"
 #: Characters of an unusual text that the library encodes at once, cut at white space, and bytes of cached words and ids in a process.
 PORTION = 1 << 16
-CACHE_BYTES = 24 << 20
-_ENTRY_BYTES = 220  # of one cached word beside its characters and ids
+CACHE_BYTES = 80 << 20
+_ENTRY_BYTES = 200  # of one cached word beside its characters and ids
+#: Words that the library encodes at once, and characters of texts whose words are looked up together.
+LEARN, TOGETHER = 4_000, 1 << 20
 
 
 class _Words(dict):
-    """Ids of one word as little-endian bytes, encoded by the library once per process."""
+    """Ids of one word as little-endian bytes: words are learned in batches, and a bounded number of bytes is kept."""
 
-    def __init__(self, tokenizer):
+    def __init__(self, library):
         super().__init__()
-        self.tokenizer, self.room = tokenizer, CACHE_BYTES
+        self.library, self.room, self.passing = library, CACHE_BYTES, {}
+        vocabulary = library.get_vocab()
+        self.ends = np.zeros(max(vocabulary.values()) + 1, dtype=bool)
+        suffix = library.model.end_of_word_suffix
+        for piece, number in vocabulary.items():
+            self.ends[number] = piece.endswith(suffix)
 
     def __missing__(self, word: str) -> bytes:
-        ids = array.array("I", self.tokenizer.encode(word, add_special_tokens=False).ids).tobytes()
-        size = _ENTRY_BYTES + len(word) + len(ids)
-        if size <= self.room:
-            self[word] = ids
-            self.room -= size
-        return ids
+        found = self.passing.get(word)
+        return found if found is not None else array.array("I", self.library.encode(word, add_special_tokens=False).ids).tobytes()
+
+    def learn(self, words: set[str]) -> None:
+        """Encode the words that are not kept, side by side: the last id of every word says so."""
+        self.passing.clear()
+        fresh = [w for w in words if w not in self]
+        for k in range(0, len(fresh), LEARN):
+            part = fresh[k : k + LEARN]
+            ids = np.array(self.library.encode(" ".join(part), add_special_tokens=False).ids, dtype="<u4")
+            cuts = (4 * (np.flatnonzero(self.ends[ids]) + 1)).tolist()
+            if len(cuts) != len(part):
+                continue  # the words are then encoded one by one
+            raw = ids.tobytes()
+            for word, low, high in zip(part, [0, *cuts], cuts):
+                size = _ENTRY_BYTES + len(word) + high - low
+                if size <= self.room:
+                    self[word] = raw[low:high]
+                    self.room -= size
+                else:
+                    self.passing[word] = raw[low:high]
 
 
 class Tokenizer:
@@ -81,11 +104,21 @@ class Tokenizer:
         self.gap = re.compile(r"[\t\n\r ]").search
 
     def encode(self, text: str) -> bytes:
-        low = text.lower()
-        # Some letters of the range have small forms outside it, so the lower-cased text decides.
-        if self.odd(low):
-            return b"".join(array.array("I", self.library.encode(part, add_special_tokens=False).ids).tobytes() for part in self.portions(text))
-        return b"".join(map(self.words.__getitem__, self.find(low)))
+        return next(self.encode_all([text]))
+
+    def encode_all(self, texts: list[str]) -> Iterator[bytes]:
+        """The ids of each text; the texts' words are looked up together."""
+        split = []
+        for text in texts:
+            low = text.lower()
+            # Some letters of the range have small forms outside it, so the lower-cased text decides.
+            split.append(None if self.odd(low) else self.find(low))
+        self.words.learn(set().union(*(found for found in split if found)))
+        for text, found in zip(texts, split):
+            if found is None:
+                yield b"".join(array.array("I", self.library.encode(part, add_special_tokens=False).ids).tobytes() for part in self.portions(text))
+            else:
+                yield b"".join(map(self.words.__getitem__, found))
 
     def portions(self, text: str) -> Iterator[str]:
         """Cuts at white space, where no word and no composed character goes on."""
@@ -108,6 +141,30 @@ def tokenizer(path: str) -> Tokenizer:
     return _LOADED[path]
 
 
+def _portions(batch: pa.RecordBatch) -> Iterator[tuple[list, list[str]]]:
+    """Rows of a batch (doc, text) in runs of about TOGETHER characters."""
+    docs, texts, size = [], [], 0
+    for doc, text in zip(batch.column(0).to_pylist(), batch.column(1)):
+        docs.append(doc)
+        texts.append(text.as_py() or "")
+        size += len(texts[-1])
+        if size >= TOGETHER:
+            yield docs, texts
+            docs, texts, size = [], [], 0
+    if docs:
+        yield docs, texts
+
+
+def _each(texts: list[str], encode) -> Iterator[bytes]:
+    """Ids of each text; a text that repeats the one before it is encoded once."""
+    fresh = [t for i, t in enumerate(texts) if not i or t != texts[i - 1]]
+    found, ids = encode(fresh), b""
+    for i, text in enumerate(texts):
+        if not i or text != texts[i - 1]:
+            ids = next(found)
+        yield ids
+
+
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 _PIECES = pa.schema([("doc_id", pa.int64()), ("piece", pa.int32()), ("start", pa.int64()), ("length", pa.int64()), ("ids_crc32", pa.int64())])
 
@@ -116,21 +173,19 @@ def _pieces(path: str, max_tokens: int, end_id: int, with_ids: bool):
     schema = _PIECES.append(pa.field("ids", pa.binary())) if with_ids else _PIECES
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = tokenizer(path).encode
+        encode = tokenizer(path).encode_all
         end = int(end_id).to_bytes(4, "little")
         step = 4 * max_tokens
         for batch in batches:
-            rows = []
-            last_text, last_ids = None, b""
-            for doc, text in zip(batch.column(0).to_pylist(), batch.column(1)):
-                text = text.as_py() or ""
-                if text != last_text:
-                    last_text, last_ids = text, encode(text) + end
-                for k in range(0, len(last_ids), step):
-                    cut = last_ids[k : k + step]
-                    rows.append((doc, k // step, k // 4, len(cut) // 4, zlib.crc32(cut)) + ((cut,) if with_ids else ()))
-            if rows:
-                yield pa.RecordBatch.from_arrays([pa.array(c, type=f.type) for c, f in zip(zip(*rows), schema)], schema=schema)
+            for docs, texts in _portions(batch):
+                rows = []
+                for doc, ids in zip(docs, _each(texts, encode)):
+                    ids += end
+                    for k in range(0, len(ids), step):
+                        cut = ids[k : k + step]
+                        rows.append((doc, k // step, k // 4, len(cut) // 4, zlib.crc32(cut)) + ((cut,) if with_ids else ()))
+                if rows:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, type=f.type) for c, f in zip(zip(*rows), schema)], schema=schema)
 
     return run
 
