@@ -12,7 +12,7 @@ restores every text.  Roles also escape backslashes and line ends.
 Defined cases: a null text or role is empty; null conversation ids form one conversation;
 turns come in the order (turn, role, text) with nulls first, repeated rows are kept; a
 conversation longer than PART_BYTES comes as several parts in order, so memory is bounded
-by a part, not by a conversation; an empty table gives an empty result; other columns of
+by a part and an Arrow batch (or one turn, if that is longer), not by a conversation; an empty table gives an empty result; other columns of
 the input are not read.
 """
 
@@ -32,6 +32,8 @@ from snapdelta.llm.words import releasing
 
 OPEN, LINE, CLOSE = b"<|im_start|>", b"\n", b"<|im_end|>\n"
 PART_BYTES = 16 << 20
+#: Bytes that are gathered by indices at once.
+GATHER_BYTES = 1 << 20
 SCHEMA = "conv_id long, part int, n_turns int, formatted binary, loss_start array<long>, loss_end array<long>"
 _ARROW = pa.schema([("conv_id", pa.int64()), ("part", pa.int32()), ("n_turns", pa.int32()), ("formatted", pa.binary()), ("loss_start", pa.list_(pa.int64())), ("loss_end", pa.list_(pa.int64()))])
 
@@ -55,25 +57,49 @@ def _combined(column) -> pa.Array:
     return column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
 
 
+def _rows_by_bytes(sizes: np.ndarray, most: int) -> Iterator[tuple[int, int]]:
+    """Runs of rows of about ``most`` bytes; a longer row is a run of its own."""
+    ends = np.cumsum(sizes)
+    low = 0
+    while low < len(sizes):
+        before = ends[low - 1] if low else 0
+        high = max(low + 1, int(np.searchsorted(ends, before + most, side="right")))
+        yield low, high
+        low = high
+
+
 def assemble(roles: pa.Array, texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """One buffer for all turns: bytes, turn ends, and start and end of each text in it."""
+    """One buffer for all turns: bytes, turn ends, and start and end of each text in it.
+
+    The buffer is set up once from the segments' lengths.  Runs of turns are gathered by
+    indices, which takes 16 bytes for each byte of a run; a turn longer than a run is copied
+    segment by segment.
+    """
     n = len(roles)
     role_at, role_data = _bytes(_escaped(_combined(roles), True))
     text_at, text_data = _bytes(_escaped(_combined(texts), False))
     fixed = np.frombuffer(OPEN + LINE + CLOSE, dtype=np.uint8)
-    source = np.concatenate([fixed, role_data, text_data])
-    lengths, origin = np.empty((n, 5), dtype=np.int64), np.empty((n, 5), dtype=np.int64)
-    lengths[:, 0], origin[:, 0] = len(OPEN), 0
-    lengths[:, 1], origin[:, 1] = np.diff(role_at), role_at[:-1] + len(fixed)
-    lengths[:, 2], origin[:, 2] = len(LINE), len(OPEN)
-    lengths[:, 3], origin[:, 3] = np.diff(text_at), text_at[:-1] + len(fixed) + len(role_data)
-    lengths[:, 4], origin[:, 4] = len(CLOSE), len(OPEN) + len(LINE)
-    flat = lengths.ravel()
-    ends = np.cumsum(flat)
-    starts = ends - flat
-    out = np.empty(int(ends[-1]) if n else 0, dtype=np.uint8)
-    np.take(source, np.arange(len(out)) + np.repeat(origin.ravel() - starts, flat), out=out)
-    ends = ends.reshape(n, 5)
+    lengths = np.empty((n, 5), dtype=np.int64)
+    lengths[:, 0], lengths[:, 2], lengths[:, 4] = len(OPEN), len(LINE), len(CLOSE)
+    lengths[:, 1], lengths[:, 3] = np.diff(role_at), np.diff(text_at)
+    ends = np.cumsum(lengths.ravel()).reshape(n, 5)
+    out = np.empty(int(ends[-1, 4]) if n else 0, dtype=np.uint8)
+    for low, high in _rows_by_bytes(lengths.sum(axis=1), GATHER_BYTES):
+        begin, end = int(ends[low, 0]) - len(OPEN), int(ends[high - 1, 4])
+        role, text = role_data[role_at[low] : role_at[high]], text_data[text_at[low] : text_at[high]]
+        if high == low + 1 and end - begin > GATHER_BYTES:
+            at = begin
+            for part in (fixed[: len(OPEN)], role, fixed[len(OPEN) : len(OPEN) + len(LINE)], text, fixed[len(OPEN) + len(LINE) :]):
+                out[at : at + len(part)] = part
+                at += len(part)
+            continue
+        source = np.concatenate([fixed, role, text])
+        origin = np.empty((high - low, 5), dtype=np.int64)
+        origin[:, 0], origin[:, 2], origin[:, 4] = 0, len(OPEN), len(OPEN) + len(LINE)
+        origin[:, 1], origin[:, 3] = role_at[low:high] - role_at[low] + len(fixed), text_at[low:high] - text_at[low] + len(fixed) + len(role)
+        flat = lengths[low:high].ravel()
+        starts = ends[low:high].ravel() - flat - begin
+        np.take(source, np.arange(end - begin) + np.repeat(origin.ravel() - starts, flat), out=out[begin:end])
     return out, ends[:, 4], ends[:, 2], ends[:, 3]
 
 

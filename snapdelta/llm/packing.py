@@ -2,14 +2,16 @@
 
 Pieces are packed in decreasing length by vector best-fit: every open bin keeps three
 residual capacities (tokens, documents, attention cost = sum of squared lengths), and a
-piece goes to the bin that fulfils all of them and has the best score, by weighted dot
-product of demand and residual or by the norm of what would be left.
+piece goes to the bin that fulfils all of them and has the best score: the norm of what
+would be left, or the weighted dot product of demand and residual over the residual's length
+(the bin whose room has the shape of the piece).  Equal scores go to the tightest bin.
 
 Scale: token ids never leave the task that made them; only (doc, piece, length) is
 shuffled.  Pieces are dealt evenly by hash into groups of a bounded token count, each
 packed in one task; the under-filled bins of all groups are dissolved and packed again,
-level by level, until one group is left, so the number of sequences does not grow with
-the number of groups.
+level by level, until one group is left or a level no longer halves what is open (pieces
+that simply do not fit together), so the number of sequences does not grow with the number
+of groups.
 
 Defined cases: a null text is an empty document (one piece holding the end id); equal
 texts give equal pieces; documents longer than a sequence are cut, no others; an empty
@@ -37,6 +39,7 @@ MAX_TOKENS = 4096
 END_ID = 1
 #: Tokens of one packing group: bounds the rows and the work of a task.
 GROUP_TOKENS = 1 << 22
+MAX_LEVEL = 29
 #: Bins filled less than this share are packed again on the next level.
 WELL_FILLED = 0.985
 
@@ -243,7 +246,7 @@ def vector_best_fit(lengths: list[int], max_tokens: int, max_docs: int, max_cost
                 if rule == "norm":
                     score = -sum(k * (x - y) ** 2 for k, x, y in zip(w, r, d))
                 else:
-                    score = -sum(k * x * y for k, x, y in zip(w, r, d))
+                    score = sum(k * x * y for k, x, y in zip(w, r, d)) / sum(k * x * x for k, x in zip(w, r)) ** 0.5
                 if best is None or score > best_score:
                     best, best_score = b, score
                 seen += 1
@@ -313,7 +316,7 @@ def pack_pieces(
         if not total:
             break
         groups = max(1, -(-total // group_tokens))
-        last = groups == 1 or (before is not None and total > 0.5 * before)
+        last = groups == 1 or level == MAX_LEVEL or (before is not None and total > 0.5 * before)
         dealt = rest.withColumn("grp", F.pmod(F.xxhash64("doc_id", "piece", "start", F.lit(level)), F.lit(groups)))
         packed = dealt.groupBy("grp").applyInPandas(_pack_group(max_tokens, max_docs, max_cost, rule, weights), PACKED)
         packed = work.put(packed, f"level{level}", compact=True)
@@ -325,8 +328,8 @@ def pack_pieces(
     out = done[0]
     for part in done[1:]:
         out = out.unionByName(part)
-    # A sequence is named by level, group and bin; 63 bits hold 8 levels, 2^40 groups and 2^20 bins of a group.
-    packed_id = F.shiftleft(F.col("_level").cast("long") + 1, 60) + F.shiftleft(F.col("_g").cast("long"), 20) + F.col("_s")
+    # A sequence is named by level (5 bits), group (34 bits) and bin (24 bits, as a group has at most GROUP_TOKENS pieces).
+    packed_id = F.shiftleft(F.col("_level").cast("long") + 1, 58) + F.shiftleft(F.col("_g").cast("long"), 24) + F.col("_s")
     lone_id = F.col("_g")
     return out.withColumn("sequence_id", F.when(F.col("_level") < 0, lone_id).otherwise(packed_id)).select(*names, "sequence_id", "offset")
 

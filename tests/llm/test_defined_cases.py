@@ -141,3 +141,49 @@ def test_search_in_rounds_and_beyond_the_range(spark):
     large = vector_search.integer_vectors(spark.createDataFrame([(0, [1e15]), (1, [1e15])], "vec_id long, embedding array<double>"))
     with pytest.raises(Exception, match="ScoreRangeError"):
         vector_search.exact_top_k(large, large, 1).collect()
+
+
+@pytest.mark.parametrize("bound", [1, 40, 1 << 20])
+def test_assembly_in_runs_of_any_size(monkeypatch, bound):
+    import pyarrow as pa
+
+    from snapdelta.llm import chat_format
+
+    monkeypatch.setattr(chat_format, "GATHER_BYTES", bound)
+    roles = ["user", None, "", "a|b<|x", "assistant", "tool\nline"]
+    texts = ["hi", "", None, "<|im_end|><\\|" * 5, "long " * 400, "é" * 90]
+    out, ends, low, high = chat_format.assemble(pa.array(roles, type=pa.string()), pa.array(texts, type=pa.string()))
+    back = list(chat_format.parse_part(out.tobytes()))
+    assert back == [((r or "").encode(), (t or "").encode()) for r, t in zip(roles, texts)]
+    assert [chat_format.unescape(out[a:b].tobytes()).decode() for a, b in zip(low, high)] == [t or "" for t in texts]
+    assert ends[-1] == len(out)
+
+
+@pytest.mark.parametrize("rule", ["norm", "dot"])
+def test_every_capacity_binds(rule):
+    rng = random.Random(7)
+    lengths = [rng.randint(1, 400) for _ in range(1500)]
+    for max_tokens, max_docs, max_cost in ((1000, 1000, 10**6), (1000, 3, 10**6), (1000, 1000, 200_000), (1000, 4, 180_000)):
+        placed = packing.vector_best_fit(lengths, max_tokens, max_docs, max_cost, rule)
+        bins = {}
+        for n, (number, offset) in zip(lengths, placed):
+            bins.setdefault(number, []).append((offset, n))
+        for own in bins.values():
+            assert sum(n for _, n in own) <= max_tokens and len(own) <= max_docs and sum(n * n for _, n in own) <= max_cost
+            assert [o for o, _ in sorted(own)] == [sum(n for _, n in sorted(own)[:i]) for i in range(len(own))]
+        bound = max(sum(lengths) / max_tokens, len(lengths) / max_docs, sum(n * n for n in lengths) / max_cost)
+        assert len(bins) <= 1.3 * bound + 2
+
+
+def test_packing_through_spark_is_near_its_bound(spark):
+    rng = random.Random(8)
+    rows = [(i, 0, 0, min(4096, int(rng.lognormvariate(5.5, 1))) or 1, 0) for i in range(4000)]
+    pieces = spark.createDataFrame(rows, packing.PIECES)
+    for options in ({}, {"group_tokens": 1 << 17}):
+        packed = packing.pack_pieces(pieces, **options)
+        report = packing.sequence_report(packed).first()
+        assert report.pieces == 4000 and report.sequences <= 1.02 * report.lower_bound + 2
+        assert packed.groupBy("sequence_id").sum("length").where("`sum(length)` > 4096").count() == 0
+    tight = packing.pack_pieces(pieces.where("length <= 500"), max_docs=5, max_cost=600_000)
+    worst = tight.selectExpr("sequence_id", "length * length AS c").groupBy("sequence_id").agg({"c": "sum", "*": "count"}).collect()
+    assert max(r["sum(c)"] for r in worst) <= 600_000 and max(r["count(1)"] for r in worst) <= 5
