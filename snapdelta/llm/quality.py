@@ -3,18 +3,25 @@
 1. One pass reads every text and gives the votes of overlapping heuristic labellers (good,
    bad or no opinion) as one small code.
 2. The codes of all documents are counted (at most 3^labellers rows) and expectation-
-   maximisation on the counts estimates how accurate each labeller is and how often it
-   speaks, without any true label.  Every code gets a posterior probability of being bad.
-3. A bounded sample of documents with their posteriors trains a logistic model over hashed
-   byte trigrams and word shapes; it scores every document, and its threshold is calibrated
-   on the sample's confidently good documents.
-
-A second, equally hashed model marks harmful wording; it is fitted on a bounded sample of
-labelled rows where such labels are given.
+   maximisation on the counts estimates how accurate each labeller is, without any true
+   label.  Every code gets a posterior probability of being bad.
+3. A sample of at most TRAIN_DOCS distinct texts, drawn evenly over the codes so that rare
+   kinds are in it, trains a logistic model over hashed byte trigrams and word shapes on the
+   posteriors.  Texts of any length take part: only their features travel.
+4. One more pass scores every document into a histogram, and the threshold is the score that
+   all but one in a thousand of the corpus's confidently good documents stay below.
+A document is accepted if its score is no higher and its own votes do not condemn it.
+
+A second, equally hashed model marks harmful wording.  At most HARM_ROWS labelled rows of each
+kind tell which words stand in harmful documents far more often than chance allows; near
+copies, told by one MinHash of their shingles, count as one document, or the words of a text
+that was copied often would all look harmful.  Two different such words mark a document, or
+one that is frequent in harmful documents and in no other.
 
 Defined cases: a null text, or one without words, gets no votes and is rejected (score 1);
 ties and repeated rows are scored alike; an empty table gives an empty result; other
-columns are kept, but for those with an output name, which are replaced.
+columns are kept, but for those with an output name, which are replaced; labels with a null
+``doc_id`` or ``toxic`` take no part.
 """
 
 from __future__ import annotations
@@ -28,18 +35,23 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from snapdelta.llm import words
+from snapdelta.session import Workspace
 
-#: Bound on the documents that train the scorer, and on labelled rows that train the harm model.
+#: Bound on the texts that train the scorer, and on labelled rows of each kind that train the harm model.
 TRAIN_DOCS = 4_000
-TRAIN_CHARS = 20_000
 HARM_ROWS = 20_000
+#: Log-likelihood ratio of a word's two rates from which it is harmful, and the share of harmful documents from which one such word marks a document.
+EVIDENCE, FREQUENT = 15.0, 0.05
+#: Documents that their votes alone call bad with this probability are not accepted.
+CONDEMNED = 0.9
+#: Bins of the score histogram.
+BINS = 1 << 12
 TRIGRAMS = 1 << 12
 SHAPES = 1 << 8
-HARM_WORDS = 1 << 18
 LABELLERS = ("case", "marks", "symbols", "bars", "repeats", "runs", "lengths", "endings", "common", "lines")
 
-#: Ranges of a labeller's chance to call a good resp. a bad text bad.
-ON_GOOD, ON_BAD = (1e-4, 4e-3), (0.02, 0.6)
+#: What is believed beforehand of a labeller's chance to call a good resp. a bad text bad: they are written to accuse rarely, each for its own kind.
+ON_GOOD, ON_BAD = 0.001, 0.2
 
 # Very common words of the four languages.
 COMMON = (
@@ -191,8 +203,7 @@ class WeakLabels:
 def fit_weak_labels(codes: np.ndarray, counts: np.ndarray, labellers: int, steps: int = 200) -> WeakLabels:
     """Expectation-maximisation on counted vote codes, started from the texts that any labeller calls bad.
 
-    Labellers are written to accuse rarely and each knows only some kinds of bad texts, so
-    both chances are held in the ranges ON_GOOD and ON_BAD; within them the votes decide.
+    The beliefs ON_GOOD and ON_BAD weigh as much as one document in five hundred; the votes decide the rest.
     """
     votes = votes_of(codes, labellers)
     q = np.where((votes < 0).any(axis=1), 0.9, 0.02)
@@ -201,10 +212,10 @@ def fit_weak_labels(codes: np.ndarray, counts: np.ndarray, labellers: int, steps
     for _ in range(steps):
         prior = float(np.clip((counts * q).sum() / max(1e-9, counts.sum()), 1e-4, 0.5))
         says = np.empty((labellers, 2))
-        for c, (w, belief, low, high) in enumerate(((counts * (1 - q), 0.001, *ON_GOOD), (counts * q, 0.2, *ON_BAD))):
+        for c, (w, belief) in enumerate(((counts * (1 - q), ON_GOOD), (counts * q, ON_BAD))):
             for j in range(labellers):
                 no, yes = (w * (votes[:, j] > 0)).sum(), (w * (votes[:, j] < 0)).sum()
-                says[j, c] = np.clip((yes + belief * weight) / (yes + no + weight), low, high)
+                says[j, c] = (yes + belief * weight) / (yes + no + weight)
         model = WeakLabels(prior, says)
         new = model.posterior(codes)
         if np.abs(new - q).max(initial=0) < 1e-6:
@@ -215,13 +226,13 @@ def fit_weak_labels(codes: np.ndarray, counts: np.ndarray, labellers: int, steps
 
 @dataclass
 class Scorer:
-    """Linear model over feature frequencies; ``harm`` holds log-odds of hashed words."""
+    """Linear model over feature frequencies; ``harm`` holds the hashes of harmful words, sorted, and which of them mark alone."""
 
     trigram: np.ndarray
     shape: np.ndarray
     bias: float
-    threshold: float = 0.5
-    harm: np.ndarray | None = field(default=None)
+    threshold: float = 0.7
+    harm: tuple[np.ndarray, np.ndarray] | None = field(default=None)
 
     def scores(self, block: words.Block, offsets: np.ndarray) -> np.ndarray:
         gram, gram_at, shape, shape_at = features(block, offsets)
@@ -231,10 +242,16 @@ class Scorer:
 
     def harmful(self, block: words.Block) -> np.ndarray:
         n = len(block.word_at) - 1
-        if self.harm is None or not len(block.hashes):
+        if self.harm is None or not len(self.harm[0]) or not len(block.hashes):
             return np.zeros(n, dtype=bool)
-        hit = self.harm[(harm_keys(block) % np.uint64(HARM_WORDS)).astype(np.int64)]
-        return _per_text(hit, block.word_at) > 0
+        known, alone = self.harm
+        keys = harm_keys(block)
+        place = np.minimum(np.searchsorted(known, keys), len(known) - 1)
+        hit = np.flatnonzero(known[place] == keys)
+        text = np.searchsorted(block.word_at, hit, side="right") - 1
+        found = np.unique(text * len(known) + place[hit])
+        points = np.bincount(found // len(known), weights=1.0 + alone[found % len(known)], minlength=n)
+        return points >= 2
 
 
 def harm_keys(block: words.Block) -> np.ndarray:
@@ -249,20 +266,8 @@ def harm_keys(block: words.Block) -> np.ndarray:
     return words.hash_spans(block.data, starts, ends, lower=True)
 
 
-def _design(texts: list[str]) -> np.ndarray:
-    rows = []
-    column = pa.array(texts, type=pa.string())
-    for block in words.blocks(column):
-        gram, gram_at, shape, shape_at = features(block, text_offsets(column, block))
-        for i in range(len(gram_at) - 1):
-            g, s = gram[gram_at[i] : gram_at[i + 1]], shape[shape_at[i] : shape_at[i + 1]]
-            rows.append(np.concatenate([np.bincount(g, minlength=TRIGRAMS) / (len(g) + 60), np.bincount(s, minlength=SHAPES) / (len(s) + 12)]).astype(np.float32))
-    return np.stack(rows) if rows else np.zeros((0, TRIGRAMS + SHAPES), dtype=np.float32)
-
-
-def fit_scorer(texts: list[str], bad: np.ndarray, steps: int = 300, rate: float = 0.5, decay: float = 1e-4) -> Scorer:
+def fit_scorer(x: np.ndarray, bad: np.ndarray, steps: int = 300, rate: float = 0.5, decay: float = 1e-4) -> Scorer:
     """Logistic regression on soft labels, by Adam on the whole sample; features are scaled by their spread."""
-    x = _design(texts)
     if not len(x):
         return Scorer(np.zeros(TRIGRAMS), np.zeros(SHAPES), 0.0)
     spread = x.std(axis=0) + 2e-3
@@ -277,25 +282,22 @@ def fit_scorer(texts: list[str], bad: np.ndarray, steps: int = 300, rate: float
         m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
         step = rate / 10 * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.999**t)) + 1e-9)
         w, b = (w - step[:-1]).astype(np.float32), b - step[-1]
-    p = 1 / (1 + np.exp(-np.clip(x @ w + b, -50, 50)))
-    good = p[bad < 0.1]
-    threshold = float(np.clip(np.quantile(good, 0.999) if len(good) else 0.7, 0.7, 0.95))
     w = (w / spread).astype(np.float64)
-    return Scorer(w[:TRIGRAMS], w[TRIGRAMS:], float(b), threshold)
+    return Scorer(w[:TRIGRAMS], w[TRIGRAMS:], float(b))
+
+
+def _log_likelihood(hits: np.ndarray, total: float, rate: np.ndarray) -> np.ndarray:
+    rate = np.clip(rate, 1e-300, 1 - 1e-16)
+    return hits * np.log(rate) + (total - hits) * np.log1p(-rate)
 
 
-def fit_harm(texts: list[str], toxic: np.ndarray, least: int = 5) -> np.ndarray:
-    """0/1 weights of hashed words that stand in many harmful documents and hardly in others."""
-    seen = np.zeros((2, HARM_WORDS))
-    column = pa.array(texts, type=pa.string())
-    for block in words.blocks(column):
-        keys = (harm_keys(block) % np.uint64(HARM_WORDS)).astype(np.int64)
-        for i in range(len(block.word_at) - 1):
-            own = np.unique(keys[block.word_at[i] : block.word_at[i + 1]])
-            seen[int(toxic[block.first_row + i]), own] += 1
-    total = np.maximum(np.bincount(toxic.astype(int), minlength=2), 1)
-    rate = seen / total[:, None]
-    return ((seen[1] >= max(least, 0.05 * total[1])) & (rate[1] > 50 * rate[0])).astype(np.float64)
+def harmful_words(keys: np.ndarray, bad: np.ndarray, fine: np.ndarray, n_bad: int, n_fine: int) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted hashes of harmful words, and which of them mark a document alone, from the documents of each kind that hold them."""
+    pooled = (bad + fine) / (n_bad + n_fine)
+    ratio = 2 * sum(_log_likelihood(x, n, x / n) - _log_likelihood(x, n, pooled) for x, n in ((bad, n_bad), (fine, n_fine)))
+    pick = np.flatnonzero((bad >= 3) & (bad * n_fine > 20 * fine * n_bad) & (ratio >= EVIDENCE))
+    pick = pick[np.argsort(keys[pick])]
+    return keys[pick], (fine[pick] == 0) & (bad[pick] >= FREQUENT * n_bad)
 
 
 def _vote_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -312,39 +314,134 @@ def count_votes(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     return np.array([r.code for r in rows], dtype=np.int64), np.array([r.n for r in rows], dtype=np.float64)
 
 
-def _hash_slice(df: DataFrame, column: str, limit: int) -> DataFrame:
-    """At most ``limit`` rows with the smallest text hashes, cut to a hash slice before they meet."""
-    total = df.count()
-    share = min(1 << 20, -(-(limit + limit // 4 + 200) * (1 << 20) // max(1, total)))
-    top = F.shiftrightunsigned(F.xxhash64(column), 44)
-    return df.where(top < share).orderBy(top, F.xxhash64(column), column).limit(limit)
+_ROW = pa.schema([("h", pa.int64()), ("code", pa.int64()), ("x", pa.binary())])
+
+
+def _feature_batches(shares: dict[int, int]):
+    """Features of the texts whose hash falls into the share (of 2^20) of their vote code."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known = np.array(sorted(shares), dtype=np.int64)
+        share = np.array([shares[c] for c in known.tolist()], dtype=np.int64)
+        for batch in batches:
+            hashes = np.asarray(batch.column("h"))
+            for block in words.blocks(batch.column("text")):
+                offsets = text_offsets(batch.column("text"), block)
+                codes = code_of(measure(block, offsets))
+                h = hashes[block.first_row : block.first_row + len(codes)]
+                mine = (h.view(np.uint64) >> np.uint64(44)).astype(np.int64) < share[np.searchsorted(known, codes)]
+                some = np.flatnonzero(mine & (np.diff(offsets) > 0))
+                if not len(some):
+                    continue
+                gram, gram_at, shape, shape_at = features(block, offsets)
+                rows = {}
+                for i in some.tolist():
+                    g, s = gram[gram_at[i] : gram_at[i + 1]], shape[shape_at[i] : shape_at[i + 1]]
+                    if h[i] not in rows:
+                        x = np.concatenate([np.bincount(g, minlength=TRIGRAMS) / (len(g) + 60), np.bincount(s, minlength=SHAPES) / (len(s) + 12)])
+                        rows[int(h[i])] = (int(codes[i]), x.astype(np.float16).tobytes())
+                yield pa.RecordBatch.from_arrays([pa.array(list(rows), type=pa.int64()), pa.array([r[0] for r in rows.values()], type=pa.int64()), pa.array([r[1] for r in rows.values()], type=pa.binary())], schema=_ROW)
+
+    return run
+
+
+def _hashed(docs: DataFrame) -> DataFrame:
+    text = F.col("text").cast("string")
+    return docs.select(F.xxhash64(text).alias("h"), text.alias("text"))
+
+
+def sample_features(docs: DataFrame, codes: np.ndarray, counts: np.ndarray, rows: int = TRAIN_DOCS) -> tuple[np.ndarray, np.ndarray]:
+    """(features, codes) of about ``rows`` distinct texts: each code gives as many as the root of its count asks for."""
+    if not len(codes):
+        return np.zeros((0, TRIGRAMS + SHAPES), dtype=np.float32), codes
+    root = np.sqrt(counts)
+    share = {int(c): int(min(1 << 20, np.ceil((1 << 20) * rows * r / root.sum() / n))) for c, r, n in zip(codes, root, counts)}
+    found = _hashed(docs).mapInArrow(words.releasing(_feature_batches(share)), "h long, code long, x binary")
+    # Copies of one text share its hash and count once; the limit only guards against texts that repeat less than their code says.
+    table = found.groupBy("h", "code").agg(F.min("x").alias("x")).orderBy("h").limit(2 * rows).toArrow()
+    x = np.frombuffer(b"".join(table.column("x").to_pylist()), dtype=np.float16).reshape(-1, TRIGRAMS + SHAPES)
+    return x.astype(np.float32), np.asarray(table.column("code"))
+
+
+def _histogram_batches(shared):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        scorer, weak = shared.value
+        table = np.zeros(BINS, dtype=np.int64)
+        for batch in batches:
+            for block in words.blocks(batch.column("text")):
+                offsets = text_offsets(batch.column("text"), block)
+                good = (weak.posterior(code_of(measure(block, offsets))) < 0.1) & (np.diff(block.word_at) > 0)
+                place = np.minimum((scorer.scores(block, offsets)[good] * BINS).astype(np.int64), BINS - 1)
+                table += np.bincount(place, minlength=BINS)
+        at = np.flatnonzero(table)
+        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(table[at])], names=["bin", "n"])
+
+    return run
+
+
+def calibrated(docs: DataFrame, scorer: Scorer, weak: WeakLabels, keep: float = 0.999) -> float:
+    """The score that a share ``keep`` of all confidently good documents stay below, between 0.7 and 0.95."""
+    shared = docs.sparkSession.sparkContext.broadcast((scorer, weak))
+    found = _hashed(docs).select("text").mapInArrow(words.releasing(_histogram_batches(shared)), "bin long, n long").groupBy("bin").agg(F.sum("n").alias("n")).toArrow()
+    shared.destroy()
+    bins = np.zeros(BINS)
+    bins[np.asarray(found.column("bin"))] = np.asarray(found.column("n"))
+    if not bins.any():
+        return 0.7
+    at = int(np.searchsorted(np.cumsum(bins), keep * bins.sum()))
+    return float(np.clip((at + 1) / BINS, 0.7, 0.95))
+
+
+_WORDS = pa.schema([("toxic", pa.int32()), ("copy", pa.int64()), ("w", pa.list_(pa.int64()))])
+
+
+def _word_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(toxic, copy, w): the distinct words of labelled documents; near copies mostly share ``copy``, their smallest shingle."""
+    for batch in batches:
+        for block in words.blocks(batch.column("text"), lower=True):
+            keys = harm_keys(block)
+            shingles, at = words.shingle_sets(block, 3)
+            rows = range(len(block.word_at) - 1)
+            copy = [int(shingles[at[i] : at[i + 1]].min().view(np.int64)) if at[i] < at[i + 1] else 0 for i in rows]
+            own = [np.unique(keys[block.word_at[i] : block.word_at[i + 1]]).view(np.int64) for i in rows]
+            yield pa.RecordBatch.from_arrays([batch.column("toxic").slice(block.first_row, len(own)), pa.array(copy, type=pa.int64()), pa.array(own, type=pa.list_(pa.int64()))], schema=_WORDS)
+
+
+def fit_harm(docs: DataFrame, labels: DataFrame, rows: int = HARM_ROWS) -> tuple[np.ndarray, np.ndarray] | None:
+    """Hashes of harmful words from the labelled documents; None without labels of both kinds.
+
+    At most ``rows`` labels of each kind, those with the smallest hashes, are broadcast to the
+    documents (16 bytes each), whose words are counted in Spark.
+    """
+    usable = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull())
+    known = usable.select(F.col("doc_id").cast("long").alias("doc_id"), (F.col("toxic").cast("int") != 0).cast("int").alias("toxic"))
+    drawn = known.where("toxic = 1").orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows).unionByName(known.where("toxic = 0").orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows))
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    joined = texts.join(F.broadcast(drawn), "doc_id").select("text", "toxic")
+    found = joined.mapInArrow(words.releasing(_word_batches), "toxic int, copy long, w array<long>")
+    # Bounded by the sample: one row for each group of near copies.
+    single = Workspace(docs.sparkSession, "harm").put(found.groupBy("toxic", "copy").agg(F.min("w").alias("w")), "single", compact=True)
+    sizes = {r.toxic: r.n for r in single.groupBy("toxic").agg(F.count("*").alias("n")).collect()}
+    if not sizes.get(0) or not sizes.get(1):
+        return None
+    counts = single.select("toxic", F.explode("w").alias("w")).groupBy("w").agg(F.sum("toxic").alias("bad"), F.count("*").alias("n"))
+    table = counts.where(f"bad >= 3 AND bad * {sizes[0]}L > 20 * (n - bad) * {sizes[1]}L").toArrow()
+    keys, bad, n = (np.asarray(table.column(c)) for c in ("w", "bad", "n"))
+    return harmful_words(keys.view(np.uint64), bad.astype(np.float64), (n - bad).astype(np.float64), sizes[1], sizes[0])
 
 
 def fit_quality(docs: DataFrame, labels: DataFrame | None = None) -> tuple[Scorer, WeakLabels]:
-    """The weak-label model on the votes of all documents, the scorer on a bounded sample of them."""
+    """The weak-label model and the threshold on all documents, the scorer on a bounded sample of them."""
     codes, counts = count_votes(docs)
     weak = fit_weak_labels(codes, counts, len(LABELLERS)) if len(codes) else WeakLabels(0.1, np.tile([0.01, 0.2], (len(LABELLERS), 1)))
-    plain = docs.select(F.col("text").cast("string").alias("text"), *(["doc_id"] if labels is not None else []))
-    sized = plain.where(F.length("text").between(1, TRAIN_CHARS))
-    texts = [r.text for r in _hash_slice(sized.select("text"), "text", TRAIN_DOCS).collect()]
-    own = []
-    column = pa.array(texts, type=pa.string())
-    for block in words.blocks(column):
-        own.append(code_of(measure(block, text_offsets(column, block))))
-    bad = weak.posterior(np.concatenate(own)) if own else np.zeros(0)
-    scorer = fit_scorer(texts, bad)
+    x, own = sample_features(docs, codes, counts)
+    scorer = fit_scorer(x, weak.posterior(own))
+    scorer.threshold = calibrated(docs, scorer, weak)
     if labels is not None:
-        known = labels.where(F.col("toxic").isNotNull()).select("doc_id", "toxic")
-        joined = sized.where(F.shiftrightunsigned(F.xxhash64("doc_id"), 44) < _share(labels, HARM_ROWS // 4)).join(known, "doc_id")
-        rows = joined.select("text", "toxic").limit(HARM_ROWS // 2).collect()
-        scorer.harm = fit_harm([r.text for r in rows], np.array([int(r.toxic) for r in rows], dtype=np.int64)) if rows else None
+        scorer.harm = fit_harm(docs, labels)
     return scorer, weak
 
 
-def _share(df: DataFrame, rows: int) -> int:
-    return min(1 << 20, -(-rows * (1 << 20) // max(1, df.count())))
-
-
 def _score_batches(shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scorer, weak = shared.value
@@ -356,7 +453,8 @@ def _score_batches(shared):
                 offsets = text_offsets(column, block)
                 score, codes = scorer.scores(block, offsets), code_of(measure(block, offsets))
                 part = batch.slice(block.first_row, n)
-                extra = [pa.array(np.round(score, 6)), pa.array(score <= scorer.threshold), pa.array(np.round(weak.posterior(codes), 6)), pa.array(scorer.harmful(block))]
+                bad = weak.posterior(codes)
+                extra = [pa.array(np.round(score, 6)), pa.array((score <= scorer.threshold) & (bad < CONDEMNED)), pa.array(np.round(bad, 6)), pa.array(scorer.harmful(block))]
                 schema = pa.schema([*batch.schema, *_SCORED])
                 yield pa.RecordBatch.from_arrays([*part.columns, *extra], schema=schema)
 

@@ -187,3 +187,48 @@ def test_packing_through_spark_is_near_its_bound(spark):
     tight = packing.pack_pieces(pieces.where("length <= 500"), max_docs=5, max_cost=600_000)
     worst = tight.selectExpr("sequence_id", "length * length AS c").groupBy("sequence_id").agg({"c": "sum", "*": "count"}).collect()
     assert max(r["sum(c)"] for r in worst) <= 600_000 and max(r["count(1)"] for r in worst) <= 5
+
+
+def test_harmful_words_of_held_out_documents(spark):
+    """Rare harmful words count in sum, and the words of one text that was copied often do not."""
+    from pyspark.sql import functions as F
+
+    from snapdelta.llm import quality
+
+    rng = random.Random(6)
+    plain = [f"w{i}" for i in range(3000)]
+    harsh = [f"bad{i}" for i in range(30)]
+    template = [f"t{i}" for i in range(60)]
+
+    def text(toxic):
+        words = [rng.choice(plain) for _ in range(80)]
+        for _ in range(4 * toxic):
+            words.insert(rng.randrange(len(words)), rng.choice(harsh) + rng.choice(["", "!", ","]))
+        return " ".join(words)
+
+    rows = [(i, text(i % 8 == 0), int(i % 8 == 0)) for i in range(1600)]
+    rows += [(10_000 + i, " ".join(template + ["bad1", "bad2"]), 1) for i in range(60)]
+    rows += [(20_000, None, 1), (20_001, "", 0)]
+    table = spark.createDataFrame(rows, "doc_id long, text string, toxic int")
+    labels = table.where("doc_id % 2 = 0").select("doc_id", "toxic").unionByName(spark.createDataFrame([(None, 1), (1, None), (99_999, 1)], "doc_id long, toxic int"))
+    model = quality.Scorer(np.zeros(quality.TRIGRAMS), np.zeros(quality.SHAPES), 0.0, harm=quality.fit_harm(table, labels))
+    judged = quality.classify(table.withColumn("harmful", F.lit("old")), models=(model, quality.WeakLabels(0.1, np.tile([0.01, 0.2], (len(quality.LABELLERS), 1))))).where("doc_id % 2 = 1 AND doc_id < 10000").collect()
+    assert all(not r.harmful for r in judged if not r.toxic)
+    held = table.withColumn("text", F.lit("the " + " ".join(template))).limit(1)
+    assert not quality.classify(held, models=(model, quality.WeakLabels(0.1, np.tile([0.01, 0.2], (len(quality.LABELLERS), 1))))).first().harmful
+    fresh = spark.createDataFrame([(i, text(1), 1) for i in range(200)], "doc_id long, text string, toxic int")
+    caught = quality.classify(fresh, models=(model, quality.WeakLabels(0.1, np.tile([0.01, 0.2], (len(quality.LABELLERS), 1))))).where("harmful").count()
+    assert caught > 180
+    assert quality.fit_harm(table, labels.where("toxic = 1")) is None
+
+
+def test_classifier_takes_odd_rows(spark):
+    from snapdelta.llm import quality
+
+    rows = [(1, None, 5), (2, "", 5), (3, " \t\n", 5), (4, "word " * 60_000, 5), (4, "word " * 60_000, 5), (None, "A quiet sentence of a few plain words.", 5)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, bad_score int")
+    model = quality.fit_quality(docs)
+    found = sorted(quality.classify(docs, models=model).collect(), key=lambda r: (r.doc_id is None, r.doc_id or 0))
+    assert [r.accepted for r in found[:3]] == [False] * 3 and found[3] == found[4] and len(found) == 6
+    empty = docs.limit(0)
+    assert quality.classify(empty, models=quality.fit_quality(empty)).collect() == []

@@ -368,6 +368,8 @@ def test_quality_on_held_out_labels(spark):
     right = sum(r.accepted == bool(r.quality) for r in judged) / len(judged)
     kept = sum(r.accepted for r in judged if r.quality) / sum(bool(r.quality) for r in judged)
     assert right > 0.97 and kept > 0.98
+    flagged = [r for r in judged if r.harmful]
+    assert sum(bool(r.toxic) for r in flagged) >= 0.6 * sum(bool(r.toxic) for r in judged) and all(r.toxic for r in flagged)
     odd = quality.classify(docs_of(spark, [None, "", "  ", "Plain words of a small and quiet text."]).withColumn("accepted", F.lit("x")), None, quality.fit_quality(docs)).collect()
     assert [r.accepted for r in sorted(odd, key=lambda r: r.doc_id)] == [False, False, False, True]
     assert quality.classify(docs_of(spark, []).limit(0)).collect() == []
