@@ -43,7 +43,7 @@ VALUES = 80
 KEY_VALUES = 8
 WINDOW = 4
 #: Rows of a posting whose pairs are listed; in larger ones, shingles and rows of one comparison on full sets, and shingles of a block.
-HOT_ROWS = 512
+HOT_ROWS = 64
 DENSE_SHINGLES, DENSE_ROWS = 1 << 14, 512
 DENSE_BLOCK = 1 << 20
 #: Cells in which the frequencies of shingles are counted: an order by rarity is all that is taken from them.
