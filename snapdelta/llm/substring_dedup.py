@@ -19,8 +19,11 @@ sending every document past every shard, which would be quadratic:
 4. A shard with more than HOT_PIECES distinct pieces (a common phrase in ever new contexts)
    is cut into its windows, which are combined by a 128-bit hash, so no task grows with it.
 
-The automata are not broadcast: shards follow the anchor hash, as the text of a 100 TB
-corpus has no size bound that a broadcast could rely on.
+:func:`match_reference` is the plain form: automata of the shards of a bounded reference are
+broadcast one after another, documents stream past them, and the matching statistics give
+the maximal spans that also stand in the reference.  A corpus against itself has no such
+bound: its automata would be larger than its text, and every document would pass every
+shard.  There shards follow the anchor hash and only passages travel.
 
 Defined cases: a null or empty text has no words; texts with fewer words than a window keep
 all; a row with a null id neither removes nor loses words; rows that share an id never
@@ -254,6 +257,118 @@ class SuffixAutomaton:
         return owners
 
 
+class FlatAutomaton:
+    """A suffix automaton as arrays: links, lengths and transitions sorted by (state, word)."""
+
+    def __init__(self, shard: SuffixAutomaton, words_of: dict):
+        self.link, self.length = np.array(shard.link, dtype=np.int32), np.array(shard.length, dtype=np.int32)
+        edges = sorted((state, word, after) for state, own in enumerate(shard.next) for word, after in own.items())
+        self.keys = np.array([state * len(words_of) + word for state, word, _ in edges], dtype=np.int64)
+        self.after = np.array([after for _, _, after in edges], dtype=np.int32)
+        self.words = words_of
+
+    @property
+    def bytes(self) -> int:
+        return self.link.nbytes + self.length.nbytes + self.keys.nbytes + self.after.nbytes + sum(100 + len(w) for w in self.words)
+
+    def statistics(self, sequence: list[bytes]) -> np.ndarray:
+        """Length of the longest run of words that ends at each place and stands in the reference."""
+        out = np.zeros(len(sequence), dtype=np.int64)
+        state, size, total = 0, 0, len(self.words)
+        for place, text in enumerate(sequence):
+            word = self.words.get(text)
+            if word is None:
+                state, size = 0, 0
+                continue
+            while True:
+                key = state * total + word
+                at = int(np.searchsorted(self.keys, key))
+                if at < len(self.keys) and self.keys[at] == key:
+                    state, size = int(self.after[at]), size + 1
+                    break
+                if not state:
+                    size = 0
+                    break
+                state = int(self.link[state])
+                size = int(self.length[state])
+            out[place] = size
+        return out
+
+
+def reference_automaton(texts: list[str | None]) -> FlatAutomaton:
+    """The automaton of a shard of reference texts; matches do not run from one text into another."""
+    shard, words_of = SuffixAutomaton(), {}
+    for text in texts:
+        shard.add([words_of.setdefault(w, len(words_of)) for w in (text or "").encode("utf-8").translate(_BLANKS).split(b" ") if w], 0)
+    return FlatAutomaton(shard, words_of)
+
+
+_BLANKS = bytes(32 if i in (9, 10, 11, 12, 13) else i for i in range(256))
+#: Words of one reference shard, and of a whole reference that may be broadcast (shard by shard).
+SHARD_WORDS, REFERENCE_WORDS = 200_000, 20_000_000
+
+
+def maximal_spans(lengths: np.ndarray, least: int) -> list[tuple[int, int]]:
+    """[start, end) word ranges covered by matches of ``least`` words or more, joined where they touch."""
+    spans: list[list[int]] = []
+    for place in np.flatnonzero(lengths >= least).tolist():
+        low = place + 1 - int(lengths[place])
+        if spans and low <= spans[-1][1]:
+            spans[-1] = [min(low, spans[-1][0]), place + 1]
+            while len(spans) > 1 and spans[-1][0] <= spans[-2][1]:
+                spans[-2:] = [[min(spans[-2][0], spans[-1][0]), spans[-1][1]]]
+        else:
+            spans.append([low, place + 1])
+    return [tuple(s) for s in spans]
+
+
+_MATCHED = pa.schema([("id", pa.int64()), ("h", pa.int64()), ("s", pa.list_(pa.int64())), ("e", pa.list_(pa.int64()))])
+
+
+def _match_batches(shared, least: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shard = shared.value
+        for batch in batches:
+            rows = []
+            for doc, h, text in zip(batch.column("id").to_pylist(), batch.column("h").to_pylist(), batch.column("text")):
+                found = maximal_spans(shard.statistics([w for w in (text.as_py() or "").encode("utf-8").translate(_BLANKS).split(b" ") if w]), least)
+                if found:
+                    rows.append((doc, h, [a for a, _ in found], [b for _, b in found]))
+            if rows:
+                yield pa.RecordBatch.from_arrays([pa.array(c, type=f.type) for c, f in zip(zip(*rows), _MATCHED)], schema=_MATCHED)
+
+    return run
+
+
+def match_reference(docs: DataFrame, reference: DataFrame, least: int = WINDOW, shard_words: int = SHARD_WORDS, most: int = REFERENCE_WORDS) -> DataFrame:
+    """(doc_id, h, s, e): word ranges of documents that stand in a text of ``reference`` (column text), of ``least`` words or more.
+
+    The reference is cut into shards of about ``shard_words`` words (its longest text at least);
+    each is collected, made an automaton and broadcast in turn, and all documents stream past
+    it in a job of its own.  A reference of more than ``most`` words is refused: put it beside
+    the documents, with smaller ids, and use :func:`removal_spans`.  Null ids and texts match
+    nothing; rows that share an id are told apart by ``h``, the hash of the text.
+    """
+    spark = docs.sparkSession
+    plain = reference.select(F.col("text").cast("string").alias("text")).where("text IS NOT NULL").distinct()
+    sized = plain.withColumn("n", F.size(F.split("text", "[ \\t\\n\\r]+")).cast("long"))
+    total = sized.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    if total > most:
+        raise ValueError(f"a reference of {total} words is not broadcast: use removal_spans")
+    work = Workspace(spark, "reference")
+    count = max(1, -(-total // shard_words))
+    dealt = work.put(sized.withColumn("shard", F.pmod(F.xxhash64("text"), F.lit(count))), "shards", compact=True)
+    source, out = _source(docs).where("id IS NOT NULL AND text IS NOT NULL"), None
+    for k in range(count):
+        shard = reference_automaton([r.text for r in dealt.where(F.col("shard") == k).select("text").collect()])
+        shared = spark.sparkContext.broadcast(shard)
+        found = work.put(source.mapInArrow(words.releasing(_match_batches(shared, least)), "id long, h long, s array<long>, e array<long>"), f"spans{k}", compact=True)
+        shared.destroy()
+        out = found if out is None else out.unionByName(found)
+    work.drop("shards")
+    return out.groupBy(F.col("id").alias("doc_id"), "h").agg(F.flatten(F.collect_list("s")).alias("s"), F.flatten(F.collect_list("e")).alias("e"))
+
+
 _SPAN = pa.struct([("off", pa.int32()), ("len", pa.int32()), ("owner", pa.int64())])
 _RUN = pa.schema([("key", pa.int64()), ("px", pa.int64()), ("runs", pa.list_(_SPAN))])
 RUN = "key long, px long, runs array<struct<off:int,len:int,owner:bigint>>"

@@ -29,7 +29,7 @@ from snapdelta.session import Workspace
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
-# Words that stand in hosts of unwanted sites.
+# Words that stand in hosts of unwanted sites.  They seed the rejected examples where no rejected urls are given.
 SPAM_WORDS = (
     "casino", "poker", "jackpot", "slots", "betting", "gamble", "bonus", "lottery", "win",
     "pills", "pharma", "viagra", "cialis", "meds", "cheap", "discount", "replica", "coupon",
@@ -214,8 +214,12 @@ def _examples(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[byt
     for batch in batches:
         for k in range(0, batch.num_rows, BATCH_URLS):
             urls = [u.encode("utf-8", "replace") for u in batch.column(0).slice(k, BATCH_URLS).to_pylist()]
+            told = batch.column(1).slice(k, BATCH_URLS).to_pylist()
             for half in (0, 1):
-                for kind, some in enumerate(training_urls([u for u in urls if zlib.crc32(u) & 1 == half])):
+                mine = [(u, t) for u, t in zip(urls, told) if zlib.crc32(u) & 1 == half]
+                seeded = training_urls([u for u, t in mine if t is None])
+                for kind in (0, 1):
+                    some = seeded[kind] + [u for u, t in mine if t == kind]
                     if some:
                         yield 2 * half + kind, some
 
@@ -249,13 +253,20 @@ def _quantile(bins: np.ndarray, share: float, low: float) -> float:
     return low + BIN * min(at, len(bins) - 1)
 
 
-def fit_models(df: DataFrame, url: str = "url", keep: float = 0.995) -> UrlModel:
+def fit_models(df: DataFrame, url: str = "url", keep: float = 0.995, rejected: DataFrame | None = None) -> UrlModel:
     """Count every distinct url into the models; calibrate so that ``keep`` of the accepted pass.
 
-    Scores of the held-out half under models of the other half make the histogram.  If the
-    two held-out sets are separable the threshold is put in the middle of the gap.
+    ``rejected`` is a table with a column ``url`` of known unwanted urls: they are the rejected
+    examples, and all other urls of ``df`` the accepted ones.  Without it both sets come from
+    ``df`` and the seed words (see :func:`training_urls`).  Scores of the held-out half under
+    models of the other half make the histogram.  If the two held-out sets are separable the
+    threshold is put in the middle of the gap.
     """
-    urls = df.select(F.col(url).cast("string").alias("u")).where(F.col("u").isNotNull()).distinct()
+    urls = df.select(F.col(url).cast("string").alias("u"), F.lit(None if rejected is None else 0).cast("int").alias("told")).where(F.col("u").isNotNull())
+    if rejected is not None:
+        bad = rejected.select(F.col("url").cast("string").alias("u"), F.lit(1).alias("told")).where(F.col("u").isNotNull())
+        urls = urls.unionByName(bad)
+    urls = urls.groupBy("u").agg(F.max("told").alias("told"))
     work = Workspace(df.sparkSession, "urlModels")
     urls = work.put(urls, "urls", compact=True)
 

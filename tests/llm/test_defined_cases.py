@@ -232,3 +232,55 @@ def test_classifier_takes_odd_rows(spark):
     assert [r.accepted for r in found[:3]] == [False] * 3 and found[3] == found[4] and len(found) == 6
     empty = docs.limit(0)
     assert quality.classify(empty, models=quality.fit_quality(empty)).collect() == []
+
+
+def test_documents_stream_past_broadcast_automata(spark):
+    """Matching statistics against every window of every reference text, over one shard and many."""
+    from snapdelta.llm import substring_dedup as sd
+
+    rng = random.Random(3)
+    pool = [f"w{i}" for i in range(25)]
+    reference = [" ".join(rng.choice(pool) for _ in range(rng.randint(0, 60))) for _ in range(12)] + [None, "", "one"]
+    texts = [None, "", "  \t\n"]
+    for _ in range(30):
+        words_ = [rng.choice(pool) for _ in range(rng.randint(0, 50))]
+        take = (rng.choice(reference) or "").split()
+        if take:
+            a = rng.randrange(len(take))
+            words_[rng.randint(0, len(words_)) : 0] = take[a : a + rng.randint(1, 30)]
+        texts.append(" \n".join(words_))
+    least = 6
+    windows = {tuple(r.split()[i : i + least]) for r in reference if r for i in range(len(r.split()) - least + 1)}
+    expected = {}
+    for doc, text in enumerate(texts):
+        w = (text or "").split()
+        covered = sorted({i + k for i in range(len(w) - least + 1) if tuple(w[i : i + least]) in windows for k in range(least)})
+        if covered:
+            expected[doc] = covered
+    docs = spark.createDataFrame([(i, t, "x") for i, t in enumerate(texts)], "doc_id long, text string, h string")
+    table = spark.createDataFrame([(t,) for t in reference], "text string")
+    for shard_words in (10_000, 40):
+        found = sd.match_reference(docs, table, least, shard_words).collect()
+        assert {r.doc_id: sorted({k for a, b in zip(r.s, r.e) for k in range(a, b)}) for r in found} == expected
+    assert sd.match_reference(docs, table.limit(0), least).collect() == []
+    with pytest.raises(ValueError):
+        sd.match_reference(docs, table, least, most=10)
+    assert sd.reference_automaton([r for r in reference if r]).bytes > 0
+    assert sd.maximal_spans(np.array([0, 1, 2, 3, 1, 2, 3, 4, 0, 0, 3]), 3) == [(1, 11)]
+    assert sd.maximal_spans(np.array([0, 0, 3, 0, 0, 0, 2, 3, 4]), 3) == [(0, 3), (5, 9)]
+
+
+def test_url_models_from_given_examples(spark):
+    from snapdelta.llm import url_filter
+
+    rng = random.Random(5)
+    word = lambda letters: "".join(rng.choice(letters) for _ in range(8))
+    good = [(f"https://{word('abcdefgh')}.org/{word('abcdefgh')}",) for _ in range(300)]
+    bad = [(f"https://{word('stuvwxyz')}.org/{word('stuvwxyz')}",) for _ in range(300)]
+    urls, known = spark.createDataFrame(good[:200] + bad[:100], "url string"), spark.createDataFrame(bad[:200] + [(None,)], "url string")
+    model = url_filter.fit_models(urls, rejected=known)
+    scores = model.scores([u[0].encode() for u in good[200:] + bad[200:]])
+    assert (scores[:100] > model.threshold).mean() > 0.95 and (scores[100:] <= model.threshold).mean() > 0.95
+    odd = spark.createDataFrame([(1, None, "x"), (2, "", "x"), (3, "no scheme", "x"), (4, "https://" + "a" * 50_000 + ".org/", "x"), (4, "https://" + "a" * 50_000 + ".org/", "x")], "page_id long, url string, verdict string")
+    judged = url_filter.filter_urls(odd, url_filter.PAGE_RULES, model).orderBy("page_id").collect()
+    assert [r.host for r in judged[:3]] == ["", "", ""] and judged[0].verdict == judged[1].verdict == "allow" and judged[3] == judged[4]
