@@ -4,6 +4,11 @@ Each stage works on everything its predecessor kept, and its decisions take effe
 documents go, one document of each near-duplicate group stays, repeated passages are cut out
 of the texts, and what is left is packed into sequences.  All stages but the last return the
 columns of ``documents``.
+
+Defined cases, alike in all stages: extra columns of the input go, whatever their names;
+equal rows are treated alike; rows with a null ``doc_id`` are judged and packed like others,
+but neither match nor are matched by other documents; texts of any length are taken whole;
+an empty table gives an empty result.  What null and empty texts mean is said at each stage.
 """
 
 from __future__ import annotations
@@ -19,13 +24,16 @@ COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the classifier accepts and that hold no harmful wording stay."""
+    """Documents that the classifier accepts and that hold no harmful wording stay; null texts and texts without words go."""
     judged = quality.classify(docs.select(*COLUMNS), read_table(spark, sf_dir, "labels"))
     return judged.where(F.col("accepted") & ~F.col("harmful")).select(*COLUMNS)
 
 
 def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the smallest id of each group at similarity 0.8 on five words stays."""
+    """The document with the smallest id of each group at similarity 0.8 on five words stays.
+
+    Documents without words have nothing in common and stay; of equal rows of a kept id one stays.
+    """
     work = Workspace(spark, "neardup-stage")
     groups = work.put(minhash_forest.near_duplicates(docs, 5, (80, 100)), "groups", compact=True)
     left = docs.join(_small(groups.where(~F.col("kept")).select("doc_id")), "doc_id", "left_anti")
@@ -42,7 +50,10 @@ def _small(ids: DataFrame) -> DataFrame:
 
 
 def substring_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Words in passages of 50 words or more that an earlier document holds go; emptied documents go with them."""
+    """Words in passages of 50 words or more that an earlier document holds go; emptied documents go with them.
+
+    Documents that had no words stay as they are, null texts too; a text that loses nothing keeps its white space.
+    """
     cut = substring_dedup.remove_repeats(docs, keep=("lang", "source", "n_chars"), original=True)
     touched = F.col("n_removed") > 0
     text = F.when(touched, F.col("kept")).otherwise(F.col("text"))
@@ -52,7 +63,7 @@ def substring_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of the remaining documents with their sequence and offset."""
+    """Pieces of the remaining documents with their sequence and offset; a null or empty text is one piece with the end id."""
     return packing.pack_documents(docs, _tokenizer_assets.path("word_bpe_49k.json"))
 
 
