@@ -56,6 +56,11 @@ def meet(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.flatnonzero(hit), order[place[hit]]
 
 
+def _repeats(codes: np.ndarray) -> bool:
+    ordered = np.sort(codes)
+    return bool((ordered[1:] == ordered[:-1]).any())
+
+
 def same(x, y) -> bool:
     """Equality of plain Python values in which NaN equals NaN."""
     if isinstance(x, float) and isinstance(y, float):
@@ -116,7 +121,7 @@ class ArrayWindow:
         tables, codes, rest = (old, new), [], []
         for side, table in enumerate(tables):
             own = key_codes(table, self.keys)
-            if len(np.unique(own)) < len(own) or len(meet(own, self.waiting[side].codes)[0]):
+            if _repeats(own) or len(meet(own, self.waiting[side].codes)[0]):
                 raise SnapshotError("repeated keys in one snapshot: use diff_multiset, or last_by first")
             codes.append(own)
             rest.append(np.arange(len(own)))

@@ -181,8 +181,8 @@ def log_schema(frame: DataFrame, spec: SnapshotSpec) -> T.StructType:
 def read_paired(spark: SparkSession, old: str | list[str], new: str | list[str], spec: SnapshotSpec, aging_rows: int = 55_000, halo_rows: int | None = None, segments: int | None = None) -> DataFrame:
     """Change log of two stored snapshots (paths or file lists), read in step without a shuffle.
 
-    ``halo_rows`` defaults to the aging capacity; ``segments`` to ranges of RANGE_ROWS rows, at
-    least one for each core.  Any key columns; repeated or null keys fail.
+    ``halo_rows`` defaults to the aging capacity; ``segments`` to ranges of RANGE_ROWS rows, or one
+    for each core as long as a range is four halos wide.  Any key columns; repeated or null keys fail.
     """
     from pyspark.sql.pandas.types import to_arrow_schema
 
@@ -190,8 +190,10 @@ def read_paired(spark: SparkSession, old: str | list[str], new: str | list[str],
     schema = log_schema(frame, spec)
     sides = [stored_snapshot(spark, _files_of(spark, p, spec)) for p in (old, new)]
     total = max(s.rows for s in sides)
-    segments = segments or max(spark.sparkContext.defaultParallelism, -(-total // RANGE_ROWS))
-    plan = PairedPlan(*sides, tuple(spec.key), tuple(spec.values(frame)), aging_rows, aging_rows if halo_rows is None else halo_rows, segments)
+    halo = aging_rows if halo_rows is None else halo_rows
+    worth = min(spark.sparkContext.defaultParallelism, total // max(1, 4 * halo))
+    segments = segments or max(1, worth, -(-total // RANGE_ROWS))
+    plan = PairedPlan(*sides, tuple(spec.key), tuple(spec.values(frame)), aging_rows, halo, segments)
     ranges, arrow = plan.ranges(), to_arrow_schema(schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
