@@ -8,7 +8,7 @@ text or not with the whole page as context.  The main blocks, joined, are the ar
 The network is trained here, on pages that a generator writes with known labels: articles
 in many kinds of containers among menus, headers, footers, sidebars, notices, adverts,
 forms and reader comments.  Training is deterministic, bounded (TRAIN_PAGES) and takes
-seconds; the weights (about 150 kB) are broadcast.
+seconds in one task; the weights (about 150 kB) are broadcast.
 
 Defined cases: a null or empty page has an empty text; unclosed and misnested tags are
 closed as browsers do for blocks; scripts, styles, comments and the head give no block, and
@@ -30,7 +30,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from snapdelta.llm import words as word_blocks
@@ -513,6 +513,22 @@ def trained() -> Labeller:
     return _TRAINED[0]
 
 
+def _weights(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for _ in batches:
+        w = trained().w
+        yield pa.RecordBatch.from_arrays([pa.array(sorted(w)), pa.array([w[k].tobytes() for k in sorted(w)], type=pa.binary())], names=["name", "w"])
+
+
+def trained_by_task(spark: SparkSession) -> Labeller:
+    """The labeller, trained in one small task: workers run single-threaded algebra, which suits matrices of this size."""
+    if not _TRAINED:
+        labeller = Labeller()
+        for row in spark.range(0, 1, 1, 1).mapInArrow(word_blocks.releasing(_weights), "name string, w binary").collect():
+            labeller.w[row.name] = np.frombuffer(row.w, dtype=np.float32).reshape(labeller.w[row.name].shape).copy()
+        _TRAINED.append(labeller)
+    return _TRAINED[0]
+
+
 def label_pages(labeller: Labeller, pages: list[list[Leaf]], batch_blocks: int = 4096) -> list[np.ndarray]:
     """Main-text flags for the blocks of each page; pages of like length share a batch."""
     flags: list[np.ndarray] = [np.zeros(0, dtype=bool)] * len(pages)
@@ -556,7 +572,7 @@ def extract_text(pages: DataFrame, column: str = "html", labeller: Labeller | No
     """Replace the html column by text, n_blocks and n_main; no shuffle, one row per page."""
     names = {f.name for f in _OUT}
     pages = pages.drop(*[c for c in pages.columns if c.lower() in names and c != column]).withColumn(column, F.col(column).cast("string"))
-    shared = pages.sparkSession.sparkContext.broadcast(labeller or trained())
+    shared = pages.sparkSession.sparkContext.broadcast(labeller or trained_by_task(pages.sparkSession))
     kinds = [f"`{f.name}` {f.dataType.simpleString()}" for f in pages.schema if f.name != column]
     return pages.mapInArrow(word_blocks.releasing(_extract_batches(shared, column)), ", ".join([*kinds, "text string", "n_blocks int", "n_main int"]))
 
