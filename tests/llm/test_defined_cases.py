@@ -284,3 +284,17 @@ def test_url_models_from_given_examples(spark):
     odd = spark.createDataFrame([(1, None, "x"), (2, "", "x"), (3, "no scheme", "x"), (4, "https://" + "a" * 50_000 + ".org/", "x"), (4, "https://" + "a" * 50_000 + ".org/", "x")], "page_id long, url string, verdict string")
     judged = url_filter.filter_urls(odd, url_filter.PAGE_RULES, model).orderBy("page_id").collect()
     assert [r.host for r in judged[:3]] == ["", "", ""] and judged[0].verdict == judged[1].verdict == "allow" and judged[3] == judged[4]
+
+
+@pytest.mark.parametrize("limit", [0, 2_000_000])
+def test_substring_dedup_with_and_without_broadcast_keys(spark, monkeypatch, limit):
+    from snapdelta.llm import substring_dedup as sd
+
+    monkeypatch.setattr(sd, "BROADCAST_KEYS", limit)
+    rng = random.Random(2)
+    words_ = [f"w{i}" for i in range(300)]
+    passage = [rng.choice(words_) for _ in range(60)]
+    texts = [" ".join([rng.choice(words_) for _ in range(80)] + passage * (i % 2)) for i in range(12)] + [None, "", " ".join(passage), " ".join(passage)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    found = {r.doc_id: r.n_removed for r in sd.substring_digests(docs).collect()}
+    assert found == {i: 60 if (i % 2 and 1 < i < 12) or i > 13 else 0 for i in range(16)}

@@ -44,7 +44,9 @@ def test_quality_stage_on_odd_rows(spark):
     assert set(found) <= set(rows_of(docs)) and all(found.count(r) == rows_of(docs).count(r) for r in set(found))
 
 
-def test_near_dedup_stage_on_odd_rows(spark):
+@pytest.mark.parametrize("few", [0, 2_000_000])
+def test_near_dedup_stage_on_odd_rows(spark, monkeypatch, few):
+    monkeypatch.setattr(corpus_pipeline, "FEW_IDS", few)
     found = rows_of(corpus_pipeline.near_dedup_stage(spark, odd_docs(spark), SF))
     ids = [i for i, _ in found]
     # Of equal and near texts the smallest id stays; rows without words or without an id stay; equal rows of a kept id become one.
