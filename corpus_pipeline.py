@@ -21,6 +21,8 @@ from snapdelta.llm import minhash_forest, packing, quality, substring_dedup
 from snapdelta.session import Workspace, read_table
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
+#: Ids that may be broadcast (8 bytes each).
+FEW_IDS = 2_000_000
 
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -46,7 +48,7 @@ def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 def _small(ids: DataFrame) -> DataFrame:
     """Broadcast ids while they are few (16 MB at most); beyond that the join shuffles."""
-    return F.broadcast(ids) if ids.count() <= 2_000_000 else ids
+    return F.broadcast(ids) if ids.count() <= FEW_IDS else ids
 
 
 def substring_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

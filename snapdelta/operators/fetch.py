@@ -5,9 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Files named in a pruning filter, and locators broadcast to pick rows; beyond these a join does it.
+#: Files named in a pruning filter, and locators broadcast to pick rows (some 200 bytes each with their path); beyond these a join does it.
 FILE_LIMIT = 2_000
-LOCATOR_LIMIT = 2_000_000
+LOCATOR_LIMIT = 1_000_000
 
 
 def fetch_rows(df: DataFrame, found: DataFrame) -> DataFrame:

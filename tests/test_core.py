@@ -155,7 +155,12 @@ def stored(spark):
     return work.put(df.repartitionByRange(4, "k"), "snapshot", ordered=True)
 
 
-def test_locators_fetch_only_touched_files(spark, stored):
+@pytest.mark.parametrize("files,locators", [(2_000, 2_000_000), (0, 2_000_000), (2_000, 0)])
+def test_locators_fetch_only_touched_files(spark, stored, monkeypatch, files, locators):
+    from snapdelta.operators import fetch
+
+    monkeypatch.setattr(fetch, "FILE_LIMIT", files)
+    monkeypatch.setattr(fetch, "LOCATOR_LIMIT", locators)
     prev = stored.withColumn("a", F.when(F.col("k") == 7, F.lit("old")).otherwise(F.col("a"))).where("k <> 9").unionByName(spark.createDataFrame([(999, "gone", 1)], KIND))
     for method in (jd.diff_merge_locator, jd.diff_hash_locator):
         assert log_of(method(digest_snapshot(prev, SPEC), stored, SPEC)) == [("delete", 999, None, None), ("insert", 9, "v9", 18), ("update", 7, "v7", 14)]
