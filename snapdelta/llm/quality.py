@@ -1,15 +1,16 @@
 """Quality classifier: a weak-label model over heuristic labellers trains a hashed linear scorer.
 
 1. One pass reads every text and gives the votes of overlapping heuristic labellers (good,
-   bad or no opinion) as one small code.
+   bad or no opinion) as one small code, stored beside the text's hash.
 2. The codes of all documents are counted (at most 3^labellers rows) and expectation-
    maximisation on the counts estimates how accurate each labeller is, without any true
    label.  Every code gets a posterior probability of being bad.
-3. A sample of at most TRAIN_DOCS distinct texts, drawn evenly over the codes so that rare
+3. A sample of about TRAIN_DOCS distinct texts, drawn evenly over the codes so that rare
    kinds are in it, trains a logistic model over hashed byte trigrams and word shapes on the
    posteriors.  Texts of any length take part: only their features travel.
-4. One more pass scores every document into a histogram, and the threshold is the score that
-   all but one in a thousand of the corpus's confidently good documents stay below.
+4. A second pass over the texts scores every document, and the rows are stored with their
+   scores.  The threshold is the score that all but one in a thousand of the corpus's
+   confidently good documents stay below, from a histogram of all stored scores.
 A document is accepted if its score is no higher and its own votes do not condemn it.
 
 A second, equally hashed model marks harmful wording.  At most HARM_ROWS labelled rows of each
@@ -267,12 +268,12 @@ def harm_keys(block: words.Block) -> np.ndarray:
 
 
 def fit_scorer(x: np.ndarray, bad: np.ndarray, steps: int = 300, rate: float = 0.5, decay: float = 1e-4) -> Scorer:
-    """Logistic regression on soft labels, by Adam on the whole sample; features are scaled by their spread."""
+    """Logistic regression on soft labels, by Adam on the whole sample; features are scaled by their spread, in place."""
     if not len(x):
         return Scorer(np.zeros(TRIGRAMS), np.zeros(SHAPES), 0.0)
     spread = x.std(axis=0) + 2e-3
     weight = np.where(bad > 0.5, 0.5 / max(1e-9, (bad > 0.5).sum()), 0.5 / max(1e-9, (bad <= 0.5).sum()))
-    x = x / spread
+    x /= spread
     w, b = np.zeros(x.shape[1], dtype=np.float32), 0.0
     m = v = np.zeros(x.shape[1] + 1)
     for t in range(1, steps + 1):
@@ -300,96 +301,71 @@ def harmful_words(keys: np.ndarray, bad: np.ndarray, fine: np.ndarray, n_bad: in
     return keys[pick], (fine[pick] == 0) & (bad[pick] >= FREQUENT * n_bad)
 
 
+_CODED = pa.schema([("h", pa.int64()), ("code", pa.int64())])
+
+
 def _vote_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        column = batch.column(0)
+        column = batch.column("text")
         for block in words.blocks(column):
-            yield pa.RecordBatch.from_arrays([pa.array(code_of(measure(block, text_offsets(column, block))))], names=["code"])
+            codes = code_of(measure(block, text_offsets(column, block)))
+            yield pa.RecordBatch.from_arrays([batch.column("h").slice(block.first_row, len(codes)), pa.array(codes)], schema=_CODED)
 
 
-def count_votes(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
-    """Vote codes and their counts over all documents: at most 3^labellers rows."""
-    coded = docs.select(F.col("text").cast("string").alias("text")).mapInArrow(words.releasing(_vote_batches), "code long")
-    rows = coded.groupBy("code").agg(F.count("*").alias("n")).orderBy("code").collect()
-    return np.array([r.code for r in rows], dtype=np.int64), np.array([r.n for r in rows], dtype=np.float64)
+def _hashed(docs: DataFrame) -> DataFrame:
+    text = F.col("text").cast("string")
+    return docs.select(F.xxhash64(text).alias("h"), text.alias("text"))
 
 
-_ROW = pa.schema([("h", pa.int64()), ("code", pa.int64()), ("x", pa.binary())])
+def vote_codes(docs: DataFrame, work: Workspace) -> DataFrame:
+    """(h, code): text hash and votes of every document, stored."""
+    return work.put(_hashed(docs).mapInArrow(words.releasing(_vote_batches), "h long, code long"), "codes")
 
 
-def _feature_batches(shares: dict[int, int]):
-    """Features of the texts whose hash falls into the share (of 2^20) of their vote code."""
+def count_votes(coded: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """Vote codes and their counts over all documents: at most 3^labellers rows."""
+    rows = coded.groupBy("code").agg(F.count("*").alias("n")).orderBy("code").collect()
+    return np.array([r.code for r in rows], dtype=np.int64), np.array([r.n for r in rows], dtype=np.float64)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known = np.array(sorted(shares), dtype=np.int64)
-        share = np.array([shares[c] for c in known.tolist()], dtype=np.int64)
-        for batch in batches:
-            hashes = np.asarray(batch.column("h"))
-            for block in words.blocks(batch.column("text")):
-                offsets = text_offsets(batch.column("text"), block)
-                codes = code_of(measure(block, offsets))
-                h = hashes[block.first_row : block.first_row + len(codes)]
-                mine = (h.view(np.uint64) >> np.uint64(44)).astype(np.int64) < share[np.searchsorted(known, codes)]
-                some = np.flatnonzero(mine & (np.diff(offsets) > 0))
-                if not len(some):
-                    continue
-                gram, gram_at, shape, shape_at = features(block, offsets)
-                rows = {}
-                for i in some.tolist():
-                    g, s = gram[gram_at[i] : gram_at[i + 1]], shape[shape_at[i] : shape_at[i + 1]]
-                    if h[i] not in rows:
-                        x = np.concatenate([np.bincount(g, minlength=TRIGRAMS) / (len(g) + 60), np.bincount(s, minlength=SHAPES) / (len(s) + 12)])
-                        rows[int(h[i])] = (int(codes[i]), x.astype(np.float16).tobytes())
-                yield pa.RecordBatch.from_arrays([pa.array(list(rows), type=pa.int64()), pa.array([r[0] for r in rows.values()], type=pa.int64()), pa.array([r[1] for r in rows.values()], type=pa.binary())], schema=_ROW)
 
-    return run
+_ROW = pa.schema([("h", pa.int64()), ("x", pa.binary())])
 
 
-def _hashed(docs: DataFrame) -> DataFrame:
-    text = F.col("text").cast("string")
-    return docs.select(F.xxhash64(text).alias("h"), text.alias("text"))
+def _feature_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Features of each text, in half precision."""
+    for batch in batches:
+        for block in words.blocks(batch.column("text")):
+            gram, gram_at, shape, shape_at = features(block, text_offsets(batch.column("text"), block))
+            rows = []
+            for i in range(len(gram_at) - 1):
+                g, s = gram[gram_at[i] : gram_at[i + 1]], shape[shape_at[i] : shape_at[i + 1]]
+                x = np.concatenate([np.bincount(g, minlength=TRIGRAMS) / (len(g) + 60), np.bincount(s, minlength=SHAPES) / (len(s) + 12)])
+                rows.append(x.astype(np.float16).tobytes())
+            yield pa.RecordBatch.from_arrays([batch.column("h").slice(block.first_row, len(rows)), pa.array(rows, type=pa.binary())], schema=_ROW)
 
 
-def sample_features(docs: DataFrame, codes: np.ndarray, counts: np.ndarray, rows: int = TRAIN_DOCS) -> tuple[np.ndarray, np.ndarray]:
-    """(features, codes) of about ``rows`` distinct texts: each code gives as many as the root of its count asks for."""
+def sample_features(docs: DataFrame, coded: DataFrame, codes: np.ndarray, counts: np.ndarray, rows: int = TRAIN_DOCS) -> tuple[np.ndarray, np.ndarray]:
+    """(features, codes) of about ``rows`` distinct texts, 2 * rows at most: each code gives as many as the root of its count asks for.
+
+    The texts are picked by hash, so copies of one text are one row; the picked hashes are
+    broadcast to the texts, and only those texts leave the JVM.
+    """
     if not len(codes):
         return np.zeros((0, TRIGRAMS + SHAPES), dtype=np.float32), codes
     root = np.sqrt(counts)
-    share = {int(c): int(min(1 << 20, np.ceil((1 << 20) * rows * r / root.sum() / n))) for c, r, n in zip(codes, root, counts)}
-    found = _hashed(docs).mapInArrow(words.releasing(_feature_batches(share)), "h long, code long, x binary")
-    # Copies of one text share its hash and count once; the limit only guards against texts that repeat less than their code says.
-    table = found.groupBy("h", "code").agg(F.min("x").alias("x")).orderBy("h").limit(2 * rows).toArrow()
-    x = np.frombuffer(b"".join(table.column("x").to_pylist()), dtype=np.float16).reshape(-1, TRIGRAMS + SHAPES)
-    return x.astype(np.float32), np.asarray(table.column("code"))
-
-
-def _histogram_batches(shared):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        scorer, weak = shared.value
-        table = np.zeros(BINS, dtype=np.int64)
-        for batch in batches:
-            for block in words.blocks(batch.column("text")):
-                offsets = text_offsets(batch.column("text"), block)
-                good = (weak.posterior(code_of(measure(block, offsets))) < 0.1) & (np.diff(block.word_at) > 0)
-                place = np.minimum((scorer.scores(block, offsets)[good] * BINS).astype(np.int64), BINS - 1)
-                table += np.bincount(place, minlength=BINS)
-        at = np.flatnonzero(table)
-        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(table[at])], names=["bin", "n"])
-
-    return run
-
-
-def calibrated(docs: DataFrame, scorer: Scorer, weak: WeakLabels, keep: float = 0.999) -> float:
-    """The score that a share ``keep`` of all confidently good documents stay below, between 0.7 and 0.95."""
-    shared = docs.sparkSession.sparkContext.broadcast((scorer, weak))
-    found = _hashed(docs).select("text").mapInArrow(words.releasing(_histogram_batches(shared)), "bin long, n long").groupBy("bin").agg(F.sum("n").alias("n")).toArrow()
-    shared.destroy()
-    bins = np.zeros(BINS)
-    bins[np.asarray(found.column("bin"))] = np.asarray(found.column("n"))
-    if not bins.any():
-        return 0.7
-    at = int(np.searchsorted(np.cumsum(bins), keep * bins.sum()))
-    return float(np.clip((at + 1) / BINS, 0.7, 0.95))
+    shares = [(int(c), int(min(1 << 20, np.ceil((1 << 20) * rows * r / root.sum() / n)))) for c, r, n in zip(codes, root, counts)]
+    share = F.broadcast(docs.sparkSession.createDataFrame(shares, "code long, share long"))
+    drawn = coded.join(share, "code").where(F.shiftrightunsigned("h", 44) < F.col("share")).select("h", "code").distinct().orderBy("h").limit(2 * rows)
+    picked = {r.h: r.code for r in drawn.collect()}
+    wanted = F.broadcast(docs.sparkSession.createDataFrame([(h,) for h in picked], "h long"))
+    texts = _hashed(docs).where(F.length("text") > 0).join(wanted, "h", "left_semi").dropDuplicates(["h"])
+    table = texts.mapInArrow(words.releasing(_feature_batches), "h long, x binary").toArrow().combine_chunks()
+    order = np.argsort(np.asarray(table.column("h")))
+    x = np.empty((len(order), TRIGRAMS + SHAPES), dtype=np.float32)
+    column = table.column("x")
+    for i, at in enumerate(order.tolist()):
+        x[i] = np.frombuffer(column[at].as_buffer(), dtype=np.float16)
+    return x, np.array([picked[h] for h in np.asarray(table.column("h"))[order].tolist()], dtype=np.int64)
 
 
 _WORDS = pa.schema([("toxic", pa.int32()), ("copy", pa.int64()), ("w", pa.list_(pa.int64()))])
@@ -431,12 +407,14 @@ def fit_harm(docs: DataFrame, labels: DataFrame, rows: int = HARM_ROWS) -> tuple
 
 
 def fit_quality(docs: DataFrame, labels: DataFrame | None = None) -> tuple[Scorer, WeakLabels]:
-    """The weak-label model and the threshold on all documents, the scorer on a bounded sample of them."""
-    codes, counts = count_votes(docs)
+    """The weak-label model on all documents, the scorer on a bounded sample of them; its threshold is still to be calibrated."""
+    work = Workspace(docs.sparkSession, "quality")
+    coded = vote_codes(docs, work)
+    codes, counts = count_votes(coded)
     weak = fit_weak_labels(codes, counts, len(LABELLERS)) if len(codes) else WeakLabels(0.1, np.tile([0.01, 0.2], (len(LABELLERS), 1)))
-    x, own = sample_features(docs, codes, counts)
+    x, own = sample_features(docs, coded, codes, counts)
+    work.drop()
     scorer = fit_scorer(x, weak.posterior(own))
-    scorer.threshold = calibrated(docs, scorer, weak)
     if labels is not None:
         scorer.harm = fit_harm(docs, labels)
     return scorer, weak
@@ -451,25 +429,53 @@ def _score_batches(shared):
             for block in words.blocks(column):
                 n = len(block.word_at) - 1
                 offsets = text_offsets(column, block)
-                score, codes = scorer.scores(block, offsets), code_of(measure(block, offsets))
+                score, bad = scorer.scores(block, offsets), weak.posterior(code_of(measure(block, offsets)))
                 part = batch.slice(block.first_row, n)
-                bad = weak.posterior(codes)
-                extra = [pa.array(np.round(score, 6)), pa.array((score <= scorer.threshold) & (bad < CONDEMNED)), pa.array(np.round(bad, 6)), pa.array(scorer.harmful(block))]
+                extra = [pa.array(np.round(score, 6)), pa.array(np.round(bad, 6)), pa.array(scorer.harmful(block)), pa.array(np.diff(block.word_at) > 0)]
                 schema = pa.schema([*batch.schema, *_SCORED])
                 yield pa.RecordBatch.from_arrays([*part.columns, *extra], schema=schema)
 
     return run
 
 
-_SCORED = [pa.field("bad_score", pa.float64()), pa.field("accepted", pa.bool_()), pa.field("weak_bad", pa.float64()), pa.field("harmful", pa.bool_())]
-SCORED = "bad_score double, accepted boolean, weak_bad double, harmful boolean"
+_SCORED = [pa.field("bad_score", pa.float64()), pa.field("weak_bad", pa.float64()), pa.field("harmful", pa.bool_()), pa.field("_worded", pa.bool_())]
+SCORED = "bad_score double, weak_bad double, harmful boolean, _worded boolean"
 
 
-def classify(docs: DataFrame, labels: DataFrame | None = None, models: tuple[Scorer, WeakLabels] | None = None) -> DataFrame:
-    """Add bad_score, accepted, weak_bad and harmful to every row."""
-    models = models or fit_quality(docs, labels)
+def scored(docs: DataFrame, models: tuple[Scorer, WeakLabels]) -> DataFrame:
+    """Every row with bad_score, weak_bad, harmful, and whether the text has words."""
     shared = docs.sparkSession.sparkContext.broadcast(models)
-    names = {f.name for f in _SCORED}
-    docs = docs.drop(*[c for c in docs.columns if c.lower() in names])
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
     return docs.mapInArrow(words.releasing(_score_batches(shared)), f"{kinds}, {SCORED}")
+
+
+def calibrated(rows: DataFrame, keep: float = 0.999) -> float:
+    """The score that a share ``keep`` of all confidently good rows stay below, between 0.7 and 0.95."""
+    place = F.least(F.floor(F.col("bad_score") * BINS), F.lit(BINS - 1)).cast("int").alias("bin")
+    found = {r.bin: r.n for r in rows.where("_worded AND weak_bad < 0.1").groupBy(place).agg(F.count("*").alias("n")).collect()}
+    bins = np.zeros(BINS)
+    bins[list(found)] = list(found.values())
+    if not bins.any():
+        return 0.7
+    at = int(np.searchsorted(np.cumsum(bins), keep * bins.sum()))
+    return float(np.clip((at + 1) / BINS, 0.7, 0.95))
+
+
+def classify(docs: DataFrame, labels: DataFrame | None = None, models: tuple[Scorer, WeakLabels] | None = None, keep_text: bool = True) -> DataFrame:
+    """Add bad_score, accepted, weak_bad and harmful to every row.
+
+    Without ``models`` they are fitted here, and the scored rows are stored so that the threshold
+    can be read off all of them; the text is stored too, unless ``keep_text`` is false.
+    """
+    names = {"bad_score", "accepted", "weak_bad", "harmful", "_worded"}
+    docs = docs.drop(*[c for c in docs.columns if c.lower() in names])
+    if models is not None:
+        scorer, rows = models[0], scored(docs, models)
+        threshold = scorer.threshold
+    else:
+        rows = scored(docs, fit_quality(docs, labels))
+        rows = Workspace(docs.sparkSession, "quality").put(rows if keep_text else rows.drop("text"), "scored")
+        threshold = calibrated(rows)
+    accepted = (F.col("bad_score") <= F.lit(threshold)) & (F.col("weak_bad") < F.lit(CONDEMNED)) & F.col("_worded")
+    rows = rows if keep_text or "text" not in rows.columns else rows.drop("text")
+    return rows.withColumn("accepted", accepted).drop("_worded")

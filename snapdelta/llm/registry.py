@@ -34,7 +34,7 @@ def op5_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents").select("doc_id", "text")
-    return quality.classify(docs, read_table(spark, sf_dir, "labels")).drop("text")
+    return quality.classify(docs, read_table(spark, sf_dir, "labels"), keep_text=False)
 
 
 def op7_html_extract(spark: SparkSession, sf_dir: str) -> DataFrame:
