@@ -60,7 +60,11 @@ _REFUSED = (T.CalendarIntervalType, T.VariantType, T.DayTimeIntervalType, T.Year
 
 
 def validate(df: DataFrame, spec: SnapshotSpec, level: str = "schema") -> None:
-    """``schema``: the columns exist and their types can be compared; ``full``: keys are non-null and unique."""
+    """``schema``: the columns exist and their types can be compared; ``full``: keys are non-null and unique.
+
+    ``approx`` is a cheap check before a full one: one pass with a sketch of the distinct keys,
+    which finds gross repetition (more than one row in twenty) and null keys, without an exchange of rows.
+    """
     kinds = {f.name: f.dataType for f in df.schema}
     missing = [c for c in (*spec.key, *spec.values(df)) if c not in kinds]
     if missing:
@@ -69,10 +73,15 @@ def validate(df: DataFrame, spec: SnapshotSpec, level: str = "schema") -> None:
     bad += [c for c in spec.key if isinstance(kinds[c], (T.MapType, T.ArrayType, T.StructType))]
     if bad:
         raise SnapshotError(f"types that cannot be compared: {bad}")
-    if level == "full":
+    if level in ("approx", "full"):
         nulls = F.sum(F.greatest(*[F.col(c).isNull().cast("int") for c in spec.key], F.lit(0)))
         if (n := df.agg(nulls.alias("n")).first().n) and n > 0:
             raise SnapshotError(f"{n} rows with a null key")
+    if level == "approx":
+        found = df.agg(F.count("*").alias("n"), F.approx_count_distinct(F.xxhash64(*spec.key), 0.01).alias("d")).first()
+        if found.d < 0.95 * found.n:
+            raise SnapshotError(f"about {found.d} distinct keys in {found.n} rows")
+    if level == "full":
         if df.groupBy(*spec.key).count().where("count > 1").limit(1).count():
             raise SnapshotError("repeated keys: use diff_multiset, or last_by")
 

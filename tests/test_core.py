@@ -82,6 +82,9 @@ def test_validation(spark):
         validate(spark.createDataFrame([(None, "a", 1)], KIND), SPEC, "full")
     with pytest.raises(SnapshotError):
         jd.diff_merge(spark.sql("SELECT 1L k, 'a' a, 'x' b"), spark.sql("SELECT 1L k, 'a' a, 1L b"), SPEC)
+    with pytest.raises(SnapshotError):
+        validate(spark.createDataFrame([(1, "a", 1)] * 9 + [(2, "a", 1)], KIND), SPEC, "approx")
+    validate(spark.createDataFrame([(k, "a", 1) for k in range(200)], KIND), SPEC, "approx")
     assert SnapshotSpec.from_json(SPEC.to_json()) == SPEC
     best = last_by(spark.createDataFrame([(1, "a", 1), (1, "b", 2)], KIND), SPEC, "b").collect()
     assert [(r.k, r.a) for r in best] == [(1, "b")]
@@ -308,8 +311,12 @@ def test_paired_source_and_sql_function(spark, tmp_path):
     assert len(got(read_paired(spark, str(tmp_path / "old"), str(tmp_path / "new"), spec, aging_rows=20, halo_rows=0, segments=7))) > len(expected)
     register(spark)
     a.withColumn("side", F.lit(1)).unionByName(b.withColumn("side", F.lit(2))).createOrReplaceTempView("both_sides")
-    out = spark.sql("SELECT * FROM snapshot_diff(TABLE(SELECT side, k, v FROM both_sides) PARTITION BY k % 5 ORDER BY k)")
-    assert sorted((r.op, r.k, r.v) for r in out.collect()) == expected
+    out = spark.sql("SELECT * FROM snapshot_diff(TABLE(SELECT side, k, v FROM both_sides) PARTITION BY k % 5 ORDER BY (k, side))")
+    assert sorted((r.op, int(r.k), r.v) for r in out.collect()) == expected
+    from snapdelta.plans.sql import register_log
+
+    register_log(jd.diff_merge(a, b, spec), "kv")
+    assert spark.sql("SELECT (SELECT count(*) FROM changes_kv) = (SELECT count(*) FROM changes_kv_deletes) + (SELECT count(*) FROM changes_kv_updates) + (SELECT count(*) FROM changes_kv_inserts)").first()[0]
     assert spark.sql("SELECT digest64(null) <> digest64('')").first()[0]
 
 
@@ -480,3 +487,37 @@ def test_chain_of_differentials_needs_no_exchange(spark, stored):
         assert "Exchange hashpartitioning" not in log._jdf.queryExecution().executedPlan().toString()
         log, state = differential(state, v1, SPEC, keep=keep if keep != "locator" else "digest")
         assert log_of(log) == [("insert", 9, "v9", 18)]
+
+
+def test_late_rows_of_a_stream_are_repaired_by_the_pair_filter(spark, tmp_path):
+    """A partner beyond the horizon leaves a delete and an insert; with the old digests they become what they were."""
+    from snapdelta.streaming import diff_stream as sm
+
+    spec = SnapshotSpec(("k",), ("v",))
+    old, new = [(k, "a", k) for k in range(60)], [(k, "b" if k == 7 else "a", 55 if k in (5, 7) else k) for k in range(60)]
+    streams = []
+    for name, rows in (("old", old), ("new", new)):
+        df = spark.createDataFrame(rows, "k long, v string, pos long")
+        for low in range(0, 60, 20):
+            df.where(F.col("pos").between(low, low + 19)).coalesce(1).write.mode("append").parquet(str(tmp_path / name))
+        sm.with_sentinels(df.limit(0), "pos", 60, 10_000).coalesce(1).write.mode("append").parquet(str(tmp_path / name))
+        streams.append(sm.read_chunks(spark, str(tmp_path / name), df))
+    found = sm.diff_stream(*streams, spec, horizon=5)
+    run = found.where("op <> 'match'").writeStream.format("parquet").option("path", str(tmp_path / "log")).option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
+    run.awaitTermination()
+    log = spark.read.parquet(str(tmp_path / "log")).withColumn("seq", F.when(F.col("op") == "delete", 0).otherwise(2))
+    assert sorted((r.op, r.k) for r in log.collect()) == [("delete", 5), ("delete", 7), ("insert", 5), ("insert", 7)]
+    prev = spark.createDataFrame(old, "k long, v string, pos long").select("k", "v")
+    repaired = ch.filter_redundant_pairs(log.select("op", "seq", "k", "v"), spec, digest_snapshot(prev, spec))
+    assert [(r.op, r.k, r.v) for r in repaired.collect()] == [("update", 7, "b")]
+
+
+def test_logs_are_written_in_the_order_of_application(spark, tmp_path):
+    old, new = frames(spark, [(1, "a", 1), (2, "b", 1), (3, "c", 1)], [(2, "b", 1), (3, "x", 1), (4, "d", 1)])
+    log = jd.diff_merge(old, new, SPEC)
+    parts = ch.order_for_apply(log, SPEC).rdd.glom().collect()
+    assert all([r.seq for r in part] == sorted(r.seq for r in part) for part in parts)
+    ch.write_log(log, str(tmp_path / "log"), "s1")
+    back = spark.read.parquet(str(tmp_path / "log"))
+    assert log_of(back) == log_of(log) and {r.snapshot_id for r in back.collect()} == {"s1"}
+    assert quality.change_rate(log, new).first().change_rate == pytest.approx(2 / 3)
