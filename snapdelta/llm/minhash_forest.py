@@ -196,7 +196,6 @@ def forest_candidates(rows: DataFrame, work: Workspace, name: str, depth: int, w
     # 2 * window rows for each partition of the sorted lists: bounded by the partition count.
     edge = found.where(F.col("kind") == EDGE).select("t", "key", F.col("a").alias("id"), "n", "comp", "place").dropDuplicates(["t", "id", "place"])
     seam = edge.repartition(1).sortWithinPartitions("t", "key", "n", "id", "place").mapInArrow(words.releasing(_neighbours(depth, window, share, False)), PAIRS)
-    seam = work.put(seam, f"{name}-seam", compact=True)
     both = found.where(F.col("kind") == PAIR).unionByName(seam.where(F.col("kind") == PAIR))
     pairs = both.groupBy("a", "b").agg(F.max("lcp").alias("lcp"), F.sum("n").alias("orders"))
     # A region may be denser than the window only over the border of two partitions.
@@ -445,32 +444,27 @@ def dense_candidates(named: DataFrame, dense: DataFrame, docs: DataFrame, k: int
     own = sets.join(members, "id").select("id", "comp", "s", "signature")
     posted = own.mapInArrow(words.releasing(_prefix_batches(share, shared)), POSTED)
     posted = work.put(posted, "dense-posted", compact=True)
-    several = posted.groupBy("w").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("w")
-    met = work.put(posted.join(several, "w", "left_semi"), "dense-met", compact=True)
+    several = posted.groupBy("w").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("rows")).where("lo < hi").select("w", "rows")
+    met = work.put(posted.join(several, "w"), "dense-met", compact=True)
     shared.destroy()
     work.drop("dense-posted")
-    sizes = met.groupBy("w").agg(F.count("*").alias("rows"), F.sum("n").alias("size"))
-    hot = work.put(sizes.where(F.col("rows") > HOT_ROWS), "dense-hot", compact=True)
     parts = int(named.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    any_hot = hot.limit(1).count()
-    usual = met.join(hot, "w", "left_anti") if any_hot else met
+    usual, hot = met.where(F.col("rows") <= HOT_ROWS).drop("rows"), met.where(F.col("rows") > HOT_ROWS).drop("rows")
     pairs = usual.repartition(parts, "w").sortWithinPartitions("w", "n", "id").mapInArrow(words.releasing(_posting_pairs(share)), "a long, b long").distinct()
-    pairs = work.put(pairs, "dense-pairs", compact=True)
-    links = hot_links(met, hot, sets, share, work) if any_hot else pairs.limit(0).select(F.col("a").alias("u"), F.col("b").alias("v"))
-    work.drop("dense-met", "dense-sets")
-    return pairs, links
+    none = usual.limit(0).select(F.col("id").alias("u"), F.col("id").alias("v"))
+    return pairs, hot_links(hot, sets, share, work) if hot.limit(1).count() else none
 
 
-def hot_links(met: DataFrame, hot: DataFrame, sets: DataFrame, share: tuple[int, int], work: Workspace) -> DataFrame:
+def hot_links(hot: DataFrame, sets: DataFrame, share: tuple[int, int], work: Workspace) -> DataFrame:
     """Links (u, v) between components among the rows of the ``hot`` postings, on full sets."""
-    inside = met.join(hot.select("w"), "w", "left_semi").select("w", "id", "comp", "n")
+    inside = hot.select("w", "id", "comp", "n")
     whole = [F.sum(F.xxhash64("id", F.lit(seed)).cast("decimal(38,0)")).alias(f"h{seed}") for seed in (1, 2)]
     named = inside.groupBy("w").agg(F.count("*").alias("rows"), F.sum("n").alias("size"), *whole)
     once = named.groupBy("rows", "h1", "h2").agg(F.min(F.struct("w", "size")).alias("m")).select("m.w", F.ceil(F.col("m.size") / DENSE_BLOCK).cast("int").alias("blocks"))
     own = F.pmod(F.xxhash64("id", F.lit(3)), F.col("blocks")).cast("int")
     dealt = inside.join(once, "w").withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     dealt = dealt.select(F.col("w").alias("g"), F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "id", "comp")
-    parts = int(met.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    parts = int(hot.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     listed = dealt.join(sets, "id").repartition(parts, "g", "i", "j").sortWithinPartitions("g", "i", "j", "comp", "id")
     return work.put(listed.mapInArrow(words.releasing(_dense_batches(share, DENSE_SHINGLES)), "u long, v long").distinct(), "dense-links", compact=True)
 
@@ -540,6 +534,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, share: tuple[int, int] = (80, 1
         named = classes.join(labels.select(F.col("u").alias("id"), F.col("v").alias("_c")), "id", "left").withColumn("comp", F.coalesce("_c", "id")).drop("_c")
         more, fresh = dense_candidates(named, dense, docs, k, depth, share, work)
         labels = _wave(more, classes, docs, k, share, least, labels.unionByName(fresh), work, "wave3")
+        work.drop("dense-met", "dense-sets", "dense-members")
 
     members = table.join(classes.select("n_shingles", "f1", "f2", F.col("id").alias("rep")), ["n_shingles", "f1", "f2"], "left")
     final = members.join(labels.select(F.col("u").alias("rep"), F.col("v").alias("root")), "rep", "left")
