@@ -163,7 +163,11 @@ QUERIES = {
     "diff_setops_nation": w.run_pair(w.NATION, jd.diff_setops),
     "diff_pruned_orders": w.pruned_orders,
     "diff_stream_events": w.stream_events,
+    "diff_fifo_stream_events": w.fifo_events,
     "state_chain_orders": w.state_chain_orders,
+    "state_runs_orders": w.state_runs_orders,
+    "logged_changes_orders": w.logged_orders,
+    "change_rate_orders": w.change_rate_orders,
     "apply_changes_orders": w.apply_orders,
     "invert_changes_orders": w.invert_orders,
     "check_changes_orders": w.check_orders,
@@ -204,7 +208,7 @@ QUERIES = {
 }
 
 ORACLES = {
-    **dict.fromkeys(("diff_merge_orders", "diff_hash_orders", "diff_merge_digest_orders", "diff_merge_locator_orders", "diff_window_orders", "diff_window_paired_orders", "diff_window_one_pass_orders", "diff_auto_orders", "diff_auto_exact_orders", "diff_lossless_orders", "filter_pairs_orders"), _ORDERS_DIFF),
+    **dict.fromkeys(("diff_merge_orders", "diff_hash_orders", "diff_merge_digest_orders", "diff_merge_locator_orders", "diff_window_orders", "diff_window_paired_orders", "diff_window_one_pass_orders", "diff_auto_orders", "diff_auto_exact_orders", "diff_lossless_orders", "filter_pairs_orders", "state_runs_orders", "logged_changes_orders"), _ORDERS_DIFF),
     **dict.fromkeys(("diff_hash_digest_documents", "diff_hash_locator_documents"), _diff(w.DOCUMENTS, TEXT_MD5)),
     "diff_probe_digest_customer": _diff(w.CUSTOMER),
     "diff_probe_locator_part": _diff(w.PART),
@@ -227,6 +231,8 @@ ORACLES = {
         UNION ALL SELECT 'insert', 2, s_suppkey, s_name, s_nationkey, s_acctbal FROM n""",
     "diff_setops_nation": _diff(w.NATION),
     "diff_pruned_orders": f"SELECT 'update' AS op, 1 AS seq, o_orderkey, o_custkey, o_orderstatus, o_totalprice + 1 AS o_totalprice, o_orderpriority FROM orders WHERE o_orderkey % 5000 = 7",
+    "change_rate_orders": f"WITH {_sides(w.ORDERS)}, l AS ({_log(w.ORDERS)}) SELECT round((SELECT count(*) FROM l WHERE op <> 'delete')::DOUBLE / (SELECT count(*) FROM n), 9) AS change_rate",
+    "diff_fifo_stream_events": f"WITH {_sides(w.EVENTS)} SELECT op, event_id, value FROM ({_log(w.EVENTS)})",
     "diff_stream_events": f"WITH {_sides(w.EVENTS)} SELECT op, event_id, value FROM ({_log(w.EVENTS)})",
     "state_chain_orders": f"""WITH {_sides(w.ORDERS)},
         d AS (SELECT * EXCLUDE (c), ((((o_orderkey + 1) * 2654435761 + 12345) % 4294967296) >> 16) % 100 AS c FROM n),

@@ -345,6 +345,25 @@ def state_chain_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ch.compose(first, second, ORDERS.spec)
 
 
+def state_runs_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """As the chain, but the saved sides are left as unsorted runs, which the match sorts as it reads."""
+    v0, v1 = ORDERS.frames(spark, sf_dir)
+    return differential(SnapshotState.save(v0, ORDERS.spec, layout="runs"), v1, ORDERS.spec, layout="runs")[0]
+
+
+def logged_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The log as it is stored for a warehouse, deletes in a folder of their own, and read back."""
+    work = Workspace(spark, "log")
+    log = jd.diff_merge(*ORDERS.frames(spark, sf_dir), ORDERS.spec)
+    ch.write_log(ch.order_for_apply(log, ORDERS.spec), work.path("orders"), "v1")
+    return spark.read.parquet(work.path("orders")).where("snapshot_id = 'v1'").select("op", F.col("seq").cast("int").alias("seq"), *ORDERS.key, *ORDERS.values)
+
+
+def change_rate_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    prev, cur = ORDERS.frames(spark, sf_dir)
+    return quality.change_rate(jd.diff_merge(prev, cur, ORDERS.spec), cur).select(F.round("change_rate", 9).alias("change_rate"))
+
+
 def asof_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
     """State after version 2 of a log whose version 1 inserts the old snapshot."""
     prev, cur = ORDERS.frames(spark, sf_dir)
@@ -484,6 +503,25 @@ def measured_methods(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "method string, bytes_read double, shuffle_bytes double, spill_bytes double, cpu_s double, state_bytes double")
 
 
+def fifo_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The exact window algorithm as a stateful stream: both sides in one stream of chunks, the queues kept in the state."""
+    sides = placed(EVENTS, spark, sf_dir, "block_reverse", 50)
+    image = lambda df: digest(types_of(df, ["value"]))
+    tagged = [d.select(F.lit(0).cast("long").alias("segment"), F.lit(k).alias("side"), F.col("pos").cast("long").alias("pos"), F.col("event_id").cast("long").alias("k"), image(d).alias("d"), F.col("value").cast("string").alias("v")) for k, d in enumerate(sides, 1)]
+    both = tagged[0].unionByName(tagged[1])
+    work, last = Workspace(spark, "fifo"), int(both.agg(F.max("pos")).first()[0] or 0)
+    chunk = max(50, (last // 150 + 1) * 50)
+    for low in range(0, last + 1, chunk):
+        both.where(F.col("pos").between(low, low + chunk - 1)).coalesce(1).write.mode("append").parquet(work.path("in"))
+    end = spark.createDataFrame([(0, 0, last + 1, None, None, None)], "segment long, side int, pos long, k long, d long, v string")
+    end.coalesce(1).write.mode("append").parquet(work.path("in"))
+    found = st.diff_fifo_stream(st.read_chunks(spark, work.path("in"), both), block_rows=20, aging_rows=2_000)
+    run = found.writeStream.format("parquet").option("path", work.path("log")).option("checkpointLocation", work.path("progress")).outputMode("append").trigger(availableNow=True).start()
+    run.awaitTermination()
+    log = spark.read.schema(found.schema).parquet(work.path("log"))
+    return log.select("op", F.col("k").alias("event_id"), F.col("v").cast("double").alias("value"))
+
+
 def cost_table(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = cost.cost_table(spark)
     return found.select("method", "file_mb", F.round("io_blocks", 3).alias("io_blocks"), F.round("savings", 6).alias("savings"), F.round("intermediate_blocks", 3).alias("intermediate_blocks"))
