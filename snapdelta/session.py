@@ -14,6 +14,8 @@ import shutil
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Iterator
+from contextlib import contextmanager
 from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
@@ -21,6 +23,8 @@ from pyspark.sql import DataFrame, SparkSession
 _LOCAL_FALLBACK: dict[str, str] = {}
 #: Input or output of one task that writes an intermediate table.
 FILE_BYTES = 128 << 20
+#: Rows of one Arrow batch between the JVM and a Python worker.
+BATCH_ROWS = 2_000
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -52,6 +56,24 @@ def drop_workspaces(spark: SparkSession) -> None:
     _ROOTS.clear()
 
 
+@contextmanager
+def small_batches(spark: SparkSession) -> Iterator[None]:
+    """Arrow batches of at most BATCH_ROWS rows for the plans made inside: each task holds several, on both sides of its pipe.
+
+    A runtime setting, put back afterwards; sessions that bound batches more tightly keep theirs.
+    """
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    if 0 < int(before) <= BATCH_ROWS:
+        yield
+        return
+    spark.conf.set(name, str(BATCH_ROWS))
+    try:
+        yield
+    finally:
+        spark.conf.set(name, before)
+
+
 class Workspace:
     """A private folder under the shared one for tables between the steps of one operator.
 
@@ -83,7 +105,8 @@ class Workspace:
             files = max(files, estimate // FILE_BYTES + 1)
         # Joins are estimated by products of sizes; those numbers say nothing and no partition count is held to them.
         df = df.coalesce(files) if files < 1 << 24 and not ordered else df
-        df.write.mode("overwrite").option("mapreduce.fileoutputcommitter.marksuccessfuljobs", "false").parquet(self.path(name))
+        with small_batches(self.spark):
+            df.write.mode("overwrite").option("mapreduce.fileoutputcommitter.marksuccessfuljobs", "false").parquet(self.path(name))
         return self.get(name, df)
 
     def get(self, name: str, like: DataFrame) -> DataFrame:
