@@ -231,6 +231,15 @@ ORACLES = {
         UNION ALL SELECT 'insert', 2, s_suppkey, s_name, s_nationkey, s_acctbal FROM n""",
     "diff_setops_nation": _diff(w.NATION),
     "diff_pruned_orders": f"SELECT 'update' AS op, 1 AS seq, o_orderkey, o_custkey, o_orderstatus, o_totalprice + 1 AS o_totalprice, o_orderpriority FROM orders WHERE o_orderkey % 5000 = 7",
+    # The queue keeps the last 100 of the rows that wait in each half of a block of 1000; the others are told twice.
+    "diff_window_small_events": """
+        WITH n AS (SELECT count(*) AS n FROM events),
+        u AS (
+            SELECT * FROM (SELECT *, event_id % 1000 AS o, least(1000, n - (event_id // 1000) * 1000) AS r FROM events CROSS JOIN n)
+            WHERE o < least(r, 500) - 100 OR o >= 600
+        )
+        SELECT 'delete' AS op, 0 AS seq, event_id, NULL AS user_id, NULL AS event_type, NULL::DOUBLE AS value, NULL AS props FROM u
+        UNION ALL SELECT 'insert', 2, event_id, user_id, event_type, value, props FROM u""",
     "change_rate_orders": f"WITH {_sides(w.ORDERS)}, l AS ({_log(w.ORDERS)}) SELECT round((SELECT count(*) FROM l WHERE op <> 'delete')::DOUBLE / (SELECT count(*) FROM n), 9) AS change_rate",
     "diff_fifo_stream_events": f"WITH {_sides(w.EVENTS)} SELECT op, event_id, value FROM ({_log(w.EVENTS)})",
     "diff_stream_events": f"WITH {_sides(w.EVENTS)} SELECT op, event_id, value FROM ({_log(w.EVENTS)})",

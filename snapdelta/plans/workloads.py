@@ -137,9 +137,9 @@ def method_choices(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def window_small_events(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Too small an aging buffer: redundant pairs appear."""
-    prev, cur = placed(EVENTS, spark, sf_dir, "block_reverse", 1000)
-    return diff_window(prev, cur, EVENTS.spec, aging_rows=100, segments=1, block_rows=110)
+    """Too small an aging buffer on equal snapshots: a redundant pair for every row that is displaced before its partner comes."""
+    prev, cur = placed(EVENTS, spark, sf_dir, "block_reverse", 1000, edits=False)
+    return diff_window(prev, cur, EVENTS.spec, aging_rows=100, segments=1, block_rows=1)
 
 
 def band_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
