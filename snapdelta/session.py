@@ -23,6 +23,8 @@ from pyspark.sql import DataFrame, SparkSession
 _LOCAL_FALLBACK: dict[str, str] = {}
 #: Input or output of one task that writes an intermediate table.
 FILE_BYTES = 128 << 20
+#: Row groups of intermediates: a reader holds the chunks of one, and threads that read files keep native buffers of that size.
+GROUP_BYTES = 16 << 20
 #: Rows of one Arrow batch between the JVM and a Python worker.
 BATCH_ROWS = 2_000
 
@@ -106,7 +108,8 @@ class Workspace:
         # Joins are estimated by products of sizes; those numbers say nothing and no partition count is held to them.
         df = df.coalesce(files) if files < 1 << 24 and not ordered else df
         with small_batches(self.spark):
-            df.write.mode("overwrite").option("mapreduce.fileoutputcommitter.marksuccessfuljobs", "false").parquet(self.path(name))
+            writer = df.write.mode("overwrite").option("mapreduce.fileoutputcommitter.marksuccessfuljobs", "false")
+            writer.option("parquet.block.size", GROUP_BYTES).parquet(self.path(name))
         return self.get(name, df)
 
     def get(self, name: str, like: DataFrame) -> DataFrame:
