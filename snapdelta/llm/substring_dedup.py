@@ -474,12 +474,15 @@ def removal_spans(docs: DataFrame, window: int = WINDOW, work: Workspace | None
     sizes = work.put(sizes.where("kl < kh").select("key", "n"), "shards", compact=True)
     usual = distinct.join(sizes.where(F.col("n") <= HOT_PIECES).select("key"), "key", "left_semi")
     runs = usual.repartition("key").sortWithinPartitions("key", "low", "px").mapInArrow(words.releasing(_shard_batches(window)), RUN)
-    hot = distinct.join(sizes.where(F.col("n") > HOT_PIECES).select("key"), "key", "left_semi").select("key", "px", "piece", "low", "high")
-    cut = hot.mapInArrow(words.releasing(_window_batches(window)), "key long, px long, off int, low long, w binary")
-    owners = cut.groupBy("w").agg(F.min("low").alias("owner"))
-    lone = cut.join(owners, "w").join(hot.select("key", "px", "high"), ["key", "px"]).where(F.col("owner") < F.col("high"))
-    lone = lone.groupBy("key", "px").agg(F.collect_list(F.struct("off", F.lit(1).alias("len"), "owner")).alias("runs"))
-    runs = work.put(runs.unionByName(lone), "runs", compact=True)
+    if sizes.where(F.col("n") > HOT_PIECES).limit(1).count():
+        hot = distinct.join(sizes.where(F.col("n") > HOT_PIECES).select("key"), "key", "left_semi").select("key", "px", "piece", "low", "high")
+        cut = work.put(hot.mapInArrow(words.releasing(_window_batches(window)), "key long, px long, off int, low long, w binary"), "windows", compact=True)
+        # Stored, so that both sides of the join come straight from an exchange and a window that stands everywhere can be split.
+        owners = work.put(cut.groupBy("w").agg(F.min("low").alias("owner")), "owners", compact=True)
+        lone = cut.drop("low").join(owners, "w").join(hot.select("key", "px", "high"), ["key", "px"]).where(F.col("owner") < F.col("high"))
+        lone = lone.groupBy("key", "px").agg(F.collect_list(F.struct("off", F.lit(1).alias("len"), "owner")).alias("runs"))
+        runs = runs.unionByName(lone)
+    runs = work.put(runs, "runs", compact=True)
 
     # One row for each piece of a document; its runs stay an array until they are merged with the others.
     met = pieces.select("id", "h", "start", "key", "px").join(runs, ["key", "px"])
@@ -489,7 +492,7 @@ def removal_spans(docs: DataFrame, window: int = WINDOW, work: Workspace | None
     spans = met.select("id", "h", ranges.alias("r")).where(F.size("r") > 0)
     spans = spans.groupBy("id", "h").agg(F.flatten(F.collect_list("r")).alias("spans"))
     spans = work.put(spans.select("id", "h", F.lit(False).alias("copy"), "spans").unionByName(copies.select("id", "h", F.lit(True).alias("copy"), F.lit(None).cast("array<struct<s:bigint,e:bigint>>").alias("spans"))), "spans", compact=True)
-    work.drop("pieces", "distinct", "runs", "shards", "copies", "copy_ids")
+    work.drop("pieces", "distinct", "runs", "shards", "copies", "copy_ids", "windows", "owners")
     return spans
 
 
